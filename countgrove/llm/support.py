@@ -6,7 +6,9 @@ Python worker's memory follows the block size and the longest text, not the part
 
 from __future__ import annotations
 
+import atexit
 import os
+import shutil
 import tempfile
 import uuid
 import zipfile
@@ -28,12 +30,13 @@ def ship(spark: SparkSession) -> None:
     if getattr(sc, "_countgrove_shipped", False):
         return
     root = Path(__file__).resolve().parents[2]
-    with tempfile.TemporaryDirectory() as tmp:
-        target = os.path.join(tmp, "countgrove_src.zip")
-        with zipfile.ZipFile(target, "w") as z:
-            for p in sorted((root / "countgrove").rglob("*.py")):
-                z.write(p, str(p.relative_to(root)))
-        sc.addPyFile(target)
+    folder = os.path.realpath(tempfile.mkdtemp())  # Spark's file server reads it as long as the application runs
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
+    target = os.path.join(folder, "countgrove_src.zip")
+    with zipfile.ZipFile(target, "w") as z:
+        for p in sorted((root / "countgrove").rglob("*.py")):
+            z.write(p, str(p.relative_to(root)))
+    sc.addPyFile(target)
     sc._countgrove_shipped = True
 
 
