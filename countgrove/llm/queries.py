@@ -18,5 +18,17 @@ def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_decode(docs, _tokenizer_assets.path("word_bpe_49k.json"), columns=("n_tokens", "ids_sha256", "decoded_sha256"))
 
 
-QUERIES = {"op3_bpe": op3_bpe}
+def op8_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .sharding import shard_documents
+
+    return shard_documents(_table(spark, sf_dir, "documents"))
+
+
+def op9_gif(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .gif import media_digests
+
+    return media_digests(_table(spark, sf_dir, "documents"))
+
+
+QUERIES = {"op3_bpe": op3_bpe, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
 ORACLES: dict[str, str] = {}
