@@ -30,5 +30,11 @@ def op9_gif(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_digests(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op3_bpe": op3_bpe, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
+def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .near_dedup import near_duplicates
+
+    return near_duplicates(_table(spark, sf_dir, "documents"), k=3, percent=85)
+
+
+QUERIES = {"op1_near_dedup": op1_near_dedup, "op3_bpe": op3_bpe, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
 ORACLES: dict[str, str] = {}
