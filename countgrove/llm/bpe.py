@@ -26,8 +26,10 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .support import ship
 
-REMEMBERED = 300_000
+REMEMBERED = 450_000
 LONGEST_REMEMBERED = 48
+SHORT = 40
+_NEVER = 1 << 62
 
 
 def byte_symbols() -> list[str]:
@@ -72,9 +74,11 @@ class Codec:
         for t, i in [*self.ids.items(), *self.special.items()]:
             self.tokens[i] = t
         self.symbols = byte_symbols()
-        self.merged: dict[tuple[int, int], tuple[int, int]] = {}
+        #: id of each byte inside a word, and of each byte that ends its word; -1 where the vocabulary has none
+        self.units = [[self.ids.get(c + end, -1) for c in self.symbols] for end in ("", self.suffix)]
+        self.merged: dict[tuple[int, int], int] = {}  # rank and made id in one number, ordered by rank
         for rank, (a, b) in enumerate(x if isinstance(x, list) else x.split(" ") for x in model["merges"]):
-            self.merged[self.ids[a], self.ids[b]] = (rank, self.ids[a + b])
+            self.merged[self.ids[a], self.ids[b]] = rank << 32 | self.ids[a + b]
         self.inner = self._pairs_inside()
         rule = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         self.words = regex.compile(rule).findall
@@ -82,53 +86,77 @@ class Codec:
         self.fragments = Memo(self._merge)
         self.known = Memo(self._encode_word)
 
-    def _pairs_inside(self) -> np.ndarray:
-        """inner[a, b]: some token of the vocabulary holds byte b right after byte a."""
+    def _pairs_inside(self) -> bytes:
+        """At 256 * a + b: 1 if some token of the vocabulary holds byte b right after byte a."""
         value = {c: i for i, c in enumerate(self.symbols)}
-        inner = np.zeros((256, 256), bool)
+        inner = bytearray(65536)
         for token in self.ids:
             body = token[: -len(self.suffix)] if self.suffix and token.endswith(self.suffix) else token
             row = [value[c] for c in body if c in value]
             for a, b in zip(row, row[1:]):
-                inner[a, b] = True
-        return inner
+                inner[a << 8 | b] = 1
+        return bytes(inner)
 
     def cuts(self, raw: bytes) -> list[bytes]:
         """Fragments of a pre-token between its forced boundaries."""
-        if len(raw) < 2:
-            return [raw]
-        codes = np.frombuffer(raw, np.uint8)
-        at = (np.flatnonzero(~self.inner[codes[:-1], codes[1:]]) + 1).tolist()
-        return [raw[a:b] for a, b in zip([0, *at], [*at, len(raw)])]
+        inner, first, out = self.inner, 0, []
+        for i in range(1, len(raw)):
+            if not inner[raw[i - 1] << 8 | raw[i]]:
+                out.append(raw[first:i])
+                first = i
+        out.append(raw[first:])
+        return out
 
     def _encode_word(self, word: str) -> bytes:
         parts = self.cuts(word.encode("utf-8"))
+        if len(parts) == 1:
+            return self._merge(parts[0] + b"\x01")
         known = self.fragments
         return b"".join([*(known[p + b"\x00"] for p in parts[:-1]), known[parts[-1] + b"\x01"]])
 
     def _merge(self, key: bytes) -> bytes:
         """Ids of a fragment; the last byte of the key says whether the fragment ends its word."""
-        chars = [self.symbols[b] for b in key[:-1]]
-        if key[-1]:
-            chars[-1] += self.suffix
-        units: list[int] = [i for c in chars if (i := self.ids.get(c)) is not None]
-        n, merged = len(units), self.merged
+        units = self.units[key[-1]]
+        row = [i for i in [*map(self.units[0].__getitem__, key[:-2]), units[key[-2]]] if i >= 0]
+        return array("I", self._few(row) if len(row) <= SHORT else self._many(row)).tobytes()
+
+    def _few(self, row: list[int]) -> list[int]:
+        """Merges of a short row, best pair first, by looking at all pairs left."""
+        find = self.merged.get
+        keys = [find(p, _NEVER) for p in zip(row, row[1:])]
+        while keys:
+            best = min(keys)
+            if best == _NEVER:
+                break
+            i = keys.index(best)
+            row[i : i + 2] = [best & 0xFFFFFFFF]
+            del keys[i]
+            if i:
+                keys[i - 1] = find((row[i - 1], row[i]), _NEVER)
+            if i < len(keys):
+                keys[i] = find((row[i], row[i + 1]), _NEVER)
+        return row
+
+    def _many(self, units: list[int]) -> list[int]:
+        """The same for a long row, by a queue."""
+        n, find = len(units), self.merged.get
         right, left, alive = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n
-        queue = [(m[0], i, m[1], units[i], units[i + 1]) for i in range(n - 1) if (m := merged.get((units[i], units[i + 1])))]
+        queue = [(m, i, units[i], units[i + 1]) for i in range(n - 1) if (m := find((units[i], units[i + 1]))) is not None]
         heapq.heapify(queue)
         while queue:
-            _, i, made, a, b = heapq.heappop(queue)
+            m, i, a, b = heapq.heappop(queue)
             j = right[i] if alive[i] else n
             if j >= n or units[i] != a or units[j] != b:
                 continue
+            made = m & 0xFFFFFFFF
             units[i], alive[j], right[i] = made, False, right[j]
             if right[j] < n:
                 left[right[j]] = i
-                if m := merged.get((made, units[right[j]])):
-                    heapq.heappush(queue, (m[0], i, m[1], made, units[right[j]]))
-            if left[i] >= 0 and (m := merged.get((units[left[i]], made))):
-                heapq.heappush(queue, (m[0], left[i], m[1], units[left[i]], made))
-        return array("I", [u for u, x in zip(units, alive) if x]).tobytes()
+                if (m := find((made, units[right[j]]))) is not None:
+                    heapq.heappush(queue, (m, i, made, units[right[j]]))
+            if left[i] >= 0 and (m := find((units[left[i]], made))) is not None:
+                heapq.heappush(queue, (m, left[i], units[left[i]], made))
+        return [u for u, x in zip(units, alive) if x]
 
     def _plain(self, text: str) -> bytes:
         text = unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()
