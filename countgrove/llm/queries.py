@@ -36,5 +36,11 @@ def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"), k=3, percent=85)
 
 
-QUERIES = {"op1_near_dedup": op1_near_dedup, "op3_bpe": op3_bpe, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import toxicity
+
+    return toxicity(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+QUERIES = {"op1_near_dedup": op1_near_dedup, "op2_toxicity": op2_toxicity, "op3_bpe": op3_bpe, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
 ORACLES: dict[str, str] = {}
