@@ -4,13 +4,14 @@
    keeps its least remaining hash as a register: count of leading zeros and the 10 bits after the leading one.
 2. Documents with the same shingle set are one node (a 128-bit digest of the set and its size).
 3. Bands of 8 compressed registers are the search keys; bands of empty buckets only are left out.
-4. In each band bucket all members are held against the bucket's two ends (least and greatest node), never
-   against each other. The Jaccard estimate from the registers, corrected for accidental collisions,
+4. In each band bucket all members are held against two of them, never all against each other: the least node, and
+   the most central one, whose buckets hold most (the original of a large group of edited copies). The Jaccard estimate from the registers, corrected for accidental collisions,
    must lie within four standard deviations of the threshold; then the full shingle sets decide.
-5. Links give components (contraction by joins). Buckets that still hold more than one component are worked
-   off exactly: members outside the bucket's largest component are held against all members of other components.
+5. Links give components (contraction by joins). Members of buckets that still hold more than one component are
+   compared exactly across components: each set is ordered from rare to frequent shingles, two sets above the threshold
+   must share one of their first shingles, and the places where they meet bound what they can share.
 
-Nothing is capped: hot buckets cost their size, not its square, while their members hang together.
+Nothing is capped: hot buckets cost their size, not its square.
 
 Defined results: null, empty and word-free texts have no shingles and are linked with nothing; fewer words than
 k make one shingle; equal rows share a component; a null id gets the component of its text's other
@@ -146,16 +147,20 @@ def _exact(batches: Iterable[pa.RecordBatch], percent: int) -> Iterator[pa.Recor
         yield batch.select(["a", "b"]).filter(pa.array(linked, pa.bool_()))
 
 
+def _texts(wanted: DataFrame, nodes: DataFrame, docs: DataFrame, broadcast_ids: int) -> DataFrame:
+    """The texts of the documents that stand for the wanted nodes; their ids are broadcast up to a checked number."""
+    keys = keep(nodes.join(wanted, "node", "left_semi").select("key").where("key is not null"), "dedup-keys")
+    small = keys.count() <= broadcast_ids
+    return docs.join(F.broadcast(keys) if small else keys, "key", "left_semi").select("text")
+
+
 def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, percent: int, broadcast_ids: int) -> DataFrame:
     """Those pairs (a, b) of nodes whose full sets pass the threshold."""
     side = lambda s: nodes.select(F.col("node").alias(s), F.col("n").alias(f"n{s}"), F.col("sketch").alias(f"s{s}"))
     sized = pairs.join(side("a"), "a").join(side("b"), "b").where(100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
     near = keep(sized.mapInArrow(lambda x: _estimates(x, percent), "a bigint, b bigint"), "dedup-near")
     wanted = near.select(F.col("a").alias("node")).union(near.select(F.col("b").alias("node"))).distinct()
-    keys = keep(nodes.join(wanted, "node", "left_semi").select("key").where("key is not null"), "dedup-keys")
-    small = keys.count() <= broadcast_ids
-    texts = docs.join(F.broadcast(keys) if small else keys, "key", "left_semi").select("text")
-    sets = keep(texts.mapInArrow(lambda x: _sets(x, k), "node bigint, members binary"), "dedup-sets")
+    sets = keep(_texts(wanted, nodes, docs, broadcast_ids).mapInArrow(lambda x: _sets(x, k), "node bigint, members binary"), "dedup-sets")
     members = lambda s: sets.select(F.col("node").alias(s), F.col("members").alias(f"m{s}"))
     both = near.join(members("b"), "b").join(members("a"), "a").select("a", "b", "ma", "mb")
     return keep(both.mapInArrow(lambda x: _exact(x, percent), "a bigint, b bigint").distinct(), "dedup-links")
@@ -191,13 +196,16 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     sketches = keep(plain.mapInArrow(lambda x: _sketch(x, k), f"key {kind}, n bigint, node bigint, node2 bigint, sketch binary"), "dedup-sketches")
     nodes = keep(sketches.where("n > 0").groupBy("node", "node2").agg(F.min("key").alias("key"), F.first("n").alias("n"), F.first("sketch").alias("sketch")), "dedup-nodes")
     bands = nodes.select("node", "n", "sketch").mapInArrow(_bands, "band bigint, node bigint, n bigint")
-    buckets = bands.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.count("*").alias("held")).where("low <> high")
-    shared = keep(bands.join(buckets, "band"), "dedup-shared")
-    ends = shared.select("node", F.explode(F.array("low", "high")).alias("end")).where("node <> end")
+    buckets = bands.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.count("*").alias("held")).where("low <> high").select("band", "low", "held")
+    found = keep(bands.join(buckets, "band"), "dedup-found")
+    central = found.groupBy("node").agg(F.sum("held").alias("reach"))
+    tops = found.join(central, "node").groupBy("band").agg(F.max(F.struct("reach", "node")).alias("top")).select("band", F.col("top.node").alias("high"))
+    shared = keep(found.join(tops, "band"), "dedup-shared")
+    ends = shared.select("node", F.explode(F.array_distinct(F.array("low", "high"))).alias("end")).where("node <> end")
     first = ends.select(F.least("node", "end").alias("a"), F.greatest("node", "end").alias("b")).distinct()
     links = _verified(first, nodes, plain, k, percent, broadcast_ids)
     labels = components(links)
-    rest = _rest(shared, labels, percent)
+    rest = _rest(shared, labels, nodes, plain, k, percent, broadcast_ids)
     if rest is not None:
         more = _verified(rest, nodes, plain, k, percent, broadcast_ids)
         labels = components(links.union(more))
@@ -209,15 +217,31 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return out.select(F.col("key").alias(id_col), F.col("n").alias("n_shingles"), "component_id", F.coalesce(F.col("key") == F.col("component_id"), F.lit(False)).alias("kept"))
 
 
-def _rest(shared: DataFrame, labels: DataFrame, percent: int) -> DataFrame | None:
-    """Pairs of bucket members in different components that were not held against each other yet."""
+def _tokens(batches: Iterable[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for _, _, data, offsets in blocks(batch.column(0)):
+            sets, before = row_sets(data, offsets, k)
+            a, _ = set_digests(sets, before)
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(a, np.diff(before))), pa.array(sets.view(np.int64))], ["node", "token"])
+
+
+def _rest(shared: DataFrame, labels: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, percent: int, broadcast_ids: int) -> DataFrame | None:
+    """Pairs of different components that may pass the threshold, among members of buckets with several components."""
     named = shared.where("held > 2").join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    counted = named.groupBy("band", "comp").agg(F.count("*").alias("c")).groupBy("band").agg(F.max(F.struct("c", "comp")).alias("top"), F.sum("c").alias("all")).where("top.c < all").select("band", F.col("top.comp").alias("main"))
-    open_ = keep(named.join(counted, "band"), "dedup-open")
+    several = named.groupBy("band").agg(F.min("comp").alias("first"), F.max("comp").alias("last")).where("first <> last").select("band")
+    open_ = keep(named.join(several, "band", "left_semi").select("node", "comp", "n").distinct(), "dedup-open")
     if open_.isEmpty():
         return None
-    minor = open_.where("comp <> main and node <> low and node <> high").select("band", F.col("node").alias("x"), F.col("comp").alias("cx"), F.col("n").alias("nx"), "main")
-    all_ = open_.where("node <> low and node <> high").select("band", F.col("node").alias("y"), F.col("comp").alias("cy"), F.col("n").alias("ny"))
-    pairs = minor.join(all_, "band").where((F.col("cx") != F.col("cy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")) & ((F.col("cy") == F.col("main")) | (F.col("x") < F.col("y"))))
-    out = keep(pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "dedup-rest")
+    tokens = keep(_texts(open_, nodes, docs, broadcast_ids).mapInArrow(lambda x: _tokens(x, k), "node bigint, token bigint"), "dedup-tokens")
+    often = tokens.groupBy("token").agg(F.count("*").alias("often")).where("often > 1")
+    ranked = tokens.join(often, "token", "left").groupBy("node").agg(F.array_sort(F.collect_set(F.struct(F.coalesce("often", F.lit(1)).alias("often"), "token"))).alias("row"))
+    size = F.size("row")
+    first = F.slice("row", 1, size - F.ceil(F.lit(percent) * size / 100).cast("int") + 1)
+    heads = ranked.select("node", F.posexplode(first).alias("at", "e")).where("e.often > 1").select("node", "at", F.col("e.token").alias("token"))
+    heads = keep(heads.join(open_, "node").select("token", "node", "at", "n", "comp"), "dedup-heads")
+    x, y = (heads.select("token", *(F.col(c).alias(c + s) for c in ("node", "at", "n", "comp"))) for s in "xy")
+    least = F.lit(percent) * (F.col("nx") + F.col("ny"))  # times what both must share, 100 + percent
+    can = (F.lit(100 + percent) * F.least(F.col("nx") - F.col("atx"), F.col("ny") - F.col("aty"))) >= least
+    met = x.join(y, "token").where((F.col("nodex") < F.col("nodey")) & (F.col("compx") != F.col("compy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")) & can)
+    out = keep(met.select(F.col("nodex").alias("a"), F.col("nodey").alias("b")).distinct(), "dedup-rest")
     return None if out.isEmpty() else out
