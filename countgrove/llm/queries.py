@@ -42,5 +42,11 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
-QUERIES = {"op1_near_dedup": op1_near_dedup, "op2_toxicity": op2_toxicity, "op3_bpe": op3_bpe, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
+def op5_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .langid import identify
+
+    return identify(_table(spark, sf_dir, "documents"))
+
+
+QUERIES = {"op1_near_dedup": op1_near_dedup, "op2_toxicity": op2_toxicity, "op3_bpe": op3_bpe, "op5_langid": op5_langid, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
 ORACLES: dict[str, str] = {}
