@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,5 +49,21 @@ def op5_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_near_dedup": op1_near_dedup, "op2_toxicity": op2_toxicity, "op3_bpe": op3_bpe, "op5_langid": op5_langid, "op8_sharding": op8_sharding, "op9_gif": op9_gif}
+def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .line_dedup import remove_repeats
+
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    out = remove_repeats(docs)
+    return out.select("doc_id", "text", "removed", F.size("removed").alias("n_removed"))
+
+
+QUERIES = {
+    "op1_near_dedup": op1_near_dedup,
+    "op2_toxicity": op2_toxicity,
+    "op3_bpe": op3_bpe,
+    "op5_langid": op5_langid,
+    "op7_substring_dedup": op7_substring_dedup,
+    "op8_sharding": op8_sharding,
+    "op9_gif": op9_gif,
+}
 ORACLES: dict[str, str] = {}
