@@ -180,6 +180,11 @@ COLUMNS = {"n_tokens": pa.int64(), "ids": pa.list_(pa.int32()), "ids_sha256": pa
 _SQL = {"n_tokens": "bigint", "ids": "array<int>", "ids_sha256": "string", "decoded": "string", "decoded_sha256": "string"}
 
 
+def _id_lists(rows: list[bytes]) -> pa.Array:
+    ends = np.cumsum([0, *(len(r) // 4 for r in rows)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(rows), "<i4")))
+
+
 def _run(batches: Iterable[pa.RecordBatch], description, columns: tuple[str, ...]) -> Iterator[pa.RecordBatch]:
     key = description.id if hasattr(description, "id") else id(description)
     if key not in _codecs:
@@ -195,9 +200,9 @@ def _run(batches: Iterable[pa.RecordBatch], description, columns: tuple[str, ...
                 decoded = codec.decode(ids) if "decoded" in out or "decoded_sha256" in out else ""
                 for c, rows in out.items():
                     rows.append(
-                        len(ids) // 4 if c == "n_tokens" else np.frombuffer(ids, "<u4").astype(np.int32) if c == "ids" else hashlib.sha256(ids).hexdigest() if c == "ids_sha256" else decoded if c == "decoded" else hashlib.sha256(decoded.encode()).hexdigest()
+                        len(ids) // 4 if c == "n_tokens" else ids if c == "ids" else hashlib.sha256(ids).hexdigest() if c == "ids_sha256" else decoded if c == "decoded" else hashlib.sha256(decoded.encode()).hexdigest()
                     )
-            arrays = [part.column(0), *(pa.array(rows, COLUMNS[c]) for c, rows in out.items())]
+            arrays = [part.column(0), *(_id_lists(rows) if c == "ids" else pa.array(rows, COLUMNS[c]) for c, rows in out.items())]
             yield pa.RecordBatch.from_arrays(arrays, ["key", *columns])
 
 

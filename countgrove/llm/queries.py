@@ -69,10 +69,17 @@ def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return main_texts(_table(spark, sf_dir, "pages"))
 
 
+def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import quality
+
+    return quality(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 QUERIES = {
     "op1_near_dedup": op1_near_dedup,
     "op2_toxicity": op2_toxicity,
     "op3_bpe": op3_bpe,
+    "op4_quality": op4_quality,
     "op5_langid": op5_langid,
     "op6_decontamination": op6_decontamination,
     "op7_substring_dedup": op7_substring_dedup,
