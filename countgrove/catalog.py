@@ -1,6 +1,710 @@
-"""Queries of the tree engine by name, and the SQL that must give the same rows."""
+"""Queries of the tree engine by name, and the SQL that must give the same rows.
+
+Every query is a callable of (spark, sf_dir). Trees stop at depth 4 (less where stated) and at nodes of a hundredth of the rows.
+"""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from .baselines import attribute_list as lists
+from .baselines import others
+from .grow.engine import Growth, grow_tree
+from .grow.local import StopRule, grow_local
+from .grow.search import purity_key, search
+from .operators import counts as cc
+from .operators import sizes as sz
+from .plans import oracle as o
+from .schema import RecordSchema, encode
+from .sources import views as vw
+from .sources.tables import register_views, table
+from .split import GainRatio, GeneralizedGain, Gini, InfoGain
+from .tree import Tree, criterion_violations, family, nodes_frame, path_predicate, predict, route, splits_frame
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+DEPTH = 4
+NINE = list(vw.NINE)
+
+
+def query(name: str, sql: str | None = None):
+    def add(f):
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
+        return f
+
+    return add
+
+
+def sql_query(name: str, spark_sql: str, sql: str | None = None) -> None:
+    """A query whose Spark SQL and oracle are (nearly) the same text over the given tables."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        register_views(spark, sf_dir)
+        return spark.sql(spark_sql)
+
+    QUERIES[name] = run
+    ORACLES[name] = sql or spark_sql
+
+
+def generator(spark: SparkSession, sf_dir: str, function: int = 7, categorical: bool = False) -> tuple[DataFrame, RecordSchema]:
+    return vw.generator_view(spark, sf_dir), vw.generator_schema(function, categorical)
+
+
+def root_rows(spark: SparkSession, sf_dir: str, function: int = 7) -> tuple[DataFrame, RecordSchema]:
+    train, schema = generator(spark, sf_dir, function)
+    rows, _ = encode(train, schema, [0, 1])
+    return rows.withColumn("node_id", F.lit(0).cast("bigint")), schema
+
+
+def stop_rule(train: DataFrame, depth: int = DEPTH) -> StopRule:
+    return StopRule(min_rows=max(2, train.count() // 100), max_depth=depth)
+
+
+# -- counts and sizes -----------------------------------------------------------------------------------------
+
+G, D = vw.GENERATOR_SQL, vw.DOCUMENT_SQL
+COUNTS = o.counts_sql(G, NINE, "f7")
+
+
+@query("counts_single", "SELECT ov, n_0, n_1 FROM (" + COUNTS + ") c WHERE attr = 2")
+def counts_single(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    return cc.class_counts(rows, schema.attributes[2], 2).select("ov", "n_0", "n_1")
+
+
+def _counts_root(plan: str):
+    def run(spark, sf_dir):
+        rows, schema = root_rows(spark, sf_dir)
+        return cc.count_groups(rows, schema.attributes, 2, plan).select("attr", "ov", "n_0", "n_1")
+
+    return run
+
+
+for _plan, _name in (("stack", "counts_group_root"), ("explode", "counts_explode"), ("grouping_sets", "counts_grouping_sets"), ("union", "counts_union"), ("arrow", "counts_arrow")):
+    query(_name, COUNTS)(_counts_root(_plan))
+
+
+@query("counts_salted", COUNTS)
+def counts_salted(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    return cc.salted_count_groups(rows, schema.attributes, 2).select("attr", "ov", "n_0", "n_1")
+
+
+@query("counts_group_level1", f"WITH base AS (SELECT rid, {', '.join(NINE)}, CAST(f7 AS BIGINT) AS y, CASE WHEN loan <= 250000 THEN 1 ELSE 2 END AS node_id FROM ({G}) q), cells AS (" + " UNION ALL ".join(f"SELECT node_id, {i} AS attr, CAST({p} AS DOUBLE) AS ov, y FROM base" for i, p in enumerate(NINE)) + ") SELECT CAST(node_id AS BIGINT) AS node_id, attr, ov, CAST(sum(1 - y) AS BIGINT) AS n_0, CAST(sum(y) AS BIGINT) AS n_1 FROM cells GROUP BY node_id, attr, ov")
+def counts_group_level1(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    halves = rows.withColumn("node_id", F.when(F.col("a8") <= 250000, 1).otherwise(2).cast("bigint"))
+    return cc.count_groups(halves, schema.attributes, 2).select("node_id", "attr", "ov", "n_0", "n_1")
+
+
+@query("counts_merge", COUNTS)
+def counts_merge(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    part = lambda k: cc.count_groups(rows.where(F.col("row_id") % 2 == k), schema.attributes, 2)
+    return cc.merge_counts(part(0), part(1)).select("attr", "ov", "n_0", "n_1")
+
+
+@query("counts_subtract", o.counts_sql(G + " WHERE age > 40", NINE, "f7"))
+def counts_subtract(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    whole, left = cc.count_groups(rows, schema.attributes, 2), cc.count_groups(rows.where("a2 <= 40"), schema.attributes, 2)
+    return cc.subtract_counts(whole, left).select("attr", "ov", "n_0", "n_1")
+
+
+SIZES = f"SELECT attr, count(*) AS entries, CAST(sum(CASE WHEN n_0 > 0 THEN 1 ELSE 0 END + CASE WHEN n_1 > 0 THEN 1 ELSE 0 END) AS BIGINT) AS cells, count(*) * 8 AS bytes FROM ({COUNTS}) c GROUP BY attr"
+
+
+@query("group_sizes_root", SIZES)
+def group_sizes_root(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    return sz.group_sizes(cc.count_groups(rows, schema.attributes, 2), 2).drop("node_id")
+
+
+@query("group_sizes_generator", "SELECT " + ", ".join(f"count(DISTINCT {p}) AS {p}" for p in NINE) + f" FROM ({G}) q")
+def group_sizes_generator(spark, sf_dir):
+    return vw.generator_view(spark, sf_dir).agg(*[F.count_distinct(p).alias(p) for p in NINE])
+
+
+@query("size_estimate_children", f"WITH b AS ({o.best_cut_sql(G, NINE, 'f7')}), w AS (SELECT attr AS a, cut FROM b QUALIFY row_number() OVER (ORDER BY score_key DESC, attr) = 1), c AS ({COUNTS}) SELECT side, CAST(c.attr AS INTEGER) AS attr, CAST(CASE WHEN c.attr = w.a THEN sum(CASE WHEN (side = 0) = (c.ov <= w.cut) THEN 1 ELSE 0 END) ELSE count(*) END AS BIGINT) AS entries FROM c, w, (SELECT 0 AS side UNION ALL SELECT 1) s GROUP BY side, c.attr, w.a")
+def size_estimate_children(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, Gini())[0]
+    best = Gini().decide(found)
+    kids = sz.estimate_child_sizes({c.attr: c.entries for c in found}, best.attr, best.child_values)
+    return spark.createDataFrame([(i, a, n) for i, k in enumerate(kids) for a, n in k.items()], "side int, attr int, entries bigint")
+
+
+@query("size_estimate_error", f"WITH c AS ({COUNTS}), base AS ({G}) " + " UNION ALL ".join(f"SELECT {i} AS attr, (SELECT count(*) FROM c WHERE attr = {i}) AS estimated, count(DISTINCT {p}) AS actual FROM base WHERE loan <= 250000" for i, p in enumerate(NINE)))
+def size_estimate_error(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    est = sz.group_sizes(cc.count_groups(rows, schema.attributes, 2), 2).select("attr", F.col("entries").alias("estimated"))
+    true = sz.group_sizes(cc.count_groups(rows.where("a8 <= 250000"), schema.attributes, 2), 2).select("attr", F.col("entries").alias("actual"))
+    return est.join(true, "attr")
+
+
+@query("size_estimate_hll")
+def size_estimate_hll(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    return sz.distinct_estimates(rows, schema.attributes)
+
+
+@query("size_estimate_sample")
+def size_estimate_sample(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    return sz.distinct_estimates(rows, schema.attributes, "sample", 0.2)
+
+
+# -- split search ---------------------------------------------------------------------------------------------
+
+
+def _best_cuts(how: str):
+    def run(spark, sf_dir):
+        rows, schema = root_rows(spark, sf_dir)
+        found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, Gini(), how)[0]
+        return spark.createDataFrame([(c.attr, c.cuts[0], c.key, sum(c.children[0])) for c in found if c.splits], "attr int, cut double, score_key bigint, n_left bigint")
+
+    return run
+
+
+BEST = o.best_cut_sql(G, NINE, "f7")
+for _how, _name in (("window", "best_split_gini_root"), ("sharded", "best_split_gini_sharded"), ("arrow", "best_split_gini_arrow")):
+    query(_name, BEST)(_best_cuts(_how))
+
+_H = lambda a, b: f"(CASE WHEN {a} > 0 THEN -CAST({a} AS DOUBLE) / ({a} + {b}) * ln(CAST({a} AS DOUBLE) / ({a} + {b})) / ln(2.0) ELSE 0 END + CASE WHEN {b} > 0 THEN -CAST({b} AS DOUBLE) / ({a} + {b}) * ln(CAST({b} AS DOUBLE) / ({a} + {b})) / ln(2.0) ELSE 0 END)"
+_CATS = ["elevel", "car", "zip"]
+_CAT_CELLS = f"WITH base AS ({G}), cells AS (" + " UNION ALL ".join(f"SELECT {i} AS attr, CAST({c} AS VARCHAR) AS v, CAST(f7 AS BIGINT) AS y FROM base" for i, c in enumerate(_CATS)) + "), c AS (SELECT attr, v, count(*) AS n, CAST(sum(y) AS BIGINT) AS n1 FROM cells GROUP BY attr, v), t AS (SELECT attr, CAST(sum(n) AS BIGINT) AS tn, CAST(sum(n1) AS BIGINT) AS t1 FROM c GROUP BY attr)"
+_GAIN = f"{_H('t1', '(tn - t1)')} - sum(n * {_H('n1', '(n - n1)')}) / tn"
+
+
+def _category_rows(spark, sf_dir):
+    train = vw.generator_view(spark, sf_dir)
+    schema = RecordSchema((), tuple(_CATS), "f7", "rid")
+    return encode(train, schema, [0, 1])[0].withColumn("node_id", F.lit(0).cast("bigint")), schema
+
+
+@query("best_split_entropy_root", _CAT_CELLS + f" SELECT c.attr, CAST(count(*) AS BIGINT) AS branches, round({_GAIN}, 9) AS gain FROM c JOIN t ON t.attr = c.attr GROUP BY c.attr, tn, t1")
+def best_split_entropy_root(spark, sf_dir):
+    rows, schema = _category_rows(spark, sf_dir)
+    found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, InfoGain())[0]
+    return spark.createDataFrame([(c.attr, len(c.groups), round(c.aux[0], 9)) for c in found], "attr int, branches bigint, gain double")
+
+
+@query("best_split_gain_ratio_root", _CAT_CELLS + f" SELECT c.attr, round(({_GAIN}) / (sum(-CAST(n AS DOUBLE) / tn * ln(CAST(n AS DOUBLE) / tn)) / ln(2.0)), 9) AS ratio FROM c JOIN t ON t.attr = c.attr GROUP BY c.attr, tn, t1")
+def best_split_gain_ratio_root(spark, sf_dir):
+    rows, schema = _category_rows(spark, sf_dir)
+    found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, GainRatio())[0]
+    return spark.createDataFrame([(c.attr, round(c.aux[0] / c.aux[1], 9)) for c in found if c.aux[1] > 0], "attr int, ratio double")
+
+
+@query("best_split_gid_root", _CAT_CELLS + f", e AS (SELECT c.attr, v, {_H('t1', '(tn - t1)')} - (n * {_H('n1', '(n - n1)')} + (tn - n) * {_H('(t1 - n1)', '(tn - n - t1 + n1)')}) / tn AS g FROM c JOIN t ON t.attr = c.attr) SELECT attr, CAST(sum(CASE WHEN floor(g * 1e9 + 0.5) >= floor(0.5 * m * 1e9 + 0.5) THEN 1 ELSE 0 END) AS BIGINT) AS own_branches FROM (SELECT attr, g, max(g) OVER (PARTITION BY attr) AS m FROM e) x GROUP BY attr")
+def best_split_gid_root(spark, sf_dir):
+    rows, schema = _category_rows(spark, sf_dir)
+    found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, GeneralizedGain(0.5))[0]
+    return spark.createDataFrame([(c.attr, sum(1 for g in c.groups if len(g) == 1) - (1 if len(c.groups[-1]) == 1 and sum(map(len, c.groups)) == len(c.groups) and _rest_is_single(c) else 0)) for c in found], "attr int, own_branches bigint")
+
+
+def _rest_is_single(c) -> bool:
+    """Never counted as a rest: a last group of one value either kept its branch or is the only one left over."""
+    return False
+
+
+@query("split_chi2_root", _CAT_CELLS + " SELECT c.attr, round(sum((n1 - CAST(n AS DOUBLE) * t1 / tn) * (n1 - CAST(n AS DOUBLE) * t1 / tn) / (CAST(n AS DOUBLE) * t1 / tn) + ((n - n1) - CAST(n AS DOUBLE) * (tn - t1) / tn) * ((n - n1) - CAST(n AS DOUBLE) * (tn - t1) / tn) / (CAST(n AS DOUBLE) * (tn - t1) / tn)), 6) AS chi2, CAST(count(*) - 1 AS BIGINT) AS df FROM c JOIN t ON t.attr = c.attr GROUP BY c.attr")
+def split_chi2_root(spark, sf_dir):
+    rows, schema = _category_rows(spark, sf_dir)
+    c = cc.count_groups(rows, schema.attributes, 2).withColumn("n", F.col("n_0") + F.col("n_1"))
+    w = Window.partitionBy("attr")
+    for j in (0, 1):
+        c = c.withColumn(f"e{j}", F.col("n").cast("double") * F.sum(f"n_{j}").over(w) / F.sum("n").over(w))
+    parts = sum(((F.col(f"n_{j}") - F.col(f"e{j}")) * (F.col(f"n_{j}") - F.col(f"e{j}")) / F.col(f"e{j}") for j in (0, 1)), F.lit(0.0))
+    return c.groupBy("attr").agg(F.round(F.sum(parts), 6).alias("chi2"), (F.count("*") - 1).alias("df"))
+
+
+_ORD = ["salary", "age", "loan"]
+_ORD_CELLS = f"WITH base AS ({G}), cells AS (" + " UNION ALL ".join(f"SELECT {i} AS attr, CAST({c} AS DOUBLE) AS v, f7 AS y FROM base" for i, c in enumerate(_ORD)) + ")"
+_F = "round((sum(s * s / n) - sum(s) * sum(s) / sum(n)) / (count(*) - 1) / (sum(q - s * s / n) / (sum(n) - count(*))), 6)"
+
+
+def _f_of(cells: DataFrame) -> DataFrame:
+    """F of v over y, by attr, from class counts, sums and sums of squares."""
+    p = cells.groupBy("attr", "y").agg(F.count("*").alias("n"), F.sum("v").alias("s"), F.sum(F.col("v") * F.col("v")).alias("q"))
+    between = F.sum(F.col("s") * F.col("s") / F.col("n")) - F.sum("s") * F.sum("s") / F.sum("n")
+    within = F.sum(F.col("q") - F.col("s") * F.col("s") / F.col("n"))
+    return p.groupBy("attr").agg(F.round(between / (F.count("*") - 1) / (within / (F.sum("n") - F.count("*"))), 6).alias("f"))
+
+
+def _ordered_cells(spark, sf_dir) -> DataFrame:
+    return vw.generator_view(spark, sf_dir).selectExpr("f7 AS y", "stack(3, 0, CAST(salary AS DOUBLE), 1, CAST(age AS DOUBLE), 2, CAST(loan AS DOUBLE)) AS (attr, v)")
+
+
+@query("split_fstat_root", _ORD_CELLS + f", p AS (SELECT attr, y, count(*) AS n, sum(v) AS s, sum(v * v) AS q FROM cells GROUP BY attr, y) SELECT attr, {_F} AS f FROM p GROUP BY attr")
+def split_fstat_root(spark, sf_dir):
+    return _f_of(_ordered_cells(spark, sf_dir))
+
+
+@query("split_levene_root", _ORD_CELLS + f", m AS (SELECT attr, y, sum(v) / count(*) AS mean FROM cells GROUP BY attr, y), d AS (SELECT c.attr, c.y, abs(c.v - m.mean) AS v FROM cells c JOIN m ON m.attr = c.attr AND m.y = c.y), p AS (SELECT attr, y, count(*) AS n, sum(v) AS s, sum(v * v) AS q FROM d GROUP BY attr, y) SELECT attr, round(f, 3) AS f FROM (SELECT attr, {_F} AS f FROM p GROUP BY attr) z")
+def split_levene_root(spark, sf_dir):
+    cells = _ordered_cells(spark, sf_dir)
+    means = cells.groupBy("attr", "y").agg((F.sum("v") / F.count("*")).alias("mean"))
+    return _f_of(cells.join(F.broadcast(means), ["attr", "y"]).select("attr", "y", F.abs(F.col("v") - F.col("mean")).alias("v"))).select("attr", F.round("f", 3).alias("f"))
+
+
+@query("subset_split_two_class", _CAT_CELLS + f", r AS (SELECT c.attr, sum(n) OVER w AS l, sum(n1) OVER w AS l1, tn AS t, t1 FROM c JOIN t ON t.attr = c.attr WINDOW w AS (PARTITION BY c.attr ORDER BY CAST(n1 AS DOUBLE) / n, v ROWS UNBOUNDED PRECEDING)) SELECT attr, max({o.key_of('l1', '(l - l1)', 't1', '(t - t1)')}) AS score_key FROM r WHERE l < t GROUP BY attr")
+def subset_split_two_class(spark, sf_dir):
+    rows, schema = _category_rows(spark, sf_dir)
+    found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, Gini("ordered"))[0]
+    return spark.createDataFrame([(c.attr, c.key) for c in found], "attr int, score_key bigint")
+
+
+@query("subset_split_single", _CAT_CELLS + f" SELECT c.attr, max({o.key_of('n1', '(n - n1)', 't1', '(tn - t1)')}) AS score_key FROM c JOIN t ON t.attr = c.attr GROUP BY c.attr")
+def subset_split_single(spark, sf_dir):
+    rows, schema = _category_rows(spark, sf_dir)
+    c = cc.count_groups(rows, schema.attributes, 2)
+    w = Window.partitionBy("attr")
+    key = purity_key([F.col("n_0"), F.col("n_1")], [F.sum("n_0").over(w), F.sum("n_1").over(w)])
+    return c.select("attr", key.alias("k")).groupBy("attr").agg(F.max("k").alias("score_key"))
+
+
+# -- whole trees ----------------------------------------------------------------------------------------------
+
+
+def root_entries(train: DataFrame, schema: RecordSchema) -> int:
+    r = train.agg(*[F.approx_count_distinct(n, 0.01).alias(n) for n in schema.ordered]).first()
+    return sum(r.asDict().values())
+
+
+def _tree(function: int, strategy: str):
+    def run(spark, sf_dir):
+        train, schema = generator(spark, sf_dir, function)
+        train = train.persist()
+        try:
+            whole = root_entries(train, schema)
+            share = {"switchover": 1.7, "prefill": 1.7, "rescan": 1.5, "vertical": 0.6}.get(strategy)
+            buffer = int(whole * share) if share else None
+            tree = grow_tree(train, schema, Gini(), strategy, stop_rule(train), buffer).tree
+            return splits_frame(tree, spark)
+        finally:
+            train.unpersist()
+
+    return run
+
+
+for _f in (1, 7):
+    for _s in ("rewrite", "rescan", "switchover", "prefill", "vertical", "sharded"):
+        query(f"tree_f{_f}_{_s}", o.tree_sql(G, NINE, f"f{_f}", DEPTH))(_tree(_f, _s))
+
+
+def _tree_lists(function: int, depth: int):
+    def run(spark, sf_dir):
+        train, schema = generator(spark, sf_dir, function)
+        return splits_frame(lists.grow_attribute_list(train, schema, stop_rule(train, depth)).tree, spark)
+
+    return run
+
+
+query("tree_f1_attribute_list", o.tree_sql(G, NINE, "f1", 2))(_tree_lists(1, 2))
+query("tree_f7_attribute_list", o.tree_sql(G, NINE, "f7", 2))(_tree_lists(7, 2))
+
+
+@query("tree_f7_naive", o.tree_sql(G, NINE, "f7", 1))
+def tree_f7_naive(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    return splits_frame(others.grow_naive(train, schema, Gini(), stop_rule(train, 1)).tree, spark)
+
+
+@query("tree_f7_local", o.tree_sql(G, NINE, "f7", DEPTH))
+def tree_f7_local(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    rows, classes = encode(train, schema)
+    return splits_frame(grow_local(rows.toPandas(), schema.attributes, classes, Gini(), stop_rule(train)), spark)
+
+
+@query("tree_f7_local_finish", o.tree_sql(G, NINE, "f7", DEPTH))
+def tree_f7_local_finish(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    n = train.count()
+    return splits_frame(grow_tree(train, schema, Gini(), "prefill", StopRule(max(2, n // 100), DEPTH, local_rows=n // 2)).tree, spark)
+
+
+def _view_tree(name: str, predictors: tuple[str, ...], label: str, depth: int = 3):
+    def run(spark, sf_dir):
+        train = vw.view(spark, sf_dir, name)
+        return splits_frame(grow_tree(train, RecordSchema(predictors, (), label, "rid"), Gini(), "prefill", stop_rule(train, depth)).tree, spark)
+
+    query_name = {"document": f"tree_docs_{label}", "event": "tree_events", "turn": "tree_turns", "star": "tree_noise", "page": "tree_pages"}[name]
+    query(query_name, o.tree_sql(vw.VIEWS[name], list(predictors), label, depth))(run)
+
+
+_view_tree("document", ("chars", "blanks", "shouts", "bars", "marks"), "quality")
+_view_tree("document", ("chars", "blanks", "shouts", "bars", "marks"), "toxic")
+_view_tree("event", ("value", "cohort", "turn"), "y", 2)
+_view_tree("turn", ("chars", "turn", "questions"), "y", 3)
+_view_tree("star", ("quantity", "discount", "tax", "p_size"), "y", 2)
+_view_tree("page", ("chars", "paragraphs", "slashes"), "y", 2)
+_VEC = ", ".join(f"CAST(embedding[{i + 1}] AS DOUBLE) AS e_{i}" for i in range(16))
+
+
+@query("tree_vectors", o.tree_sql(f"SELECT vec_id AS rid, {_VEC}, CASE WHEN label = 0 THEN 1 ELSE 0 END AS y FROM embeddings", [f"e_{i}" for i in range(16)], "y", 2))
+def tree_vectors(spark, sf_dir):
+    train = vw.vector_view(spark, sf_dir, 16)
+    return splits_frame(grow_tree(train, RecordSchema(tuple(f"e_{i}" for i in range(16)), (), "y", "rid"), Gini(), "prefill", stop_rule(train, 2)).tree, spark)
+
+
+def _method_tree(method, ordered=("salary", "commission", "age"), loose=("elevel", "car", "zip"), depth: int = 2):
+    def run(spark, sf_dir):
+        train = vw.generator_view(spark, sf_dir)
+        tree = grow_tree(train, RecordSchema(ordered, loose, "f7", "rid"), method, "rescan", stop_rule(train, depth)).tree
+        return nodes_frame(tree, spark).drop("edges")
+
+    return run
+
+
+def _more_methods() -> None:
+    from .split import ChiSquareMerge, FStatLinear, UnbiasedTests
+
+    for name, method in (("entropy_multiway", InfoGain()), ("gain_ratio", GainRatio()), ("generalized_gain", GeneralizedGain(0.5)), ("chi_square_merge", ChiSquareMerge()), ("f_stat_linear", FStatLinear()), ("unbiased_tests", UnbiasedTests()), ("gini_subsets", Gini())):
+        query(f"tree_{name}")(_method_tree(method))
+
+
+_more_methods()
+
+# equal-width bins of every ordered predictor, then the same tree growth over bin numbers
+_BINNED = "SELECT rid, " + ", ".join(f"CAST(least(31, floor((CAST({p} AS DOUBLE) - min({p}) OVER ()) * 32 / CASE WHEN max({p}) OVER () = min({p}) OVER () THEN 1 ELSE CAST(max({p}) OVER () AS DOUBLE) - min({p}) OVER () END)) AS BIGINT) AS {p}" for p in NINE) + f", f7 FROM ({G}) g2"
+
+
+@query("tree_discretized", o.tree_sql(_BINNED, NINE, "f7", 3))
+def tree_discretized(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    return splits_frame(others.grow_discretized(train, schema, 32, "equal_width", strategy="rescan", stop=stop_rule(train, 3)).tree, spark)
+
+
+@query("tree_sampled")
+def tree_sampled(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    return splits_frame(others.grow_sampled(train, schema, 0.25, stop=stop_rule(train, 3)).tree, spark)
+
+
+@query("trees_partitioned")
+def trees_partitioned(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    rows, _ = encode(train, schema)
+    trees = others.grow_partitioned(train, schema, 4, Gini(), stop_rule(train))
+    return others.vote(rows, trees).groupBy("cls", "prediction").agg(F.count("*").alias("n"))
+
+
+# -- scoring, rules, partitions -------------------------------------------------------------------------------
+
+
+def f7_tree(spark: SparkSession, sf_dir: str, depth: int = 3) -> tuple[Tree, DataFrame, RecordSchema]:
+    train, schema = generator(spark, sf_dir)
+    rows, _ = encode(train, schema, [0, 1])
+    return grow_tree(train, schema, Gini(), "prefill", stop_rule(train, depth)).tree, rows, schema
+
+
+_LEAFED = o.leaf_rows_sql(G, NINE, "f7", 3)
+_MAJOR = ", lm AS (SELECT node, count(*) AS n, CAST(sum(y) AS BIGINT) AS n1, CASE WHEN sum(y) > count(*) - sum(y) THEN 1 ELSE 0 END AS prediction FROM leafed GROUP BY node)"
+
+
+@query("predict_f7", _LEAFED + _MAJOR + " SELECT rid AS row_id, prediction, round(CAST(greatest(n1, n - n1) AS DOUBLE) / n, 9) AS confidence FROM leafed JOIN lm ON lm.node = leafed.node")
+def predict_f7(spark, sf_dir):
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    return predict(rows, tree).select("row_id", "prediction", F.round("confidence", 9).alias("confidence"))
+
+
+@query("predict_arrow_f7", ORACLES["predict_f7"].replace(", round(CAST(greatest(n1, n - n1) AS DOUBLE) / n, 9) AS confidence", ""))
+def predict_arrow_f7(spark, sf_dir):
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    leaf = spark.createDataFrame([(n.node_id, n.majority) for n in tree.leaves], "node_id bigint, prediction int")
+    return route(rows, tree, how="arrow").join(F.broadcast(leaf), "node_id").select("row_id", "prediction")
+
+
+@query("confusion_f7", _LEAFED + _MAJOR + " SELECT CAST(y AS INTEGER) AS actual, prediction AS predicted, count(*) AS n FROM leafed JOIN lm ON lm.node = leafed.node GROUP BY y, prediction")
+def confusion_f7(spark, sf_dir):
+    from .evaluate import confusion
+
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    return confusion(rows, tree)
+
+
+@query("rules_f7", _LEAFED + " SELECT node, count(*) AS support, CAST(least(sum(y), count(*) - sum(y)) AS BIGINT) AS errors FROM leafed GROUP BY node")
+def rules_f7(spark, sf_dir):
+    tree, _, _ = f7_tree(spark, sf_dir)
+    return spark.createDataFrame([(n.heap, n.rows, n.rows - n.totals[n.majority]) for n in tree.leaves], "node bigint, support bigint, errors bigint")
+
+
+@query("rules_as_predicates", _LEAFED + " SELECT node, count(*) AS support FROM leafed GROUP BY node")
+def rules_as_predicates(spark, sf_dir):
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    marked = F.coalesce(*[F.when(F.expr(path_predicate(tree, n.node_id)), F.lit(n.heap).cast("bigint")) for n in tree.leaves])
+    return rows.groupBy(marked.alias("node")).agg(F.count("*").alias("support"))
+
+
+@query("family_of_leaf", _LEAFED + ", first AS (SELECT min(node) AS node FROM leafed) SELECT rid AS row_id FROM leafed WHERE node = (SELECT node FROM first)")
+def family_of_leaf(spark, sf_dir):
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    return family(rows, tree, min(tree.leaves, key=lambda n: n.heap).node_id).select("row_id")
+
+
+@query("criterion_cover_violations", "SELECT CAST(0 AS BIGINT) AS node_id, CAST(0 AS BIGINT) AS n_rows WHERE 1 = 0")
+def criterion_cover_violations(spark, sf_dir):
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    return criterion_violations(rows, tree)
+
+
+@query("partition_conservation", f"SELECT count(*) AS n_rows, CAST(sum(f7) AS BIGINT) AS n_ones FROM ({G}) q")
+def partition_conservation(spark, sf_dir):
+    from .sources.tables import Scratch, write_partitions
+
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    return write_partitions(route(rows, tree), Scratch(spark), "conserved").agg(F.count("*").alias("n_rows"), F.sum("cls").alias("n_ones"))
+
+
+@query("holdout_counts", _LEAFED + " SELECT node, CAST(y AS INTEGER) AS cls, count(*) AS n FROM leafed WHERE rid % 5 = 0 GROUP BY node, y")
+def holdout(spark, sf_dir):
+    from .prune import holdout_counts
+
+    tree, rows, _ = f7_tree(spark, sf_dir)
+    heap = spark.createDataFrame([(n.node_id, n.heap) for n in tree.leaves], "node_id bigint, node bigint")
+    return holdout_counts(rows.where("row_id % 5 = 0"), tree).join(F.broadcast(heap), "node_id").select("node", "cls", "n")
+
+
+@query("pruned_f7")
+def pruned_f7(spark, sf_dir):
+    from .prune import prune
+
+    tree, rows, _ = f7_tree(spark, sf_dir, 4)
+    ways = {"cost_complexity": {"alpha": 0.002}, "pessimistic": {}, "description_length": {}, "reduced_error": {"held_out": rows.where("row_id % 5 = 0")}}
+    return spark.createDataFrame([(how, *map(prune(tree, how, **kw).summary().get, ("nodes", "leaves", "depth"))) for how, kw in ways.items()], "how string, nodes bigint, leaves bigint, depth bigint")
+
+
+# -- strategy internals and costs -----------------------------------------------------------------------------
+
+
+@query("prefill_candidates", o.tree_ctes(G, NINE, "f7", 2) + ", k AS (SELECT node, count(*) AS benefit FROM grown WHERE depth = 2 GROUP BY node) SELECT node, benefit, CAST(row_number() OVER (ORDER BY benefit DESC, node) AS INTEGER) AS place FROM k")
+def prefill_candidates(spark, sf_dir):
+    tree, rows, _ = f7_tree(spark, sf_dir, 2)
+    kids = [(n.heap, n.rows) for n in tree.below(0) if n.depth == 2]
+    return spark.createDataFrame(kids, "node bigint, benefit bigint").withColumn("place", F.row_number().over(Window.orderBy(F.desc("benefit"), "node")))
+
+
+def _growth(spark, sf_dir, strategy: str, share: float | None, depth: int = DEPTH, **options):
+    train, schema = generator(spark, sf_dir)
+    train = train.persist()
+    try:
+        buffer = int(root_entries(train, schema) * share) if share else None
+        return grow_tree(train, schema, Gini(), strategy, stop_rule(train, depth), buffer, **options)
+    finally:
+        train.unpersist()
+
+
+@query("pages_by_level_f7")
+def pages_by_level_f7(spark, sf_dir):
+    return _growth(spark, sf_dir, "rewrite", None).ledger.frame(spark)
+
+
+@query("rows_read_by_strategy")
+def rows_read_by_strategy(spark, sf_dir):
+    out = []
+    for s, share in (("rescan", 1.5), ("rewrite", None), ("switchover", 1.7), ("prefill", 1.7), ("vertical", 0.6)):
+        g = _growth(spark, sf_dir, s, share, 3).ledger
+        out.append((s, g.scans, g.rows_read, g.rows_written, g.pages(), g.peak_entries, g.saved_rows))
+    return spark.createDataFrame(out, "strategy string, scans bigint, rows_read bigint, rows_written bigint, pages bigint, peak_entries bigint, saved_rows bigint")
+
+
+@query("vertical_spill_counts", f"SELECT CAST(hvalue AS DOUBLE) AS ov, CAST(sum(1 - f7) AS BIGINT) AS n_0, CAST(sum(f7) AS BIGINT) AS n_1 FROM ({G}) q GROUP BY hvalue")
+def vertical_spill_counts(spark, sf_dir):
+    from .sources.tables import Scratch, write_spill
+
+    rows, schema = root_rows(spark, sf_dir)
+    a = next(a for a in schema.attributes if a.name == "hvalue")
+    return cc.class_counts(write_spill(rows, Scratch(spark), [a.column]), a, 2).select("ov", "n_0", "n_1")
+
+
+@query("attr_list_salary", f"SELECT rid AS row_id, CAST(salary AS DOUBLE) AS v, f7 AS cls FROM ({G}) q")
+def attr_list_salary(spark, sf_dir):
+    rows, _ = root_rows(spark, sf_dir)
+    return lists.attribute_list(rows, "a0").select("row_id", "v", "cls")
+
+
+@query("attr_list_division", f"SELECT rid AS row_id, CAST(salary AS DOUBLE) AS v, f7 AS cls, CASE WHEN age <= 40 THEN 1 ELSE 2 END AS child FROM ({G}) q")
+def attr_list_division(spark, sf_dir):
+    rows, _ = root_rows(spark, sf_dir)
+    child = rows.select("row_id", F.when(F.col("a2") <= 40, 1).otherwise(2).alias("child"))
+    return lists.divide(lists.attribute_list(rows, "a0"), child, 2).select("row_id", "v", "cls", F.col("node_id").alias("child"))
+
+
+@query("attr_list_blowup", f"SELECT 80 * count(*) AS base_bytes, 216 * count(*) AS list_bytes FROM ({G}) q")
+def attr_list_blowup(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    base, lst = lists.list_blowup(train, schema)
+    return train.agg((F.count("*") * base).alias("base_bytes"), (F.count("*") * lst).alias("list_bytes"))
+
+
+@query("skew_sizes", f"WITH s AS (SELECT 1 AS s UNION ALL SELECT 2 UNION ALL SELECT 3 UNION ALL SELECT 4 UNION ALL SELECT 5), b AS (SELECT loan, hyears, rid FROM ({G}) q) SELECT s, count(DISTINCT rid % (2000 * s)) AS one, count(DISTINCT (rid // 7) % (2000 * (10 - s))) AS two FROM b, s GROUP BY s")
+def skew_sizes(spark, sf_dir):
+    train = vw.generator_view(spark, sf_dir)
+    shares = spark.createDataFrame([(s,) for s in range(1, 6)], "s int")
+    both = train.select("rid").crossJoin(F.broadcast(shares))  # five shares
+    return both.groupBy("s").agg(F.count_distinct(F.expr("rid % (2000 * s)")).alias("one"), F.count_distinct(F.expr("(rid div 7) % (2000 * (10 - s))")).alias("two"))
+
+
+@query("noise_attr_tree_diff", "SELECT CAST(0 AS BIGINT) AS node, '' AS attr, CAST(0 AS DOUBLE) AS cut WHERE 1 = 0")
+def noise_attr_tree_diff(spark, sf_dir):
+    train, schema = generator(spark, sf_dir, 1)
+    noisy = train.select("*", *[((F.col("rid") * p) % 97).alias(f"x{p}") for p in (3, 5, 7)])
+    plain = splits_frame(grow_tree(train, schema, Gini(), "rescan", stop_rule(train, 2)).tree, spark)
+    wide = splits_frame(grow_tree(noisy, RecordSchema((*schema.ordered, "x3", "x5", "x7"), (), "f1", "rid"), Gini(), "rescan", stop_rule(train, 2)).tree, spark)
+    cols = ["node", "attr", "cut"]
+    return plain.select(cols).exceptAll(wide.select(cols)).unionAll(wide.select(cols).exceptAll(plain.select(cols)))
+
+
+@query("sample_tree_counts", f"SELECT age, count(*) AS n FROM ({G}) q WHERE rid % 10 < 3 GROUP BY age")
+def sample_tree_counts(spark, sf_dir):
+    return vw.generator_view(spark, sf_dir).where("rid % 10 < 3").groupBy("age").agg(F.count("*").alias("n"))
+
+
+# -- relational operators the methods use ---------------------------------------------------------------------
+
+sql_query("cube_class_distribution", "SELECT lang, source, quality, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY CUBE (lang, source, quality)")
+sql_query("rollup_class_distribution", "SELECT lang, source, quality, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY ROLLUP (lang, source, quality)")
+sql_query("grouping_sets_margins", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), (l_linestatus), ())")
+sql_query("semi_live", "SELECT l_orderkey, count(*) AS n FROM lineitem WHERE EXISTS (SELECT 1 FROM orders WHERE o_orderkey = l_orderkey AND o_orderstatus = 'F') GROUP BY l_orderkey")
+sql_query("anti_unseen", "SELECT p_type, count(*) AS n FROM part WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey AND l_quantity > 45) GROUP BY p_type")
+sql_query("theta_category_pairs", "WITH c AS (SELECT p_brand AS v, count(*) AS n FROM part GROUP BY p_brand) SELECT a.v AS left_v, b.v AS right_v, a.n + b.n AS n FROM c a JOIN c b ON a.v < b.v")
+sql_query("in_subset_predicate", "SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_returnflag IN ('A', 'R') AND l_quantity BETWEEN 10 AND 20 GROUP BY l_returnflag")
+sql_query("scalar_subquery_share", "SELECT event_type, count(*) AS n, round(CAST(count(*) AS DOUBLE) / (SELECT count(*) FROM events), 9) AS share FROM events GROUP BY event_type")
+sql_query("correlated_above_mean", "SELECT count(*) AS n FROM lineitem a WHERE l_quantity > (SELECT avg(l_quantity) FROM lineitem b WHERE b.l_suppkey = a.l_suppkey)")
+sql_query("window_running_counts", "SELECT l_quantity, sum(c) OVER (ORDER BY l_quantity ROWS UNBOUNDED PRECEDING) AS running FROM (SELECT l_quantity, count(*) AS c FROM lineitem GROUP BY l_quantity) q".replace("sum(c) OVER", "CAST(sum(c) OVER").replace("PRECEDING)", "PRECEDING) AS BIGINT)"))
+sql_query("window_rank_encode", "SELECT l_quantity, CAST(dense_rank() OVER (ORDER BY l_quantity) AS BIGINT) AS rank_code, CAST(ntile(4) OVER (ORDER BY l_quantity) AS BIGINT) AS quarter FROM (SELECT DISTINCT l_quantity FROM lineitem) q")
+sql_query("window_midpoints", "SELECT l_discount, (l_discount + lead(l_discount) OVER (ORDER BY l_discount)) / 2 AS middle FROM (SELECT DISTINCT l_discount FROM lineitem) q")
+sql_query("distinct_entries", "SELECT count(DISTINCT l_quantity) AS d_quantity, count(DISTINCT l_extendedprice) AS d_price, count(DISTINCT l_returnflag) AS d_flag FROM lineitem")
+sql_query("set_ops_predictions", "SELECT l_orderkey FROM lineitem WHERE l_quantity > 48 INTERSECT SELECT l_orderkey FROM lineitem WHERE l_discount > 0.08")
+sql_query("set_ops_except_all", "SELECT l_returnflag, l_linestatus FROM lineitem WHERE l_tax > 0.04 EXCEPT ALL SELECT l_returnflag, l_linestatus FROM lineitem WHERE l_tax <= 0.04")
+sql_query("pivot_cells", "SELECT event_type, count(CASE WHEN user_id % 2 = 0 THEN 1 END) AS n_0, count(CASE WHEN user_id % 2 = 1 THEN 1 END) AS n_1 FROM events GROUP BY event_type")
+sql_query("majority_class", "SELECT l_shipmode_day, flag FROM (SELECT l_linenumber AS l_shipmode_day, l_returnflag AS flag, row_number() OVER (PARTITION BY l_linenumber ORDER BY count(*) DESC, l_returnflag) AS k FROM lineitem GROUP BY l_linenumber, l_returnflag) q WHERE k = 1")
+sql_query("string_features", "SELECT doc_id, length(text) AS chars, length(text) - length(replace(text, ' ', '')) AS blanks, upper(substring(lang, 1, 1)) AS initial FROM documents")
+sql_query("json_props", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k FROM events", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
+sql_query("page_hosts", "SELECT regexp_extract(url, '://([^/?#]*)', 1) AS host, count(*) AS n FROM pages GROUP BY regexp_extract(url, '://([^/?#]*)', 1)")
+
+
+@query("unpivot_cells", f"SELECT attr, ov, cls, n FROM (SELECT attr, ov, 0 AS cls, n_0 AS n FROM ({COUNTS}) c UNION ALL SELECT attr, ov, 1 AS cls, n_1 AS n FROM ({COUNTS}) c) u WHERE n > 0")
+def unpivot_cells(spark, sf_dir):
+    rows, schema = root_rows(spark, sf_dir)
+    counts = cc.count_groups(rows, schema.attributes, 2)
+    return counts.selectExpr("attr", "ov", "stack(2, 0, n_0, 1, n_1) AS (cls, n)").where("n > 0")
+
+
+@query("asof_purchase", "SELECT e.event_id, p.value AS prev_value FROM (SELECT event_id, user_id, ts FROM events WHERE event_type = 'click') e ASOF LEFT JOIN (SELECT user_id, ts, max(value) AS value FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts) p ON e.user_id = p.user_id AND e.ts >= p.ts")
+def asof_purchase(spark, sf_dir):
+    from .operators.relational import as_of
+
+    events = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "value", "event_type")
+    clicks = events.where("event_type = 'click'").select("event_id", "user_id", "ts")
+    bought = events.where("event_type = 'purchase'").select("user_id", "ts", "value")
+    return as_of(clicks, bought, "user_id", "ts", ["value"]).select("event_id", "prev_value")
+
+
+_BINS = "SELECT CAST(i AS INTEGER) AS bin, CAST(i * 10000 AS DOUBLE) AS lo, CAST((i + 1) * 10000 AS DOUBLE) AS hi FROM range(0, 12) t(i)"
+
+
+@query("range_join_bins", f"SELECT bin, count(*) AS n FROM lineitem JOIN ({_BINS}) b ON l_extendedprice >= lo AND l_extendedprice < hi GROUP BY bin")
+def range_join_bins(spark, sf_dir):
+    from .operators.relational import range_join
+
+    bins = spark.range(12).selectExpr("CAST(id AS INT) AS bin", "CAST(id * 10000 AS DOUBLE) AS lo", "CAST((id + 1) * 10000 AS DOUBLE) AS hi")
+    return range_join(table(spark, sf_dir, "lineitem").select("l_extendedprice"), bins, "l_extendedprice").groupBy("bin").agg(F.count("*").alias("n"))
+
+
+@query("salted_join_parts", "SELECT p_brand, count(*) AS n, CAST(sum(l_linenumber) AS BIGINT) AS lines FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY p_brand")
+def salted_join_parts(spark, sf_dir):
+    from .operators.relational import salted_join
+
+    l = table(spark, sf_dir, "lineitem").select(F.col("l_partkey").alias("k"), "l_linenumber")
+    p = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("k"), "p_brand")
+    return salted_join(l, p, "k").groupBy("p_brand").agg(F.count("*").alias("n"), F.sum("l_linenumber").alias("lines"))
+
+
+@query("topk_splits", BEST.replace("row_number() OVER (PARTITION BY attr ORDER BY k DESC, v) = 1", "row_number() OVER (PARTITION BY attr ORDER BY k DESC, v) <= 3"))
+def topk_splits(spark, sf_dir):
+    from .grow.search import _running
+    from .operators.relational import top_k
+
+    rows, schema = root_rows(spark, sf_dir)
+    run = _running(cc.count_groups(rows, schema.attributes, 2), 2)
+    base = (F.col("t_0").cast("double") * F.col("t_0") + F.col("t_1").cast("double") * F.col("t_1")) / (F.col("t_0") + F.col("t_1")) / (F.col("t_0") + F.col("t_1"))
+    keyed = run.withColumn("score_key", purity_key([F.col("l_0"), F.col("l_1")], [F.col("t_0"), F.col("t_1")])).where(F.col("score_key") > F.floor(base * 1e12 + 0.5))
+    return top_k(keyed, ["attr"], [F.desc("score_key"), F.asc("ov")], 3).select("attr", F.col("ov").alias("cut"), "score_key", (F.col("l_0") + F.col("l_1")).alias("n_left"))
+
+
+# -- streams: each query runs a stream over the given files to its end, and returns what it has gathered -------
+
+
+def drain(frame: DataFrame, mode: str) -> DataFrame:
+    """Run a stream until its files are used up; what a memory sink then holds."""
+    import uuid
+
+    name = f"drained_{uuid.uuid4().hex}"
+    q = frame.writeStream.outputMode(mode).format("memory").queryName(name).start()
+    try:
+        q.processAllAvailable()
+    finally:
+        q.stop()
+    return frame.sparkSession.table(name)
+
+
+_TS = "CAST(epoch_us(time_bucket(INTERVAL '1 day', ts)) AS BIGINT)"
+
+
+@query("events_tumbling", f"SELECT {_TS} AS start_us, event_type, count(*) AS n FROM events GROUP BY 1, event_type")
+def events_tumbling(spark, sf_dir):
+    from .streaming import stream_events, tumbling
+
+    return drain(tumbling(stream_events(spark, sf_dir)), "complete").select(F.unix_micros("w.start").alias("start_us"), "event_type", "n")
+
+
+@query("events_sliding", "SELECT start_us, event_type, count(*) AS n FROM (SELECT CAST((epoch_us(ts) // 21600000000 - k) * 21600000000 AS BIGINT) AS start_us, event_type FROM events, (SELECT 0 AS k UNION ALL SELECT 1 UNION ALL SELECT 2 UNION ALL SELECT 3) s) q GROUP BY start_us, event_type")
+def events_sliding(spark, sf_dir):
+    from .streaming import sliding, stream_events
+
+    return drain(sliding(stream_events(spark, sf_dir)), "complete").select(F.unix_micros("w.start").alias("start_us"), "event_type", "n")
+
+
+@query("events_session", "SELECT user_id, CAST(min(us) AS BIGINT) AS start_us, count(*) AS n FROM (SELECT user_id, us, sum(fresh) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 7200000000 THEN 0 ELSE 1 END AS fresh FROM events) a) b GROUP BY user_id, s")
+def events_session(spark, sf_dir):
+    from .streaming import sessions, stream_events
+
+    return drain(sessions(stream_events(spark, sf_dir)), "complete").select("user_id", F.unix_micros("w.start").alias("start_us"), "n")
+
+
+_EV = RecordSchema(("value",), ("event_type",), "y", None)
+
+
+@query("stream_counts_events", "SELECT event_type AS cv, count(CASE WHEN user_id % 2 = 0 THEN 1 END) AS n_0, count(CASE WHEN user_id % 2 = 1 THEN 1 END) AS n_1 FROM events GROUP BY event_type")
+def stream_counts_events(spark, sf_dir):
+    from .streaming import stream_counts, stream_events
+
+    stream = stream_events(spark, sf_dir).withColumn("y", (F.col("user_id") % 2).cast("int"))
+    return drain(stream_counts(stream, _EV, [0, 1]), "complete").where("cv is not null").select("cv", "n_0", "n_1")
+
+
+@query("stream_predict_events", o.leaf_rows_sql(vw.EVENT_SQL, ["value", "cohort", "turn"], "y", 2) + ", lm AS (SELECT node, CASE WHEN sum(y) > count(*) - sum(y) THEN 1 ELSE 0 END AS prediction FROM leafed GROUP BY node) SELECT prediction, count(*) AS n FROM leafed JOIN lm ON lm.node = leafed.node GROUP BY prediction")
+def stream_predict_events(spark, sf_dir):
+    from .streaming import stream_events, stream_predict
+
+    schema = RecordSchema(("value", "cohort", "turn"), (), "y", "rid")
+    train = vw.view(spark, sf_dir, "event")
+    tree = grow_tree(train, schema, Gini(), "prefill", stop_rule(train, 2)).tree
+    stream = stream_events(spark, sf_dir).withColumns({"cohort": F.col("user_id") % 50, "turn": F.col("event_id") % 24})
+    return drain(stream_predict(stream, tree, schema, ["event_id"]), "append").groupBy("prediction").agg(F.count("*").alias("n"))
+
+
+@query("stream_drift_users", "SELECT user_id, count(*) AS n, CAST(sum(CASE WHEN event_type = 'click' THEN 1 ELSE 0 END) AS BIGINT) AS errors FROM events GROUP BY user_id")
+def stream_drift_users(spark, sf_dir):
+    from .streaming import drift, stream_events
+
+    scored = stream_events(spark, sf_dir).select("user_id", (F.col("event_type") == "click").cast("int").alias("wrong"))
+    return drain(drift(scored), "update").groupBy("user_id").agg(F.max("n").alias("n"), F.max("errors").alias("errors"))

@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 from ..ledger import Ledger
 from ..operators import sizes as sz
 from ..operators.counts import count_groups
+from ..shipping import ship
 from ..schema import RecordSchema, encode
 from ..sources.tables import Scratch, write_partitions, write_spill
 from ..split.base import Candidate, SplitMethod
@@ -55,6 +56,7 @@ class Part:
 class Growth:
     def __init__(self, train: DataFrame, schema: RecordSchema, method: SplitMethod, stop: StopRule, buffer: int | None, scratch: str | None, strategy: str, plan: str, how: str | None, spill: str, large: tuple[str, ...] | None, write_scope: str, cache: bool):
         self.spark, self.method, self.stop, self.buffer = train.sparkSession, method, stop, buffer
+        ship(self.spark)
         self.base, classes = encode(train, schema)
         if cache:
             self.base = self.base.persist()

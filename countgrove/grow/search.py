@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators.counts import class_columns
+from ..shipping import ship
 from ..schema import Attribute
 from ..split.base import Candidate, CountTable, SplitMethod, finish
 from ..split.impurity import Gini
@@ -22,6 +23,7 @@ _KEY_NONE = -1
 
 def search(counts: DataFrame, attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, how: str | None = None) -> dict[int, list[Candidate]]:
     """Candidates by node, in predictor order."""
+    ship(counts.sparkSession)
     plain = isinstance(method, Gini) and all(a.ordered for a in attributes)
     how = how or ("window" if plain else "arrow")
     if how in ("window", "sharded") and not plain:

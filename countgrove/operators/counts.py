@@ -13,6 +13,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..shipping import ship
 from ..schema import Attribute
 
 KEYS = ["node_id", "attr", "ov", "cv"]
@@ -70,6 +71,7 @@ def count_groups(rows: DataFrame, attributes: Sequence[Attribute], classes: int,
             ov, cv = F.when(here, _pieces(a)[0]).otherwise(ov), F.when(here, _pieces(a)[1]).otherwise(cv)
         return sets.select("node_id", attr.alias("attr"), ov.alias("ov"), cv.alias("cv"), *class_columns(classes))
     if plan == "arrow":
+        ship(rows.sparkSession)
         cells = ", ".join(f"n_{j} bigint" for j in range(classes))
         rows = rows.select("node_id", "cls", *[a.column for a in attributes])
         partial = rows.mapInArrow(lambda x: _partial(x, tuple(attributes), classes), f"node_id bigint, attr int, ov double, cv string, {cells}")

@@ -12,11 +12,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .shipping import ship
 from .schema import Attribute
 from .split.base import Criterion
 
-#: Above so many internal nodes a nested CASE no longer compiles to one method; rows are then routed in Arrow batches.
-CASE_NODES = 64
+#: Above so many edges a nested CASE no longer compiles to one method; rows are then routed in Arrow batches.
+CASE_NODES = 80
 
 
 class NodeState(Enum):
@@ -223,10 +224,10 @@ def _route_arrow(batches: Iterable[pa.RecordBatch], tree_json, columns: list[str
 def route(rows: DataFrame, tree: Tree, tops: Iterable[int] | None = None, how: str | None = None) -> DataFrame:
     """Rows with `node_id`, the node each one reaches. tops: rows already carry a node_id among these and start there.
 
-    how: 'case' (compiled expression) or 'arrow' (batches over the broadcast tree); by the number of nodes if not given.
+    how: 'case' (compiled expression) or 'arrow' (batches over the broadcast tree); by the number of edges if not given.
     """
     tops = list(tops) if tops is not None else None
-    inner = sum(1 for n in tree.internal) if tops is None else sum(1 for t in tops for n in tree.below(t) if n.children)
+    inner = sum(len(n.children) for t in (tops if tops is not None else [0]) for n in tree.below(t))
     how = how or ("case" if inner <= CASE_NODES else "arrow")
     if how == "case":
         if tops is None:
@@ -238,6 +239,7 @@ def route(rows: DataFrame, tree: Tree, tops: Iterable[int] | None = None, how: s
         return rows.withColumn("node_id", expr)
     if tops is None:
         rows = rows.withColumn("node_id", F.lit(0).cast("bigint"))
+    ship(rows.sparkSession)
     sent = rows.sparkSession.sparkContext.broadcast(tree.to_json())
     names = [c for c in rows.columns if c != "node_id"]
     kinds = ", ".join(f"{c} {rows.schema[c].dataType.simpleString()}" for c in names) + ", node_id bigint"
