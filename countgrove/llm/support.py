@@ -6,38 +6,22 @@ Python worker's memory follows the block size and the longest text, not the part
 
 from __future__ import annotations
 
-import atexit
 import os
-import shutil
 import tempfile
 import uuid
-import zipfile
 from collections.abc import Iterator
-from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
-BLOCK_BYTES = 1 << 19
-_U = np.uint64
+from ..shipping import ship
 
+__all__ = ["blocks", "forget", "keep", "mix", "per_row_sum", "segment_hash", "shared_dir", "ship", "shingles", "sort_rows", "utf8", "word_spans"]
 
-def ship(spark: SparkSession) -> None:
-    """Send this package to the executors once per application, wherever it is installed on the driver."""
-    sc = spark.sparkContext
-    if getattr(sc, "_countgrove_shipped", False):
-        return
-    root = Path(__file__).resolve().parents[2]
-    folder = os.path.realpath(tempfile.mkdtemp())  # Spark's file server reads it as long as the application runs
-    atexit.register(shutil.rmtree, folder, ignore_errors=True)
-    target = os.path.join(folder, "countgrove_src.zip")
-    with zipfile.ZipFile(target, "w") as z:
-        for p in sorted((root / "countgrove").rglob("*.py")):
-            z.write(p, str(p.relative_to(root)))
-    sc.addPyFile(target)
-    sc._countgrove_shipped = True
+BLOCK_BYTES = 1 << 19
+_U = np.uint64
 
 
 def shared_dir(spark: SparkSession) -> str:
