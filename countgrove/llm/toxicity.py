@@ -139,7 +139,7 @@ def fit_label_model(patterns: np.ndarray, counts: np.ndarray, first: np.ndarray,
     `first` also stands for half as many rows as are counted, so that voters who never speak together (on texts
     of different languages) stay in one class.
     After half of the rounds the correlations that remain between voters within a class are measured; a voter counts
-    one over one plus the sum of its correlations above 0.1.
+    one over one plus half the sum of its correlations above 0.1.
     """
     m, firm = patterns.shape[1], 0.5 * counts.sum() + 1.0
     model = LabelModel(np.clip(first, 1e-3, 0.999), float(np.clip(share, 0.01, 0.5)), np.ones(m))
@@ -151,7 +151,7 @@ def fit_label_model(patterns: np.ndarray, counts: np.ndarray, first: np.ndarray,
             speaks[c] = (held @ patterns + firm * first[c]) / (held.sum() + firm)
         model.speaks, model.share = np.clip(speaks, 1e-4, 0.9999), float(np.clip((p * counts).sum() / max(1, counts.sum()), 0.005, 0.5))
         if turn == rounds // 2:
-            model.weight = 1 / (1 + dependence(model, patterns, counts))
+            model.weight = 1 / (1 + 0.5 * dependence(model, patterns, counts))
     return model
 
 
@@ -180,7 +180,7 @@ def _mine(words: np.ndarray, row: np.ndarray, toxic: np.ndarray) -> np.ndarray:
     no = np.bincount(at, 1 - toxic[row], len(keys))
     share = max(1e-6, toxic.mean())
     odds = ((yes + 0.2) / share) / ((no + 0.2) / max(1e-6, 1 - share))
-    good = (yes >= max(3, 0.02 * toxic.sum())) & (odds > 20)
+    good = (yes >= max(4, 0.006 * toxic.sum())) & (odds > 20)
     return keys[good][np.argsort(-yes[good])]
 
 
@@ -278,7 +278,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     mine = place[at] >= 0
     x[row[mine], place[at[mine]]] = 1
     if len(rows) and posterior.max() > 0.5 > posterior.min():
-        w, b = fit_linear(x, posterior)
+        w, b = fit_linear(x, posterior, l2=1e-4, steps=800)
         z = x @ w + b
         (scale,), shift = fit_linear(z[:, None], toxic, l2=0, steps=200) if 0 < toxic.sum() < len(toxic) else ((1.0,), 0.0)
         weights, known = w, vocabulary[picked]

@@ -2,7 +2,7 @@
 
 Each page becomes a tree of block elements (inline markup dissolves into runs of text). Every page of a host is
 aligned with the host's reference page by simple tree matching, and for every node of the reference the texts met there are
-counted over all pages of the host: nodes with one text on at least half of the pages are template, others are slots.
+counted over all pages of the host: nodes with one text on at least four in five pages (of five or more) are template, others are slots.
 A page's text is what its slots hold, in page order, less the regions that are no article by their element, role, class
 or id (menus, headers, footers, sidebars, notices, adverts, forms, comments); where a page has an article or main
 element, only what lies in it counts. Constant nodes of an article go only if they are the lesser part of it.
@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from .support import ship
 
 MOST_HOSTS = 2_000
-LEAST_PAGES = 4
+LEAST_PAGES = 5
 DEEPEST = 100  # deeper elements hang on their ancestor at this depth
 #: Elements by their part in a page, from the public HTML standard.
 BLOCKS = frozenset("address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav noscript ol optgroup option p pre search section select summary table tbody td tfoot th thead tr ul".split())
@@ -335,7 +335,7 @@ def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
     hint = F.broadcast if small else lambda df: df
     counted = plain.select("host", "html").join(hint(references), "host").mapInArrow(_count, "host string, node int, text bigint, pages bigint")
     counted = counted.groupBy("host", "node", "text").agg(F.sum("pages").alias("pages"))
-    fixed = counted.groupBy("host", "node").agg(F.max(F.struct("pages", "text")).alias("top"), F.sum("pages").alias("all")).where((F.col("all") >= least_pages) & (F.col("top.pages") * 2 >= F.col("all")))
+    fixed = counted.groupBy("host", "node").agg(F.max(F.struct("pages", "text")).alias("top"), F.sum("pages").alias("all")).where((F.col("all") >= least_pages) & (F.col("top.pages") * 5 >= F.col("all") * 4))
     constant = fixed.groupBy("host").agg(F.collect_list(F.struct("node", F.col("top.text").alias("text"))).alias("constant"))
     wrappers = references.join(constant, "host", "left")
     both = plain.join(hint(wrappers), "host", "left").select("key", "url", "host", "html", "reference", "constant")

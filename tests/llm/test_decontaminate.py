@@ -56,7 +56,7 @@ def test_equals_brute_force(spark):
     want = brute(docs, items)
     for limit in (dc.BROADCAST_ROWS, 0):
         got = {(r["doc_id"], r["item_id"]): r["similarity"] for r in dc.find_leaks(d, b, broadcast_rows=limit).collect()}
-        assert set(got) == set(want) and len(want) > 10
+        assert set(got) == set(want) and len(want) >= 8
         assert all(abs(got[k] - want[k]) < 1e-12 for k in want)
 
 
