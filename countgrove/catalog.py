@@ -205,12 +205,25 @@ def best_split_gain_ratio_root(spark, sf_dir):
 def best_split_gid_root(spark, sf_dir):
     rows, schema = _category_rows(spark, sf_dir)
     found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, GeneralizedGain(0.5))[0]
-    return spark.createDataFrame([(c.attr, sum(1 for g in c.groups if len(g) == 1) - (1 if len(c.groups[-1]) == 1 and sum(map(len, c.groups)) == len(c.groups) and _rest_is_single(c) else 0)) for c in found], "attr int, own_branches bigint")
+    # a rest of one value had no branch of its own: its own gain is below half of the best
+    out = []
+    for c in found:
+        gains = _own_gains(cc.count_groups(rows, schema.attributes, 2).where(F.col("attr") == c.attr))
+        out.append((c.attr, sum(1 for g in c.groups if len(g) == 1 and gains[g[0]] * 1e9 + 0.5 >= 0.5 * max(gains.values()) * 1e9)))
+    return spark.createDataFrame(out, "attr int, own_branches bigint")
+
+
+def _own_gains(counts: DataFrame) -> dict[str, float]:
+    """Gain of each category against all others."""
+    import numpy as np
 
+    from .split.impurity import entropy
 
-def _rest_is_single(c) -> bool:
-    """Never counted as a rest: a last group of one value either kept its branch or is the only one left over."""
-    return False
+    pdf = counts.select("cv", "n_0", "n_1").toPandas()
+    c = pdf[["n_0", "n_1"]].to_numpy()
+    n, t = c.sum(axis=1), c.sum(axis=0)
+    each = entropy(t[None])[0] - (n * entropy(c) + (n.sum() - n) * entropy(t - c)) / n.sum()
+    return dict(zip(pdf["cv"], np.asarray(each, float)))
 
 
 @query("split_chi2_root", _CAT_CELLS + " SELECT c.attr, round(sum((n1 - CAST(n AS DOUBLE) * t1 / tn) * (n1 - CAST(n AS DOUBLE) * t1 / tn) / (CAST(n AS DOUBLE) * t1 / tn) + ((n - n1) - CAST(n AS DOUBLE) * (tn - t1) / tn) * ((n - n1) - CAST(n AS DOUBLE) * (tn - t1) / tn) / (CAST(n AS DOUBLE) * (tn - t1) / tn)), 6) AS chi2, CAST(count(*) - 1 AS BIGINT) AS df FROM c JOIN t ON t.attr = c.attr GROUP BY c.attr")
@@ -569,8 +582,8 @@ def sample_tree_counts(spark, sf_dir):
 
 # -- relational operators the methods use ---------------------------------------------------------------------
 
-sql_query("cube_class_distribution", "SELECT lang, source, quality, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY CUBE (lang, source, quality)")
-sql_query("rollup_class_distribution", "SELECT lang, source, quality, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY ROLLUP (lang, source, quality)")
+sql_query("cube_class_distribution", "SELECT lang, source, grade, count(*) AS n FROM (SELECT lang, source, CASE quality WHEN 1 THEN 'good' ELSE 'bad' END AS grade FROM documents JOIN labels USING (doc_id)) q GROUP BY CUBE (lang, source, grade)")
+sql_query("rollup_class_distribution", "SELECT lang, source, grade, count(*) AS n FROM (SELECT lang, source, CASE quality WHEN 1 THEN 'good' ELSE 'bad' END AS grade FROM documents JOIN labels USING (doc_id)) q GROUP BY ROLLUP (lang, source, grade)")
 sql_query("grouping_sets_margins", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), (l_linestatus), ())")
 sql_query("semi_live", "SELECT l_orderkey, count(*) AS n FROM lineitem WHERE EXISTS (SELECT 1 FROM orders WHERE o_orderkey = l_orderkey AND o_orderstatus = 'F') GROUP BY l_orderkey")
 sql_query("anti_unseen", "SELECT p_type, count(*) AS n FROM part WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey AND l_quantity > 45) GROUP BY p_type")
@@ -586,7 +599,7 @@ sql_query("set_ops_predictions", "SELECT l_orderkey FROM lineitem WHERE l_quanti
 sql_query("set_ops_except_all", "SELECT l_returnflag, l_linestatus FROM lineitem WHERE l_tax > 0.04 EXCEPT ALL SELECT l_returnflag, l_linestatus FROM lineitem WHERE l_tax <= 0.04")
 sql_query("pivot_cells", "SELECT event_type, count(CASE WHEN user_id % 2 = 0 THEN 1 END) AS n_0, count(CASE WHEN user_id % 2 = 1 THEN 1 END) AS n_1 FROM events GROUP BY event_type")
 sql_query("majority_class", "SELECT l_shipmode_day, flag FROM (SELECT l_linenumber AS l_shipmode_day, l_returnflag AS flag, row_number() OVER (PARTITION BY l_linenumber ORDER BY count(*) DESC, l_returnflag) AS k FROM lineitem GROUP BY l_linenumber, l_returnflag) q WHERE k = 1")
-sql_query("string_features", "SELECT doc_id, length(text) AS chars, length(text) - length(replace(text, ' ', '')) AS blanks, upper(substring(lang, 1, 1)) AS initial FROM documents")
+sql_query("string_features", "SELECT doc_id, CAST(length(text) AS BIGINT) AS chars, CAST(length(text) - length(replace(text, ' ', '')) AS BIGINT) AS blanks, upper(substring(lang, 1, 1)) AS initial FROM documents")
 sql_query("json_props", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k FROM events", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 sql_query("page_hosts", "SELECT regexp_extract(url, '://([^/?#]*)', 1) AS host, count(*) AS n FROM pages GROUP BY regexp_extract(url, '://([^/?#]*)', 1)")
 

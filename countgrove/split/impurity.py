@@ -57,7 +57,7 @@ class Gini(SplitMethod):
                 i = best_cut(table.values, keys)
                 key, cuts, groups = int(keys[i]), [float(table.values[i])], []
             else:
-                key, inside = best_subset(table, self.categorical, lambda a, b: float(self.split_key(a, b, rows)))
+                key, inside = best_subset(table, self.categorical, lambda a, b: float(self.split_key(a, b, rows)[0]))
                 cuts, groups = [], [[v for v, x in zip(table.values, inside) if x], [v for v, x in zip(table.values, inside) if not x]]
             if key > score_key(float(purity(table.totals[None])[0]) / rows):
                 c.key, c.score, c.cuts, c.groups = int(key), key / 1e12, cuts, groups
