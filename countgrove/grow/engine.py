@@ -63,7 +63,7 @@ class Growth:
         self.attributes, self.plan, self.how, self.spill, self.write_scope, self.strategy = schema.attributes, plan, how, spill, write_scope, strategy
         self.scratch = Scratch(self.spark, scratch)
         self.tree = Tree(self.attributes, classes)
-        self.J = len(classes)
+        self.J = max(1, len(classes))
         self.sizes: dict[int, dict[int, int]] = {}  # exact or estimated entries by node and predictor
         self.ledger = Ledger(strategy, 8 * (len(self.attributes) + 1))
         self.large_names = large

@@ -25,7 +25,7 @@ def range_join(rows: DataFrame, bins: DataFrame, value: str, low: str = "lo", hi
         return rows.join(F.broadcast(bins), (F.col(value) >= F.col(low)) & (F.col(value) < F.col(high)))
     names = [c for c in bins.columns if c not in (low, high)]
     tagged = bins.withColumn("__all", F.lit(0)).withColumnRenamed(low, value)
-    met = as_of(rows.withColumn("__all", F.lit(0)), tagged, "__all", value, [value, high, *names])
+    met = as_of(rows.withColumn("__all", F.lit(0)), tagged, "__all", value, [high, *names])
     return met.where(F.col(value) < F.col(f"prev_{high}")).drop("__all")
 
 
