@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..shipping import ship
 
-__all__ = ["blocks", "forget", "keep", "mix", "per_row_sum", "segment_hash", "shared_dir", "ship", "shingles", "sort_rows", "utf8", "word_spans"]
+__all__ = ["blocks", "keep", "mix", "per_row_sum", "segment_hash", "shared_dir", "ship", "shingles", "sort_rows", "utf8", "word_spans"]
 
 BLOCK_BYTES = 1 << 19
 _U = np.uint64
@@ -40,14 +40,6 @@ def keep(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def forget(df: DataFrame) -> None:
-    """Delete a table written by keep() that no later plan reads."""
-    spark = df.sparkSession
-    for f in {x.rsplit("/", 1)[0] for x in df.inputFiles()}:
-        path = spark._jvm.org.apache.hadoop.fs.Path(f)
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
-
-
 def utf8(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and row offsets of a text column; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):
