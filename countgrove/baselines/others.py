@@ -10,7 +10,7 @@ from ..grow.engine import Growth, GrowResult
 from ..grow.local import StopRule, decide, grow_local
 from ..grow.search import search
 from ..ledger import Ledger
-from ..operators.counts import class_counts
+from ..operators.counts import class_counts, count_groups
 from ..shipping import ship
 from ..schema import RecordSchema, encode
 from ..split.base import SplitMethod
@@ -80,14 +80,18 @@ def grow_discretized(train: DataFrame, schema: RecordSchema, bins: int = 32, how
     from ..grow.engine import grow_tree
 
     if how == "entropy":
+        ship(train.sparkSession)
         rows, classes = encode(train, schema)
-        rows = rows.withColumn("node_id", F.lit(0).cast("bigint"))
-        exprs = {}
-        for a in schema.attributes:
-            if a.ordered:
-                pdf = class_counts(rows, a, len(classes)).orderBy("ov").limit(1_000_000).toPandas()
-                cuts = entropy_bins(pdf["ov"].tolist(), pdf[[f"n_{j}" for j in range(len(classes))]].to_numpy(), bins)
-                exprs[a.name] = sum(((F.col(a.name).cast("double") > F.lit(x)).cast("int") for x in cuts), F.lit(0)).cast("bigint")
+        wanted = [a for a in schema.attributes if a.ordered]
+        counts = count_groups(rows.withColumn("node_id", F.lit(0).cast("bigint")), wanted, len(classes))
+        cells = [f"n_{j}" for j in range(len(classes))]
+
+        def cuts_of(pdf: pd.DataFrame) -> pd.DataFrame:
+            pdf = pdf.sort_values("ov")
+            return pd.DataFrame({"attr": [pdf["attr"].iloc[0]], "cuts": [entropy_bins(pdf["ov"].tolist(), pdf[cells].to_numpy(), bins)]})
+
+        cuts = {r["attr"]: r["cuts"] for r in counts.groupBy("attr").applyInPandas(cuts_of, "attr int, cuts array<double>").collect()}
+        exprs = {a.name: sum(((F.col(a.name).cast("double") > F.lit(x)).cast("int") for x in cuts.get(a.position, [])), F.lit(0)).cast("bigint") for a in wanted}
         binned = train.withColumns(exprs)
     else:
         binned = discretize(train, schema.ordered, bins, how)

@@ -721,3 +721,32 @@ def stream_drift_users(spark, sf_dir):
 
     scored = stream_events(spark, sf_dir).select("user_id", (F.col("event_type") == "click").cast("int").alias("wrong"))
     return drain(drift(scored), "update").groupBy("user_id").agg(F.max("n").alias("n"), F.max("errors").alias("errors"))
+
+
+@query("stream_dedup_events", "SELECT count(DISTINCT event_id) AS n FROM events")
+def stream_dedup_events(spark, sf_dir):
+    from .streaming import distinct_events, stream_events
+
+    twice = stream_events(spark, sf_dir).select("*", F.explode(F.array(F.lit(0), F.lit(1))).alias("copy")).drop("copy")
+    return drain(distinct_events(twice, "40 days"), "append").agg(F.count("*").alias("n"))
+
+
+@query("stream_clicks_to_purchases", "SELECT p.event_id AS purchase_id, c.event_id AS click_id FROM events p JOIN events c ON p.user_id = c.user_id AND p.event_type = 'purchase' AND c.event_type = 'click' AND c.ts <= p.ts AND c.ts >= p.ts - INTERVAL 1 HOUR")
+def stream_clicks_to_purchases(spark, sf_dir):
+    from .streaming import clicks_to_purchases, stream_events
+
+    return drain(clicks_to_purchases(stream_events(spark, sf_dir), "1 hour", "40 days"), "append").select("purchase_id", "click_id")
+
+
+@query("stream_static_join", "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY c_mktsegment")
+def stream_static_join(spark, sf_dir):
+    from .streaming import stream_events
+
+    customers = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
+    return drain(stream_events(spark, sf_dir).join(customers, "user_id").groupBy("c_mktsegment").agg(F.count("*").alias("n")), "complete")
+
+
+@query("tree_f7_rewrite_depth_first", o.tree_sql(G, NINE, "f7", 2))
+def tree_f7_rewrite_depth_first(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    return splits_frame(grow_tree(train, schema, Gini(), "rewrite", stop_rule(train, 2), order="depth_first").tree, spark)

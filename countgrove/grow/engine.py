@@ -203,6 +203,20 @@ class Growth:
             frontier = self.settle(frontier, self.fill(stored, frontier, level, held))
         self.finish_local()
 
+    def rewrite_depth_first(self) -> None:
+        """The same, one family at a time: many small jobs, for comparison only."""
+
+        def down(stored: DataFrame, top: int, rows: int, kids: list[Node]) -> None:
+            out = self.partition(stored, [top], kids, kids[0].depth, rows)
+            for k in kids:
+                own = out.where(F.col("node_id") == k.node_id)
+                if more := self.settle([k], self.fill(own, [k], k.depth, k.rows)):
+                    down(own, k.node_id, k.rows, more)
+
+        if first := self.start():
+            down(self.base.withColumn("node_id", F.lit(0).cast("bigint")), 0, self.total, first)
+        self.finish_local()
+
     def partition(self, stored: DataFrame, tops: list[int], keep: list[Node], level: int, read: int, state: NodeState = NodeState.WRITE) -> DataFrame:
         """Send stored rows one or more levels down and write those of the nodes to keep."""
         began = time.perf_counter()
@@ -286,6 +300,7 @@ def grow_tree(
     spill: str = "prune",
     large: tuple[str, ...] | None = None,
     write_scope: str = "all",
+    order: str = "level",
     cache: bool = False,
     keep_scratch: bool = False,
 ) -> GrowResult:
@@ -294,7 +309,7 @@ def grow_tree(
     buffer_entries: count-table entries to be held at once (None: no limit). spill: 'prune' reads the large predictors'
     columns from the stored families, 'materialize' writes a narrow copy first. write_scope 'unfilled' leaves the
     families out of the write whose counts are filled along with it. large: predictors to count apart under
-    'vertical', else they are chosen. cache: keep the encoded base in executor storage.
+    'vertical', else they are chosen. order 'depth_first' lets 'rewrite' take one family after the other. cache: keep the encoded base in executor storage.
     """
     method, stop = method or Gini(), stop or StopRule()
     if strategy == "auto":
@@ -311,7 +326,7 @@ def grow_tree(
         if strategy in ("rescan", "sharded"):
             g.rescan()
         elif strategy == "rewrite":
-            g.rewrite()
+            g.rewrite_depth_first() if order == "depth_first" else g.rewrite()
         else:
             g.hybrid(strategy in ("prefill", "vertical"))
     finally:

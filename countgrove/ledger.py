@@ -89,3 +89,16 @@ def linearity(x: list[float], y: list[float]) -> tuple[float, float, float]:
     syy = sum((b - my) ** 2 for b in y)
     slope = sxy / sxx if sxx else 0.0
     return slope, my - slope * mx, (sxy * sxy / (sxx * syy) if sxx and syy else 1.0)
+
+
+def physical(spark: SparkSession) -> dict[str, int]:
+    """What Spark's own stage metrics have summed up so far in this application: input, shuffle and spill bytes, input rows."""
+    jvm = spark._jvm
+    none = jvm.java.util.ArrayList()
+    out = {"input_bytes": 0, "input_rows": 0, "shuffle_write_bytes": 0, "shuffle_read_bytes": 0, "spill_bytes": 0}
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(none, False, False, spark.sparkContext._gateway.new_array(jvm.double, 0), none)
+    for i in range(stages.size()):
+        s = stages.apply(i)
+        for k, v in (("input_bytes", s.inputBytes()), ("input_rows", s.inputRecords()), ("shuffle_write_bytes", s.shuffleWriteBytes()), ("shuffle_read_bytes", s.shuffleReadBytes()), ("spill_bytes", s.diskBytesSpilled())):
+            out[k] += v
+    return out

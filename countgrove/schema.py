@@ -47,7 +47,7 @@ def ordered_key(df: DataFrame, name: str) -> Column:
     """A DOUBLE that orders like the column: times by microsecond, dates by day, -0.0 as 0.0."""
     kind, col = df.schema[name].dataType, F.col(name)
     if isinstance(kind, T.TimestampNTZType):
-        col = F.unix_micros(col.cast("timestamp"))
+        col = F.expr(f"timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', `{name}`)")
     elif isinstance(kind, T.TimestampType):
         col = F.unix_micros(col)
     elif isinstance(kind, T.DateType):

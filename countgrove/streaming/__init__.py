@@ -19,7 +19,9 @@ def stream_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1)
     """events as a stream; ts becomes a timestamp, as watermarks need one."""
     schema = table(spark, sf_dir, "events").schema
     stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", "events.parquet" if not sf_dir.endswith("events.parquet") else "*.parquet").parquet(sf_dir)
-    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+    if schema["ts"].dataType.typeName() == "timestamp_ntz":  # read as UTC, whatever the session's zone
+        return stream.withColumn("ts", F.timestamp_micros(F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)")))
+    return stream
 
 
 def stream_counts(stream: DataFrame, schema: RecordSchema, classes: list, tree: Tree | None = None) -> DataFrame:
