@@ -35,7 +35,7 @@ def headline() -> None:
         timed(name, lambda n=name: sink(catalog.QUERIES[n](spark, SF_DIR)))
     for f in (1, 7):
         train, schema = catalog.generator(spark, SF_DIR, f)
-        train = train.persist()
+        train = train.repartition(CPUS).persist()  # the files have one row group each
         n = train.count()
         whole = catalog.root_entries(train, schema)
         stop = StopRule(min_rows=max(2, n // 100), max_depth=4)

@@ -293,7 +293,7 @@ def root_entries(train: DataFrame, schema: RecordSchema) -> int:
 def _tree(function: int, strategy: str):
     def run(spark, sf_dir):
         train, schema = generator(spark, sf_dir, function)
-        train = train.persist()
+        train = train.repartition(spark.sparkContext.defaultParallelism).persist()
         try:
             whole = root_entries(train, schema)
             share = {"switchover": 1.7, "prefill": 1.7, "rescan": 1.5, "vertical": 0.6}.get(strategy)
@@ -506,7 +506,7 @@ def prefill_candidates(spark, sf_dir):
 
 def _growth(spark, sf_dir, strategy: str, share: float | None, depth: int = DEPTH, **options):
     train, schema = generator(spark, sf_dir)
-    train = train.persist()
+    train = train.repartition(spark.sparkContext.defaultParallelism).persist()
     try:
         buffer = int(root_entries(train, schema) * share) if share else None
         return grow_tree(train, schema, Gini(), strategy, stop_rule(train, depth), buffer, **options)

@@ -74,7 +74,8 @@ class Growth:
 
     def counted(self, rows: DataFrame, nodes: list[Node], attributes) -> dict[int, list[Candidate]]:
         counts = count_groups(rows, attributes, self.J, self.plan)
-        return search(counts, tuple(attributes), self.J, self.method, self.how)
+        known = [v for n in nodes for v in self.sizes.get(n.node_id, {}).values()]
+        return search(counts, tuple(attributes), self.J, self.method, self.how, len(nodes), max(known) if known else None)
 
     def fill(self, rows: DataFrame, nodes: list[Node], level: int, read: int, charge: bool = True) -> dict[int, list[Candidate]]:
         """Candidates of the nodes from rows that carry node_id; large predictors from a narrow copy, group by group."""

@@ -21,14 +21,27 @@ from ..split.impurity import Gini
 _KEY_NONE = -1
 
 
-def search(counts: DataFrame, attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, how: str | None = None) -> dict[int, list[Candidate]]:
-    """Candidates by node, in predictor order."""
+#: Tables of more entries are searched in value ranges where there are too few of them to keep all cores busy.
+LARGE_TABLE = 5_000_000
+TABLES_PER_CORE = 4
+
+
+def search(counts: DataFrame, attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, how: str | None = None, nodes: int = 1, largest: int | None = 0) -> dict[int, list[Candidate]]:
+    """Candidates by node, in predictor order. nodes: how many there are; largest: entries of the largest table (None: not known)."""
     ship(counts.sparkSession)
     plain = isinstance(method, Gini) and all(a.ordered for a in attributes)
-    how = how or ("window" if plain else "arrow")
+    few = (largest is None or largest > LARGE_TABLE) and nodes * len(attributes) < TABLES_PER_CORE * counts.sparkSession.sparkContext.defaultParallelism
+    how = how or (("sharded" if few else "window") if plain else "arrow")
     if how in ("window", "sharded") and not plain:
         raise ValueError(f"the {how} search is for gini over ordered predictors")
-    rows = (_arrow(counts, attributes, classes, method) if how == "arrow" else _finish_window(_running(counts, classes) if how == "window" else _sharded(counts, classes), classes)).collect()
+    if how == "sharded":
+        placed = counts.repartitionByRange("attr", "node_id", "ov").withColumn("shard", F.spark_partition_id()).persist()
+        try:
+            rows = _finish_window(_sharded(placed, classes), classes).collect()
+        finally:
+            placed.unpersist()
+    else:
+        rows = (_arrow(counts, attributes, classes, method) if how == "arrow" else _finish_window(_running(counts, classes), classes)).collect()
     out: dict[int, list[Candidate]] = {}
     for r in rows:
         if how == "arrow":
@@ -85,10 +98,9 @@ def _running(counts: DataFrame, classes: int) -> DataFrame:
     return counts.select("node_id", "attr", "ov", *[F.sum(c).over(upto).alias(f"l_{j}") for j, c in enumerate(cells)], *[F.sum(c).over(whole).alias(f"t_{j}") for j, c in enumerate(cells)], F.count("*").over(upto).alias("rank"))
 
 
-def _sharded(counts: DataFrame, classes: int) -> DataFrame:
-    """The same columns as _running, from tables spread over value ranges."""
+def _sharded(placed: DataFrame, classes: int) -> DataFrame:
+    """The same columns as _running, from tables spread over value ranges (shard)."""
     cells = class_columns(classes)
-    placed = counts.repartitionByRange("attr", "node_id", "ov").withColumn("shard", F.spark_partition_id()).persist()
     each = placed.groupBy("node_id", "attr", "shard").agg(*[F.sum(c).alias(c) for c in cells], F.count("*").alias("d"))
     w = Window.partitionBy("node_id", "attr").orderBy("shard")
     before = w.rowsBetween(Window.unboundedPreceding, -1)

@@ -52,6 +52,11 @@ def count_groups(rows: DataFrame, attributes: Sequence[Attribute], classes: int,
         for a in attributes[1:]:
             out = out.unionByName(class_counts(rows, a, classes))
         return out
+    if plan == "stack" and all(a.ordered for a in attributes):
+        entries = ", ".join(f"{a.position}, {a.column}" for a in attributes)
+        long = rows.selectExpr("node_id", "cls", f"stack({len(attributes)}, {entries}) as (attr, ov)")
+        counted = long.groupBy("node_id", "attr", "ov").agg(*_by_class(classes))
+        return counted.select("node_id", "attr", "ov", F.lit(None).cast("string").alias("cv"), *class_columns(classes))
     if plan == "stack":
         entries = ", ".join(f"{a.position}, {a.column if a.ordered else 'cast(null as double)'}, {'cast(null as string)' if a.ordered else a.column}" for a in attributes)
         long = rows.selectExpr("node_id", "cls", f"stack({len(attributes)}, {entries}) as (attr, ov, cv)")
