@@ -53,12 +53,13 @@ _NAME = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
 class Node:
     """A block element, or (tag '#') a run of text; `link` counts the run's characters within links."""
 
-    __slots__ = ("tag", "text", "link", "nodes", "off", "main", "at")
+    __slots__ = ("tag", "text", "link", "nodes", "off", "main", "at", "shape")
 
     def __init__(self, tag: str, text: str = "", link: int = 0, off: bool = False, main: bool = False):
         self.tag, self.text, self.link, self.off, self.main = tag, text, link, off, main
         self.nodes: list[Node] = []
         self.at = -1
+        self.shape = 0
 
 
 def _marks(tag: str, attrs: str, in_main: bool) -> tuple[bool, bool]:
@@ -164,20 +165,23 @@ def parse(page: str) -> Node:
 
 
 def numbered(root: Node) -> list[Node]:
-    """The tree's nodes in page order; each is told its place."""
+    """The tree's nodes in page order; each is told its place and its shape (equal for subtrees of equal tags)."""
     out, todo = [], [root]
     while todo:
         node = todo.pop()
         node.at = len(out)
         out.append(node)
         todo.extend(reversed(node.nodes))
+    for node in reversed(out):
+        node.shape = hash((node.tag, *(c.shape for c in node.nodes)))
     return out
 
 
 def match(a: Node, b: Node, pairs: list[tuple[Node, Node]] | None = None) -> int:
     """Simple tree matching: the greatest number of matched nodes, in order and level by level; fills in who met whom.
 
-    Children that are all alike (one tag and no children on either side) are matched in turn.
+    Both trees must be numbered. Children of equal shape at either end are matched at once: no other partner can give
+    them more, so the result is still the greatest.
     """
     if a.tag != b.tag:
         return 0
@@ -192,18 +196,14 @@ def match(a: Node, b: Node, pairs: list[tuple[Node, Node]] | None = None) -> int
 def _match_rows(x: list[Node], y: list[Node], pairs: list[tuple[Node, Node]]) -> int:
     if not x or not y:
         return 0
-    tags = [n.tag for n in x]
-    if tags == [n.tag for n in y] or (len(set(tags)) == 1 and all(n.tag == tags[0] for n in y)):
-        return sum(match(p, q, pairs) for p, q in zip(x, y))
-    # matched ends first: they are met in every best matching of leaves, and templates repeat at both ends
     total = 0
     i = 0
-    while i < len(x) and i < len(y) and x[i].tag == y[i].tag:
+    while i < len(x) and i < len(y) and x[i].shape == y[i].shape:
         total += match(x[i], y[i], pairs)
         i += 1
     x, y = x[i:], y[i:]
     j = 0
-    while j < len(x) and j < len(y) and x[-1 - j].tag == y[-1 - j].tag:
+    while j < len(x) and j < len(y) and x[-1 - j].shape == y[-1 - j].shape:
         total += match(x[-1 - j], y[-1 - j], pairs)
         j += 1
     if j:
@@ -248,7 +248,7 @@ class Wrapper:
         self.constant = dict(constant)
 
     def slots(self, page: Node) -> list[tuple[int, str]]:
-        """(place in the reference, text) of each of the page's runs that the reference has a node for."""
+        """(place in the reference, text) of each of the numbered page's runs that the reference has a node for."""
         pairs: list[tuple[Node, Node]] = []
         match(self.root, page, pairs)
         return [(a.at, b.text) for a, b in pairs if b.tag == "#"]
@@ -299,7 +299,9 @@ def _count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     if len(known) >= 200:
                         known.clear()
                     known[h] = Wrapper(reference.as_py(), [])
-                for at, text in known[h].slots(parse(page.as_py())):
+                root = parse(page.as_py())
+                numbered(root)
+                for at, text in known[h].slots(root):
                     k = (h, at, text_key(text))
                     seen[k] = seen.get(k, 0) + 1
         if len(seen) > 50_000:

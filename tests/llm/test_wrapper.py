@@ -1,4 +1,5 @@
 import html
+import random
 import re
 
 from countgrove.llm import wrapper as wr
@@ -23,12 +24,37 @@ def test_odd_markup():
 
 def test_simple_tree_matching():
     a, b = wr.parse("<div><p>1</p><ul><li>2</li></ul><p>3</p></div>"), wr.parse("<div><ul><li>2</li><li>4</li></ul><p>3</p></div>")
+    wr.numbered(a), wr.numbered(b)
     pairs = []
     # root, div, ul, li and its run, p and its run
     assert wr.match(a, b, pairs) == 7 == len(pairs)
     assert wr.match(a, a) == len(wr.numbered(a))
 
 
+def greatest(a, b):
+    """By the definition, trying all pairs."""
+    if a.tag != b.tag:
+        return 0
+    score = [[0] * (len(b.nodes) + 1) for _ in range(len(a.nodes) + 1)]
+    for i, p in enumerate(a.nodes, 1):
+        for j, q in enumerate(b.nodes, 1):
+            score[i][j] = max(score[i - 1][j], score[i][j - 1], score[i - 1][j - 1] + greatest(p, q))
+    return 1 + score[-1][-1]
+
+
+def test_matching_is_greatest():
+    rng = random.Random(4)
+
+    def tree(depth):
+        return "".join(rng.choice([f"<div>{tree(depth - 1)}</div>", f"<section>{tree(depth - 1)}</section>", "<p>x</p>", "<ul><li>y</li></ul>"]) if depth else "z" for _ in range(rng.randrange(1, 4)))
+
+    for _ in range(200):
+        a, b = wr.parse(tree(3)), wr.parse(tree(3))
+        wr.numbered(a), wr.numbered(b)
+        pairs = []
+        assert wr.match(a, b, pairs) == greatest(a, b) == len(pairs)
+
+
 def test_template_of_a_host(spark):
     def page(i):
         return f"<body><div><p>Welcome to this site, friend</p></div><div><p>Body number {i} with words of its own</p><p>More of {i}</p></div><div><p>All rights and so on</p></div></body>"
