@@ -141,7 +141,8 @@ class Growth:
             tree = grow_local(pdf, attributes, index, method, stop, depths[key[0]])
             return pd.DataFrame({"node_id": [key[0]], "tree": [tree.to_json()]})
 
-        routed = route(self.base, self.tree).where(F.col("node_id").isin(list(depths)) if len(depths) <= 500 else F.col("node_id").isin(list(depths)))
+        wanted = self.spark.createDataFrame([(k,) for k in depths], "node_id bigint")
+        routed = route(self.base, self.tree).join(F.broadcast(wanted), "node_id", "left_semi")  # a row for each open leaf of the driver's tree
         for r in routed.groupBy("node_id").applyInPandas(run, "node_id bigint, tree string").collect():
             self.tree.graft(self.tree.nodes[r["node_id"]], Tree.from_json(r["tree"]))
         self.ledger.add("fill", max(depths.values()), self.total, 0, 0, time.perf_counter() - began)

@@ -60,7 +60,7 @@ def test_encoding(spark):
     with pytest.raises(Exception, match="null in predictor"):
         encode(df, RecordSchema((), ("s",), "y"))[0].collect()
     wide = expand_vector(spark.createDataFrame([([1.0, 2.0],)], "v array<double>"), "v", 3)
-    assert wide.first().asDict() == {"v_0": 1.0} if False else wide.columns == ["e_0", "e_1", "e_2"]
+    assert wide.columns == ["e_0", "e_1", "e_2"] and tuple(wide.first()) == (1.0, 2.0, None)
     coded = rank_encode(spark.createDataFrame([("b",), ("a",), ("b",), (None,)], "k string"), "k", "r")
     assert sorted((str(r["k"]), r["r"]) for r in coded.collect()) == [("None", None), ("a", 0), ("b", 1), ("b", 1)]
 
