@@ -2,9 +2,11 @@
 
 Links are given as memberships (row, hub): rows of one hub are neighbours of each other. Each round joins
 rows with what their hubs hold by shard, picks the shard that holds most neighbours, and admits moves under
-quotas: swaps in both directions, and the room left in the target. Quotas are met by gain: rows with the most
+quotas: swaps in both directions, and the room left in the target. Equal holdings are told apart by a hash of hub
+and shard, so that ties give flow in both directions. Quotas are met by gain: rows with the most
 to gain go first, found from a histogram over (from, to, gain class) of at most 64 x 16 cells, the only thing that
-reaches the driver. A last distributed sort (shard wanted, hub, row) is cut into equal runs, so that one
+reaches the driver. What the quotas kept apart is then settled: each hub takes, as a whole, the shard that holds most of
+it. A last distributed sort (shard wanted, hub, row) is cut into equal runs, so that one
 size law holds exactly and a hub is divided only where a run ends.
 
 Defined results: null keys and texts are rows like others; a row of no hub stays where its hash put it;
@@ -13,7 +15,7 @@ repeated rows each get a slot of their own; an empty table gives an empty table.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .support import keep
@@ -30,6 +32,12 @@ def _hub_shares(state: DataFrame) -> DataFrame:
     return counts.groupBy("hub").agg(F.map_from_entries(F.collect_list(F.struct("shard", "n"))).alias("held"), F.sum("n").alias("members")).where("members > 1")
 
 
+def _best_held() -> Column:
+    """The greatest entry of `held`, as (less: its negated count, draw, to: its shard); ties by a hash of hub and shard."""
+    entry = F.transform(F.map_entries("held"), lambda e: F.struct((-e["value"]).alias("less"), F.xxhash64("hub", e["key"]).alias("draw"), e["key"].alias("to")))
+    return F.array_min(entry)
+
+
 def _admission(wanted: DataFrame, sizes: dict[int, int], shards: int) -> list[tuple[int, int, int, float]]:
     """(from, to, gain class, share admitted) under the quotas."""
     cells = wanted.where("goal <> shard").groupBy("shard", "goal", "gain").agg(F.count("*").alias("n")).collect()
@@ -56,8 +64,7 @@ def propagate(rows: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> Da
         if not sizes:
             return state
         held = F.col("held")
-        entries = F.array_sort(F.transform(F.map_entries(held), lambda e: F.struct((-e["value"]).alias("less"), e["key"].alias("to"))))
-        goal = _hub_shares(state).withColumn("best", entries[0])
+        goal = _hub_shares(state).withColumn("best", _best_held())
         wanted = state.join(goal, "hub", "left")
         here = F.coalesce(held[F.col("shard")], F.lit(0))
         gain = F.least(F.lit(GAIN_CLASSES - 1), F.floor(F.log2(F.greatest(F.lit(1), -F.col("best.less") - here)))).cast("int")
@@ -73,6 +80,12 @@ def propagate(rows: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> Da
     return state
 
 
+def settle(state: DataFrame) -> DataFrame:
+    """Gives all members of a hub the shard that holds most of it; for rows of one hub at most, before `even_runs`."""
+    home = _hub_shares(state).select("hub", _best_held()["to"].alias("home"))
+    return state.join(home, "hub", "left").withColumn("shard", F.coalesce("home", "shard")).select(*state.columns)
+
+
 def even_runs(labelled: DataFrame, order: list[str], shards: int = SHARDS) -> DataFrame:
     """Replaces `shard` so that counts differ by one at most, in runs of the given order; adds `slot`, gapless from 0.
 
@@ -114,6 +127,6 @@ def shard_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"),
         F.when(text.isNotNull(), F.concat_ws(":", F.xxhash64(text), F.octet_length(text), F.crc32(text.cast("binary")))).alias("hub"),
     )
-    labelled = propagate(rows, shards, rounds)
+    labelled = settle(propagate(rows, shards, rounds))
     out = even_runs(labelled, ["shard", "hub", "row"], shards)
     return out.select(F.col("row").alias(id_col), "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))

@@ -1,6 +1,8 @@
 import collections
 import zlib
 
+from pyspark.sql import functions as F
+
 from countgrove.llm import sharding
 
 
@@ -36,5 +38,12 @@ def test_links_are_cut_less_than_by_hash(spark):
     assert max(sizes.values()) <= 1000 / 8 * 1.4
 
 
+def test_pairs_are_joined(spark):
+    """Pairs give no flow back and the low shards fill at once; only the seven ends of runs may divide one."""
+    docs = spark.createDataFrame([(i, f"pair {i % 800}" if i < 1600 else f"alone {i}") for i in range(4000)], "doc_id bigint, text string")
+    out = sharding.shard_documents(docs).select(F.col("text_crc32").alias("hub"), "shard")
+    assert sharding.cut_links(out).first()["cut"] <= 7
+
+
 def test_empty(spark):
     assert sharding.shard_documents(spark.createDataFrame([], "doc_id bigint, text string")).count() == 0
