@@ -34,7 +34,7 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without lines and sentences that an earlier document (or place) has; n_chars follows."""
-    out = line_dedup.remove_repeats(docs, removed_col="__spans").drop("__spans")
+    out = line_dedup.remove_repeats(docs, removed_col="__spans", whole_lines=True).drop("__spans")
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
 
 

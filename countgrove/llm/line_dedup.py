@@ -3,7 +3,8 @@
 A text is divided into units: lines, and within a line its sentences. A unit's digest is taken over its normalised
 words (ASCII case folded, punctuation and white space left out). A unit of fewer than `min_words` words is too
 common to judge by itself: its digest also covers the units before it, back until `min_words` are reached; where the
-text begins before that, it is left alone. Digests are grouped over all documents; the earliest ranked
+text begins before that, it is left alone. With `whole_lines`, every line that holds a word is judged as a whole as well, by
+its own words however few, and the rule above serves its division into sentences only. Digests are grouped over all documents; the earliest ranked
 occurrence (least id, then first in the text) stays and all others go. Only digests, ids and flags are shuffled; texts
 move once, to meet their lists of repeated digests.
 
@@ -14,7 +15,7 @@ table gives an empty table; other columns are carried along.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -52,11 +53,8 @@ def unit_bounds(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return starts, np.searchsorted(starts, offsets)
 
 
-def unit_digests(data: np.ndarray, offsets: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(starts, units before each text, digests, judged): judged is False where a unit is left alone."""
-    starts, before = unit_bounds(data, offsets)
-    if not len(starts):
-        return starts, before, np.zeros(0, np.uint64), np.zeros(0, bool)
+def _judge(data: np.ndarray, offsets: np.ndarray, min_words: int, starts: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, Callable]:
+    """(words before each unit, units' digests, whether they are judged, digest of the words begin to end with the last `own` removable)."""
     ws, we, _ = word_spans(data, offsets, _BREAKS)
     words = segment_hash(data, ws, we)
     at = np.append(np.searchsorted(ws, starts), len(ws))  # words before each unit
@@ -72,17 +70,54 @@ def unit_digests(data: np.ndarray, offsets: np.ndarray, min_words: int) -> tuple
     forward = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(n - 1, _STEP, np.uint64))))
     back = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(n - 1, _STEP_BACK, np.uint64))))
     total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(words * forward[:-1])))
-    digests = mix((total[at[1:]] - total[begin]) * back[begin] + (at[1:] - begin).astype(np.uint64) * _LANES[11] + own.astype(np.uint64) * _LANES[12])
+
+    def digest(begin: np.ndarray, end: np.ndarray, own: np.ndarray) -> np.ndarray:
+        return mix((total[end] - total[begin]) * back[begin] + (end - begin).astype(np.uint64) * _LANES[11] + own.astype(np.uint64) * _LANES[12])
+
+    return at, digest(begin, at[1:], own), judged, digest
+
+
+def unit_digests(data: np.ndarray, offsets: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(starts, units before each text, digests, judged): judged is False where a unit is left alone."""
+    starts, before = unit_bounds(data, offsets)
+    if not len(starts):
+        return starts, before, np.zeros(0, np.uint64), np.zeros(0, bool)
+    _, digests, judged, _ = _judge(data, offsets, min_words, starts, before)
     return starts, before, digests, judged
 
 
-def _occurrences(batches: Iterable[pa.RecordBatch], min_words: int) -> Iterator[pa.RecordBatch]:
+def passages(data: np.ndarray, offsets: np.ndarray, min_words: int, whole_lines: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(unit starts, units before each text, first unit, end unit, digests) of all that is judged: units and, if asked for, whole lines; in order of place."""
+    starts, before = unit_bounds(data, offsets)
+    if not len(starts):
+        zero = np.zeros(0, np.int64)
+        return starts, before, zero, zero, np.zeros(0, np.uint64)
+    at, digests, judged, digest = _judge(data, offsets, min_words, starts, before)
+    unit = np.flatnonzero(judged)
+    if not whole_lines:
+        return starts, before, unit, unit + 1, digests[unit]
+    opens = np.zeros(len(data) + 1, bool)
+    opens[1:] = data == 10
+    opens[offsets] = True
+    first = np.flatnonzero(opens[starts])
+    end = np.append(first[1:], len(starts))
+    own = at[end] - at[first]
+    wordy = np.concatenate(([0], np.cumsum(np.diff(at) > 0)))
+    sole = (wordy[end] - wordy[first] == 1) & (own >= min_words)  # the line's one unit of words has this digest already
+    line = (own > 0) & ~sole
+    first, end, own = first[line], end[line], own[line]
+    lines = digest(at[first], at[end], own)
+    first, end, digests = np.concatenate((unit, first)), np.concatenate((unit + 1, end)), np.concatenate((digests[unit], lines))
+    order = np.lexsort((end, first))
+    return starts, before, first[order], end[order], digests[order]
+
+
+def _occurrences(batches: Iterable[pa.RecordBatch], min_words: int, whole_lines: bool) -> Iterator[pa.RecordBatch]:
     """Each text's distinct judged digests, and whether it holds them more than once."""
     for batch in batches:
         for lo, hi, data, offsets in blocks(batch.column(1)):
-            _, before, digests, judged = unit_digests(data, offsets, min_words)
-            row = np.repeat(np.arange(hi - lo), np.diff(before))[judged]
-            digests = digests[judged]
+            _, before, unit, _, digests = passages(data, offsets, min_words, whole_lines)
+            row = np.repeat(np.arange(hi - lo), np.diff(before))[unit]
             order = np.lexsort((digests, row))
             row, digests = row[order], digests[order]
             first = np.ones(len(row), bool)
@@ -92,15 +127,20 @@ def _occurrences(batches: Iterable[pa.RecordBatch], min_words: int) -> Iterator[
             yield pa.RecordBatch.from_arrays([pa.array(digests[first].view(np.int64)), batch.column(0).take(pa.array(lo + row[first])), pa.array(twice)], ["digest", "key", "twice"])
 
 
-def cut(text: str, digests: list[int], all_of: list[bool], min_words: int) -> tuple[str, list[tuple[int, int]]]:
-    """The text without its units of these digests (without all of them, or all but the first), and their places."""
+def cut(text: str, digests: list[int], all_of: list[bool], min_words: int, whole_lines: bool = False) -> tuple[str, list[tuple[int, int]]]:
+    """The text without its passages of these digests (without all of them, or all but the first), and their places."""
     data = np.frombuffer(text.encode("utf-8"), np.uint8)
-    starts, _, mine, judged = unit_digests(data, np.array([0, len(data)]), min_words)
+    starts, _, first, end, mine = passages(data, np.array([0, len(data)]), min_words, whole_lines)
     ends = np.append(starts[1:], len(data))
-    gone = np.zeros(len(starts), bool)
-    for d, every in zip(digests, all_of):
-        hits = np.flatnonzero(judged & (mine == np.uint64(d & 0xFFFFFFFFFFFFFFFF)))
-        gone[hits if every else hits[1:]] = True
+    repeated = np.array([d & 0xFFFFFFFFFFFFFFFF for d in digests], np.uint64)
+    always = repeated[np.array(all_of, bool)]
+    earliest = np.zeros(len(mine), bool)
+    earliest[np.unique(mine, return_index=True)[1]] = True
+    hit = np.isin(mine, repeated) & (~earliest | np.isin(mine, always))
+    edges = np.zeros(len(starts) + 1, np.int64)
+    np.add.at(edges, first[hit], 1)
+    np.add.at(edges, end[hit], -1)
+    gone = np.cumsum(edges[:-1]) > 0
     if not gone.any():
         return text, []
     points = np.cumsum((data & 0xC0) != 0x80)
@@ -127,7 +167,7 @@ def _line_gone(data: np.ndarray, keep: np.ndarray, a: int) -> bool:
     return not keep[line:a].any()
 
 
-def _apply(batches: Iterable[pa.RecordBatch], min_words: int) -> Iterator[pa.RecordBatch]:
+def _apply(batches: Iterable[pa.RecordBatch], min_words: int, whole_lines: bool) -> Iterator[pa.RecordBatch]:
     kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
     for batch in batches:
         names = batch.schema.names
@@ -137,7 +177,7 @@ def _apply(batches: Iterable[pa.RecordBatch], min_words: int) -> Iterator[pa.Rec
             for text, gone in zip(part.column(names.index("__text")), part.column(names.index("__gone"))):
                 if text.is_valid and gone.is_valid:
                     g = gone.as_py()
-                    new, places = cut(text.as_py(), [x["digest"] for x in g], [x["every"] for x in g], min_words)
+                    new, places = cut(text.as_py(), [x["digest"] for x in g], [x["every"] for x in g], min_words, whole_lines)
                 else:
                     new, places = text.as_py(), []
                 texts.append(new)
@@ -146,21 +186,21 @@ def _apply(batches: Iterable[pa.RecordBatch], min_words: int) -> Iterator[pa.Rec
             yield pa.RecordBatch.from_arrays([*(part.column(i) for i in rest), pa.array(texts, pa.string()), pa.array(spans, kind)], [*(names[i] for i in rest), "__new", "__removed"])
 
 
-def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
+def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, whole_lines: bool = False) -> DataFrame:
     """(key, digest, every): what each document loses; every = False where its first unit of the digest stays."""
     ship(docs.sparkSession)
     plain = docs.select(docs[id_col].alias("key"), docs[text_col].cast("string").alias("text"))
     kind = plain.schema["key"].dataType.simpleString()
-    seen = plain.mapInArrow(lambda x: _occurrences(x, min_words), f"digest bigint, key {kind}, twice boolean")
+    seen = plain.mapInArrow(lambda x: _occurrences(x, min_words, whole_lines), f"digest bigint, key {kind}, twice boolean")
     keepers = seen.groupBy("digest").agg(F.min("key").alias("keeper"), F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest", "keeper")
     return seen.join(keepers, "digest").where("twice or not (key <=> keeper)").select("key", "digest", (~F.col("key").eqNullSafe(F.col("keeper"))).alias("every"))
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, removed_col: str = "removed") -> DataFrame:
-    """All rows and columns, the text without repeated units, and `removed_col`: their (start, end) in the original, in characters."""
-    lists = repeated_units(docs, id_col, text_col, min_words).groupBy("key").agg(F.collect_set(F.struct("digest", "every")).alias("__gone")).withColumnRenamed("key", "__key")
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, removed_col: str = "removed", whole_lines: bool = False) -> DataFrame:
+    """All rows and columns, the text without repeated units (and lines of any length, with `whole_lines`), and `removed_col`: their (start, end) in the original, in characters."""
+    lists = repeated_units(docs, id_col, text_col, min_words, whole_lines).groupBy("key").agg(F.collect_set(F.struct("digest", "every")).alias("__gone")).withColumnRenamed("key", "__key")
     columns = [c for c in docs.columns if c not in (text_col, removed_col)]
     both = docs.select(*columns, docs[text_col].cast("string").alias("__text")).join(lists, docs[id_col].eqNullSafe(lists["__key"]), "left").select(*columns, "__text", "__gone")
     kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in columns)
-    out = both.mapInArrow(lambda x: _apply(x, min_words), kinds + ", __new string, __removed array<struct<start:int,end:int>>")
+    out = both.mapInArrow(lambda x: _apply(x, min_words, whole_lines), kinds + ", __new string, __removed array<struct<start:int,end:int>>")
     return out.select(*[F.col("__new").alias(c) if c == text_col else F.col(c) for c in docs.columns if c != removed_col], F.col("__removed").alias(removed_col))

@@ -53,7 +53,7 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .line_dedup import remove_repeats
 
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
-    out = remove_repeats(docs)
+    out = remove_repeats(docs, whole_lines=True)
     return out.select("doc_id", "text", "removed", F.size("removed").alias("n_removed"))
 
 

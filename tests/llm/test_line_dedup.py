@@ -101,3 +101,39 @@ def test_earliest_stays(spark):
     assert "second sentence" not in by[5] and by[5].startswith("Five starts here") and by[5].endswith("Its own end.")
     assert by[9] == "Nine.\n" and by[None] == ""
     assert ld.remove_repeats(df.limit(0), removed_col="spans").count() == 0
+
+
+def test_whole_lines_of_any_length(spark):
+    """Each line that holds a word is removed wherever an earlier one has its words, whatever stands around it."""
+    rng = random.Random(9)
+    pool = ["Read more", "a. b! C?", "One. Two words. And three more words here.", "  indented line", "é", "---", "", "this is a line of ten words and one more word. Yes."]
+    rows = [(i, "\n".join(rng.choice([*pool, f"own {i} {j}"]) for j in range(rng.randrange(1, 12)))) for i in range(40)] + [(90, None), (91, "Read more"), (92, "own line. Read more")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    out = {r["doc_id"]: r for r in ld.remove_repeats(df, whole_lines=True).collect()}
+    seen = set()
+    for i, t in rows:
+        if t is None:
+            assert out[i]["text"] is None
+            continue
+        want = []
+        for line in t.split("\n"):
+            w = tuple(own_words(line))
+            if w and w not in seen:
+                want.append(w)
+                seen.add(w)
+        got = [w for w in (tuple(own_words(line)) for line in out[i]["text"].split("\n")) if w]
+        assert got == want, i
+        rest, at = [], 0
+        for s in out[i]["removed"]:
+            rest.append(t[at : s["start"]])
+            at = s["end"]
+        assert "".join([*rest, t[at:]]) == out[i]["text"]
+
+
+def test_query_removes_short_lines(spark, tmp_path):
+    from countgrove.llm.queries import op7_substring_dedup
+
+    rows = [(1, "Subscribe now\nFirst body"), (2, "Second body\nSubscribe now\nIts end"), (3, "subscribe, now!")]
+    spark.createDataFrame(rows, "doc_id bigint, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    out = {r["doc_id"]: r["text"] for r in op7_substring_dedup(spark, str(tmp_path)).collect()}
+    assert out == {1: rows[0][1], 2: "Second body\nIts end", 3: ""}
