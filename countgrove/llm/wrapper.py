@@ -1,14 +1,18 @@
 """Main text of web pages by wrapper induction.
 
-Each page becomes a tree of block elements (inline markup dissolves into runs of text). Every page of a host is
-aligned with the host's reference page by simple tree matching, and for every node of the reference the texts met there are
-counted over all pages of the host: nodes with one text on at least four in five pages (of five or more) are template, others are slots.
+Each page becomes a tree of block elements (inline markup dissolves into runs of text). Pages of a host are grouped by
+layout: the shape of their structural elements, whatever text blocks these hold. Every page is
+aligned with its layout's reference page by simple tree matching, and for every node of the reference the texts met there are
+counted over the layout's distinct contents, so that copies count once; texts are counted by their path of elements too, for nodes that
+the reference lacks. What stands at one node or path on at least four in five contents of a layout (of five or more) is template, the rest
+are slots. Layouts of fewer contents are held against the host's commonest layout, over all contents of the host.
 A page's text is what its slots hold, in page order, less the regions that are no article by their element, role, class
 or id (menus, headers, footers, sidebars, notices, adverts, forms, comments); where a page has an article or main
-element, only what lies in it counts. Constant nodes of an article go only if they are the lesser part of it.
+element, only what lies in it counts. Constant nodes of an article go only if they are the lesser part of it; elsewhere, only if
+some text is left.
 
-The reference (one page per host) and its constant nodes are joined to the pages by host: broadcast up to a checked
-number of hosts, by shuffle beyond it. Counts cover all pages and are added up before they are shuffled.
+References (one page per layout) and their constant texts are joined to the pages by host and layout: broadcast up to a checked
+number of them, by shuffle beyond it; so is the list of copies. Counts cover all distinct contents and are added up before they are shuffled.
 
 Defined results: null and empty pages give an empty text and 0 characters; pages without a host form a group of
 their own; broken, cut or unclosed markup is closed where the next block or the end requires it; repeated rows
@@ -26,9 +30,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import ship
+from .support import keep, ship
 
 MOST_HOSTS = 2_000
+MOST_COPIES = 1_000_000
 LEAST_PAGES = 5
 DEEPEST = 100  # deeper elements hang on their ancestor at this depth
 #: Elements by their part in a page, from the public HTML standard.
@@ -45,6 +50,8 @@ _WORDS = "ad ads advert adverts advertisement advertising sponsor sponsored prom
 NO_ARTICLE = frozenset(_WORDS.split())
 #: A 'header' named together with one of these belongs to the article.
 OF_ARTICLE = frozenset("article post entry story content title".split())
+#: Elements that make a page's layout; what they hold besides is text, of any length.
+STRUCTURE = frozenset("#root address article aside body center dialog div fieldset footer form frameset header hgroup html main menu nav search section table tbody td tfoot th thead tr".split())
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)|<[!?][^>]*(?:>|\Z)", re.S)
 _MARK = re.compile(r"\b(class|id|role|hidden|aria-label|style)\s*(?:=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+))?", re.I)
 _NAME = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
@@ -239,34 +246,71 @@ def text_key(text: str) -> int:
     return int.from_bytes(hashlib.blake2b(text.encode("utf-8", "replace"), digest_size=8).digest(), "little", signed=True)
 
 
+def layout(root: Node) -> int:
+    """Key of the shape of the page's structural elements: neighbours of equal shape count once, articles are not entered."""
+    nodes, todo = [], [root]
+    while todo:
+        node = todo.pop()
+        nodes.append(node)
+        if node.tag not in ("article", "main"):
+            todo.extend(n for n in node.nodes if n.tag in STRUCTURE)
+    shapes: dict[int, int] = {}
+    for node in reversed(nodes):
+        inner = [shapes[id(n)] for n in node.nodes if id(n) in shapes]
+        shapes[id(node)] = text_key(f"{node.tag} {[x for i, x in enumerate(inner) if not i or x != inner[i - 1]]}")
+    return shapes[id(root)]
+
+
+def path_keys(root: Node) -> dict[int, int]:
+    """For each run of a numbered page, by its place: the key of its path of elements, below all places of nodes."""
+    out, todo = {}, [(root, "")]
+    known: dict[str, int] = {}
+    while todo:
+        node, path = todo.pop()
+        if node.tag == "#":
+            if path not in known:
+                known[path] = -1 - (text_key(path) & ((1 << 62) - 1))
+            out[node.at] = known[path]
+        else:
+            path = f"{path}/{node.tag}"
+            todo.extend((n, path) for n in node.nodes)
+    return out
+
+
 class Wrapper:
-    """A host's reference tree with the texts that are constant at its nodes."""
+    """A layout's reference tree with the texts that are constant at its nodes and at paths of elements."""
 
     def __init__(self, reference: str | None, constant: list[tuple[int, int]]):
         self.root = parse(reference or "")
         numbered(self.root)
-        self.constant = dict(constant)
+        self.constant = set(constant)
 
-    def slots(self, page: Node) -> list[tuple[int, str]]:
-        """(place in the reference, text) of each of the numbered page's runs that the reference has a node for."""
+    def slots(self, page: Node) -> list[tuple[int, int, str]]:
+        """(node, place in the page, text) of each of the numbered page's runs, under its place in the reference, if any, and its path."""
         pairs: list[tuple[Node, Node]] = []
         match(self.root, page, pairs)
-        return [(a.at, b.text) for a, b in pairs if b.tag == "#"]
+        paths = path_keys(page)
+        runs, todo = [], [page]
+        while todo:
+            node = todo.pop()
+            todo.extend(node.nodes)
+            if node.tag == "#":
+                runs.append((paths[node.at], node.at, node.text))
+        return [(a.at, b.at, b.text) for a, b in pairs if b.tag == "#"] + runs
 
     def template(self, page: Node) -> set[int]:
         """Places in the page (numbered) of runs that are template."""
         if not self.constant:
             return set()
-        pairs: list[tuple[Node, Node]] = []
-        match(self.root, page, pairs)
-        return {b.at for a, b in pairs if b.tag == "#" and self.constant.get(a.at) == text_key(b.text)}
+        return {at for node, at, text in self.slots(page) if (node, text_key(text)) in self.constant}
 
 
 def extract(page: str | None, wrapper: Wrapper) -> str:
     """Main text of a page."""
-    if not page:
-        return ""
-    root = parse(page)
+    return _main_text(parse(page), wrapper) if page else ""
+
+
+def _main_text(root: Node, wrapper: Wrapper) -> str:
     nodes = numbered(root)
     runs = [n for n in nodes if n.tag == "#" and not n.off]
     inner = [n for n in runs if n.main]
@@ -276,46 +320,57 @@ def extract(page: str | None, wrapper: Wrapper) -> str:
         if sum(len(n.text) for n in kept) * 2 < sum(len(n.text) for n in inner):
             kept = inner
     else:
-        kept = [n for n in runs if n.at not in fixed and 2 * n.link <= len(n.text)]
+        text = [n for n in runs if 2 * n.link <= len(n.text)]
+        kept = [n for n in text if n.at not in fixed] or text
     return "\n".join(n.text for n in kept)
 
 
+def _describe(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The pages with their layouts and the keys of their texts; null for empty ones."""
+    for batch in batches:
+        layouts, contents = [], []
+        for page in batch.column("html"):
+            root = parse(page.as_py()) if page.is_valid and page.as_py() else None
+            layouts.append(layout(root) if root else None)
+            contents.append(text_key("\n".join(n.text for n in numbered(root) if n.tag == "#")) if root else None)
+        yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(layouts, pa.int64()), pa.array(contents, pa.int64())], [*batch.schema.names, "layout", "content"])
+
+
 def _count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(host, node, text key, pages) of the pages, added up."""
-    seen: dict[tuple[str, int, int], int] = {}
-    known: dict[str, Wrapper] = {}
+    """(host, layout, node, text key, pages) of the pages, added up; a text counts once a page at each node."""
+    seen: dict[tuple[str, int | None, int, int], int] = {}
+    known: dict[tuple[str, int | None], Wrapper] = {}
 
     def out() -> pa.RecordBatch:
         keys = list(seen)
-        batch = pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int32()), pa.array([k[2] for k in keys], pa.int64()), pa.array(list(seen.values()), pa.int64())], ["host", "node", "text", "pages"])
+        kinds = (pa.string(), pa.int64(), pa.int64(), pa.int64())
+        batch = pa.RecordBatch.from_arrays([*(pa.array([k[i] for k in keys], kind) for i, kind in enumerate(kinds)), pa.array(list(seen.values()), pa.int64())], ["host", "layout", "node", "text", "pages"])
         seen.clear()
         return batch
 
     for batch in batches:
-        for host, page, reference in zip(batch.column("host"), batch.column("html"), batch.column("reference")):
-            h = host.as_py()
-            if page.is_valid and reference.is_valid:
-                if h not in known:
-                    if len(known) >= 200:
-                        known.clear()
-                    known[h] = Wrapper(reference.as_py(), [])
-                root = parse(page.as_py())
-                numbered(root)
-                for at, text in known[h].slots(root):
-                    k = (h, at, text_key(text))
-                    seen[k] = seen.get(k, 0) + 1
+        for host, kind, page, reference in zip(batch.column("host"), batch.column("layout"), batch.column("html"), batch.column("reference")):
+            h = host.as_py(), kind.as_py()
+            if h not in known:
+                if len(known) >= 200:
+                    known.clear()
+                known[h] = Wrapper(reference.as_py(), [])
+            root = parse(page.as_py())
+            numbered(root)
+            for k in {(*h, node, text_key(text)) for node, _, text in known[h].slots(root)}:
+                seen[k] = seen.get(k, 0) + 1
         if len(seen) > 50_000:
             yield out()
     yield out()
 
 
 def _extract(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    known: dict[str, Wrapper] = {}
+    known: dict[tuple[str, int | None], Wrapper] = {}
     for batch in batches:
         for at in range(0, batch.num_rows, 256):
             part, texts = batch.slice(at, 256), []
-            for host, page, reference, constant in zip(part.column("host"), part.column("html"), part.column("reference"), part.column("constant")):
-                h = host.as_py()
+            for host, kind, page, reference, constant in zip(*(part.column(c) for c in ("host", "layout", "html", "reference", "constant"))):
+                h = host.as_py(), kind.as_py()
                 if h not in known:
                     if len(known) >= 200:
                         known.clear()
@@ -328,17 +383,37 @@ def host_of(url: str):
     return F.lower(F.coalesce(F.regexp_extract(F.col(url), r"^[A-Za-z][A-Za-z0-9+.\-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1), F.lit("")))
 
 
-def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", most_hosts: int = MOST_HOSTS, least_pages: int = LEAST_PAGES) -> DataFrame:
+def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", most_hosts: int = MOST_HOSTS, least_pages: int = LEAST_PAGES, most_copies: int = MOST_COPIES) -> DataFrame:
     """One row per page: id, url, text and n_chars (code points)."""
     ship(pages.sparkSession)
     plain = pages.select(pages[id_col].alias("key"), pages[url_col].cast("string").alias("url"), pages[html_col].cast("string").alias("html")).withColumn("host", host_of("url"))
-    references = plain.where(F.length("html") > 0).groupBy("host").agg(F.min(F.struct(F.xxhash64("key", "html"), F.col("html"))).alias("r")).select("host", F.col("r.html").alias("reference"))
-    small = references.count() <= most_hosts
-    hint = F.broadcast if small else lambda df: df
-    counted = plain.select("host", "html").join(hint(references), "host").mapInArrow(_count, "host string, node int, text bigint, pages bigint")
-    counted = counted.groupBy("host", "node", "text").agg(F.sum("pages").alias("pages"))
-    fixed = counted.groupBy("host", "node").agg(F.max(F.struct("pages", "text")).alias("top"), F.sum("pages").alias("all")).where((F.col("all") >= least_pages) & (F.col("top.pages") * 5 >= F.col("all") * 4))
-    constant = fixed.groupBy("host").agg(F.collect_list(F.struct("node", F.col("top.text").alias("text"))).alias("constant"))
-    wrappers = references.join(constant, "host", "left")
-    both = plain.join(hint(wrappers), "host", "left").select("key", "url", "host", "html", "reference", "constant")
-    return both.mapInArrow(_extract, f"key {plain.schema['key'].dataType.simpleString()}, url string, text string, n_chars bigint").withColumnRenamed("key", id_col).withColumnRenamed("url", url_col)
+    kind = plain.schema["key"].dataType.simpleString()
+    told = plain.mapInArrow(_describe, f"key {kind}, url string, html string, host string, layout bigint, content bigint")
+    told = keep(told.withColumn("at", F.monotonically_increasing_id()), "wrapper-pages")
+    filled = told.where("layout is not null")
+    contents = filled.groupBy("host", "layout", "content").agg(F.min("at").alias("first"), F.count("*").alias("n"))
+    layouts = contents.groupBy("host", "layout").agg(F.count("*").alias("contents"), F.min(F.struct("content", "first"))["first"].alias("at"))
+    layouts = keep(layouts, "wrapper-layouts")
+    # a layout of its own where enough contents have it; the rest of a host (layout null) goes with its commonest
+    own = layouts.where(F.col("contents") >= least_pages)
+    rest = layouts.groupBy("host").agg(F.max(F.struct("contents", "layout", "at")).alias("most"), F.sum("contents").alias("contents"), F.min("contents").alias("least")).where(F.col("least") < least_pages)
+    places = own.unionByName(rest.select("host", F.lit(None).cast("bigint").alias("layout"), "contents", F.col("most.at").alias("at")))
+    hint = F.broadcast if places.count() <= most_hosts else lambda df: df
+    references = keep(told.select("at", F.col("html").alias("reference")).join(hint(places), "at").select("host", "layout", "contents", "reference"), "wrapper-references")
+    own, rest = references.where("layout is not null"), references.where("layout is null")
+    copies = filled.select("host", "layout", "content", "at").join(contents.where("n > 1"), ["host", "layout", "content"]).where("at <> first").select("at")
+    copies = keep(copies, "wrapper-copies")
+    distinct = filled.join(F.broadcast(copies) if copies.count() <= most_copies else copies, "at", "left_anti")
+    paired = distinct.select("host", "layout", "html").join(hint(own.drop("contents")), ["host", "layout"])
+    paired = paired.unionByName(distinct.select("host", "html").join(hint(rest.drop("contents")), "host"))
+    counted = paired.select("host", "layout", "html", "reference").mapInArrow(_count, "host string, layout bigint, node bigint, text bigint, pages bigint")
+    counted = counted.groupBy("host", "layout", "node", "text").agg(F.sum("pages").alias("pages")).where(F.col("pages") * 5 >= least_pages * 4)
+    same = lambda x, y: (x["host"] == y["host"]) & x["layout"].eqNullSafe(y["layout"])
+    sizes = references.select("host", "layout", "contents").where(F.col("contents") >= least_pages)
+    fixed = counted.join(hint(sizes), same(counted, sizes)).where(F.col("pages") * 5 >= F.col("contents") * 4).select(counted["host"], counted["layout"], "node", "text")
+    constant = fixed.groupBy("host", "layout").agg(F.collect_list(F.struct("node", "text")).alias("constant"))
+    wrappers = keep(references.join(constant, same(references, constant), "left").select(references["host"], references["layout"], "reference", "constant"), "wrapper-texts")
+    has_own = hint(own.select("host", "layout", F.lit(True).alias("own")))
+    told = told.select("key", "url", "host", "layout", "html").join(has_own, ["host", "layout"], "left").withColumn("layout", F.when(F.col("own"), F.col("layout"))).drop("own")
+    both = told.join(hint(wrappers), same(told, wrappers), "left").select("key", "url", told["host"], told["layout"], "html", "reference", "constant")
+    return both.mapInArrow(_extract, f"key {kind}, url string, text string, n_chars bigint").withColumnRenamed("key", id_col).withColumnRenamed("url", url_col)

@@ -77,3 +77,19 @@ def test_given_pages(spark, data):
         parts = re.split(r"</?(?:h1|p|div|li)\b[^>]*>", m[1])
         clean = [" ".join(html.unescape(re.sub(r"<[^>]*(>|\Z)", " ", re.sub(r"</?b>", "", p))).split()) for p in parts]
         assert got[r["page_id"]] == "\n".join(c for c in clean if c)
+
+
+def _texts(spark, pages, **more):
+    df = spark.createDataFrame([(i, f"http://h.example/{i}", p) for i, p in enumerate(pages)], "page_id bigint, url string, html string")
+    return [r["text"] for r in wr.main_texts(df, **more).orderBy("page_id").collect()]
+
+
+def test_copies_are_no_template(spark):
+    """Six copies of 20 paragraphs among twelve pages of 14: a longer text's last paragraphs are met by the copies alone."""
+    own = [[f"page {i} paragraph {j} in words" for j in range(14)] for i in range(12)]
+    same = [f"the copied paragraph {j} in words" for j in range(20)]
+    for mark in ("article", "div"):
+        pages = [f"<body><div>Welcome, friend</div><{mark}>{''.join(f'<p>{x}</p>' for x in t)}</{mark}></body>" for t in [same] * 6 + own]
+        for most in (wr.MOST_HOSTS, 0):
+            assert _texts(spark, pages, most_hosts=most, most_copies=most) == ["\n".join(t) for t in [same] * 6 + own]
+    assert _texts(spark, [pages[0]] * 9) == ["Welcome, friend\n" + "\n".join(same)] * 9  # one content shows no template
