@@ -93,3 +93,17 @@ def test_copies_are_no_template(spark):
         for most in (wr.MOST_HOSTS, 0):
             assert _texts(spark, pages, most_hosts=most, most_copies=most) == ["\n".join(t) for t in [same] * 6 + own]
     assert _texts(spark, [pages[0]] * 9) == ["Welcome, friend\n" + "\n".join(same)] * 9  # one content shows no template
+
+
+def test_layouts_and_odd_pages_of_a_host(spark):
+    def a(i):
+        return f"<body><div><p>Welcome to this site, friend</p></div><div><p>First kind {i} with words of its own</p></div><div><p>All rights and so on</p></div></body>"
+
+    def b(i):
+        return f"<body><table><tr><td>Top of the other kind</td></tr></table><section><p>Second kind {i} in its own words</p><p>More {i}</p></section><section><div>Bottom of the other kind</div></section></body>"
+
+    pages = [a(i) for i in range(12)] + [b(i) for i in range(7)] + ["<body><p>Not found", a(50)[:70]]
+    out = _texts(spark, pages)
+    assert out[:12] == [f"First kind {i} with words of its own" for i in range(12)]
+    assert out[12:19] == [f"Second kind {i} in its own words\nMore {i}" for i in range(7)]
+    assert out[19] == "Not found"
