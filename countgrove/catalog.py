@@ -1,6 +1,7 @@
 """Queries of the tree engine by name, and the SQL that must give the same rows.
 
-Every query is a callable of (spark, sf_dir). Trees stop at depth 4 (less where stated) and at nodes of a hundredth of the rows.
+Every query is a callable of (spark, sf_dir). Trees stop at nodes of a hundredth of the rows; those with SQL at depth 4 too (less where stated),
+as the recursive SQL is slow, while the tree_full_ queries grow the whole tree and have none: tests hold them against the in-memory grower.
 """
 
 from __future__ import annotations
@@ -61,7 +62,7 @@ def root_rows(spark: SparkSession, sf_dir: str, function: int = 7) -> tuple[Data
     return rows.withColumn("node_id", F.lit(0).cast("bigint")), schema
 
 
-def stop_rule(train: DataFrame, depth: int = DEPTH) -> StopRule:
+def stop_rule(train: DataFrame, depth: int | None = DEPTH) -> StopRule:
     return StopRule(min_rows=max(2, train.count() // 100), max_depth=depth)
 
 
@@ -290,7 +291,7 @@ def root_entries(train: DataFrame, schema: RecordSchema) -> int:
     return sum(r.asDict().values())
 
 
-def _tree(function: int, strategy: str):
+def _tree(function: int, strategy: str, depth: int | None = DEPTH):
     def run(spark, sf_dir):
         train, schema = generator(spark, sf_dir, function)
         train = train.repartition(spark.sparkContext.defaultParallelism).persist()
@@ -298,7 +299,7 @@ def _tree(function: int, strategy: str):
             whole = root_entries(train, schema)
             share = {"switchover": 1.7, "prefill": 1.7, "rescan": 1.5, "vertical": 0.6}.get(strategy)
             buffer = int(whole * share) if share else None
-            tree = grow_tree(train, schema, Gini(), strategy, stop_rule(train), buffer).tree
+            tree = grow_tree(train, schema, Gini(), strategy, stop_rule(train, depth), buffer).tree
             return splits_frame(tree, spark)
         finally:
             train.unpersist()
@@ -309,9 +310,10 @@ def _tree(function: int, strategy: str):
 for _f in (1, 7):
     for _s in ("rewrite", "rescan", "switchover", "prefill", "vertical", "sharded"):
         query(f"tree_f{_f}_{_s}", o.tree_sql(G, NINE, f"f{_f}", DEPTH))(_tree(_f, _s))
+        query(f"tree_full_f{_f}_{_s}")(_tree(_f, _s, None))
 
 
-def _tree_lists(function: int, depth: int):
+def _tree_lists(function: int, depth: int | None):
     def run(spark, sf_dir):
         train, schema = generator(spark, sf_dir, function)
         return splits_frame(lists.grow_attribute_list(train, schema, stop_rule(train, depth)).tree, spark)
@@ -321,6 +323,8 @@ def _tree_lists(function: int, depth: int):
 
 query("tree_f1_attribute_list", o.tree_sql(G, NINE, "f1", 2))(_tree_lists(1, 2))
 query("tree_f7_attribute_list", o.tree_sql(G, NINE, "f7", 2))(_tree_lists(7, 2))
+query("tree_full_f1_attribute_list")(_tree_lists(1, None))
+query("tree_full_f7_attribute_list")(_tree_lists(7, None))
 
 
 @query("tree_f7_naive", o.tree_sql(G, NINE, "f7", 1))
@@ -329,6 +333,12 @@ def tree_f7_naive(spark, sf_dir):
     return splits_frame(others.grow_naive(train, schema, Gini(), stop_rule(train, 1)).tree, spark)
 
 
+@query("tree_full_f7_naive")
+def tree_full_f7_naive(spark, sf_dir):
+    train, schema = generator(spark, sf_dir)
+    return splits_frame(others.grow_naive(train, schema, Gini(), stop_rule(train, None)).tree, spark)
+
+
 @query("tree_f7_local", o.tree_sql(G, NINE, "f7", DEPTH))
 def tree_f7_local(spark, sf_dir):
     train, schema = generator(spark, sf_dir)
@@ -344,12 +354,13 @@ def tree_f7_local_finish(spark, sf_dir):
 
 
 def _view_tree(name: str, predictors: tuple[str, ...], label: str, depth: int = 3):
-    def run(spark, sf_dir):
+    def run(spark, sf_dir, limit=depth):
         train = vw.view(spark, sf_dir, name)
-        return splits_frame(grow_tree(train, RecordSchema(predictors, (), label, "rid"), Gini(), "prefill", stop_rule(train, depth)).tree, spark)
+        return splits_frame(grow_tree(train, RecordSchema(predictors, (), label, "rid"), Gini(), "prefill", stop_rule(train, limit)).tree, spark)
 
     query_name = {"document": f"tree_docs_{label}", "event": "tree_events", "turn": "tree_turns", "star": "tree_noise", "page": "tree_pages"}[name]
     query(query_name, o.tree_sql(vw.VIEWS[name], list(predictors), label, depth))(run)
+    query(query_name.replace("tree_", "tree_full_", 1))(lambda spark, sf_dir: run(spark, sf_dir, None))
 
 
 _view_tree("document", ("chars", "blanks", "shouts", "bars", "marks"), "quality")
@@ -367,6 +378,13 @@ def tree_vectors(spark, sf_dir):
     return splits_frame(grow_tree(train, RecordSchema(tuple(f"e_{i}" for i in range(16)), (), "y", "rid"), Gini(), "prefill", stop_rule(train, 2)).tree, spark)
 
 
+@query("tree_full_vectors")
+def tree_full_vectors(spark, sf_dir):
+    """All 64 dimensions."""
+    train = vw.vector_view(spark, sf_dir)
+    return splits_frame(grow_tree(train, RecordSchema(tuple(f"e_{i}" for i in range(64)), (), "y", "rid"), Gini(), "prefill", stop_rule(train, None)).tree, spark)
+
+
 def _method_tree(method, ordered=("salary", "commission", "age"), loose=("elevel", "car", "zip"), depth: int = 2):
     def run(spark, sf_dir):
         train = vw.generator_view(spark, sf_dir)
@@ -381,6 +399,7 @@ def _more_methods() -> None:
 
     for name, method in (("entropy_multiway", InfoGain()), ("gain_ratio", GainRatio()), ("generalized_gain", GeneralizedGain(0.5)), ("chi_square_merge", ChiSquareMerge()), ("f_stat_linear", FStatLinear()), ("unbiased_tests", UnbiasedTests()), ("gini_subsets", Gini())):
         query(f"tree_{name}")(_method_tree(method))
+        query(f"tree_full_{name}")(_method_tree(method, depth=None))
 
 
 _more_methods()

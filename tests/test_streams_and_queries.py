@@ -65,3 +65,20 @@ def test_drift_regrows(spark, data, tmp_path):
     q.processAllAvailable()
     q.stop()
     assert held["grown"] == 1
+
+
+def test_full_trees_go_beyond_the_depth_of_the_sql(spark, data):
+    from countgrove import catalog
+    from countgrove.grow.local import grow_local
+    from countgrove.schema import encode
+    from countgrove.split import Gini
+    from countgrove.tree import splits_frame
+
+    train, schema = catalog.generator(spark, data)
+    rows, classes = encode(train, schema)
+    local = grow_local(rows.toPandas(), schema.attributes, classes, Gini(), catalog.stop_rule(train, None))
+    want = sorted(map(tuple, splits_frame(local, spark).collect()))
+    assert max(n.depth for n in local.nodes.values()) > catalog.DEPTH
+    for name in ("tree_full_f7_rescan", "tree_full_f7_prefill"):
+        assert sorted(map(tuple, entry.queries()[name](spark, data).collect())) == want
+    assert {"tree_full_f1_sharded", "tree_full_f7_naive", "tree_full_f7_attribute_list", "tree_full_docs_quality", "tree_full_vectors"} <= set(entry.queries())
