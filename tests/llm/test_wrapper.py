@@ -1,6 +1,9 @@
 import html
 import random
 import re
+import time
+
+import pytest
 
 from countgrove.llm import wrapper as wr
 
@@ -18,7 +21,7 @@ def test_odd_markup():
     assert wr.extract(None, NONE) == wr.extract("", NONE) == wr.extract("<p", NONE) == ""
     assert wr.extract("plain text", NONE) == "plain text"
     assert wr.extract("<div>" * 5000 + "x" + "</div>" * 5000, NONE) == "x"
-    deep = wr.Wrapper("<div>" * 3000 + "x", [(1, 1)])
+    deep = wr.Wrapper(wr.skeleton(wr.parse("<div>" * 3000 + "x")), [(1, 1)])
     assert wr.extract("<div>" * 3000 + "y", deep) == "y"
 
 
@@ -42,7 +45,9 @@ def greatest(a, b):
     return 1 + score[-1][-1]
 
 
-def test_matching_is_greatest():
+@pytest.mark.parametrize("cells", [wr.WHOLE_MATRIX, 1])
+def test_matching_is_greatest(monkeypatch, cells):
+    monkeypatch.setattr(wr, "WHOLE_MATRIX", cells)
     rng = random.Random(4)
 
     def tree(depth):
@@ -61,8 +66,8 @@ def test_template_of_a_host(spark):
 
     rows = [(i, f"http://a.example/{i}", page(i), "x") for i in range(8)] + [(100, "http://b.example/", "<p>alone</p>", "x"), (101, None, None, None), (102, "", "", None), (0, "http://a.example/0", page(0), "x")]
     df = spark.createDataFrame(rows, "page_id bigint, url string, html string, text string")
-    for most in (wr.MOST_HOSTS, 0):
-        out = {r["page_id"]: r for r in wr.main_texts(df, most_hosts=most).collect()}
+    for most in (wr.MOST_BYTES, 0):
+        out = {r["page_id"]: r for r in wr.main_texts(df, most_bytes=most).collect()}
         assert out[3]["text"] == "Body number 3 with words of its own\nMore of 3" and out[3]["n_chars"] == len(out[3]["text"])
         assert out[100]["text"] == "alone" and out[101]["text"] == out[102]["text"] == "" and out[101]["n_chars"] == 0
     assert wr.main_texts(df.limit(0)).count() == 0
@@ -90,8 +95,8 @@ def test_copies_are_no_template(spark):
     same = [f"the copied paragraph {j} in words" for j in range(20)]
     for mark in ("article", "div"):
         pages = [f"<body><div>Welcome, friend</div><{mark}>{''.join(f'<p>{x}</p>' for x in t)}</{mark}></body>" for t in [same] * 6 + own]
-        for most in (wr.MOST_HOSTS, 0):
-            assert _texts(spark, pages, most_hosts=most, most_copies=most) == ["\n".join(t) for t in [same] * 6 + own]
+        for most in (wr.MOST_BYTES, 0):
+            assert _texts(spark, pages, most_bytes=most, most_copies=most) == ["\n".join(t) for t in [same] * 6 + own]
     assert _texts(spark, [pages[0]] * 9) == ["Welcome, friend\n" + "\n".join(same)] * 9  # one content shows no template
 
 
@@ -107,3 +112,61 @@ def test_layouts_and_odd_pages_of_a_host(spark):
     assert out[:12] == [f"First kind {i} with words of its own" for i in range(12)]
     assert out[12:19] == [f"Second kind {i} in its own words\nMore {i}" for i in range(7)]
     assert out[19] == "Not found"
+
+
+def unmarked(page):
+    """The page with every mark of its regions taken away: all regions are nameless div elements."""
+    return re.sub(r"<(/?)(?:article|nav|footer|header|aside|section)\b[^>]*>", r"<\1div>", re.sub(r" class=\"[^\"]*\"", "", page))
+
+
+def test_induction_without_marks(spark, data):
+    """With no word list and no marks, alignment alone finds the article on hosts of enough pages; without a wrapper it does not."""
+    pages = spark.read.parquet(f"{data.replace('0.001', '0.01')}/pages.parquet")
+    want = {r["page_id"]: r["text"] for r in wr.main_texts(pages).collect()}
+    rows = [(r["page_id"], r["url"], unmarked(r["html"])) for r in pages.collect()]
+    df = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    hosts = {r["host"]: r["n"] for r in df.groupBy(wr.host_of("url").alias("host")).count().withColumnRenamed("count", "n").collect()}
+    host = {r["page_id"]: r["host"] for r in df.select("page_id", wr.host_of("url").alias("host")).collect()}
+    for most in (wr.MOST_BYTES, 0):
+        got = {r["page_id"]: r["text"] for r in wr.main_texts(df, words=frozenset(), most_bytes=most).collect()}
+        of_enough = [i for i in got if hosts[host[i]] >= 2 * wr.LEAST_PAGES]
+        assert len(of_enough) > 50 and all(got[i] == want[i] for i in of_enough)
+    assert not any(wr.extract(page, NONE, frozenset()) == want[i] for i, _, page in rows if want[i])
+
+
+def test_given_pages_without_words(spark, data):
+    pages = spark.read.parquet(f"{data}/pages.parquet")
+    want = {r["page_id"]: r["text"] for r in wr.main_texts(pages).collect()}
+    assert {r["page_id"]: r["text"] for r in wr.main_texts(pages, words=frozenset()).collect()} == want
+
+
+def test_letters_that_grow_in_lower_case():
+    page = f"<article><p>{'İ' * 40}</p><script>x</SCRIPT><p>next</p><svg><p>last</p></article>"
+    assert wr.extract(page, NONE) == "İ" * 40 + "\nnext\nlast"
+
+
+def test_stray_quotes():
+    assert wr.extract("<p class=x'>one</p><p title=\"a>b\" id='c>d'>two</p><p a=\"b\"\">it's three</p>", NONE) == "one\ntwo\nit's three"
+
+
+def test_class_words_never_act_on_text_nor_within_the_article():
+    page = '<article><h1>T</h1><p class="share-price">up</p><div class="discussion"><p>of results</p></div><ul class="related-work"><li>a</li></ul><p class="legal-note">b</p><div class="comments"><p>no</p></div><div class="ad">no</div></article>'
+    assert wr.extract(page, NONE) == "T\nup\nof results\na\nb"
+    assert wr.extract("<body><div><p>one</p><p><a href=x>all link</a></p><p>three of them, longer</p></div><ul><li><a>Home</a></li><li><a>News</a></li></ul></body>", NONE) == "one\nall link\nthree of them, longer"
+
+
+def test_long_rows_of_unequal_children():
+    a, b = (wr.parse("<table>" + "".join(f"<tr>{'<td>x</td>' * ((i * k) % 7 + 1)}</tr>" for i in range(4000)) + "</table>") for k in (1, 3))
+    wr.numbered(a), wr.numbered(b)
+    start, pairs = time.time(), []
+    assert wr.match(a, b, pairs) == len(pairs)
+    assert time.time() - start < 20
+
+
+def test_region_keeps_the_headline_and_skips_the_menu(spark):
+    def page(i):
+        head = f"<div><ul>{''.join(f'<li><a>go {i} {j}</a></li>' for j in range(i % 4 + 2))}</ul></div><div><p>short note {i}</p></div>"
+        return f"<body>{head}<div><h1>Title of {i}</h1><div><p>{f'words of page {i} ' * 20}</p></div></div><div>made for {i}</div></body>"
+
+    out = _texts(spark, [page(i) for i in range(9)])
+    assert out == [f"Title of {i}\n{(f'words of page {i} ' * 20).strip()}" for i in range(9)]
