@@ -1,12 +1,12 @@
 """Animated GIF columns: LZW code streams, palettes, disposal, transparency, timed frames, colour histograms.
 
 decode() reads any GIF87a/89a stream by the public format: global and local palettes, interlacing, graphic
-control (delay, disposal 0 to 3, transparent index) and variable-width LZW codes. Code streams that hold only
-literals between clear codes are unpacked as one array; all others go through the general dictionary decoder.
+control (delay, disposal 0 to 3, transparent index) and LZW codes of growing width.
 
-store() writes bytes losslessly as a grey-scale animation of 192-pixel rows: each frame holds up to 64 rows, and
-a clear code starts each row, so that code widths stay constant and the work per byte is constant too
-(`compress=True` builds dictionary codes instead).
+store() writes bytes losslessly as an animation of 192-pixel rows, up to 64 of them a frame: the palette holds the greys of the bytes
+that occur, pixels are places in it, and each frame is one LZW stream with dictionary codes. Reading back takes the codes from the
+stream's bits, the pixels from the codes and the bytes from the palette. Codes' widths follow from their number since the last
+clear code, so they are taken from (and put into) the bits as one array for each run between clear codes.
 
 Defined results: null and empty texts are stored as 192 blanks; frames that end early are filled with index 0;
 a stream without a GIF signature raises ValueError; an empty table gives an empty table.
@@ -14,6 +14,7 @@ a stream without a GIF signature raises ValueError; an empty table gives an empt
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import struct
 import zlib
@@ -29,9 +30,8 @@ from .support import ship
 ROW = 192
 FRAME_ROWS = 64
 DELAY_CS = 10
-#: Fixed values of the format: signatures, block markers, clear and end codes of 8-bit samples.
-_CLEAR, _END = 256, 257
-_GREY = bytes(v for i in range(256) for v in (i, i, i))
+#: Fixed value of the format: the number of codes at which the dictionary is full.
+MOST_CODES = 4096
 
 
 @dataclass
@@ -50,123 +50,107 @@ class Frame:
         return self.rgba[self.top : self.top + self.height, self.left : self.left + self.width]
 
 
-def pack_codes(codes: np.ndarray, width: int) -> bytes:
-    """Codes of one width as bytes, lowest bit first."""
-    bits = np.unpackbits(codes.astype("<u2").view(np.uint8).reshape(-1, 2), axis=1, count=width, bitorder="little")
-    return np.packbits(bits.ravel(), bitorder="little").tobytes()
-
-
-def unpack_codes(data: bytes, width: int) -> np.ndarray:
-    n = len(data) * 8 // width
-    bits = np.unpackbits(np.frombuffer(data, np.uint8), count=n * width, bitorder="little").reshape(n, width)
-    return np.packbits(bits, axis=1, bitorder="little").view("<u2").ravel() if width > 8 else np.packbits(bits, axis=1, bitorder="little").ravel().astype(np.uint16)
+@functools.cache
+def widths(bits: int) -> np.ndarray:
+    """Bits of each code after a clear code, in order, up to the first one that finds the dictionary full."""
+    entries = np.minimum((1 << bits) + 1 + np.arange(MOST_CODES - (1 << bits)), MOST_CODES - 1)  # places taken when the code is read
+    out = np.zeros(len(entries), np.int64)
+    for w in range(bits + 1, 13):
+        out[(out == 0) & (entries < 1 << w)] = w
+    return out
 
 
-def lzw_literal(samples: np.ndarray) -> bytes:
-    """Valid LZW of 8-bit samples, a clear code before each row of 192 and no dictionary codes."""
-    rows = samples.reshape(-1, ROW).astype(np.uint16)
-    codes = np.empty((len(rows), ROW + 1), np.uint16)
-    codes[:, 0], codes[:, 1:] = _CLEAR, rows
-    return pack_codes(np.append(codes.ravel(), np.uint16(_END)), 9)
+def pack_codes(codes: np.ndarray, width: np.ndarray) -> bytes:
+    """Codes of given widths as bytes, lowest bit first."""
+    bits = np.unpackbits(codes.astype("<u2").view(np.uint8).reshape(-1, 2), axis=1, bitorder="little")
+    return np.packbits(bits[np.arange(16) < width[:, None]], bitorder="little").tobytes()
 
 
-def lzw_dictionary(samples: bytes, bits: int = 8) -> bytes:
-    """Valid LZW with dictionary codes."""
+def lzw_encode(samples: bytes, bits: int) -> bytes:
+    """LZW of samples below 1 << bits: clear code, dictionary codes, end code; a full dictionary is cleared."""
     clear = 1 << bits
-    out, filled, held = bytearray(), 0, 0
-
-    def put(code: int, width: int) -> None:
-        nonlocal filled, held
-        held |= code << filled
-        filled += width
-        while filled >= 8:
-            out.append(held & 255)
-            held >>= 8
-            filled -= 8
-
-    table: dict[tuple[int, int], int] = {}
-    width, following, prefix = bits + 1, clear + 2, -1
-    put(clear, width)
+    most = MOST_CODES - clear - 2
+    codes, runs = [clear], []
+    table: dict[int, int] = {}
+    look, prefix, left = table.get, -1, most
     for s in samples:
         if prefix < 0:
             prefix = s
-        elif (code := table.get((prefix, s))) is not None:
+            continue
+        key = prefix << 8 | s
+        code = look(key)
+        if code is not None:
             prefix = code
+            continue
+        codes.append(prefix)
+        prefix = s
+        if left:
+            table[key] = MOST_CODES - left
+            left -= 1
         else:
-            put(prefix, width)
-            if following == 4096:
-                put(clear, width)
-                table, width, following = {}, bits + 1, clear + 2
-            else:
-                table[prefix, s] = following
-                if following == 1 << width:
-                    width += 1
-                following += 1
-            prefix = s
+            codes.append(clear)
+            runs.append(len(codes) - 1)
+            table.clear()
+            left = most
     if prefix >= 0:
-        put(prefix, width)
-        if following == 1 << width and width < 12:
-            width += 1
-    put(clear + 1, width)
-    if filled:
-        out.append(held & 255)
-    return bytes(out)
+        codes.append(prefix)
+    codes.append(clear + 1)
+    # a run's codes are as wide as their number in it demands; the clear code that ends a run counts to that run
+    size, steps = np.full(len(codes), bits + 1, np.int64), widths(bits)
+    edges = [0, *runs, len(codes) - 1]
+    for a, b in zip(edges[:-1], edges[1:]):
+        at = np.minimum(np.arange(b - a), len(steps) - 1)
+        size[a + 1 : b + 1] = steps[at]
+    return pack_codes(np.array(codes, np.uint16), size)
 
 
 def lzw_decode(data: bytes, bits: int, need: int) -> np.ndarray:
     """The first `need` samples of an LZW code stream; missing ones are 0."""
-    clear, width = 1 << bits, bits + 1
-    out = np.zeros(need, np.uint8)
-    codes = unpack_codes(data, width)
-    ends = np.flatnonzero(codes == clear + 1)
-    if len(ends) and len(codes) and codes[0] == clear:
-        codes = codes[: ends[0]]
-        gaps = np.diff(np.append(np.flatnonzero(codes == clear), len(codes))) - 1
-        if gaps.max(initial=0) <= (1 << width) - clear - 2 and codes.max(initial=0) <= clear:
-            literal = codes[codes < clear][:need]
-            out[: len(literal)] = literal
-            return out
-    got = _general(data, bits, need)
-    out[: len(got)] = np.frombuffer(got, np.uint8)
-    return out
-
-
-def _general(data: bytes, bits: int, need: int) -> bytes:
-    clear = 1 << bits
+    clear, out, total = 1 << bits, [], 0
+    stream = np.unpackbits(np.frombuffer(data, np.uint8), bitorder="little")
     base = [bytes((min(i, 255),)) for i in range(clear)] + [b"", b""]
-    table, width, last = list(base), bits + 1, b""
-    out, held, filled, total = [], 0, 0, 0
-    for byte in data:
-        held |= byte << filled
-        filled += 8
-        while filled >= width:
-            code = held & ((1 << width) - 1)
-            held >>= width
-            filled -= width
-            if code == clear:
-                table, width, last = list(base), bits + 1, b""
-                continue
-            if code == clear + 1:
-                return b"".join(out)[:need]
-            if not last:
-                entry = table[code] if code < clear else b""
-            elif code < len(table):
+    at, steps, value = 0, widths(bits), 1 << np.arange(12)
+    while total < need and at + bits + 1 <= len(stream):
+        # the codes up to the next clear or end code, whose widths are known beforehand
+        places = at + np.concatenate(([0], np.cumsum(steps)))
+        full = int(np.searchsorted(places, len(stream), side="right")) - 1
+        spots = places[:full, None] + np.arange(12)
+        codes = (stream[np.minimum(spots, len(stream) - 1)] * (np.arange(12) < steps[:full, None])) @ value
+        stops = np.flatnonzero((codes == clear) | (codes == clear + 1))
+        stop = int(stops[0]) if len(stops) else full
+        table, last = list(base), b""
+        run = codes[:stop].tolist()
+        if not len(stops) and full == len(steps):  # the dictionary stays full: codes of 12 bits until it is cleared
+            rest = (len(stream) - int(places[full])) // 12
+            more = stream[int(places[full]) : int(places[full]) + 12 * rest].reshape(rest, 12) @ value
+            stops = np.flatnonzero((more == clear) | (more == clear + 1))
+            end = int(stops[0]) if len(stops) else rest
+            run += more[:end].tolist()
+            closing = int(more[end]) if len(stops) else clear + 1
+            at = int(places[full]) + 12 * (end + 1)
+        else:
+            closing = int(codes[stop]) if len(stops) else clear + 1
+            at = int(places[min(stop + 1, full)])
+        for code in run:
+            if code < len(table):
                 entry = table[code]
-                if len(table) < 4096:
+                if last and len(table) < MOST_CODES:
                     table.append(last + entry[:1])
-            elif code == len(table) and len(table) < 4096:
+            elif last and code == len(table) < MOST_CODES:
                 entry = last + last[:1]
                 table.append(entry)
             else:
-                return b"".join(out)[:need]
-            if len(table) == 1 << width and width < 12:
-                width += 1
+                closing = clear + 1  # no such code: the stream is broken here
+                break
             out.append(entry)
             last = entry
             total += len(entry)
             if total >= need:
-                return b"".join(out)[:need]
-    return b"".join(out)[:need]
+                break
+        if closing == clear + 1:
+            break
+    got = b"".join(out)[:need]
+    return np.frombuffer(got + bytes(need - len(got)), np.uint8)
 
 
 def _sub_blocks(data: bytes, at: int) -> tuple[bytes, int]:
@@ -240,18 +224,24 @@ def decode(data: bytes) -> list[Frame]:
     return frames
 
 
-def store(payload: bytes, compress: bool = False) -> bytes:
+def store(payload: bytes) -> bytes:
     """An animation whose grey samples are the payload; its length must be a positive multiple of 192."""
-    samples = np.frombuffer(payload, np.uint8)
-    rows = len(samples) // ROW
-    if not rows or len(samples) % ROW:
+    rows = len(payload) // ROW
+    if not rows or len(payload) % ROW:
         raise ValueError("the payload must be a positive multiple of 192 bytes")
-    out = [b"GIF89a", struct.pack("<HHBBB", ROW, min(rows, FRAME_ROWS), 0xF7, 0, 0), _GREY]
+    used = np.flatnonzero(np.bincount(np.frombuffer(payload, np.uint8), minlength=256)).astype(np.uint8)
+    depth = max(1, int(len(used) - 1).bit_length())
+    greys = np.zeros(1 << depth, np.uint8)
+    greys[: len(used)] = used
+    place = np.zeros(256, np.uint8)
+    place[used] = np.arange(len(used))
+    samples, bits = payload.translate(place.tobytes()), max(2, depth)
+    out = [b"GIF89a", struct.pack("<HHBBB", ROW, min(rows, FRAME_ROWS), 0xF0 | depth - 1, 0, 0), np.repeat(greys, 3).tobytes()]
     for first in range(0, rows, FRAME_ROWS):
         part = samples[first * ROW : (first + FRAME_ROWS) * ROW]
-        codes = lzw_dictionary(part.tobytes()) if compress else lzw_literal(part)
+        codes = lzw_encode(part, bits)
         out.append(b"\x21\xf9\x04" + struct.pack("<BHBB", 1 << 2, DELAY_CS, 0, 0))
-        out.append(b"\x2c" + struct.pack("<HHHHB", 0, 0, ROW, len(part) // ROW, 0) + b"\x08")
+        out.append(b"\x2c" + struct.pack("<HHHHB", 0, 0, ROW, len(part) // ROW, 0) + bytes((bits,)))
         out.extend(bytes((len(codes[i : i + 255]),)) + codes[i : i + 255] for i in range(0, len(codes), 255))
         out.append(b"\x00")
     out.append(b"\x3b")
@@ -308,7 +298,7 @@ def media_digests(df: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     return out.withColumnRenamed("key", id_col)
 
 
-def stored(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", compress: bool = False) -> DataFrame:
+def stored(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The id column and the animation itself as `media`."""
     ship(df.sparkSession)
 
@@ -316,7 +306,7 @@ def stored(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", compre
         for batch in batches:
             for at in range(0, batch.num_rows, 64):
                 part = batch.slice(at, 64)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([store(payload_of(t.as_py())[1], compress) for t in part.column(1)], pa.binary())], ["key", "media"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([store(payload_of(t.as_py())[1]) for t in part.column(1)], pa.binary())], ["key", "media"])
 
     plain = df.select(df[id_col].alias("key"), df[text_col].cast("string").alias("text"))
     return plain.mapInArrow(run, f"key {plain.schema['key'].dataType.simpleString()}, media binary").withColumnRenamed("key", id_col)
