@@ -72,29 +72,27 @@ def lzw_encode(samples: bytes, bits: int) -> bytes:
     most = MOST_CODES - clear - 2
     codes, runs = [clear], []
     table: dict[int, int] = {}
-    look, prefix, left = table.get, -1, most
-    for s in samples:
-        if prefix < 0:
-            prefix = s
-            continue
+    look, put, left = table.get, codes.append, most
+    prefix = samples[0] if samples else -1
+    for s in samples[1:]:
         key = prefix << 8 | s
         code = look(key)
         if code is not None:
             prefix = code
             continue
-        codes.append(prefix)
+        put(prefix)
         prefix = s
         if left:
             table[key] = MOST_CODES - left
             left -= 1
         else:
-            codes.append(clear)
+            put(clear)
             runs.append(len(codes) - 1)
             table.clear()
             left = most
     if prefix >= 0:
-        codes.append(prefix)
-    codes.append(clear + 1)
+        put(prefix)
+    put(clear + 1)
     # a run's codes are as wide as their number in it demands; the clear code that ends a run counts to that run
     size, steps = np.full(len(codes), bits + 1, np.int64), widths(bits)
     edges = [0, *runs, len(codes) - 1]
@@ -104,53 +102,74 @@ def lzw_encode(samples: bytes, bits: int) -> bytes:
     return pack_codes(np.array(codes, np.uint16), size)
 
 
+def _codes(data: np.ndarray, places: np.ndarray, size: np.ndarray | int) -> np.ndarray:
+    """Codes of `size` bits at places of a bit stream (which is followed by two spare bytes)."""
+    at = places >> 3
+    window = data[at] | data[at + 1] << 8 | data[at + 2] << 16
+    return window >> (places & 7) & ((1 << size) - 1)
+
+
+def _spell(run: np.ndarray, clear: int) -> tuple[np.ndarray, bool]:
+    """Samples of the codes between two clear codes, and whether all of them exist.
+
+    A dictionary code stands for the samples of an earlier code of the run and the one after these: it is a copy of earlier
+    output. Lengths, then samples, come from following all these references at once, twice as far each time.
+    """
+    refers = run - (clear + 2)
+    wrong = np.flatnonzero(((run >= clear) & (refers < 0)) | (refers >= np.arange(len(run))))
+    if len(wrong):
+        run, refers = run[: wrong[0]], refers[: wrong[0]]
+    if not len(run):
+        return np.zeros(0, np.uint8), not len(wrong)
+    plain = refers < 0
+    size, to = (~plain).astype(np.int64), np.where(plain, np.arange(len(run)), refers)
+    while True:
+        far = to[to]
+        if np.array_equal(far, to):
+            break
+        size, to = size + size[to], far
+    size += 1
+    start = np.cumsum(size) - size
+    place = np.arange(int(size.sum()))
+    source = place + np.repeat(np.where(plain, 0, start[np.maximum(refers, 0)] - start), size)
+    while True:
+        far = source[source]
+        if np.array_equal(far, source):
+            break
+        source = far
+    literal = np.zeros(len(place), np.uint8)
+    literal[start[plain]] = np.minimum(run[plain], 255)
+    return literal[source], not len(wrong)
+
+
 def lzw_decode(data: bytes, bits: int, need: int) -> np.ndarray:
     """The first `need` samples of an LZW code stream; missing ones are 0."""
-    clear, out, total = 1 << bits, [], 0
-    stream = np.unpackbits(np.frombuffer(data, np.uint8), bitorder="little")
-    base = [bytes((min(i, 255),)) for i in range(clear)] + [b"", b""]
-    at, steps, value = 0, widths(bits), 1 << np.arange(12)
-    while total < need and at + bits + 1 <= len(stream):
-        # the codes up to the next clear or end code, whose widths are known beforehand
-        places = at + np.concatenate(([0], np.cumsum(steps)))
-        full = int(np.searchsorted(places, len(stream), side="right")) - 1
-        spots = places[:full, None] + np.arange(12)
-        codes = (stream[np.minimum(spots, len(stream) - 1)] * (np.arange(12) < steps[:full, None])) @ value
-        stops = np.flatnonzero((codes == clear) | (codes == clear + 1))
-        stop = int(stops[0]) if len(stops) else full
-        table, last = list(base), b""
-        run = codes[:stop].tolist()
-        if not len(stops) and full == len(steps):  # the dictionary stays full: codes of 12 bits until it is cleared
-            rest = (len(stream) - int(places[full])) // 12
-            more = stream[int(places[full]) : int(places[full]) + 12 * rest].reshape(rest, 12) @ value
-            stops = np.flatnonzero((more == clear) | (more == clear + 1))
-            end = int(stops[0]) if len(stops) else rest
-            run += more[:end].tolist()
-            closing = int(more[end]) if len(stops) else clear + 1
-            at = int(places[full]) + 12 * (end + 1)
-        else:
-            closing = int(codes[stop]) if len(stops) else clear + 1
-            at = int(places[min(stop + 1, full)])
-        for code in run:
-            if code < len(table):
-                entry = table[code]
-                if last and len(table) < MOST_CODES:
-                    table.append(last + entry[:1])
-            elif last and code == len(table) < MOST_CODES:
-                entry = last + last[:1]
-                table.append(entry)
-            else:
-                closing = clear + 1  # no such code: the stream is broken here
-                break
-            out.append(entry)
-            last = entry
-            total += len(entry)
-            if total >= need:
-                break
-        if closing == clear + 1:
+    clear, end, at, total, parts = 1 << bits, len(data) * 8, 0, 0, []
+    stream = np.concatenate((np.frombuffer(data, np.uint8), np.zeros(3, np.uint8))).astype(np.int32)
+    steps = widths(bits)
+    offsets = np.concatenate(([0], np.cumsum(steps)))
+    while total < need:
+        if at + bits < end and _codes(stream, np.array([at]), bits + 1)[0] == clear:
+            at += bits + 1
+            continue
+        # the codes up to the next clear or end code: their widths follow from their number, and are 12 bits in the end
+        full = int(np.searchsorted(offsets, end - at, side="right")) - 1
+        run, after = _codes(stream, at + offsets[:full], steps[:full]), at + int(offsets[full])
+        if full == len(steps) and not ((run == clear) | (run == clear + 1)).any():
+            rest = np.arange(after, end - 11, 12)
+            run, after = np.concatenate((run, _codes(stream, rest, 12))), after + 12 * len(rest)
+        stops = np.flatnonzero((run == clear) | (run == clear + 1))
+        stop = int(stops[0]) if len(stops) else len(run)
+        samples, whole = _spell(run[:stop], clear)
+        parts.append(samples)
+        total += len(samples)
+        if not whole or not len(stops) or run[stop] == clear + 1:
             break
-    got = b"".join(out)[:need]
-    return np.frombuffer(got + bytes(need - len(got)), np.uint8)
+        at += int(offsets[stop + 1]) if stop + 1 <= len(steps) else int(offsets[-1]) + 12 * (stop + 1 - len(steps))
+    out = np.zeros(need, np.uint8)
+    got = np.concatenate(parts)[:need] if parts else out[:0]
+    out[: len(got)] = got
+    return out
 
 
 def _sub_blocks(data: bytes, at: int) -> tuple[bytes, int]:
@@ -251,8 +270,9 @@ def store(payload: bytes) -> bytes:
 def histogram(frame: Frame, bins: int = 4) -> np.ndarray:
     """Counts of the frame's opaque pixels over bins x bins x bins colour cells."""
     px = frame.pixels().reshape(-1, 4)
-    px = px[px[:, 3] > 0].astype(np.int64) * bins // 256
-    return np.bincount((px[:, 0] * bins + px[:, 1]) * bins + px[:, 2], minlength=bins**3)
+    seen = px[:, 3] > 0
+    r, g, b = (px[:, c].astype(np.uint32) * bins >> 8 for c in range(3))
+    return np.bincount(((r * bins + g) * bins + b)[seen], minlength=bins**3)
 
 
 def payload_of(text: str | None) -> tuple[int, bytes]:
