@@ -1,16 +1,16 @@
 """Removal of repeated passages by hashing lines and sentences.
 
-A text is divided into units: lines, and within a line its sentences. A unit's digest is taken over its normalised
-words (ASCII case folded, punctuation and white space left out). A unit of fewer than `min_words` words is too
+A text is divided into units: lines, and within a line its sentences. Every line that holds a word is judged as a whole, by its
+normalised words (ASCII case folded, punctuation and white space left out), however few. Its division into sentences is
+judged too, so that passages set into other lines are found; a sentence of fewer than `min_words` words is too
 common to judge by itself: its digest also covers the units before it, back until `min_words` are reached; where the
-text begins before that, it is left alone. With `whole_lines`, every line that holds a word is judged as a whole as well, by
-its own words however few, and the rule above serves its division into sentences only. Digests are grouped over all documents; the earliest ranked
-occurrence (least id, then first in the text) stays and all others go. Only digests, ids and flags are shuffled; texts
-move once, to meet their lists of repeated digests.
-
-Defined results: null texts stay null and empty ones empty; a null id ranks last; rows of one id rank alike, so
-identical rows lose the same units; within one text only the first of equal units stays, if any; an empty
-table gives an empty table; other columns are carried along.
+text begins before that, it is left alone. With `whole_lines=False` lines are units like sentences. Digests have 128 bits and are grouped
+over all documents; the earliest ranked occurrence (least id, then least hash of the text, then first in the text) stays and all others go. Only digests, ids and flags
+are shuffled; they are written once and read twice, and texts move once, to meet their lists of repeated digests.
+
+Defined results: null texts stay null and empty ones empty; a null id ranks last, and rows of one id (or of none) rank by a hash of their
+texts, so that identical rows lose the same units and different ones share none; within one text only the first of equal units stays, if any; an empty
+table gives an empty table; other columns are carried along, whatever their names; where one has the name of the column of places, this gets a `_` more.
 """
 
 from __future__ import annotations
@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import _LANES, _STEP, _STEP_BACK, blocks, mix, segment_hash, ship, word_spans
+from .support import _LANES, _STEP, blocks, keep, mix, segment_hash, ship, word_spans
 
 MIN_WORDS = 10
 _BREAKS = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
@@ -53,6 +53,18 @@ def unit_bounds(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return starts, np.searchsorted(starts, offsets)
 
 
+#: Two digests in one; they order and compare as a pair.
+DIGEST = np.dtype([("a", np.uint64), ("b", np.uint64)])
+
+
+def _running(words: np.ndarray, step: int) -> tuple[np.ndarray, np.ndarray]:
+    """Running sums of the words, each times its own power of `step`, and the powers of its inverse."""
+    n = len(words) + 1
+    forward = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(n - 1, step, np.uint64))))
+    back = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(n - 1, pow(step, -1, 2**64), np.uint64))))
+    return np.concatenate((np.zeros(1, np.uint64), np.cumsum(words * forward[:-1]))), back
+
+
 def _judge(data: np.ndarray, offsets: np.ndarray, min_words: int, starts: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, Callable]:
     """(words before each unit, units' digests, whether they are judged, digest of the words begin to end with the last `own` removable)."""
     ws, we, _ = word_spans(data, offsets, _BREAKS)
@@ -66,13 +78,13 @@ def _judge(data: np.ndarray, offsets: np.ndarray, min_words: int, starts: np.nda
     begin = np.where(own >= min_words, at[:-1], at[np.maximum(unit, 0)])
     judged = (own > 0) & (need >= row_first)
     begin = np.maximum(begin, row_first)
-    n = len(words) + 1
-    forward = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(n - 1, _STEP, np.uint64))))
-    back = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(n - 1, _STEP_BACK, np.uint64))))
-    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(words * forward[:-1])))
+    sums = [(*_running(words, _STEP), 11), (*_running(mix(words ^ _LANES[10]), int(_LANES[9])), 13)]
 
     def digest(begin: np.ndarray, end: np.ndarray, own: np.ndarray) -> np.ndarray:
-        return mix((total[end] - total[begin]) * back[begin] + (end - begin).astype(np.uint64) * _LANES[11] + own.astype(np.uint64) * _LANES[12])
+        out = np.empty(len(begin), DIGEST)
+        for name, (total, back, lane) in zip("ab", sums):
+            out[name] = mix((total[end] - total[begin]) * back[begin] + (end - begin).astype(np.uint64) * _LANES[lane] + own.astype(np.uint64) * _LANES[12])
+        return out
 
     return at, digest(begin, at[1:], own), judged, digest
 
@@ -81,7 +93,7 @@ def unit_digests(data: np.ndarray, offsets: np.ndarray, min_words: int) -> tuple
     """(starts, units before each text, digests, judged): judged is False where a unit is left alone."""
     starts, before = unit_bounds(data, offsets)
     if not len(starts):
-        return starts, before, np.zeros(0, np.uint64), np.zeros(0, bool)
+        return starts, before, np.zeros(0, DIGEST), np.zeros(0, bool)
     _, digests, judged, _ = _judge(data, offsets, min_words, starts, before)
     return starts, before, digests, judged
 
@@ -91,7 +103,7 @@ def passages(data: np.ndarray, offsets: np.ndarray, min_words: int, whole_lines:
     starts, before = unit_bounds(data, offsets)
     if not len(starts):
         zero = np.zeros(0, np.int64)
-        return starts, before, zero, zero, np.zeros(0, np.uint64)
+        return starts, before, zero, zero, np.zeros(0, DIGEST)
     at, digests, judged, digest = _judge(data, offsets, min_words, starts, before)
     unit = np.flatnonzero(judged)
     if not whole_lines:
@@ -115,28 +127,30 @@ def passages(data: np.ndarray, offsets: np.ndarray, min_words: int, whole_lines:
 def _occurrences(batches: Iterable[pa.RecordBatch], min_words: int, whole_lines: bool) -> Iterator[pa.RecordBatch]:
     """Each text's distinct judged digests, and whether it holds them more than once."""
     for batch in batches:
-        for lo, hi, data, offsets in blocks(batch.column(1)):
+        for lo, hi, data, offsets in blocks(batch.column("text")):
             _, before, unit, _, digests = passages(data, offsets, min_words, whole_lines)
             row = np.repeat(np.arange(hi - lo), np.diff(before))[unit]
-            order = np.lexsort((digests, row))
+            order = np.lexsort((digests["b"], digests["a"], row))
             row, digests = row[order], digests[order]
             first = np.ones(len(row), bool)
             first[1:] = (row[1:] != row[:-1]) | (digests[1:] != digests[:-1])
             last = np.append(first[1:], True)
-            twice = ~(first & last)[first]
-            yield pa.RecordBatch.from_arrays([pa.array(digests[first].view(np.int64)), batch.column(0).take(pa.array(lo + row[first])), pa.array(twice)], ["digest", "key", "twice"])
+            twice, spot = ~(first & last)[first], pa.array(lo + row[first])
+            halves = [pa.array(np.ascontiguousarray(digests[n][first]).view(np.int64)) for n in "ab"]
+            yield pa.RecordBatch.from_arrays([*halves, batch.column("key").take(spot), batch.column("mark").take(spot), pa.array(twice)], ["digest", "second", "key", "mark", "twice"])
 
 
-def cut(text: str, digests: list[int], all_of: list[bool], min_words: int, whole_lines: bool = False) -> tuple[str, list[tuple[int, int]]]:
+def cut(text: str, digests: np.ndarray, all_of: np.ndarray, min_words: int, whole_lines: bool = True) -> tuple[str, list[tuple[int, int]]]:
     """The text without its passages of these digests (without all of them, or all but the first), and their places."""
     data = np.frombuffer(text.encode("utf-8"), np.uint8)
     starts, _, first, end, mine = passages(data, np.array([0, len(data)]), min_words, whole_lines)
     ends = np.append(starts[1:], len(data))
-    repeated = np.array([d & 0xFFFFFFFFFFFFFFFF for d in digests], np.uint64)
-    always = repeated[np.array(all_of, bool)]
-    earliest = np.zeros(len(mine), bool)
-    earliest[np.unique(mine, return_index=True)[1]] = True
-    hit = np.isin(mine, repeated) & (~earliest | np.isin(mine, always))
+    every, seen = dict(zip(digests.tolist(), all_of.tolist())), set()
+    hit = np.zeros(len(mine), bool)
+    for i, d in enumerate(mine.tolist()):
+        if d in every:
+            hit[i] = every[d] or d in seen
+            seen.add(d)
     edges = np.zeros(len(starts) + 1, np.int64)
     np.add.at(edges, first[hit], 1)
     np.add.at(edges, end[hit], -1)
@@ -170,37 +184,49 @@ def _line_gone(data: np.ndarray, keep: np.ndarray, a: int) -> bool:
 def _apply(batches: Iterable[pa.RecordBatch], min_words: int, whole_lines: bool) -> Iterator[pa.RecordBatch]:
     kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
     for batch in batches:
-        names = batch.schema.names
         for at in range(0, batch.num_rows, 256):
             part = batch.slice(at, 256)
             texts, spans = [], []
-            for text, gone in zip(part.column(names.index("__text")), part.column(names.index("__gone"))):
+            for text, gone in zip(part.column("text"), part.column("gone")):
                 if text.is_valid and gone.is_valid:
-                    g = gone.as_py()
-                    new, places = cut(text.as_py(), [x["digest"] for x in g], [x["every"] for x in g], min_words, whole_lines)
+                    flat = gone.values
+                    digests = np.empty(len(flat), DIGEST)
+                    for name, column in zip("ab", ("digest", "second")):
+                        digests[name] = flat.field(column).to_numpy(zero_copy_only=False).view(np.uint64)
+                    new, places = cut(text.as_py(), digests, flat.field("every").to_numpy(zero_copy_only=False), min_words, whole_lines)
                 else:
                     new, places = text.as_py(), []
                 texts.append(new)
                 spans.append([{"start": a, "end": b} for a, b in places])
-            rest = [i for i, n in enumerate(names) if n not in ("__text", "__gone")]
-            yield pa.RecordBatch.from_arrays([*(part.column(i) for i in rest), pa.array(texts, pa.string()), pa.array(spans, kind)], [*(names[i] for i in rest), "__new", "__removed"])
+            yield pa.RecordBatch.from_arrays([part.column("row"), pa.array(texts, pa.string()), pa.array(spans, kind)], ["row", "text", "spans"])
+
+
+def _marked(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(key, mark, text) of the rows; rows of one key and mark have one text."""
+    text = docs[text_col].cast("string")
+    return docs.select(docs[id_col].alias("key"), F.xxhash64(text).alias("mark"), text.alias("text"))
 
 
-def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, whole_lines: bool = False) -> DataFrame:
-    """(key, digest, every): what each document loses; every = False where its first unit of the digest stays."""
+def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, whole_lines: bool = True) -> DataFrame:
+    """(key, mark, digest, second, every): what each document loses; every = False where its first unit of the digest stays."""
     ship(docs.sparkSession)
-    plain = docs.select(docs[id_col].alias("key"), docs[text_col].cast("string").alias("text"))
+    plain = _marked(docs, id_col, text_col)
     kind = plain.schema["key"].dataType.simpleString()
-    seen = plain.mapInArrow(lambda x: _occurrences(x, min_words, whole_lines), f"digest bigint, key {kind}, twice boolean")
-    keepers = seen.groupBy("digest").agg(F.min("key").alias("keeper"), F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest", "keeper")
-    return seen.join(keepers, "digest").where("twice or not (key <=> keeper)").select("key", "digest", (~F.col("key").eqNullSafe(F.col("keeper"))).alias("every"))
-
-
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, removed_col: str = "removed", whole_lines: bool = False) -> DataFrame:
-    """All rows and columns, the text without repeated units (and lines of any length, with `whole_lines`), and `removed_col`: their (start, end) in the original, in characters."""
-    lists = repeated_units(docs, id_col, text_col, min_words, whole_lines).groupBy("key").agg(F.collect_set(F.struct("digest", "every")).alias("__gone")).withColumnRenamed("key", "__key")
-    columns = [c for c in docs.columns if c not in (text_col, removed_col)]
-    both = docs.select(*columns, docs[text_col].cast("string").alias("__text")).join(lists, docs[id_col].eqNullSafe(lists["__key"]), "left").select(*columns, "__text", "__gone")
-    kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in columns)
-    out = both.mapInArrow(lambda x: _apply(x, min_words, whole_lines), kinds + ", __new string, __removed array<struct<start:int,end:int>>")
-    return out.select(*[F.col("__new").alias(c) if c == text_col else F.col(c) for c in docs.columns if c != removed_col], F.col("__removed").alias(removed_col))
+    seen = keep(plain.mapInArrow(lambda x: _occurrences(x, min_words, whole_lines), f"digest bigint, second bigint, key {kind}, mark bigint, twice boolean"), "line-digests")
+    rank = F.struct(F.col("key").isNull().alias("last"), "key", "mark")
+    keepers = seen.groupBy("digest", "second").agg(F.min(rank).alias("keeper"), F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest", "second", "keeper")
+    stays = F.col("key").eqNullSafe(F.col("keeper.key")) & (F.col("mark") == F.col("keeper.mark"))
+    return seen.join(keepers, ["digest", "second"]).where(F.col("twice") | ~stays).select("key", "mark", "digest", "second", (~stays).alias("every"))
+
+
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, removed_col: str = "removed", whole_lines: bool = True) -> DataFrame:
+    """All rows and columns, the text without repeated lines and sentences, and `removed_col`: their (start, end) in the original, in characters."""
+    lists = repeated_units(docs, id_col, text_col, min_words, whole_lines).groupBy("key", "mark").agg(F.collect_set(F.struct("digest", "second", "every")).alias("gone"))
+    text = docs[text_col].cast("string")
+    rows = docs.select(F.struct(*[docs[c].alias(f"c{i}") for i, c in enumerate(docs.columns) if c != text_col]).alias("row"), docs[id_col].alias("key"), F.xxhash64(text).alias("mark"), text.alias("text"))
+    both = rows.join(lists, rows["key"].eqNullSafe(lists["key"]) & (rows["mark"] == lists["mark"]), "left").select("row", "text", "gone")
+    kind = rows.schema["row"].dataType.simpleString()
+    out = both.mapInArrow(lambda x: _apply(x, min_words, whole_lines), f"row {kind}, text string, spans array<struct<start:int,end:int>>")
+    while removed_col.lower() in (c.lower() for c in docs.columns):
+        removed_col += "_"
+    return out.select(*[F.col("text" if c == text_col else f"row.c{i}").alias(c) for i, c in enumerate(docs.columns)], F.col("spans").alias(removed_col))
