@@ -83,6 +83,44 @@ def test_blocks_meet_every_near_fingerprint(spark):
     assert x.join(y, ["n", "block", "value"]).select("n").distinct().count() == len(rows)
 
 
+def test_fingerprints_of_many_shingles(spark):
+    """Counts of bits beyond 65,535 do not run into one another."""
+    rng = random.Random(2)
+    common, seldom = -1, 0x5555555555555555
+    values = [common] * 70_000 + [seldom] * 60_000
+    df = spark.createDataFrame([(1, v) for v in values], "g int, h bigint")
+    assert dc.fingerprints(df, ["g"]).first()["fp"] == -1
+    places = spark.createDataFrame([(1, i, rng.getrandbits(63)) for i in range(300)], "key int, at int, h bigint")
+    windows = spark.createDataFrame([(1, w, s) for w, s in ((1, 0), (7, 4), (300, 0), (250, 50))], "key int, width int, start int")
+    h = {r["at"]: r["h"] for r in places.collect()}
+    for r in dc.window_fingerprints(places, windows, ["key"]).collect():
+        mine = [h[i] for i in range(r["start"], r["start"] + r["width"])]
+        want = sum(1 << b for b in range(64) if 2 * sum(v >> b & 1 for v in mine) > len(mine))
+        assert r["fp"] & (2**64 - 1) == want
+
+
+def test_long_item(spark):
+    """An item of 20,000 words within a longer text: thousands of windows of that length."""
+    rng = random.Random(7)
+    item = [f"w{rng.randrange(3000)}" for _ in range(20_000)]
+    body = [f"v{rng.randrange(3000)}" for _ in range(3000)] + item[:19_500] + [f"u{rng.randrange(3000)}" for _ in range(3000)]
+    docs = spark.createDataFrame([(1, " ".join(body)), (2, " ".join(body[:3000]))], "doc_id bigint, text string")
+    items = spark.createDataFrame([("long", " ".join(item))], "item_id string, text string")
+    (r,) = dc.find_leaks(docs, items).collect()
+    m = len(item) - 4
+    assert (r["doc_id"], r["item_id"], r["n_words"]) == (1, "long", 20_000)
+    assert abs(r["similarity"] - (19_496 / (2 * m - 19_496))) < 1e-9 and 2500 <= r["start_word"] <= 3000
+
+
+def test_all_texts_of_an_item_and_its_type(spark):
+    a, b = ("one two three four five six seven eight nine ten", "red green blue black white pink grey brown gold jade")
+    docs = spark.createDataFrame([(1, f"x {a} y"), (2, f"x {b} y")], "doc_id bigint, text string")
+    items = spark.createDataFrame([("i", a), ("i", b), ("i", a)], "item_id string, text string")
+    assert sorted((r["doc_id"], r["item_id"], r["similarity"]) for r in dc.find_leaks(docs, items).collect()) == [(1, "i", 1.0), (2, "i", 1.0)]
+    empty = dc.find_leaks(docs, items.limit(0))
+    assert empty.count() == 0 and empty.schema["item_id"].dataType.simpleString() == "string"
+
+
 def test_plan_has_no_python(spark):
     _, _, d, b = tables(spark)
     plan = dc.find_leaks(d, b)._jdf.queryExecution().toString()
