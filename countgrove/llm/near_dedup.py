@@ -2,16 +2,17 @@
 
 1. Each text's distinct k-word shingles are hashed once. The leading 8 bits choose one of 256 buckets; a bucket
    keeps its least remaining hash as a register: count of leading zeros and the 10 bits after the leading one.
-2. Documents with the same shingle set are one node (a 128-bit digest of the set and its size).
-3. Bands of 8 compressed registers are the search keys; bands of empty buckets only are left out.
+2. Documents with the same shingle set are one node, by a 128-bit digest of the set; each node has a number of its own.
+3. Bands of compressed registers (8 at 0.85, 6 at 0.8: so many that a pair at the threshold meets but once in 10,000 times in none) are the search keys; bands of empty buckets only are left out.
 4. In each band bucket all members are held against two of them, never all against each other: the least node, and
    the most central one, whose buckets hold most (the original of a large group of edited copies). The Jaccard estimate from the registers, corrected for accidental collisions,
    must lie within four standard deviations of the threshold; then the full shingle sets decide.
 5. Links give components (contraction by joins). Members of buckets that still hold more than one component are
    compared exactly across components: each set is ordered from rare to frequent shingles, two sets above the threshold
-   must share one of their first shingles, and the places where they meet bound what they can share.
+   must share a shingle that is among the first fifth (at 0.8) of the larger set and the first ninth of the smaller one, and the places where they meet bound what they can share.
 
-Nothing is capped: hot buckets cost their size, not its square.
+Nothing is capped. Hot buckets cost their size, not its square, in steps 1 to 4. In step 5 sets that differ from a common template by shingles of their own
+do not meet, since these fill their first places; sets with the same rare shingles meet pair by pair. Hot bands, nodes and tokens are dealt over many tasks.
 
 Defined results: null, empty and word-free texts have no shingles and are linked with nothing; fewer words than
 k make one shingle; equal rows share a component; a null id gets the component of its text's other
@@ -28,13 +29,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import _LANES, blocks, keep, mix, per_row_sum, segment_hash, ship, shingles, sort_rows, word_spans
+from .support import _LANES, blocks, join_hot, keep, mix, per_row_sum, segment_hash, ship, shingles, sort_rows, word_spans
 
 BUCKETS = 256
-BAND = 8
+MISSED = 1e-4
 EMPTY = 0xFFFF
 MANTISSA = 10
 BROADCAST_IDS = 1_000_000
+SALTS = 32
 _U = np.uint64
 #: Fixed value: the published constant of expected accidental register collisions.
 COLLISIONS = 0.169919487159739093975315012348
@@ -90,21 +92,29 @@ def _sketch(batches: Iterable[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatc
             regs = registers(sets, before)
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0).slice(lo, hi - lo), pa.array(np.diff(before)), pa.array(a), pa.array(b), pa.array([r.tobytes() for r in regs], pa.binary())],
-                ["key", "n", "node", "node2", "sketch"],
+                ["key", "n", "d1", "d2", "sketch"],
             )
 
 
-def _bands(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def band_width(percent: int) -> int:
+    """Registers to a band: the most, up to 8, with which a pair at the threshold meets in no band once in 10,000 times at most."""
+    t = percent / 100
+    return next((w for w in range(8, 1, -1) if (1 - t**w) ** (BUCKETS // w) <= MISSED), 1)
+
+
+def _bands(batches: Iterable[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
+    bands = BUCKETS // width
     for batch in batches:
         for at in range(0, batch.num_rows, 1024):
             part = batch.slice(at, 1024)
-            regs = np.frombuffer(b"".join(part.column("sketch").to_pylist()), np.uint16).reshape(-1, BUCKETS)
-            lanes = regs.view(np.uint64).reshape(len(regs), BUCKETS // BAND, BAND // 4)
-            there = (regs.reshape(len(regs), BUCKETS // BAND, BAND) != EMPTY).any(axis=2)
-            h = mix(mix(lanes[..., 0] + _LANES[7]) + lanes[..., 1] * _LANES[8] + np.arange(BUCKETS // BAND, dtype=np.uint64) * _LANES[9])
+            regs = np.frombuffer(b"".join(part.column("sketch").to_pylist()), np.uint16).reshape(-1, BUCKETS)[:, : bands * width].reshape(-1, bands, width)
+            there = (regs != EMPTY).any(axis=2)
+            h = np.broadcast_to(np.arange(bands, dtype=np.uint64) * _LANES[9], there.shape).copy()
+            for j in range(width):
+                h += regs[..., j].astype(np.uint64) * _LANES[j]
             row, band = np.nonzero(there)
             nodes, sizes = part.column("node").to_numpy(zero_copy_only=False), part.column("n").to_numpy(zero_copy_only=False)
-            yield pa.RecordBatch.from_arrays([pa.array(h[row, band].view(np.int64)), pa.array(nodes[row]), pa.array(sizes[row])], ["band", "node", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(mix(h)[row, band].view(np.int64)), pa.array(nodes[row]), pa.array(sizes[row])], ["band", "node", "n"])
 
 
 def _estimates(batches: Iterable[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
@@ -118,14 +128,23 @@ def _estimates(batches: Iterable[pa.RecordBatch], percent: int) -> Iterator[pa.R
             yield part.select(["a", "b"]).filter(pa.array(near))
 
 
-def _sets(batches: Iterable[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
-    """Each text's node and its full set, 48 bits of each hash."""
+def _own_sets(batches: Iterable[pa.RecordBatch], k: int) -> Iterator[tuple[pa.Array, np.ndarray, np.ndarray]]:
+    """(nodes, sets, number before each) of the rows whose text has the digest of the node it is to stand for."""
     for batch in batches:
-        for _, _, data, offsets in blocks(batch.column(0)):
+        for lo, hi, data, offsets in blocks(batch.column("text")):
             sets, before = row_sets(data, offsets, k)
-            a, _ = set_digests(sets, before)
-            raw = np.ascontiguousarray(sets.view(np.uint8).reshape(-1, 8)[:, 2:]).tobytes()
-            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array([raw[6 * i : 6 * j] for i, j in zip(before[:-1].tolist(), before[1:].tolist())], pa.binary())], ["node", "members"])
+            same = np.ones(hi - lo, bool)
+            for name, mine in zip(("d1", "d2"), set_digests(sets, before)):
+                same &= batch.column(name).slice(lo, hi - lo).to_numpy() == mine
+            sizes = np.diff(before)
+            yield batch.column("node").slice(lo, hi - lo).filter(pa.array(same)), sets[np.repeat(same, sizes)], np.concatenate(([0], np.cumsum(sizes[same])))
+
+
+def _sets(batches: Iterable[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+    """Each node and its full set, 48 bits of each hash."""
+    for nodes, sets, before in _own_sets(batches, k):
+        raw = np.ascontiguousarray(sets.view(np.uint8).reshape(-1, 8)[:, 2:]).tobytes()
+        yield pa.RecordBatch.from_arrays([nodes, pa.array([raw[6 * i : 6 * j] for i, j in zip(before[:-1].tolist(), before[1:].tolist())], pa.binary())], ["node", "members"])
 
 
 def _wide(members: bytes) -> np.ndarray:
@@ -148,10 +167,13 @@ def _exact(batches: Iterable[pa.RecordBatch], percent: int) -> Iterator[pa.Recor
 
 
 def _texts(wanted: DataFrame, nodes: DataFrame, docs: DataFrame, broadcast_ids: int) -> DataFrame:
-    """The texts of the documents that stand for the wanted nodes; their ids are broadcast up to a checked number."""
-    keys = keep(nodes.join(wanted, "node", "left_semi").select("key").where("key is not null"), "dedup-keys")
+    """(node, d1, d2, text) of the documents that stand for the wanted nodes; their ids are broadcast up to a checked number.
+
+    Rows of the same id with another text come along; their digests tell them apart.
+    """
+    keys = keep(nodes.join(wanted, "node", "left_semi").select("key", "node", "d1", "d2").where("key is not null"), "dedup-keys")
     small = keys.count() <= broadcast_ids
-    return docs.join(F.broadcast(keys) if small else keys, "key", "left_semi").select("text")
+    return docs.join(F.broadcast(keys) if small else keys, "key").select("node", "d1", "d2", "text")
 
 
 def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, percent: int, broadcast_ids: int) -> DataFrame:
@@ -193,14 +215,16 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     ship(docs.sparkSession)
     plain = docs.select(docs[id_col].alias("key"), docs[text_col].cast("string").alias("text"))
     kind = plain.schema["key"].dataType.simpleString()
-    sketches = keep(plain.mapInArrow(lambda x: _sketch(x, k), f"key {kind}, n bigint, node bigint, node2 bigint, sketch binary"), "dedup-sketches")
-    nodes = keep(sketches.where("n > 0").groupBy("node", "node2").agg(F.min("key").alias("key"), F.first("n").alias("n"), F.first("sketch").alias("sketch")), "dedup-nodes")
-    bands = nodes.select("node", "n", "sketch").mapInArrow(_bands, "band bigint, node bigint, n bigint")
+    sketches = keep(plain.mapInArrow(lambda x: _sketch(x, k), f"key {kind}, n bigint, d1 bigint, d2 bigint, sketch binary"), "dedup-sketches")
+    nodes = sketches.where("n > 0").groupBy("d1", "d2").agg(F.min("key").alias("key"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.count("*").alias("copies"))
+    nodes = keep(nodes.withColumn("node", F.monotonically_increasing_id()), "dedup-nodes")
+    width = band_width(percent)
+    bands = nodes.select("node", "n", "sketch").mapInArrow(lambda x: _bands(x, width), "band bigint, node bigint, n bigint")
     buckets = bands.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.count("*").alias("held")).where("low <> high").select("band", "low", "held")
-    found = keep(bands.join(buckets, "band"), "dedup-found")
+    found = keep(join_hot(bands, keep(buckets, "dedup-buckets"), ["band"], "held"), "dedup-found")
     central = found.groupBy("node").agg(F.sum("held").alias("reach"))
-    tops = found.join(central, "node").groupBy("band").agg(F.max(F.struct("reach", "node")).alias("top")).select("band", F.col("top.node").alias("high"))
-    shared = keep(found.join(tops, "band"), "dedup-shared")
+    tops = found.join(central, "node").groupBy("band").agg(F.max(F.struct("reach", "node")).alias("top"), F.first("held").alias("rows")).select("band", F.col("top.node").alias("high"), "rows")
+    shared = keep(join_hot(found, keep(tops, "dedup-tops"), ["band"], "rows").drop("rows"), "dedup-shared")
     ends = shared.select("node", F.explode(F.array_distinct(F.array("low", "high"))).alias("end")).where("node <> end")
     first = ends.select(F.least("node", "end").alias("a"), F.greatest("node", "end").alias("b")).distinct()
     links = _verified(first, nodes, plain, k, percent, broadcast_ids)
@@ -211,18 +235,16 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         labels = components(links.union(more))
     named = nodes.select("node", "key").join(labels, "node").groupBy("comp").agg(F.min("key").alias("component_id"))
     named = labels.join(named, "comp").select("node", "component_id")
-    whole = sketches.select("key", "n", F.when(F.col("n") > 0, F.col("node")).alias("node"))
-    single = nodes.select("node", F.col("key").alias("own")).join(named, "node", "left").select("node", F.coalesce("component_id", "own").alias("component_id"))
-    out = whole.join(single, "node", "left").withColumn("component_id", F.coalesce("component_id", "key"))
+    single = nodes.select("d1", "d2", "node", F.col("key").alias("own"), "copies").join(named, "node", "left").select("d1", "d2", F.coalesce("component_id", "own").alias("component_id"), "copies")
+    some = F.col("n") > 0
+    whole = sketches.select("key", "n", *[F.when(some, F.col(c)).alias(c) for c in ("d1", "d2")])
+    out = join_hot(whole, keep(single, "dedup-named"), ["d1", "d2"], "copies", "left").withColumn("component_id", F.coalesce("component_id", "key"))
     return out.select(F.col("key").alias(id_col), F.col("n").alias("n_shingles"), "component_id", F.coalesce(F.col("key") == F.col("component_id"), F.lit(False)).alias("kept"))
 
 
 def _tokens(batches: Iterable[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for _, _, data, offsets in blocks(batch.column(0)):
-            sets, before = row_sets(data, offsets, k)
-            a, _ = set_digests(sets, before)
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(a, np.diff(before))), pa.array(sets.view(np.int64))], ["node", "token"])
+    for nodes, sets, before in _own_sets(batches, k):
+        yield pa.RecordBatch.from_arrays([nodes.take(pa.array(np.repeat(np.arange(len(nodes)), np.diff(before)))), pa.array(sets.view(np.int64))], ["node", "token"])
 
 
 def _rest(shared: DataFrame, labels: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, percent: int, broadcast_ids: int) -> DataFrame | None:
@@ -239,9 +261,17 @@ def _rest(shared: DataFrame, labels: DataFrame, nodes: DataFrame, docs: DataFram
     first = F.slice("row", 1, size - F.ceil(F.lit(percent) * size / 100).cast("int") + 1)
     heads = ranked.select("node", F.posexplode(first).alias("at", "e")).where("e.often > 1").select("node", "at", F.col("e.token").alias("token"))
     heads = keep(heads.join(open_, "node").select("token", "node", "at", "n", "comp"), "dedup-heads")
+    # the larger set's first places (all of `heads`) against the first ones of the smaller, which are fewer
     x, y = (heads.select("token", *(F.col(c).alias(c + s) for c in ("node", "at", "n", "comp"))) for s in "xy")
+    y = y.where(F.col("aty") <= F.col("ny") - F.ceil(F.lit(2 * percent) * F.col("ny") / (100 + percent)))
+    held = F.greatest(F.lit(100), F.lit(heads.count()) / 1000)  # fewer than a thousand tokens hold more rows
+    hot = F.broadcast(heads.groupBy("token").agg(F.count("*").alias("rows")).where(F.col("rows") > held).select("token", F.lit(True).alias("hot")))
+    deal = lambda df, salt: df.join(hot, "token", "left").withColumn("salt", salt).drop("hot")
+    x = deal(x, F.when(F.col("hot"), F.pmod(F.xxhash64("nodex"), F.lit(SALTS)).cast("int")).otherwise(0))
+    y = deal(y, F.explode(F.when(F.col("hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
     least = F.lit(percent) * (F.col("nx") + F.col("ny"))  # times what both must share, 100 + percent
     can = (F.lit(100 + percent) * F.least(F.col("nx") - F.col("atx"), F.col("ny") - F.col("aty"))) >= least
-    met = x.join(y, "token").where((F.col("nodex") < F.col("nodey")) & (F.col("compx") != F.col("compy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")) & can)
-    out = keep(met.select(F.col("nodex").alias("a"), F.col("nodey").alias("b")).distinct(), "dedup-rest")
+    larger = (F.col("nx") > F.col("ny")) | ((F.col("nx") == F.col("ny")) & (F.col("nodex") > F.col("nodey")))
+    met = x.join(y, ["token", "salt"]).where(larger & (F.col("compx") != F.col("compy")) & (100 * F.col("ny") >= percent * F.col("nx")) & can)
+    out = keep(met.select(F.least("nodex", "nodey").alias("a"), F.greatest("nodex", "nodey").alias("b")).distinct(), "dedup-rest")
     return None if out.isEmpty() else out

@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .support import keep
+from .support import join_hot, keep
 
 SHARDS = 8
 ROUNDS = 3
@@ -64,8 +64,8 @@ def propagate(rows: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> Da
         if not sizes:
             return state
         held = F.col("held")
-        goal = _hub_shares(state).withColumn("best", _best_held())
-        wanted = state.join(goal, "hub", "left")
+        goal = keep(_hub_shares(state).withColumn("best", _best_held()), "shard-goals")
+        wanted = join_hot(state, goal, ["hub"], "members", "left")
         here = F.coalesce(held[F.col("shard")], F.lit(0))
         gain = F.least(F.lit(GAIN_CLASSES - 1), F.floor(F.log2(F.greatest(F.lit(1), -F.col("best.less") - here)))).cast("int")
         wanted = wanted.withColumn("goal", F.coalesce("best.to", "shard")).withColumn("gain", F.when(F.col("goal") != F.col("shard"), gain).otherwise(0))
@@ -82,8 +82,8 @@ def propagate(rows: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> Da
 
 def settle(state: DataFrame) -> DataFrame:
     """Gives all members of a hub the shard that holds most of it; for rows of one hub at most, before `even_runs`."""
-    home = _hub_shares(state).select("hub", _best_held()["to"].alias("home"))
-    return state.join(home, "hub", "left").withColumn("shard", F.coalesce("home", "shard")).select(*state.columns)
+    home = keep(_hub_shares(state).select("hub", "members", _best_held()["to"].alias("home")), "shard-homes")
+    return join_hot(state, home, ["hub"], "members", "left").withColumn("shard", F.coalesce("home", "shard")).select(*state.columns)
 
 
 def even_runs(labelled: DataFrame, order: list[str], shards: int = SHARDS) -> DataFrame:
@@ -97,15 +97,17 @@ def even_runs(labelled: DataFrame, order: list[str], shards: int = SHARDS) -> Da
     part = F.shiftright("at", 33)
     starts, n = [], 0
     for r in sorted(placed.groupBy(part.alias("part")).count().collect()):
-        starts += [F.lit(r["part"]), F.lit(n).cast("bigint")]
+        starts.append((r["part"], n))
         n += r["count"]
     if not starts:
         return placed.drop("at").withColumn("slot", F.lit(0).cast("bigint"))
-    rank = F.create_map(*starts)[part] + F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
+    before = F.broadcast(placed.sparkSession.createDataFrame(starts, "part bigint, before bigint"))  # a row a partition
+    placed = placed.withColumn("part", part).join(before, "part")
+    rank = F.col("before") + F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
     firsts = [s * n // shards for s in range(shards)]
     shard = sum((F.col("rank") >= F.lit(f)).cast("int") for f in firsts[1:])
     first = F.element_at(F.array(*[F.lit(f).cast("bigint") for f in firsts]), F.col("shard") + 1)
-    return placed.withColumn("rank", rank).withColumn("shard", shard).withColumn("slot", F.col("rank") - first).drop("at", "rank")
+    return placed.withColumn("rank", rank).withColumn("shard", shard).withColumn("slot", F.col("rank") - first).drop("at", "rank", "part", "before")
 
 
 def cut_links(assigned: DataFrame) -> DataFrame:

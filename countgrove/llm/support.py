@@ -15,19 +15,22 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..shipping import ship
 
-__all__ = ["blocks", "keep", "mix", "per_row_sum", "segment_hash", "shared_dir", "ship", "shingles", "sort_rows", "utf8", "word_spans"]
+__all__ = ["blocks", "join_hot", "keep", "mix", "per_row_sum", "segment_hash", "shared_dir", "ship", "shingles", "sort_rows", "utf8", "word_spans"]
 
 BLOCK_BYTES = 1 << 19
 _U = np.uint64
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Only one machine's own session (master `local`) may go without it."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         base = os.path.join(tempfile.gettempdir(), "countgrove-checkpoints")
     return base.rstrip("/")
 
@@ -40,6 +43,21 @@ def keep(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def join_hot(left: DataFrame, right: DataFrame, on: list[str], weight: str, how: str = "inner", hot: int = 1_000, salts: int = 64) -> DataFrame:
+    """Joins rows to a written table of one row a key, whose `weight` tells how many rows of `left` hold the key.
+
+    Keys that hold more than one row in `hot` (there can be no more than `hot` of them, so their list is broadcast) are dealt over `salts`
+    tasks, their rows of `right` copied to each; null keys, which meet nothing, are dealt as well.
+    """
+    total = right.agg(F.sum(weight)).first()[0] or 0
+    many = (F.col(weight) * hot > total) & (F.col(weight) > salts)
+    known = F.broadcast(right.where(many).select(*on, F.lit(True).alias("__hot")))
+    spread = F.when(F.col("__hot") | F.greatest(*[F.col(c).isNull() for c in on], F.lit(False)), F.pmod(F.xxhash64(*left.columns), F.lit(salts)).cast("int")).otherwise(0)
+    dealt = left.join(known, on, "left").withColumn("__salt", spread).drop("__hot")
+    copied = right.withColumn("__salt", F.explode(F.when(many, F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))))
+    return dealt.join(copied, [*on, "__salt"], how).drop("__salt")
+
+
 def utf8(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and row offsets of a text column; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):

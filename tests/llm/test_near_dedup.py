@@ -71,6 +71,36 @@ def test_hot_group_of_edited_copies(spark):
     assert sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in out) == brute(rows, 3, 85)
 
 
+def test_template_family_below_the_threshold(spark, monkeypatch):
+    """Texts of one template that are not quite similar enough share hot words, yet are not held against each other pair by pair."""
+    rng = random.Random(4)
+    base = [f"w{i}" for i in range(180)]
+    rows = [(i, " ".join(base + [f"own{i}x{j}" for j in range(28)])) for i in range(240)] + [(900 + i, " ".join(base)) for i in range(2)]
+    written, plain = {}, nd.keep
+
+    def noting(df, name):
+        out = plain(df, name)
+        written[name] = max(written.get(name, 0), out.count())
+        return out
+
+    monkeypatch.setattr(nd, "keep", noting)
+    out = nd.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), k=1, percent=85).collect()
+    rng.shuffle(rows)
+    assert sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in out) == brute(rows, 1, 85)
+    assert written.get("dedup-rest", 0) < 1000 < 240 * 239 / 2
+
+
+def test_one_id_with_two_texts(spark):
+    a, b = " ".join(f"a{i}" for i in range(40)), " ".join(f"b{i}" for i in range(40))
+    df = spark.createDataFrame([(1, a), (1, b), (2, a + " x"), (3, b + " y")], "doc_id bigint, text string")
+    out = sorted((r["doc_id"], r["component_id"]) for r in nd.near_duplicates(df).collect())
+    assert out == [(1, 1), (1, 1), (2, 1), (3, 1)]
+
+
+def test_band_widths():
+    assert [nd.band_width(p) for p in (80, 85, 95)] == [6, 8, 8]
+
+
 def test_odd_tables(spark):
     empty = spark.createDataFrame([], "doc_id bigint, text string")
     assert nd.near_duplicates(empty).count() == 0
