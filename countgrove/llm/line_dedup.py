@@ -6,7 +6,7 @@ judged too, so that passages set into other lines are found; a sentence of fewer
 common to judge by itself: its digest also covers the units before it, back until `min_words` are reached; where the
 text begins before that, it is left alone. With `whole_lines=False` lines are units like sentences. Digests have 128 bits and are grouped
 over all documents; the earliest ranked occurrence (least id, then least hash of the text, then first in the text) stays and all others go. Only digests, ids and flags
-are shuffled; they are written once and read twice, and texts move once, to meet their lists of repeated digests.
+are shuffled; they are written once, and texts move once, to meet their lists of repeated digests.
 
 Defined results: null texts stay null and empty ones empty; a null id ranks last, and rows of one id (or of none) rank by a hash of their
 texts, so that identical rows lose the same units and different ones share none; within one text only the first of equal units stays, if any; an empty
@@ -213,6 +213,9 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     plain = _marked(docs, id_col, text_col)
     kind = plain.schema["key"].dataType.simpleString()
     seen = keep(plain.mapInArrow(lambda x: _occurrences(x, min_words, whole_lines), f"digest bigint, second bigint, key {kind}, mark bigint, twice boolean"), "line-digests")
+    # one digest and a count choose the rows that may repeat; both digests decide among these
+    often = seen.groupBy("digest").agg(F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest")
+    seen = keep(seen.join(often, "digest"), "line-repeats")
     rank = F.struct(F.col("key").isNull().alias("last"), "key", "mark")
     keepers = seen.groupBy("digest", "second").agg(F.min(rank).alias("keeper"), F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest", "second", "keeper")
     stays = F.col("key").eqNullSafe(F.col("keeper.key")) & (F.col("mark") == F.col("keeper.mark"))
