@@ -57,12 +57,42 @@ def test_quality_odd_rows(spark):
     assert quality.quality(docs.limit(0), labels).count() == 0
 
 
+def pool_of(a, b):
+    return lambda work: sum(work(a[i : i + 700], b[i : i + 700]) for i in range(0, len(a), 700))
+
+
 def test_views_teach_each_other():
     rng = np.random.default_rng(2)
-    y = rng.integers(0, 2, 3000)
-    a, b = y[:, None] * 2.0 + rng.normal(size=(3000, 2)), y[:, None] * 2.0 + rng.normal(size=(3000, 3))
-    known = np.where(np.arange(3000) < 40, y, -1)
-    m = quality.co_train(a, b, known)
-    pa, pb, both = m.scores(a, b)
-    acc = [((p >= 0.5) == y).mean() for p in (pa, pb, both)]
-    assert acc[2] >= max(acc[:2]) - 0.01 and acc[2] > 0.93
+    y = rng.integers(0, 2, 6000)
+    a = y[:, None] * 2.0 + rng.normal(size=(6000, 2))
+    b = np.concatenate([y[:, None] * 2.0 + rng.normal(size=(6000, 1)), rng.normal(size=(6000, 25))], axis=1)  # hard to learn from few labels
+    few = np.arange(6000) < 60
+    alone = quality.co_train(a[few], b[few], y[few], pool_of(a[~few], b[~few]), rounds=0)
+    taught = quality.co_train(a[few], b[few], y[few], pool_of(a[~few], b[~few]))
+    acc = lambda m: [((p >= 0.5) == y).mean() for p in m.scores(a, b)]
+    assert acc(taught)[1] > acc(alone)[1] + 0.03 and acc(taught)[2] > max(0.93, acc(alone)[2] - 0.01)
+
+
+def test_sums_and_thresholds_equal_brute_force():
+    rng = np.random.default_rng(4)
+    x, y, w = np.concatenate([rng.normal(size=(900, 3)), np.ones((900, 1))], axis=1), rng.integers(0, 2, 900), rng.normal(size=4)
+    got = quality.newton_sums(x, y, w)
+    p = 1 / (1 + np.exp(-x @ w))
+    assert got[0] == 900 and np.allclose(got[1:5], sum(xi * (pi - yi) for xi, pi, yi in zip(x, p, y)))
+    assert np.allclose(got[5:].reshape(4, 4), sum(np.outer(xi, xi) * pi * (1 - pi) for xi, pi in zip(x, p)))
+    z = np.clip(rng.normal(scale=6, size=5000), -29, 29)
+    counts = np.histogram(z, quality.STEPS, (-quality.MOST_LOGIT, quality.MOST_LOGIT))[0]
+    low, high = quality.thresholds(counts, 0.05, 0.6)
+    step = 2 * quality.MOST_LOGIT / quality.STEPS
+    assert (z >= high).sum() <= 250 <= (z >= high - 2 * step).sum() and (z <= low).sum() <= 250 <= (z <= low + 2 * step).sum()
+    low, high = quality.thresholds(counts, 0.9, 0.95)
+    assert (-low, high) == (np.log(19), np.log(19)) or np.allclose([-low, high], np.log(19))
+
+
+def test_both_views_count(spark):
+    """Either view alone says less of held-out rows than both together, or as much; each says something."""
+    docs, labels = spark.read.parquet(f"{DATA}/documents.parquet"), spark.read.parquet(f"{DATA}/labels.parquet")
+    out = quality.quality(docs, labels).join(labels, "doc_id").where(toxicity.held_out("doc_id", 5, 0)).collect()
+    right = lambda c: sum((r[c] >= 0.5) == (r["quality"] == 1) for r in out) / len(out)
+    most = max(sum(r["quality"] for r in out), sum(1 - r["quality"] for r in out)) / len(out)
+    assert right("score") >= max(right("content_score"), right("metadata_score")) - 0.02 and right("content_score") >= most
