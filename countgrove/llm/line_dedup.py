@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import _LANES, _STEP, blocks, keep, mix, segment_hash, ship, word_spans
+from .support import _LANES, _STEP, blocks, join_hot, keep, mix, segment_hash, ship, word_spans
 
 MIN_WORDS = 10
 _BREAKS = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
@@ -214,12 +214,12 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     kind = plain.schema["key"].dataType.simpleString()
     seen = keep(plain.mapInArrow(lambda x: _occurrences(x, min_words, whole_lines), f"digest bigint, second bigint, key {kind}, mark bigint, twice boolean"), "line-digests")
     # one digest and a count choose the rows that may repeat; both digests decide among these
-    often = seen.groupBy("digest").agg(F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest")
-    seen = keep(seen.join(often, "digest"), "line-repeats")
+    often = seen.groupBy("digest").agg(F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest", "n")
+    seen = keep(join_hot(seen, keep(often, "line-often"), ["digest"], "n").drop("n"), "line-repeats")
     rank = F.struct(F.col("key").isNull().alias("last"), "key", "mark")
-    keepers = seen.groupBy("digest", "second").agg(F.min(rank).alias("keeper"), F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest", "second", "keeper")
+    keepers = seen.groupBy("digest", "second").agg(F.min(rank).alias("keeper"), F.count("*").alias("n"), F.max("twice").alias("more")).where("n > 1 or more").select("digest", "second", "keeper", "n")
     stays = F.col("key").eqNullSafe(F.col("keeper.key")) & (F.col("mark") == F.col("keeper.mark"))
-    return seen.join(keepers, ["digest", "second"]).where(F.col("twice") | ~stays).select("key", "mark", "digest", "second", (~stays).alias("every"))
+    return join_hot(seen, keep(keepers, "line-keepers"), ["digest", "second"], "n").where(F.col("twice") | ~stays).select("key", "mark", "digest", "second", (~stays).alias("every"))
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, removed_col: str = "removed", whole_lines: bool = True) -> DataFrame:
