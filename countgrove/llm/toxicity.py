@@ -1,8 +1,10 @@
 """Toxicity by weak supervision.
 
-Many voters look at each text: built-in insult lexicons, pattern voters, and lexicons mined from labelled rows.
-A generative label model learns from the vote patterns of all documents how often each voter speaks on each class
-and which voters depend on each other; its posteriors label a bounded sample of rows, on which a linear classifier
+Twenty-two voters look at each text: built-in insult lexicons, pattern voters (shouting in marks and capitals, disguised letters, stretched letters,
+insults and threats aimed at somebody, dismissals), and lexicons that are mined each from another choice of parts of the labelled rows.
+A generative label model learns from the vote patterns of all documents how often each voter speaks on each class, and which
+voters depend on each other: within each class the votes form a tree, the one of greatest mutual information, and each voter's rate is
+estimated for either vote of the one it depends on. Its posteriors label a bounded sample of rows, on which a linear classifier
 over word features is trained. Scores are calibrated on the sample's own labels.
 
 Bounds (parameters): at most `toxic_rows` + `other_rows` labelled rows are used for mining and training; at
@@ -23,12 +25,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import blocks, segment_hash, ship, sort_rows, word_spans
+from .support import _LANES, blocks, mix, segment_hash, ship, sort_rows, word_spans
 
 TOXIC_ROWS = 2_000
 OTHER_ROWS = 4_000
 FEATURES = 512
-MINED_VOTERS = 6
+MINED_VOTERS = 8
+MINED_PARTS = 4
 #: Words that insult, by voter.
 LEXICONS = {
     "intellect": "idiot moron stupid imbecile dumb fool idiota estupido estúpido idiote imbécile crétin dummkopf trottel blöd",
@@ -38,6 +41,10 @@ LEXICONS = {
     "mockery": "clown joke freak bouffon witzfigur payaso",
     "threat": "kill murder tuer töten matar",
 }
+#: Words that address or name somebody, and pairs of words that dismiss somebody.
+ADDRESS = "you your you're youre u ur he she they him them du dich dir dein ihr euch tu te toi ton vous usted ustedes él ella"
+DISMISSALS = "shut up|get lost|go away|hate you|screw you|fuck you|fuck off|drop dead|halt die|halt's maul|verpiss dich|hau ab|ta gueule|ferme la|dégage toi|cállate ya|vete ya|te odio"
+PATTERNS = ("shout", "capitals", "marks", "disguised", "stretched", "aimed", "threatened", "dismissed")
 #: Bytes that are no part of a word: ASCII other than letters, digits and the apostrophe.
 _BREAKS = np.array([b < 128 and not (chr(b).isalnum() or b == 39) for b in range(256)])
 
@@ -76,24 +83,76 @@ class Finder:
         return at[hit], self.values[k[hit]]
 
 
+def _pair_key(first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    return mix(first * _LANES[0] + second * _LANES[1])
+
+
+_INSULTS = word_keys(" ".join(v for k, v in LEXICONS.items() if k != "threat").split())
+_THREATS = word_keys(LEXICONS["threat"].split())
+_ADDRESS = word_keys(ADDRESS.split())
+_DISMISSALS = np.unique(np.concatenate([_pair_key(*(word_keys([w]) for w in pair.split())) for pair in DISMISSALS.split("|")]))
+
+
+def _among(hashes: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    return keys[np.minimum(np.searchsorted(keys, hashes), len(keys) - 1)] == hashes
+
+
+def pattern_votes(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+    """One row of votes (0 or 1) for each text of a block, in the order of PATTERNS."""
+    rows = len(offsets) - 1
+    out = np.zeros((rows, len(PATTERNS)), bool)
+    starts, ends, before = word_spans(data, offsets, _BREAKS)
+    if not len(starts):
+        return out
+    words = segment_hash(data, starts, ends)
+    row = np.searchsorted(before, np.arange(len(words)), side="right") - 1
+    marks = np.diff(np.searchsorted(np.flatnonzero(data == 33), offsets))
+    out[:, 0] = marks > np.maximum(3, np.diff(before) // 4)
+
+    def mark(column: int, at: np.ndarray) -> None:
+        out[row[at], column] = True
+
+    upper = np.concatenate(([0], np.cumsum((data >= 65) & (data <= 90))))
+    loud = (upper[ends] - upper[starts] == ends - starts) & (ends - starts >= 3)
+    run = loud[:-2] & loud[1:-1] & loud[2:] & (row[:-2] == row[2:]) if len(loud) > 2 else np.zeros(0, bool)
+    mark(1, np.flatnonzero(run))
+    bang = (data == 33) | (data == 63)
+    triple = np.flatnonzero(bang[:-2] & bang[1:-1] & bang[2:]) if len(data) > 2 else np.zeros(0, int)
+    out[np.searchsorted(offsets, triple, side="right") - 1, 2] = True
+    letter = ((data | 32) >= 97) & ((data | 32) <= 122)
+    odd = np.isin(data, np.frombuffer(b"*@$#", np.uint8))
+    masked = np.flatnonzero(letter[:-2] & odd[1:-1] & letter[2:]) if len(data) > 2 else np.zeros(0, int)
+    out[np.searchsorted(offsets, masked, side="right") - 1, 3] = True
+    same = data[1:] == data[:-1]
+    long = np.flatnonzero(same[:-2] & same[1:-1] & same[2:] & letter[:-3]) if len(data) > 3 else np.zeros(0, int)
+    out[np.searchsorted(offsets, long, side="right") - 1, 4] = True
+    aimed, insult, threat = _among(words, _ADDRESS), _among(words, _INSULTS), _among(words, _THREATS)
+    for far in (1, 2, 3):
+        near = row[:-far] == row[far:]
+        mark(5, np.flatnonzero(near & ((aimed[:-far] & insult[far:]) | (insult[:-far] & aimed[far:]))))
+        if far < 3:
+            mark(6, np.flatnonzero(near & threat[:-far] & aimed[far:]))
+    mark(7, np.flatnonzero((row[:-1] == row[1:]) & _among(_pair_key(words[:-1], words[1:]), _DISMISSALS)))
+    return out
+
+
 @dataclass
 class Voters:
-    """Lexicon voters say 'toxic' where they find a word, else they abstain; a pattern voter for shouting comes last."""
+    """Each says 'toxic' or abstains: lexicon voters (a word's value tells, bit by bit, which hold it), then pattern voters."""
 
     finder: Finder
     count: int
 
+    def lexicon_votes(self, hashes: np.ndarray, before: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(before) - 1, np.int64)
+        at, who = self.finder.find(hashes)
+        np.bitwise_or.at(out, np.searchsorted(before, at, side="right") - 1, who)
+        return out
+
     def votes(self, hashes: np.ndarray, before: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """Bit patterns, one for each text."""
-        rows = len(before) - 1
-        out = np.zeros(rows, np.int64)
-        at, voter = self.finder.find(hashes)
-        row = np.searchsorted(before, at, side="right") - 1
-        np.bitwise_or.at(out, row, np.int64(1) << voter.astype(np.int64))
-        shout = np.diff(np.searchsorted(np.flatnonzero(data == 33), offsets))  # exclamation marks
-        words = np.diff(before)
-        out |= (shout > np.maximum(3, words // 4)).astype(np.int64) << self.count
-        return out
+        out = self.lexicon_votes(hashes, before)
+        return out | (pattern_votes(data, offsets).astype(np.int64) << (self.count + np.arange(len(PATTERNS)))).sum(axis=1)
 
 
 def _patterns(batches: Iterable[pa.RecordBatch], voters) -> Iterator[pa.RecordBatch]:
@@ -107,81 +166,98 @@ def _patterns(batches: Iterable[pa.RecordBatch], voters) -> Iterator[pa.RecordBa
 
 def _sample_words(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for lo, hi, data, offsets in blocks(batch.column(1)):
+        for lo, hi, data, offsets in blocks(batch.column("text")):
             words, before = row_words(data, offsets)
-            shout = np.diff(np.searchsorted(np.flatnonzero(data == 33), offsets))
+            said = (pattern_votes(data, offsets).astype(np.int64) << np.arange(len(PATTERNS))).sum(axis=1)
             raw = [words[i:j].tobytes() for i, j in zip(before[:-1].tolist(), before[1:].tolist())]
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(shout), pa.array(raw, pa.binary())], ["toxic", "shout", "words"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), batch.column(1).slice(lo, hi - lo), pa.array(said), pa.array(raw, pa.binary())], ["toxic", "part", "said", "words"])
 
 
 @dataclass
 class LabelModel:
-    """How often each voter speaks in each class, the class share, and what dependent voters count."""
+    """Class share, and for each class (second axis: voters) the rate at which a voter speaks by its parent's vote (third axis); -1: no parent."""
 
-    speaks: np.ndarray
     share: float
-    weight: np.ndarray
+    parents: np.ndarray
+    rates: np.ndarray
 
     def posterior(self, votes: np.ndarray) -> np.ndarray:
-        on = np.log(self.speaks[1] / self.speaks[0]) * self.weight
-        off = np.log((1 - self.speaks[1]) / (1 - self.speaks[0])) * self.weight
-        return 1 / (1 + np.exp(-np.clip(np.log(self.share / (1 - self.share)) + votes @ on + (1 - votes) @ off, -30, 30)))
-
-    def accuracy(self) -> np.ndarray:
-        """Share of a voter's words 'toxic' that are right."""
-        right, wrong = self.share * self.speaks[1], (1 - self.share) * self.speaks[0]
-        return right / (right + wrong)
-
-
-def fit_label_model(patterns: np.ndarray, counts: np.ndarray, first: np.ndarray, share: float, rounds: int = 30) -> LabelModel:
-    """Expectation maximisation over counted vote patterns (rows of 0 and 1), begun from `first`.
-
-    `first` also stands for half as many rows as are counted, so that voters who never speak together (on texts
-    of different languages) stay in one class.
-    After half of the rounds the correlations that remain between voters within a class are measured; a voter counts
-    one over one plus half the sum of its correlations above 0.1.
+        z = np.full(len(votes), np.log(self.share / (1 - self.share)))
+        for c, sign in ((0, -1.0), (1, 1.0)):
+            up = np.where(self.parents[c] >= 0, votes[:, self.parents[c]], 0).astype(int)
+            p = np.take_along_axis(self.rates[c][None], up[..., None], axis=2)[..., 0]
+            z += sign * np.log(np.where(votes > 0, p, 1 - p)).sum(axis=1)
+        return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+
+    def accuracy(self, votes: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Share of each voter's words 'toxic' that are right, over counted patterns."""
+        p = self.posterior(votes)
+        return ((p * counts) @ votes) / np.maximum(1e-9, counts @ votes)
+
+
+def dependence_tree(votes: np.ndarray, held: np.ndarray) -> np.ndarray:
+    """Each voter's parent in the spanning tree of greatest mutual information between votes (rows weigh `held`); the root's is -1."""
+    n, m = held.sum() + 2.0, votes.shape[1]
+    one = (held @ votes + 1) / n
+    both = ((votes * held[:, None]).T @ votes + 2 * np.outer(one, one)) / n
+    info = np.zeros((m, m))
+    for a in (0, 1):
+        for b in (0, 1):
+            joint = np.clip(both if a and b else one[:, None] - both if a else one[None] - both if b else 1 - one[:, None] - one[None] + both, 1e-12, 1)
+            info += joint * np.log(joint / np.outer(one if a else 1 - one, one if b else 1 - one))
+    parents, inside, best, source = np.full(m, -1), np.zeros(m, bool), np.full(m, -np.inf), np.zeros(m, int)
+    at = 0
+    for _ in range(m - 1):
+        inside[at] = True
+        closer = ~inside & (info[at] > best)
+        best[closer], source[closer] = info[at][closer], at
+        at = int(np.argmax(np.where(inside, -np.inf, best)))
+        parents[at] = source[at]
+    return parents
+
+
+def fit_label_model(patterns: np.ndarray, counts: np.ndarray, first: np.ndarray, share: float, rounds: int = 30, firm: float = 0.1) -> LabelModel:
+    """Expectation maximisation over counted vote patterns (rows of 0 and 1), begun from the rates `first` (class, voter).
+
+    `first` goes on to stand for a share `firm` of the rows, so that voters who never speak together (on texts of different
+    languages) stay in one class. Voters count as independent in the first half of the rounds; then each class's tree of
+    dependence is found, and found again in each round.
     """
-    m, firm = patterns.shape[1], 0.5 * counts.sum() + 1.0
-    model = LabelModel(np.clip(first, 1e-3, 0.999), float(np.clip(share, 0.01, 0.5)), np.ones(m))
+    m = patterns.shape[1]
+    rates = np.repeat(np.clip(first, 1e-3, 0.999)[:, :, None], 2, axis=2)
+    model = LabelModel(float(np.clip(share, 0.01, 0.5)), np.full((2, m), -1), rates)
+    if not len(counts):
+        return model
     for turn in range(rounds):
         p = model.posterior(patterns)
-        speaks = np.empty((2, m))
+        parents, rates = np.full((2, m), -1), np.empty((2, m, 2))
         for c, q in ((0, 1 - p), (1, p)):
             held = q * counts
-            speaks[c] = (held @ patterns + firm * first[c]) / (held.sum() + firm)
-        model.speaks, model.share = np.clip(speaks, 1e-4, 0.9999), float(np.clip((p * counts).sum() / max(1, counts.sum()), 0.005, 0.5))
-        if turn == rounds // 2:
-            model.weight = 1 / (1 + 0.5 * dependence(model, patterns, counts))
+            prior = firm * held.sum() + 1.0
+            plain = (held @ patterns + prior * first[c]) / (held.sum() + prior)
+            rates[c] = plain[:, None]
+            if turn >= rounds // 2 and m > 1:
+                parents[c] = dependence_tree(patterns, held)
+                for i in np.flatnonzero(parents[c] >= 0):
+                    up = patterns[:, parents[c][i]] > 0
+                    for v, side in ((0, ~up), (1, up)):
+                        rates[c, i, v] = (held[side] @ patterns[side, i] + 5 * plain[i]) / (held[side].sum() + 5)
+        model = LabelModel(float(np.clip((p * counts).sum() / counts.sum(), 0.005, 0.5)), parents, np.clip(rates, 1e-4, 0.9999))
     return model
 
 
-def dependence(model: LabelModel, patterns: np.ndarray, counts: np.ndarray, floor: float = 0.1) -> np.ndarray:
-    """For each voter the sum of its within-class correlations with others, of those above `floor`."""
-    p, m = model.posterior(patterns), patterns.shape[1]
-    cov = np.zeros((m, m))
-    for c, q in ((0, 1 - p), (1, p)):
-        apart = patterns - model.speaks[c]
-        cov += (apart * (q * counts)[:, None]).T @ apart
-    cov /= max(1, counts.sum())
-    sd = np.sqrt(np.maximum(np.diag(cov), 1e-12))
-    corr = cov / sd / sd[:, None]
-    np.fill_diagonal(corr, 0)
-    return np.where(corr > floor, corr, 0).sum(axis=1)
-
-
 def _bits(patterns: np.ndarray, m: int) -> np.ndarray:
     return ((patterns[:, None] >> np.arange(m)) & 1).astype(float)
 
 
-def _mine(words: np.ndarray, row: np.ndarray, toxic: np.ndarray) -> np.ndarray:
-    """Hashes of words that occur almost only in toxic rows, best supported first."""
+def _mine(words: np.ndarray, row: np.ndarray, toxic: np.ndarray, among: np.ndarray) -> np.ndarray:
+    """Hashes of words that occur almost only in toxic rows of those marked in `among`."""
     keys, at = np.unique(words, return_inverse=True)
     yes = np.bincount(at, toxic[row], len(keys))
     no = np.bincount(at, 1 - toxic[row], len(keys))
-    share = max(1e-6, toxic.mean())
+    share = max(1e-6, toxic[among].mean() if among.any() else 0.0)
     odds = ((yes + 0.2) / share) / ((no + 0.2) / max(1e-6, 1 - share))
-    good = (yes >= max(4, 0.006 * toxic.sum())) & (odds > 20)
-    return keys[good][np.argsort(-yes[good])]
+    return keys[(yes >= max(4, 0.006 * toxic.sum())) & (odds > 20)]
 
 
 def fit_linear(x: np.ndarray, y: np.ndarray, l2: float = 1e-3, steps: int = 400, rate: float = 0.1) -> tuple[np.ndarray, float]:
@@ -226,38 +302,36 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     part = lambda t, n: marked.where(F.col("toxic") == t).orderBy(F.xxhash64("key"), "key").limit(n)
     chosen = part(1, toxic_rows).union(part(0, other_rows))
     plain = docs.select(docs[id_col].alias("key"), docs[text_col].cast("string").alias("text"))
-    rows = plain.join(F.broadcast(chosen), "key").select("toxic", "text").mapInArrow(_sample_words, "toxic int, shout bigint, words binary").collect()
+    rows = plain.join(F.broadcast(chosen), "key").select("toxic", F.xxhash64("text").alias("part"), "text").mapInArrow(_sample_words, "toxic int, part bigint, said bigint, words binary").collect()
+    rows.sort(key=lambda r: (r["part"], r["toxic"]))
     toxic = np.array([r["toxic"] for r in rows], float)
     each = [np.frombuffer(r["words"], np.uint64) for r in rows]
     before = np.concatenate(([0], np.cumsum([len(e) for e in each]))).astype(np.int64)
     words = np.concatenate([np.zeros(0, np.uint64), *each])
     row = np.repeat(np.arange(len(rows)), np.diff(before))
 
-    keys, who = [], []
+    held: dict[int, int] = {}  # voters by word, bit by bit
     for i, text in enumerate(LEXICONS.values()):
-        keys.append(word_keys(text.split()))
-        who.append(np.full(len(keys[-1]), i))
-    mined = _mine(words, row, toxic) if len(rows) else words
-    mined = mined[~np.isin(mined, np.concatenate(keys))]
-    keys.append(mined)
-    who.append(len(LEXICONS) + np.arange(len(mined)) % MINED_VOTERS)
+        for w in word_keys(text.split()).tolist():
+            held[w] = held.get(w, 0) | 1 << i
+    built_in = np.array(sorted(held), np.uint64)
+    part = np.array([r["part"] for r in rows], np.int64)
+    for j in range(MINED_VOTERS if len(rows) else 0):  # each from another choice of parts of the labelled rows
+        mine = (part + j) % MINED_VOTERS < MINED_PARTS
+        here = mine[row]
+        for w in _mine(words[here], row[here], np.where(mine, toxic, 0.0), mine).tolist():
+            held[w] = held.get(w, 0) | 1 << len(LEXICONS) + j
+    keys = np.array(list(held), np.uint64)
     n_lex = len(LEXICONS) + MINED_VOTERS
-    voters = Voters(Finder(np.concatenate(keys), np.concatenate(who).astype(np.int64)), n_lex)
-    m = n_lex + 1
+    voters = Voters(Finder(keys, np.array(list(held.values()), np.int64)), n_lex)
+    m = n_lex + len(PATTERNS)
 
     counted = plain.select("text").mapInArrow(lambda x, v=sc.broadcast(voters): _patterns(x, v), "pattern bigint, n bigint").groupBy("pattern").agg(F.sum("n").alias("n")).collect()
     patterns = _bits(np.array([r["pattern"] for r in counted], np.int64), m) if counted else np.zeros((0, m))
     counts = np.array([r["n"] for r in counted], float)
 
-    def sample_votes() -> np.ndarray:
-        out = np.zeros((len(rows), m))
-        at, voter = voters.finder.find(words)
-        out[row[at], voter] = 1
-        shout = np.array([r["shout"] for r in rows])
-        out[:, n_lex] = shout > np.maximum(3, np.diff(before) // 4)
-        return out
-
-    votes = sample_votes()
+    said = np.array([r["said"] for r in rows], np.int64)
+    votes = _bits(voters.lexicon_votes(words, before) | said << n_lex, m) if len(rows) else np.zeros((0, m))
     first = np.stack([np.full(m, 0.02), np.full(m, 0.3)])
     if len(rows):
         for c in (0, 1):
@@ -286,7 +360,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
         shift += np.log(model.share / (1 - model.share)) - np.log(max(1, toxic.sum()) / max(1, len(toxic) - toxic.sum())) if toxic.sum() else 0.0
         scale = max(scale, 0.1)
     else:
-        known, weights, b, scale, shift = np.concatenate(keys), np.full(sum(map(len, keys)), 3.0), -2.0, 1.0, 0.0
+        known, weights, b, scale, shift = built_in, np.full(len(built_in), 3.0), -2.0, 1.0, 0.0
     return ToxicityModel(Finder(known, weights), b, (float(scale), float(shift)), model)
 
 

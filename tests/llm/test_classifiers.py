@@ -1,8 +1,11 @@
+import itertools
 import zlib
 
 import numpy as np
+import pyarrow as pa
 
 from countgrove.llm import quality, toxicity
+from countgrove.llm.support import utf8
 
 DATA = "/root/testdata/sf0.01"
 
@@ -17,6 +20,15 @@ def test_toxicity_held_out(spark):
     assert sum(r["toxic"] for r in said) >= 0.9 * len(said) and all(0 <= r["score"] <= 1 for r in out)
 
 
+def test_toxicity_recall(spark):
+    path = DATA.replace("0.01", "0.1")
+    docs, labels = spark.read.parquet(f"{path}/documents.parquet"), spark.read.parquet(f"{path}/labels.parquet")
+    out = toxicity.toxicity(docs, labels).join(labels, "doc_id").where("held_out").collect()
+    toxic, said = [r for r in out if r["toxic"]], [r for r in out if r["predicted"]]
+    assert sum(r["predicted"] for r in toxic) >= 0.78 * len(toxic)
+    assert sum(r["toxic"] for r in said) >= 0.9 * len(said)
+
+
 def test_toxicity_odd_rows(spark):
     docs = spark.createDataFrame([(1, "you are an idiot and a moron, worthless scum", 0.1), (2, None, 0.2), (3, "", 0.3), (None, "a fine day", 0.4)], "doc_id bigint, text string, score double")
     none = spark.createDataFrame([], "doc_id bigint, toxic int")
@@ -34,9 +46,47 @@ def test_label_model_finds_accuracies_and_doubles():
     patterns, counts = np.unique(votes, axis=0, return_counts=True)
     first = np.stack([np.full(5, 0.05), np.full(5, 0.5)])
     m = toxicity.fit_label_model(patterns, counts.astype(float), first, 0.2)
-    assert abs(m.share - 0.2) < 0.08
-    assert np.argmin(m.weight) in (0, 4) and m.weight[2] > 0.8
-    assert m.accuracy()[2] > m.accuracy()[3]
+    assert abs(m.share - 0.2) < 0.05
+    for c in (0, 1):  # the double depends on its original, and then says nothing of its own
+        a, b = (0, 4) if m.parents[c][4] == 0 else (4, 0)
+        assert m.parents[c][b] == a and m.rates[c][b][0] < 0.01 < 0.98 < m.rates[c][b][1]
+    acc, true = m.accuracy(patterns, counts.astype(float)), [(votes[:, i] * y).sum() / votes[:, i].sum() for i in range(5)]
+    assert np.abs(acc - true).max() < 0.08
+
+
+def test_trees_of_dependence_equal_brute_force():
+    """The tree of greatest mutual information, against all spanning trees of five voters."""
+    rng = np.random.default_rng(8)
+    v = (rng.random((4000, 5)) < 0.4).astype(float)
+    v[:, 3] = np.where(rng.random(4000) < 0.8, v[:, 1], v[:, 3])
+    v[:, 4] = np.where(rng.random(4000) < 0.7, v[:, 3], v[:, 4])
+
+    def info(i, j):
+        return sum(p * np.log(p / ((v[:, i] == a).mean() * (v[:, j] == b).mean())) for a in (0, 1) for b in (0, 1) if (p := ((v[:, i] == a) & (v[:, j] == b)).mean()))
+
+    edges = list(itertools.combinations(range(5), 2))
+
+    def spans(tree):
+        seen, more = {0}, True
+        while more:
+            more = False
+            for a, b in tree:
+                if (a in seen) != (b in seen):
+                    seen |= {a, b}
+                    more = True
+        return len(seen) == 5
+
+    best = max((t for t in itertools.combinations(edges, 4) if spans(t)), key=lambda t: sum(info(*e) for e in t))
+    parents = toxicity.dependence_tree(v, np.ones(4000))
+    assert {tuple(sorted((i, p))) for i, p in enumerate(parents.tolist()) if p >= 0} == set(best)
+
+
+def test_pattern_voters():
+    texts = ["a fine day", "WHAT ARE THEY DOING", "no!!! really", "you st*pid thing", "sooooo good", "you are an idiot", "i will kill you", "just shut up now", "!!!!!!", "", "NASA AND I", "moron, said you"]
+    data, offsets = utf8(pa.array(texts))
+    said = [{toxicity.PATTERNS[j] for j in np.flatnonzero(r)} for r in toxicity.pattern_votes(data, offsets)]
+    assert said == [set(), {"capitals"}, {"marks"}, {"disguised"}, {"stretched"}, {"aimed"}, {"threatened"}, {"dismissed"}, {"shout", "marks"}, set(), set(), {"aimed"}]
+    assert len(toxicity.LEXICONS) + toxicity.MINED_VOTERS + len(toxicity.PATTERNS) >= 20
 
 
 def test_quality_held_out(spark):
