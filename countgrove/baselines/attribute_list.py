@@ -24,16 +24,28 @@ from ..tree import Tree, child_index
 
 
 def attribute_list(rows: DataFrame, column: str) -> DataFrame:
-    """One predictor's list, in value order across and within partitions."""
-    return rows.select("row_id", "node_id", F.col(column).alias("v"), "cls").repartitionByRange("node_id", "v").sortWithinPartitions("node_id", "v")
+    """One predictor's list, in value order across and within partitions; `shard` numbers these. Equal values of a node share one."""
+    return in_order(rows.select("row_id", "node_id", F.col(column).alias("v"), "cls"))
+
+
+def in_order(lst: DataFrame) -> DataFrame:
+    return lst.repartitionByRange("node_id", "v").sortWithinPartitions("node_id", "v").withColumn("shard", F.spark_partition_id())
 
 
 def list_splits(lst: DataFrame, attr: int, classes: int) -> DataFrame:
-    """Best cut of each node from its list: running class counts over the rows, in value order."""
-    w = Window.partitionBy("node_id")
-    upto = w.orderBy("v").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    """Best cut of each node from its written list: running class counts over the rows, in value order.
+
+    Each shard is run through by itself; what lies before it comes from the shards' class totals, a row for each node and shard. So
+    no task sees a whole list.
+    """
     hit = [(F.col("cls") == j).cast("bigint") for j in range(classes)]
-    run = lst.select("node_id", "v", *[F.sum(h).over(upto).alias(f"l_{j}") for j, h in enumerate(hit)], *[F.sum(h).over(w).alias(f"t_{j}") for j, h in enumerate(hit)])
+    each = lst.groupBy("node_id", "shard").agg(*[F.sum(h).alias(f"e_{j}") for j, h in enumerate(hit)], F.count("*").alias("d"))
+    w = Window.partitionBy("node_id").orderBy("shard")
+    before, whole = w.rowsBetween(Window.unboundedPreceding, -1), w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    offsets = each.select("node_id", "shard", *[F.coalesce(F.sum(f"e_{j}").over(before), F.lit(0)).alias(f"b_{j}") for j in range(classes)], *[F.sum(f"e_{j}").over(whole).alias(f"t_{j}") for j in range(classes)])
+    upto = Window.partitionBy("node_id", "shard").orderBy("v").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    run = lst.select("node_id", "shard", "v", *[F.sum(h).over(upto).alias(f"s_{j}") for j, h in enumerate(hit)]).join(offsets, ["node_id", "shard"])
+    run = run.select("node_id", "v", *[(F.col(f"s_{j}") + F.col(f"b_{j}")).alias(f"l_{j}") for j in range(classes)], *[f"t_{j}" for j in range(classes)])
     key = purity_key([F.col(f"l_{j}") for j in range(classes)], [F.col(f"t_{j}") for j in range(classes)])
     best = F.max(F.struct(key.alias("key"), (-F.col("v")).alias("minus"), F.lit(0).cast("bigint").alias("rank"), *[f"l_{j}" for j in range(classes)])).alias("b")
     return run.groupBy("node_id").agg(best, F.count("*").alias("entries"), *[F.max(f"t_{j}").alias(f"t_{j}") for j in range(classes)]).withColumn("attr", F.lit(attr))
@@ -44,7 +56,7 @@ def divide(lst: DataFrame, child_map: DataFrame, passes: int = 1) -> DataFrame:
     out = None
     for p in range(passes):
         part = child_map if passes == 1 else child_map.where(F.pmod("row_id", F.lit(passes)) == p)
-        joined = lst.drop("node_id").join(part, "row_id").withColumnRenamed("child", "node_id")
+        joined = lst.drop("node_id", "shard").join(part, "row_id").withColumnRenamed("child", "node_id")
         out = joined if out is None else out.unionByName(joined)
     return out
 
@@ -116,7 +128,7 @@ def grow_attribute_list(train: DataFrame, schema: RecordSchema, stop: StopRule |
             moved = sum(n.rows for n in live)
             ledger.hash_rows = max(ledger.hash_rows, moved)
             passes = 1 if not hash_rows else -(-moved // hash_rows)
-            lists = {p: store.write(divide(lst, child_map, passes).repartitionByRange("node_id", "v").sortWithinPartitions("node_id", "v"), f"list{p}") for p, lst in lists.items()}
+            lists = {p: store.write(in_order(divide(lst, child_map, passes)), f"list{p}") for p, lst in lists.items()}
             joint = {p: store.write(divide(j, child_map, passes), f"joint{p}") for p, j in joint.items()}
             histograms = {g[0].position: count_groups(joint[g[0].position], g, J) for g in groups} if fuse_histograms and groups else None
             ledger.add("list", level, read * (len(ordered) + len(groups)) * passes, moved * (len(ordered) + len(groups)), 0, time.perf_counter() - began, 24)

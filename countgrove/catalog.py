@@ -22,7 +22,7 @@ from .plans import oracle as o
 from .schema import RecordSchema, encode
 from .sources import views as vw
 from .sources.tables import register_views, table
-from .split import GainRatio, GeneralizedGain, Gini, InfoGain
+from .split import ChiSquareMerge, FStatLinear, GainRatio, GeneralizedGain, Gini, InfoGain, UnbiasedTests
 from .tree import Tree, criterion_violations, family, nodes_frame, path_predicate, predict, route, splits_frame
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -202,69 +202,44 @@ def best_split_gain_ratio_root(spark, sf_dir):
     return spark.createDataFrame([(c.attr, round(c.aux[0] / c.aux[1], 9)) for c in found if c.aux[1] > 0], "attr int, ratio double")
 
 
-@query("best_split_gid_root", _CAT_CELLS + f", e AS (SELECT c.attr, v, {_H('t1', '(tn - t1)')} - (n * {_H('n1', '(n - n1)')} + (tn - n) * {_H('(t1 - n1)', '(tn - n - t1 + n1)')}) / tn AS g FROM c JOIN t ON t.attr = c.attr) SELECT attr, CAST(sum(CASE WHEN floor(g * 1e9 + 0.5) >= floor(0.5 * m * 1e9 + 0.5) THEN 1 ELSE 0 END) AS BIGINT) AS own_branches FROM (SELECT attr, g, max(g) OVER (PARTITION BY attr) AS m FROM e) x GROUP BY attr")
+@query("best_split_gid_root", _CAT_CELLS + f", e AS (SELECT c.attr, v, {_H('t1', '(tn - t1)')} - (n * {_H('n1', '(n - n1)')} + (tn - n) * {_H('(t1 - n1)', '(tn - n - t1 + n1)')}) / tn AS g FROM c JOIN t ON t.attr = c.attr), own AS (SELECT attr, count(*) AS held, sum(CASE WHEN floor(g * 1e9 + 0.5) >= floor(0.5 * m * 1e9 + 0.5) THEN 1 ELSE 0 END) AS branches FROM (SELECT attr, g, max(g) OVER (PARTITION BY attr) AS m FROM e) x GROUP BY attr) SELECT attr, CAST(branches + CASE WHEN branches < held THEN 1 ELSE 0 END AS BIGINT) AS branches FROM own")
 def best_split_gid_root(spark, sf_dir):
+    """Values of enough gain have a branch each, the others share one."""
     rows, schema = _category_rows(spark, sf_dir)
     found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, GeneralizedGain(0.5))[0]
-    # a rest of one value had no branch of its own: its own gain is below half of the best
-    out = []
-    for c in found:
-        gains = _own_gains(cc.count_groups(rows, schema.attributes, 2).where(F.col("attr") == c.attr))
-        out.append((c.attr, sum(1 for g in c.groups if len(g) == 1 and gains[g[0]] * 1e9 + 0.5 >= 0.5 * max(gains.values()) * 1e9)))
-    return spark.createDataFrame(out, "attr int, own_branches bigint")
-
-
-def _own_gains(counts: DataFrame) -> dict[str, float]:
-    """Gain of each category against all others."""
-    import numpy as np
-
-    from .split.impurity import entropy
-
-    pdf = counts.select("cv", "n_0", "n_1").toPandas()
-    c = pdf[["n_0", "n_1"]].to_numpy()
-    n, t = c.sum(axis=1), c.sum(axis=0)
-    each = entropy(t[None])[0] - (n * entropy(c) + (n.sum() - n) * entropy(t - c)) / n.sum()
-    return dict(zip(pdf["cv"], np.asarray(each, float)))
+    return spark.createDataFrame([(c.attr, len(c.groups)) for c in found], "attr int, branches bigint")
 
 
 @query("split_chi2_root", _CAT_CELLS + " SELECT c.attr, round(sum((n1 - CAST(n AS DOUBLE) * t1 / tn) * (n1 - CAST(n AS DOUBLE) * t1 / tn) / (CAST(n AS DOUBLE) * t1 / tn) + ((n - n1) - CAST(n AS DOUBLE) * (tn - t1) / tn) * ((n - n1) - CAST(n AS DOUBLE) * (tn - t1) / tn) / (CAST(n AS DOUBLE) * (tn - t1) / tn)), 6) AS chi2, CAST(count(*) - 1 AS BIGINT) AS df FROM c JOIN t ON t.attr = c.attr GROUP BY c.attr")
 def split_chi2_root(spark, sf_dir):
+    """The chi-square method with nothing merged."""
     rows, schema = _category_rows(spark, sf_dir)
-    c = cc.count_groups(rows, schema.attributes, 2).withColumn("n", F.col("n_0") + F.col("n_1"))
-    w = Window.partitionBy("attr")
-    for j in (0, 1):
-        c = c.withColumn(f"e{j}", F.col("n").cast("double") * F.sum(f"n_{j}").over(w) / F.sum("n").over(w))
-    parts = sum(((F.col(f"n_{j}") - F.col(f"e{j}")) * (F.col(f"n_{j}") - F.col(f"e{j}")) / F.col(f"e{j}") for j in (0, 1)), F.lit(0.0))
-    return c.groupBy("attr").agg(F.round(F.sum(parts), 6).alias("chi2"), (F.count("*") - 1).alias("df"))
+    found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, ChiSquareMerge(1.0, 1.0))[0]
+    return spark.createDataFrame([(c.attr, round(c.aux[0], 6), len(c.groups) - 1) for c in found], "attr int, chi2 double, df bigint")
 
 
 _ORD = ["salary", "age", "loan"]
 _ORD_CELLS = f"WITH base AS ({G}), cells AS (" + " UNION ALL ".join(f"SELECT {i} AS attr, CAST({c} AS DOUBLE) AS v, f7 AS y FROM base" for i, c in enumerate(_ORD)) + ")"
-_F = "round((sum(s * s / n) - sum(s) * sum(s) / sum(n)) / (count(*) - 1) / (sum(q - s * s / n) / (sum(n) - count(*))), 6)"
+_F = "(sum(s * s / n) - sum(s) * sum(s) / sum(n)) / (count(*) - 1) / (sum(q - s * s / n) / (sum(n) - count(*)))"
 
 
-def _f_of(cells: DataFrame) -> DataFrame:
-    """F of v over y, by attr, from class counts, sums and sums of squares."""
-    p = cells.groupBy("attr", "y").agg(F.count("*").alias("n"), F.sum("v").alias("s"), F.sum(F.col("v") * F.col("v")).alias("q"))
-    between = F.sum(F.col("s") * F.col("s") / F.col("n")) - F.sum("s") * F.sum("s") / F.sum("n")
-    within = F.sum(F.col("q") - F.col("s") * F.col("s") / F.col("n"))
-    return p.groupBy("attr").agg(F.round(between / (F.count("*") - 1) / (within / (F.sum("n") - F.count("*"))), 6).alias("f"))
-
-
-def _ordered_cells(spark, sf_dir) -> DataFrame:
-    return vw.generator_view(spark, sf_dir).selectExpr("f7 AS y", "stack(3, 0, CAST(salary AS DOUBLE), 1, CAST(age AS DOUBLE), 2, CAST(loan AS DOUBLE)) AS (attr, v)")
+def _ordered_found(spark, sf_dir, method):
+    train = vw.generator_view(spark, sf_dir)
+    schema = RecordSchema(tuple(_ORD), (), "f7", "rid")
+    rows = encode(train, schema, [0, 1])[0].withColumn("node_id", F.lit(0).cast("bigint"))
+    return search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, method)[0]
 
 
-@query("split_fstat_root", _ORD_CELLS + f", p AS (SELECT attr, y, count(*) AS n, sum(v) AS s, sum(v * v) AS q FROM cells GROUP BY attr, y) SELECT attr, {_F} AS f FROM p GROUP BY attr")
+@query("split_fstat_root", _ORD_CELLS + f", p AS (SELECT attr, y, count(*) AS n, sum(v) AS s, sum(v * v) AS q FROM cells GROUP BY attr, y) SELECT attr, round({_F}, 4) AS f FROM p GROUP BY attr")
 def split_fstat_root(spark, sf_dir):
-    return _f_of(_ordered_cells(spark, sf_dir))
+    found = _ordered_found(spark, sf_dir, FStatLinear())
+    return spark.createDataFrame([(c.attr, round(c.aux[0], 4)) for c in found], "attr int, f double")
 
 
-@query("split_levene_root", _ORD_CELLS + f", m AS (SELECT attr, y, sum(v) / count(*) AS mean FROM cells GROUP BY attr, y), d AS (SELECT c.attr, c.y, abs(c.v - m.mean) AS v FROM cells c JOIN m ON m.attr = c.attr AND m.y = c.y), p AS (SELECT attr, y, count(*) AS n, sum(v) AS s, sum(v * v) AS q FROM d GROUP BY attr, y) SELECT attr, round(f, 3) AS f FROM (SELECT attr, {_F} AS f FROM p GROUP BY attr) z")
+@query("split_levene_root", _ORD_CELLS + f", m AS (SELECT attr, y, sum(v) / count(*) AS mean FROM cells GROUP BY attr, y), d AS (SELECT c.attr, c.y, abs(c.v - m.mean) AS v FROM cells c JOIN m ON m.attr = c.attr AND m.y = c.y), p AS (SELECT attr, y, count(*) AS n, sum(v) AS s, sum(v * v) AS q FROM d GROUP BY attr, y) SELECT attr, round({_F}, 3) AS f FROM p GROUP BY attr")
 def split_levene_root(spark, sf_dir):
-    cells = _ordered_cells(spark, sf_dir)
-    means = cells.groupBy("attr", "y").agg((F.sum("v") / F.count("*")).alias("mean"))
-    return _f_of(cells.join(F.broadcast(means), ["attr", "y"]).select("attr", "y", F.abs(F.col("v") - F.col("mean")).alias("v"))).select("attr", F.round("f", 3).alias("f"))
+    found = _ordered_found(spark, sf_dir, UnbiasedTests())
+    return spark.createDataFrame([(c.attr, round(c.aux[2], 3)) for c in found], "attr int, f double")
 
 
 @query("subset_split_two_class", _CAT_CELLS + f", r AS (SELECT c.attr, sum(n) OVER w AS l, sum(n1) OVER w AS l1, tn AS t, t1 FROM c JOIN t ON t.attr = c.attr WINDOW w AS (PARTITION BY c.attr ORDER BY CAST(n1 AS DOUBLE) / n, v ROWS UNBOUNDED PRECEDING)) SELECT attr, max({o.key_of('l1', '(l - l1)', 't1', '(t - t1)')}) AS score_key FROM r WHERE l < t GROUP BY attr")
@@ -277,10 +252,8 @@ def subset_split_two_class(spark, sf_dir):
 @query("subset_split_single", _CAT_CELLS + f" SELECT c.attr, max({o.key_of('n1', '(n - n1)', 't1', '(tn - t1)')}) AS score_key FROM c JOIN t ON t.attr = c.attr GROUP BY c.attr")
 def subset_split_single(spark, sf_dir):
     rows, schema = _category_rows(spark, sf_dir)
-    c = cc.count_groups(rows, schema.attributes, 2)
-    w = Window.partitionBy("attr")
-    key = purity_key([F.col("n_0"), F.col("n_1")], [F.sum("n_0").over(w), F.sum("n_1").over(w)])
-    return c.select("attr", key.alias("k")).groupBy("attr").agg(F.max("k").alias("score_key"))
+    found = search(cc.count_groups(rows, schema.attributes, 2), schema.attributes, 2, Gini("single"))[0]
+    return spark.createDataFrame([(c.attr, c.key) for c in found], "attr int, score_key bigint")
 
 
 # -- whole trees ----------------------------------------------------------------------------------------------
@@ -321,8 +294,8 @@ def _tree_lists(function: int, depth: int | None):
     return run
 
 
-query("tree_f1_attribute_list", o.tree_sql(G, NINE, "f1", 2))(_tree_lists(1, 2))
-query("tree_f7_attribute_list", o.tree_sql(G, NINE, "f7", 2))(_tree_lists(7, 2))
+query("tree_f1_attribute_list", o.tree_sql(G, NINE, "f1", DEPTH))(_tree_lists(1, DEPTH))
+query("tree_f7_attribute_list", o.tree_sql(G, NINE, "f7", DEPTH))(_tree_lists(7, DEPTH))
 query("tree_full_f1_attribute_list")(_tree_lists(1, None))
 query("tree_full_f7_attribute_list")(_tree_lists(7, None))
 
@@ -385,6 +358,34 @@ def tree_full_vectors(spark, sf_dir):
     return splits_frame(grow_tree(train, RecordSchema(tuple(f"e_{i}" for i in range(64)), (), "y", "rid"), Gini(), "prefill", stop_rule(train, None)).tree, spark)
 
 
+_ROLES = ("chars", "turn", "questions")
+_TURN_ROLES = "SELECT conv_id * 1000 + turn AS rid, CAST(length(text) AS BIGINT) AS chars, turn, CAST(length(text) - length(replace(text, '?', '')) AS BIGINT) AS questions, CAST(dense_rank() OVER (ORDER BY role) - 1 AS INTEGER) AS y FROM conversations"
+
+
+@query("tree_turns_roles", o.tree_many_sql(_TURN_ROLES, list(_ROLES), "y", 3, 3))
+def tree_turns_roles(spark, sf_dir):
+    """All three roles as classes."""
+    register_views(spark, sf_dir)
+    train = spark.sql(_TURN_ROLES)
+    return splits_frame(grow_tree(train, RecordSchema(_ROLES, (), "y", "rid"), Gini(), "prefill", stop_rule(train, 3)).tree, spark)
+
+
+_ALL_DIMS = [f"e_{i}" for i in range(64)]
+
+
+@query("tree_vectors_classes", o.tree_many_sql("SELECT vec_id AS rid, " + ", ".join(f"CAST(embedding[{i + 1}] AS DOUBLE) AS e_{i}" for i in range(64)) + ", label AS y FROM embeddings", _ALL_DIMS, "y", 10, 3))
+def tree_vectors_classes(spark, sf_dir):
+    """All 64 dimensions, all ten classes."""
+    train = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("rid"), *[F.col("embedding")[i].cast("double").alias(f"e_{i}") for i in range(64)], F.col("label").alias("y"))
+    return splits_frame(grow_tree(train, RecordSchema(tuple(_ALL_DIMS), (), "y", "rid"), Gini(), "prefill", stop_rule(train, 3)).tree, spark)
+
+
+@query("tree_vectors_classes_sharded", ORACLES["tree_vectors_classes"])
+def tree_vectors_classes_sharded(spark, sf_dir):
+    train = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("rid"), *[F.col("embedding")[i].cast("double").alias(f"e_{i}") for i in range(64)], F.col("label").alias("y"))
+    return splits_frame(grow_tree(train, RecordSchema(tuple(_ALL_DIMS), (), "y", "rid"), Gini(), "sharded", stop_rule(train, 3)).tree, spark)
+
+
 def _method_tree(method, ordered=("salary", "commission", "age"), loose=("elevel", "car", "zip"), depth: int = 2):
     def run(spark, sf_dir):
         train = vw.generator_view(spark, sf_dir)
@@ -395,8 +396,6 @@ def _method_tree(method, ordered=("salary", "commission", "age"), loose=("elevel
 
 
 def _more_methods() -> None:
-    from .split import ChiSquareMerge, FStatLinear, UnbiasedTests
-
     for name, method in (("entropy_multiway", InfoGain()), ("gain_ratio", GainRatio()), ("generalized_gain", GeneralizedGain(0.5)), ("chi_square_merge", ChiSquareMerge()), ("f_stat_linear", FStatLinear()), ("unbiased_tests", UnbiasedTests()), ("gini_subsets", Gini())):
         query(f"tree_{name}")(_method_tree(method))
         query(f"tree_full_{name}")(_method_tree(method, depth=None))
@@ -533,11 +532,52 @@ def _growth(spark, sf_dir, strategy: str, share: float | None, depth: int = DEPT
         train.unpersist()
 
 
-@query("pages_by_level_f7")
+# rewriting reads and writes the families of the nodes that may be split: those of a level are read to be divided, written, and read to be counted
+_LIVE = o.tree_ctes(G, NINE, "f7", DEPTH) + f", nodes AS (SELECT depth, node, count(*) AS t, sum(y) AS t1 FROM grown GROUP BY depth, node), live AS (SELECT depth, CAST(sum(t) AS BIGINT) AS held FROM nodes WHERE depth BETWEEN 1 AND {DEPTH - 1} AND t >= greatest(2, (SELECT m FROM least)) AND t1 > 0 AND t1 < t GROUP BY depth), steps AS (SELECT depth, held, coalesce(lag(held) OVER (ORDER BY depth), (SELECT count(*) FROM base)) AS above FROM live)"
+_PAGES = lambda rows: f"CAST(ceil({rows} * {8 * (len(NINE) + 1)} / 32768.0) AS BIGINT)"
+
+
+@query("pages_by_level_f7", _LIVE + f" SELECT 'rewrite' AS strategy, 0 AS level, CAST(1 AS BIGINT) AS scans, count(*) AS rows_read, CAST(0 AS BIGINT) AS rows_written, {_PAGES('count(*)')} AS pages FROM base UNION ALL SELECT 'rewrite', depth, CAST(2 AS BIGINT), CAST(above + held AS BIGINT), held, {_PAGES('above')} + 2 * {_PAGES('held')} FROM steps")
 def pages_by_level_f7(spark, sf_dir):
     return _growth(spark, sf_dir, "rewrite", None).ledger.frame(spark)
 
 
+@query("rows_by_level_rescan_f7", _LIVE + " SELECT CAST(0 AS INTEGER) AS level, CAST(1 AS BIGINT) AS scans, count(*) AS rows_read FROM base UNION ALL SELECT depth, CAST(1 AS BIGINT), (SELECT count(*) FROM base) FROM steps")
+def rows_by_level_rescan_f7(spark, sf_dir):
+    """Without a buffer each level is one scan of the base."""
+    return _growth(spark, sf_dir, "rescan", None).ledger.frame(spark).select("level", "scans", "rows_read")
+
+
+# nodes at depth two with their rows and the entries of their count groups
+_ITEMS = o.tree_ctes(G, NINE, "f7", 2) + ", held AS (SELECT g.node, g.rid FROM grown g WHERE g.depth = 2), sized AS (SELECT node, CAST(sum(d) AS BIGINT) AS entries FROM (SELECT h.node, c.attr, count(DISTINCT c.v) AS d FROM held h JOIN cells c ON c.rid = h.rid GROUP BY h.node, c.attr) x GROUP BY node), items AS (SELECT h.node, count(*) AS n, any_value(z.entries) AS entries FROM held h JOIN sized z ON z.node = h.node GROUP BY h.node), room AS (SELECT CAST(sum(entries) AS BIGINT) // 2 AS capacity FROM items)"
+
+
+def depth_two_items(spark, sf_dir) -> list[tuple[int, int, int]]:
+    tree, rows, schema = f7_tree(spark, sf_dir, 2)
+    names = {n.node_id: (n.heap, n.rows) for n in tree.below(0) if n.depth == 2}
+    routed = route(rows, tree).where(F.col("node_id").isin(list(names)))
+    entries: dict[int, int] = {}
+    for r in sz.group_sizes(cc.count_groups(routed, schema.attributes, 2), 2).collect():
+        entries[r["node_id"]] = entries.get(r["node_id"], 0) + r["entries"]
+    return [(*names[k], e) for k, e in entries.items()]
+
+
+@query("prefill_choice", _ITEMS + ", fits AS (SELECT *, row_number() OVER (ORDER BY -CAST(n AS DOUBLE) / entries, node) AS k FROM items, room WHERE entries <= capacity), walk AS (SELECT CAST(0 AS BIGINT) AS k, (SELECT capacity FROM room) AS spare, CAST(0 AS BIGINT) AS node, CAST(0 AS BIGINT) AS saved UNION ALL SELECT f.k, CASE WHEN f.entries <= w.spare THEN w.spare - f.entries ELSE w.spare END, CASE WHEN f.entries <= w.spare THEN f.node ELSE 0 END, CASE WHEN f.entries <= w.spare THEN f.n ELSE 0 END FROM walk w JOIN fits f ON f.k = w.k + 1), single AS (SELECT node, n FROM fits ORDER BY n DESC, node LIMIT 1) SELECT node FROM walk WHERE node > 0 AND (SELECT sum(saved) FROM walk) >= (SELECT n FROM single) UNION ALL SELECT node FROM single WHERE n > (SELECT sum(saved) FROM walk)")
+def prefill_choice(spark, sf_dir):
+    """Which of the nodes at depth two are filled along with the write, when half of their entries fit."""
+    items = depth_two_items(spark, sf_dir)
+    chosen = sz.choose_prefill(items, sum(e for _, _, e in items) // 2)
+    return spark.createDataFrame([(k,) for k in sorted(chosen)], "node bigint")
+
+
+@query("rescan_groups", _ITEMS + ", ranked AS (SELECT node, entries, row_number() OVER (ORDER BY entries DESC, node) AS k FROM items), walk AS (SELECT CAST(0 AS BIGINT) AS k, CAST([] AS BIGINT[]) AS rooms, CAST(0 AS BIGINT) AS node, CAST(0 AS BIGINT) AS grp UNION ALL SELECT k, CASE WHEN spot > len(rooms) THEN list_append(rooms, capacity - entries) ELSE list_concat(list_append(rooms[:spot - 1], rooms[spot] - entries), rooms[spot + 1:]) END, node, CAST(spot AS BIGINT) FROM (SELECT r.k, r.node, r.entries, w.rooms, (SELECT capacity FROM room) AS capacity, coalesce(nullif(list_position(list_transform(w.rooms, lambda x: x >= r.entries), true), 0), len(w.rooms) + 1) AS spot FROM walk w JOIN ranked r ON r.k = w.k + 1) step) SELECT node, grp AS scan FROM walk WHERE node > 0")
+def rescan_groups(spark, sf_dir):
+    """Which nodes at depth two share a scan, when half of their entries fit."""
+    items = depth_two_items(spark, sf_dir)
+    groups = sz.pack_nodes({k: e for k, _, e in items}, sum(e for _, _, e in items) // 2)
+    return spark.createDataFrame([(k, i + 1) for i, g in enumerate(groups) for k in g], "node bigint, scan bigint")
+
+
 @query("rows_read_by_strategy")
 def rows_read_by_strategy(spark, sf_dir):
     out = []
@@ -676,16 +716,23 @@ def topk_splits(spark, sf_dir):
 
 
 def drain(frame: DataFrame, mode: str) -> DataFrame:
-    """Run a stream until its files are used up; what a memory sink then holds."""
-    import uuid
+    """Run a stream until its files are used up; what its batches wrote to the shared folder: all of them, or the last where each is complete."""
+    from .sources.tables import Scratch
+
+    spark, store, made = frame.sparkSession, Scratch(frame.sparkSession), []
+
+    def sink(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{store.folder}/batch-{number}")
+        made.append(f"{store.folder}/batch-{number}")
 
-    name = f"drained_{uuid.uuid4().hex}"
-    q = frame.writeStream.outputMode(mode).format("memory").queryName(name).start()
+    q = frame.writeStream.outputMode(mode).foreachBatch(sink).start()
     try:
         q.processAllAvailable()
     finally:
         q.stop()
-    return frame.sparkSession.table(name)
+    if not made:
+        return spark.createDataFrame([], frame.schema)
+    return spark.read.schema(frame.schema).parquet(*(made[-1:] if mode == "complete" else dict.fromkeys(made)))
 
 
 _TS = "CAST(epoch_us(time_bucket(INTERVAL '1 day', ts)) AS BIGINT)"

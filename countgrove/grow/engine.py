@@ -11,12 +11,14 @@ auto        prefill, vertical or sharded, by the root's table sizes
 
 from __future__ import annotations
 
+import math
 import time
 from dataclasses import dataclass, field
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.storagelevel import StorageLevel
 
 from ..ledger import Ledger
 from ..operators import sizes as sz
@@ -162,12 +164,11 @@ class Growth:
         root = self.tree.root
         rows = self.base.withColumn("node_id", F.lit(0).cast("bigint"))
         if self.strategy == "vertical":
-            exact = {r["attr"]: r["entries"] for r in sz.group_sizes(count_groups(rows, self.attributes, self.J, self.plan), self.J).collect()}
             if self.large_names is not None:
                 apart = [a.position for a in self.attributes if a.name in self.large_names]
                 self.large = [[a] for a in apart]
-            elif self.buffer is not None and exact:
-                self.large = sz.split_vertical(exact, self.buffer)[1]
+            elif self.buffer is not None:
+                self.large = sz.split_vertical(root_sizes(rows, self.attributes), self.buffer)[1]
         found = self.fill(rows, [root], 0, 0, charge=False)
         self.total = sum(found[0][0].totals) if found.get(0) else 0
         held = sum(c.entries for c in found.get(0, []) if c.attr not in {a for g in self.large for a in g})
@@ -176,16 +177,20 @@ class Growth:
             raise BufferTooSmall(f"the root's count group has {held} entries, the buffer {self.buffer}: use vertical or sharded")
         return self.settle([root], found)
 
+    def packed(self, frontier: list[Node]) -> list[list[Node]]:
+        """The nodes in groups whose count groups fit the buffer together."""
+        if self.buffer is None or self.strategy == "sharded":
+            return [frontier]
+        groups = sz.pack_nodes({n.node_id: self.entries(n) for n in frontier}, self.buffer)
+        return [[self.tree.nodes[k] for k in sorted(g)] for g in groups]
+
     def rescan(self) -> None:
         frontier = self.start()
         while frontier:
             level = frontier[0].depth
-            est = {n.node_id: self.entries(n) for n in frontier}
-            groups = sz.pack_nodes(est, self.buffer) if self.buffer is not None and self.strategy != "sharded" else [[n.node_id for n in frontier]]
             after = []
-            for group in groups:
-                nodes = [self.tree.nodes[k] for k in sorted(group)]
-                rows = route(self.base, self.tree).where(F.col("node_id").isin(sorted(group)))
+            for nodes in self.packed(frontier):
+                rows = route(self.base, self.tree).where(F.col("node_id").isin([n.node_id for n in nodes]))
                 after.extend(self.settle_later(nodes, self.fill(rows, nodes, level, self.total)))
             frontier = [k for step in after for k in step()]
         self.finish_local()
@@ -202,7 +207,11 @@ class Growth:
             level = frontier[0].depth
             stored = self.partition(stored, tops, frontier, level, held)
             tops, held = [n.node_id for n in frontier], sum(n.rows for n in frontier)
-            frontier = self.settle(frontier, self.fill(stored, frontier, level, held))
+            after = []
+            for nodes in self.packed(frontier):
+                rows = stored if len(nodes) == len(frontier) else stored.where(F.col("node_id").isin([n.node_id for n in nodes]))
+                after.extend(self.settle(nodes, self.fill(rows, nodes, level, sum(n.rows for n in nodes))))
+            frontier = after
         self.finish_local()
 
     def rewrite_depth_first(self) -> None:
@@ -219,13 +228,13 @@ class Growth:
             down(self.base.withColumn("node_id", F.lit(0).cast("bigint")), 0, self.total, first)
         self.finish_local()
 
-    def partition(self, stored: DataFrame, tops: list[int], keep: list[Node], level: int, read: int, state: NodeState = NodeState.WRITE) -> DataFrame:
-        """Send stored rows one or more levels down and write those of the nodes to keep."""
+    def partition(self, stored: DataFrame, tops: list[int] | None, keep: list[Node], level: int, read: int, state: NodeState = NodeState.WRITE) -> DataFrame:
+        """Send stored rows one or more levels down (unless that is done: no tops) and write those of the nodes to keep."""
         began = time.perf_counter()
         for n in keep:
             if n.state is NodeState.UNDECIDED:
                 self.tree.transition(n, state)
-        routed = route(stored, self.tree, tops).where(F.col("node_id").isin([n.node_id for n in keep]))
+        routed = stored if tops is None else route(stored, self.tree, tops).where(F.col("node_id").isin([n.node_id for n in keep]))
         out = write_partitions(routed, self.scratch, f"level{level}")
         self.ledger.add("partition", level, read, sum(n.rows for n in keep), 0, time.perf_counter() - began)
         return out
@@ -277,18 +286,32 @@ class Growth:
             out = self.partition(source, tops, keep, level, read)
             self.ledger.saved_rows += sum(n.rows for n in chosen)
             return [Part(n.node_id, n.rows, [n]) for n in keep], out
-        out = self.partition(source, tops, nodes, level, read)
+        if not chosen:
+            return [Part(n.node_id, n.rows, [n]) for n in nodes], self.partition(source, tops, nodes, level, read)
+        # one pass: the rows sent down are held on the executors, counted for the chosen nodes and written for all
+        held = route(source, self.tree, tops).where(F.col("node_id").isin([n.node_id for n in nodes])).persist(StorageLevel.MEMORY_AND_DISK)
+        try:
+            found = self.fill(held.where(F.col("node_id").isin([n.node_id for n in chosen])), chosen, level, 0)
+            out = self.partition(held, None, nodes, level, read)
+        finally:
+            held.unpersist()
+        self.ledger.saved_rows += sum(n.rows for n in chosen)
         parts = [Part(n.node_id, n.rows, [n]) for n in nodes if n not in chosen]
-        if chosen:
-            # physically the counts come from the columns just written; logically they were filled by the same pass
-            found = self.fill(out.where(F.col("node_id").isin([n.node_id for n in chosen])), chosen, level, 0)
-            self.ledger.saved_rows += sum(n.rows for n in chosen)
-            for n in chosen:
-                if kids := self.settle([n], found):
-                    parts.append(Part(n.node_id, n.rows, kids))
+        for n in chosen:
+            if kids := self.settle([n], found):
+                parts.append(Part(n.node_id, n.rows, kids))
         return parts, out
 
 
+#: Distinct counts are estimated to 2 %; sizes are taken so much larger, so that what is planned by them fits.
+MARGIN = 1.08
+
+
+def root_sizes(rows: DataFrame, attributes) -> dict[int, int]:
+    """Entries of the root's tables by predictor, from one aggregate that holds no table."""
+    return {r["attr"]: math.ceil(MARGIN * r["entries"]) for r in sz.distinct_estimates(rows, attributes).collect() if r["entries"]}
+
+
 def grow_tree(
     train: DataFrame,
     schema: RecordSchema,
@@ -316,12 +339,11 @@ def grow_tree(
     method, stop = method or Gini(), stop or StopRule()
     if strategy == "auto":
         rows = encode(train, schema)[0].withColumn("node_id", F.lit(0).cast("bigint"))
-        J = 1
-        entries = {r["attr"]: r["entries"] for r in sz.group_sizes(count_groups(rows.withColumn("cls", F.lit(0)), schema.attributes, J), J).collect()}
+        entries = root_sizes(rows, schema.attributes)
         strategy = sz.choose_strategy(entries, buffer_entries) if entries else "prefill"
     if strategy not in STRATEGIES:
         raise ValueError(f"no such strategy: {strategy}")
-    if strategy == "sharded" and search_by is None and isinstance(method, Gini) and all(a.ordered for a in schema.attributes):
+    if strategy == "sharded" and search_by is None and isinstance(method, Gini):
         search_by = "sharded"
     g = Growth(train, schema, method, stop, buffer_entries, scratch, strategy, plan, search_by, spill, large, write_scope, cache)
     try:

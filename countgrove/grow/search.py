@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -29,7 +30,17 @@ TABLES_PER_CORE = 4
 def search(counts: DataFrame, attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, how: str | None = None, nodes: int = 1, largest: int | None = 0) -> dict[int, list[Candidate]]:
     """Candidates by node, in predictor order. nodes: how many there are; largest: entries of the largest table (None: not known)."""
     ship(counts.sparkSession)
-    plain = isinstance(method, Gini) and all(a.ordered for a in attributes)
+    loose = tuple(a for a in attributes if not a.ordered)
+    if isinstance(method, Gini) and loose and len(loose) < len(attributes) and how != "arrow":  # categories go to the method, ordered predictors to JVM plans
+        ordered = tuple(a for a in attributes if a.ordered)
+        mine = F.col("attr").isin([a.position for a in loose])
+        out = search(counts.where(~mine), ordered, classes, method, how, nodes, largest)
+        for k, found in search(counts.where(mine), loose, classes, method, "arrow").items():
+            out[k] = sorted([*out.get(k, []), *found], key=lambda c: c.attr)
+        return out
+    plain = isinstance(method, Gini) and not loose
+    if how == "sharded" and isinstance(method, Gini) and not plain:
+        how = "arrow"
     few = (largest is None or largest > LARGE_TABLE) and nodes * len(attributes) < TABLES_PER_CORE * counts.sparkSession.sparkContext.defaultParallelism
     how = how or (("sharded" if few else "window") if plain else "arrow")
     if how in ("window", "sharded") and not plain:
@@ -61,10 +72,9 @@ def _arrow(counts: DataFrame, attributes: tuple[Attribute, ...], classes: int, m
     def run(table: pa.Table) -> pa.Table:
         node, attr = table.column("node_id")[0].as_py(), table.column("attr")[0].as_py()
         name = "ov" if ordered[attr] else "cv"
-        values = table.column(name).to_pylist()
-        order = sorted(range(len(values)), key=values.__getitem__)
-        matrix = np.stack([table.column(c).to_numpy() for c in cells], axis=1)[order]
-        c = method.search(attr, CountTable(ordered[attr], [values[i] for i in order], matrix))
+        order = pc.sort_indices(table.column(name))
+        matrix = np.stack([table.column(c).to_numpy() for c in cells], axis=1)[order.to_numpy()]
+        c = method.search(attr, CountTable(ordered[attr], table.column(name).take(order).to_pylist(), matrix))
         return pa.Table.from_pylist([{"node_id": node, "attr": attr, "key": c.key, "score": float(c.score), "cuts": c.cuts, "groups": c.groups, "children": c.children, "child_values": c.child_values, "totals": c.totals, "entries": c.entries, "aux": [float(x) for x in c.aux]}], schema=_ROW)
 
     return counts.groupBy("node_id", "attr").applyInArrow(run, "node_id bigint, attr int, key bigint, score double, cuts array<double>, groups array<array<string>>, children array<array<bigint>>, child_values array<bigint>, totals array<bigint>, entries bigint, aux array<double>")

@@ -18,15 +18,17 @@ def as_of(left: DataFrame, right: DataFrame, by: str, at: str, take: list[str])
     return out.select(*left.columns, *[F.col(f"__last.{c}").alias(f"prev_{c}") for c in take])
 
 
-def range_join(rows: DataFrame, bins: DataFrame, value: str, low: str = "lo", high: str = "hi", most: int = 100_000) -> DataFrame:
-    """Rows with the bin that holds their value (lo <= value < hi); bins must be disjoint. Few bins are broadcast, more are
-    met by a window over the sorted union."""
+def range_join(rows: DataFrame, bins: DataFrame, value: str, low: str = "lo", high: str = "hi", most: int = 100_000, buckets: int = 256) -> DataFrame:
+    """Rows with the bin that holds their value (lo <= value < hi); bins must be disjoint. Few bins are broadcast. More are met bucket by
+    bucket by a window over the sorted union: buckets are ranges of equally many bins, and a bin counts in each that it reaches into."""
     if bins.count() <= most:
         return rows.join(F.broadcast(bins), (F.col(value) >= F.col(low)) & (F.col(value) < F.col(high)))
     names = [c for c in bins.columns if c not in (low, high)]
-    tagged = bins.withColumn("__all", F.lit(0)).withColumnRenamed(low, value)
-    met = as_of(rows.withColumn("__all", F.lit(0)), tagged, "__all", value, [high, *names])
-    return met.where(F.col(value) < F.col(f"prev_{high}")).drop("__all")
+    edges = sorted({float(x) for x in bins.approxQuantile(low, [i / buckets for i in range(1, buckets)], 0.001)})
+    place = lambda c: F.size(F.filter(F.array(*[F.lit(e) for e in edges]), lambda e: e <= c)) if edges else F.lit(0)
+    tagged = bins.withColumn("__part", F.explode(F.sequence(place(F.col(low)), place(F.col(high))))).withColumnRenamed(low, value)
+    met = as_of(rows.withColumn("__part", place(F.col(value))), tagged, "__part", value, [high, *names])
+    return met.where(F.col(value) < F.col(f"prev_{high}")).drop("__part")
 
 
 def salted_join(left: DataFrame, right: DataFrame, key: str, salts: int = 16) -> DataFrame:

@@ -70,3 +70,34 @@ counted AS (SELECT attr, v, count(*) AS c, sum(y) AS c1 FROM cells GROUP BY attr
 upto AS (SELECT attr, v, sum(c) OVER w AS l, sum(c1) OVER w AS l1, sum(c) OVER (PARTITION BY attr) AS t, sum(c1) OVER (PARTITION BY attr) AS t1 FROM counted WINDOW w AS (PARTITION BY attr ORDER BY v)),
 scored AS (SELECT attr, v, l, {key_of('l1', '(l - l1)', 't1', '(t - t1)')} AS k, {base_key('t1', '(t - t1)')} AS k0 FROM upto WHERE l < t)
 SELECT attr, v AS cut, k AS score_key, CAST(l AS BIGINT) AS n_left FROM scored WHERE k > k0 QUALIFY row_number() OVER (PARTITION BY attr ORDER BY k DESC, v) = 1"""
+
+
+def tree_many_sql(view_sql: str, predictors: list[str], label: str, classes: int, depth: int, share: int = 100) -> str:
+    """As tree_sql, for labels 0 to classes - 1."""
+    names = " ".join(f"WHEN {i} THEN '{p}'" for i, p in enumerate(predictors))
+    J = range(classes)
+    squares = lambda cols: "(" + " + ".join(f"CAST({c} AS DOUBLE) * CAST({c} AS DOUBLE)" for c in cols) + ")"
+    left, right, whole = [f"u.l_{j}" for j in J], [f"(s.t_{j} - u.l_{j})" for j in J], [f"s.t_{j}" for j in J]
+    key = f"CAST(FLOOR(({squares(left)} / CAST(u.l AS DOUBLE) + {squares(right)} / CAST(s.t - u.l AS DOUBLE)) / CAST(s.t AS DOUBLE) * 1e12 + 0.5) AS BIGINT)"
+    base = f"CAST(FLOOR({squares(whole)} / CAST(s.t AS DOUBLE) / CAST(s.t AS DOUBLE) * 1e12 + 0.5) AS BIGINT)"
+    each = ", ".join(f"count(*) FILTER (WHERE {{y}} = {j}) AS {{c}}_{j}" for j in J)
+    return f"""
+WITH RECURSIVE base AS (SELECT rid, {', '.join(predictors)}, CAST({label} AS BIGINT) AS y FROM ({view_sql}) q),
+cells AS ({long_form(predictors)}),
+least AS (SELECT count(*) // {share} AS m FROM base),
+grown AS (
+  SELECT CAST(1 AS BIGINT) AS node, 0 AS depth, rid, y, -1 AS attr, CAST(0 AS DOUBLE) AS cut FROM base
+  UNION ALL
+  SELECT * FROM (
+    WITH live AS (SELECT node, depth, rid, y FROM grown WHERE depth < {depth}),
+    sized AS (SELECT node, count(*) AS t, {each.format(y='y', c='t')} FROM live GROUP BY node HAVING count(*) >= greatest(2, (SELECT m FROM least)) AND count(DISTINCT y) > 1),
+    counted AS (SELECT l.node, g.attr, g.v, count(*) AS c, {each.format(y='l.y', c='c')} FROM live l JOIN sized s ON s.node = l.node JOIN cells g ON g.rid = l.rid GROUP BY l.node, g.attr, g.v),
+    upto AS (SELECT node, attr, v, sum(c) OVER w AS l, {', '.join(f'sum(c_{j}) OVER w AS l_{j}' for j in J)} FROM counted WINDOW w AS (PARTITION BY node, attr ORDER BY v)),
+    scored AS (SELECT u.node, u.attr, u.v, {key} AS k, {base} AS k0 FROM upto u JOIN sized s ON s.node = u.node WHERE u.l < s.t),
+    best AS (SELECT node, attr, v FROM scored WHERE k > k0 QUALIFY row_number() OVER (PARTITION BY node ORDER BY k DESC, attr, v) = 1)
+    SELECT 2 * l.node + CASE WHEN g.v > b.v THEN 1 ELSE 0 END AS node, l.depth + 1 AS depth, l.rid, l.y, b.attr, b.v AS cut
+    FROM live l JOIN best b ON b.node = l.node JOIN cells g ON g.rid = l.rid AND g.attr = b.attr
+  ) step
+)
+SELECT node // 2 AS node, CAST(depth - 1 AS INTEGER) AS depth, CASE attr {names} END AS attr, cut, count(*) AS n_rows, CAST(sum(CASE WHEN node % 2 = 0 THEN 1 ELSE 0 END) AS BIGINT) AS n_left
+FROM grown WHERE depth > 0 GROUP BY node // 2, depth, attr, cut"""

@@ -38,7 +38,11 @@ class Scratch:
 
     def __init__(self, spark: SparkSession, folder: str | None = None):
         self.spark = spark
-        base = folder or spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/countgrove-checkpoints"
+        base = folder or spark.conf.get("spark.checkpoint.dir", None)
+        if not base:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+            base = f"{tempfile.gettempdir()}/countgrove-checkpoints"
         self.folder = f"{base.rstrip('/')}/grow-{uuid.uuid4().hex}"
         self.made = 0
 

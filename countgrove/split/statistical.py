@@ -156,10 +156,12 @@ class UnbiasedTests(SplitMethod):
         if len(table.values) < 2:
             return finish(c, table)
         if table.ordered:
-            p = min(f_sf(*anova_f(table)), f_sf(*levene_f(table)))
+            means, spreads = anova_f(table), levene_f(table)
+            p = min(f_sf(*means), f_sf(*spreads))
+            c.aux = [p, means[0], spreads[0]]
         else:
             p = chi2_sf(*chi_square(table.counts))
-        c.aux = [p]
+            c.aux = [p]
         if p <= self.alpha:
             line, names = FStatLinear.placed(table)
             cut = self.crossing(line)
