@@ -16,11 +16,11 @@ from .baselines.attribute_list import attribute_list, divide, grow_attribute_lis
 from .catalog import root_entries
 from .grow import StopRule, grow_tree
 from .grow.search import search
-from .ledger import linearity
+from .ledger import linearity, physical
 from .operators import sizes as sz
 from .operators.counts import class_counts, count_groups
 from .schema import RecordSchema, encode
-from .sources.tables import Scratch
+from .sources.tables import Scratch, synth_records
 from .sources.views import NINE, generator_schema, generator_view
 from .split import Gini
 
@@ -34,10 +34,7 @@ def _run(train: DataFrame, schema: RecordSchema, strategy: str, buffer: int | No
     if strategy == "attribute_list":
         r = grow_attribute_list(train, schema, stop)
     else:
-        try:
-            r = grow_tree(train, schema, Gini(), strategy, stop, buffer)
-        except ValueError:
-            r = grow_tree(train, schema, Gini(), strategy, stop, None)
+        r = grow_tree(train, schema, Gini(), strategy, stop, buffer)
     return {"strategy": strategy, "rows": n, "seconds": round(r.ledger.seconds, 2), "pages": r.ledger.pages(), "rows_read": r.ledger.rows_read, "rows_written": r.ledger.rows_written, "peak_entries": r.ledger.peak_entries, "saved_rows": r.ledger.saved_rows, "hash_rows": r.ledger.hash_rows, **r.tree.summary()}
 
 
@@ -71,6 +68,32 @@ def _scale(function: int, strategies: dict, shares=(0.2, 0.6, 1.0)):
     return run
 
 
+def _records(function: int, millions=(1, 2, 4)):
+    """Generated records of the published sizes, written once and read from disk by every pass."""
+
+    def run(spark, sf_dir) -> list[dict]:
+        schema, out, store = generator_schema(function), [], Scratch(spark)
+        try:
+            for m in millions:
+                df = store.write(synth_records(spark, m * 1_000_000).repartition(spark.sparkContext.defaultParallelism), f"records{m}")
+                entries = root_entries(df, schema)
+                for s, b in STRATEGIES.items():
+                    began = physical(spark)
+                    row = _run(df, schema, s, int(entries * b), min_rows=10_000)
+                    ended = physical(spark)
+                    out.append({"millions": m, "entries": entries, **row, "input_mb": (ended["input_bytes"] - began["input_bytes"]) >> 20, "shuffle_mb": (ended["shuffle_write_bytes"] - began["shuffle_write_bytes"]) >> 20})
+        finally:
+            store.clear()
+        for s in STRATEGIES:
+            own = [r for r in out if r.get("strategy") == s and "millions" in r]
+            for what in ("seconds", "pages", "input_mb"):
+                slope, _, r2 = linearity([r["rows"] for r in own], [r[what] for r in own])
+                out.append({"strategy": s, "line_of": what, "slope_per_million": round(slope * 1e6, 2), "r_squared": round(r2, 4)})
+        return out
+
+    return run
+
+
 def _coarse(df: DataFrame, f: float) -> DataFrame:
     """Large predictors on a grid, so that the root group has about f of its entries."""
     step = max(1, round(1 / f))
@@ -85,7 +108,7 @@ def _group_size(grow_buffer: bool):
             df = _coarse(base, f).persist()
             own = root_entries(df, schema)
             for s, b in STRATEGIES.items():
-                out.append({"share": f, "entries": own, **_run(df, schema, s, int((own * 1.02 if s != "vertical" else own * 0.6) if grow_buffer else fixed * b))})
+                out.append({"share": f, "entries": own, **_run(df, schema, s, int((own * 1.05 if s != "vertical" else own * 0.6) if grow_buffer else fixed * b))})
             df.unpersist()
         return out
 

@@ -45,6 +45,15 @@ def gini_agg(classes: pd.Series) -> float:
     return float(1 - (share * share).sum()) if len(classes) else 0.0
 
 
+@F.pandas_udf(T.DoubleType())
+def entropy_agg(classes: pd.Series) -> float:
+    """Entropy in bits of a group's class indexes."""
+    import numpy as np
+
+    share = classes.value_counts(normalize=True)
+    return float(-(share * np.log2(share)).sum()) if len(classes) else 0.0
+
+
 @F.udtf(returnType="node_id: bigint, depth: int, predicate: string, class: string, support: bigint")
 class TreeRules:
     """Table function: a tree's JSON to one row per leaf."""
@@ -56,7 +65,8 @@ class TreeRules:
 
 
 def register_functions(spark: SparkSession) -> None:
-    """gini_agg and tree_rules for SQL, and gini_of / entropy_of as SQL functions."""
+    """gini_agg, entropy_agg and tree_rules for SQL, and gini_of / entropy_of as SQL functions."""
     spark.udf.register("gini_agg", gini_agg)
+    spark.udf.register("entropy_agg", entropy_agg)
     spark.udtf.register("tree_rules", TreeRules)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION gini_of(c ARRAY<BIGINT>) RETURNS DOUBLE RETURN CASE WHEN aggregate(c, 0D, (s, x) -> s + x) > 0 THEN 1 - aggregate(c, 0D, (s, x) -> s + CAST(x AS DOUBLE) * x) / aggregate(c, 0D, (s, x) -> s + x) / aggregate(c, 0D, (s, x) -> s + x) ELSE 0D END")

@@ -17,6 +17,7 @@ from .schema import Attribute
 from .split.base import Criterion
 
 #: Above so many edges a nested CASE no longer compiles to one method; rows are then routed in Arrow batches.
+JOIN_LEVELS = 24
 CASE_NODES = 80
 
 
@@ -221,14 +222,47 @@ def _route_arrow(batches: Iterable[pa.RecordBatch], tree_json, columns: list[str
         yield pa.RecordBatch.from_arrays([*keep, pa.array(route_rows(tree, arrays, start))], [*(c for c in columns if c != "node_id"), "node_id"])
 
 
+def _route_join(rows: DataFrame, tree: Tree, tops: list[int] | None) -> DataFrame:
+    """A step down for each level by a broadcast join with the criteria of that level's nodes: a row for each, all in one stage."""
+    spark = rows.sparkSession
+    ordered = any(a.ordered for a in tree.attributes)
+    value = lambda columns, kind: F.element_at(F.array(*[F.col(c).cast(kind) if c else F.lit(None).cast(kind) for c in columns]), F.col("__at") + 1)
+    out = rows if tops is not None else rows.withColumn("node_id", F.lit(0).cast("bigint"))
+    level = [tree.nodes[t] for t in (tops if tops is not None else [0])]
+    level = [n for n in level if n.children]
+    schema = "__node bigint, __at int, __cuts array<double>, __place map<string,int>, __default int, __kids array<bigint>"
+    while level:
+        table = []
+        for n in level:
+            c = n.criterion
+            place = {} if c.ordered else {v: i for i, g in enumerate(c.groups) for v in g}
+            table.append((n.node_id, c.attr, list(c.cuts) if c.ordered else None, place, c.default, list(n.children)))
+        steps = F.broadcast(spark.createDataFrame(table, schema))
+        names = out.columns
+        place = {a.position: a for a in tree.attributes}
+        by = [place[i] for i in range(len(place))]
+        number = value([a.column if a.ordered else None for a in by], "double") if ordered else F.lit(None).cast("double")
+        name = value([None if a.ordered else a.column for a in by], "string")
+        child = F.when(F.col("__cuts").isNotNull(), F.size(F.filter("__cuts", lambda c: ~F.coalesce(number <= c, F.lit(False))))).otherwise(F.coalesce(F.try_element_at("__place", F.coalesce(name, F.lit(""))), F.col("__default")))
+        met = out.join(steps, F.col("node_id") == F.col("__node"), "left")
+        to = F.when(F.col("__node").isNotNull(), F.element_at("__kids", child + 1)).otherwise(F.col("node_id"))
+        out = met.select(*[to.alias("node_id") if c == "node_id" else F.col(c) for c in names])
+        level = [tree.nodes[k] for n in level for k in n.children if tree.nodes[k].children]
+    return out
+
+
 def route(rows: DataFrame, tree: Tree, tops: Iterable[int] | None = None, how: str | None = None) -> DataFrame:
     """Rows with `node_id`, the node each one reaches. tops: rows already carry a node_id among these and start there.
 
-    how: 'case' (compiled expression) or 'arrow' (batches over the broadcast tree); by the number of edges if not given.
+    how: 'case' (compiled expression), 'join' (a broadcast join a level) or 'arrow' (batches over the broadcast tree); by the number of
+    edges and levels if not given.
     """
     tops = list(tops) if tops is not None else None
-    inner = sum(len(n.children) for t in (tops if tops is not None else [0]) for n in tree.below(t))
-    how = how or ("case" if inner <= CASE_NODES else "arrow")
+    below = [n for t in (tops if tops is not None else [0]) for n in tree.below(t)]
+    inner = sum(len(n.children) for n in below)
+    if how is None:
+        tall = max((n.depth for n in below), default=0) - min((n.depth for n in below), default=0)
+        how = "case" if inner <= CASE_NODES else "join" if tall <= JOIN_LEVELS else "arrow"
     if how == "case":
         if tops is None:
             return rows.withColumn("node_id", route_case(tree))
@@ -237,6 +271,8 @@ def route(rows: DataFrame, tree: Tree, tops: Iterable[int] | None = None, how: s
             if tree.nodes[t].children:
                 expr = F.when(F.col("node_id") == t, route_case(tree, t)).otherwise(expr)
         return rows.withColumn("node_id", expr)
+    if how == "join":
+        return _route_join(rows, tree, tops)
     if tops is None:
         rows = rows.withColumn("node_id", F.lit(0).cast("bigint"))
     ship(rows.sparkSession)

@@ -46,11 +46,39 @@ def test_same_tree(train, local, strategy, options):
     stop = StopRule(min_rows=60, max_depth=4)
     r = grow_tree(train, generator_schema(7), Gini(), strategy, stop, **options)
     assert same_tree(r.tree, local(stop))
-    if strategy in ("vertical",):
+    if "buffer_entries" in options and strategy != "auto":
         assert r.ledger.peak_entries <= options["buffer_entries"]
     assert all(n.state is NodeState.DEAD for n in r.tree.leaves)
 
 
+def test_ways_to_route_agree(train):
+    schema = RecordSchema(("salary", "age", "loan"), ("car", "zip"), "f7", "rid")
+    tree = grow_tree(train, schema, GeneralizedGain(0.5), "rescan", StopRule(min_rows=100, max_depth=4)).tree
+    rows, _ = encode(train, schema, [0, 1])
+    got = [{(r["row_id"], r["node_id"]) for r in route(rows, tree, how=how).select("row_id", "node_id").collect()} for how in ("case", "join", "arrow")]
+    assert got[0] == got[1] == got[2]
+    tops = [n.node_id for n in tree.below(0) if n.depth == 1]
+    above = route(rows, tree, how="case").select("*").drop("node_id").withColumn("node_id", F.lit(tops[0]).cast("bigint"))
+    down = [{(r["row_id"], r["node_id"]) for r in route(above, tree, tops, how).select("row_id", "node_id").collect()} for how in ("case", "join", "arrow")]
+    assert down[0] == down[1] == down[2]
+
+
+def test_mixed_schemas_search_in_the_jvm(train):
+    """Ordered predictors go to value ranges, categories to the method; the tree is that of one worker."""
+    schema, stop = RecordSchema(("salary", "age", "loan"), ("car", "zip"), "f7", "rid"), StopRule(min_rows=100, max_depth=3)
+    trees = [grow_tree(train, schema, Gini(), s, stop, search_by=how).tree for s, how in (("sharded", None), ("rescan", None), ("rescan", "arrow"))]
+    assert same_tree(trees[0], trees[1]) and same_tree(trees[0], trees[2])
+
+
+def test_no_task_holds_a_list(train):
+    from countgrove.baselines.attribute_list import attribute_list, list_splits
+
+    rows = encode(train, generator_schema(7), [0, 1])[0].withColumn("node_id", F.lit(0).cast("bigint"))
+    plan = list_splits(attribute_list(rows, "a0"), 0, 2)._jdf.queryExecution().optimizedPlan().toString()
+    runs = [line for line in plan.splitlines() if "Window" in line and "RangeFrame" in line]
+    assert runs and all("shard" in line for line in runs)
+
+
 def test_costs(train):
     stop, schema = StopRule(min_rows=60, max_depth=4), generator_schema(7)
     n = train.count()
