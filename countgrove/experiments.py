@@ -68,14 +68,14 @@ def _scale(function: int, strategies: dict, shares=(0.2, 0.6, 1.0)):
     return run
 
 
-def _records(function: int, millions=(1, 2, 4)):
+def _records(function: int, millions=(1, 2, 3)):
     """Generated records of the published sizes, written once and read from disk by every pass."""
 
     def run(spark, sf_dir) -> list[dict]:
-        schema, out, store = generator_schema(function), [], Scratch(spark)
+        schema, out, store = RecordSchema(NINE, (), "y", "rid"), [], Scratch(spark)
         try:
             for m in millions:
-                df = store.write(synth_records(spark, m * 1_000_000).repartition(spark.sparkContext.defaultParallelism), f"records{m}")
+                df = store.write(synth_records(spark, m * 1_000_000, function=function).repartition(spark.sparkContext.defaultParallelism), f"records{m}")
                 entries = root_entries(df, schema)
                 for s, b in STRATEGIES.items():
                     began = physical(spark)
@@ -94,6 +94,11 @@ def _records(function: int, millions=(1, 2, 4)):
     return run
 
 
+def largest_table(train: DataFrame, schema: RecordSchema) -> int:
+    """Entries of the root's largest table (estimated)."""
+    return max(train.agg(*[F.approx_count_distinct(n, 0.01).alias(n) for n in schema.ordered]).first())
+
+
 def _coarse(df: DataFrame, f: float) -> DataFrame:
     """Large predictors on a grid, so that the root group has about f of its entries."""
     step = max(1, round(1 / f))
@@ -108,7 +113,7 @@ def _group_size(grow_buffer: bool):
             df = _coarse(base, f).persist()
             own = root_entries(df, schema)
             for s, b in STRATEGIES.items():
-                out.append({"share": f, "entries": own, **_run(df, schema, s, int((own * 1.05 if s != "vertical" else own * 0.6) if grow_buffer else fixed * b))})
+                out.append({"share": f, "entries": own, **_run(df, schema, s, int((own if s != "vertical" else largest_table(df, schema)) * 1.1 if grow_buffer else fixed * b))})
             df.unpersist()
         return out
 
@@ -191,6 +196,8 @@ EXPERIMENTS = {
     "group_sizes": group_sizes,
     "scale_f1": _scale(1, STRATEGIES),
     "scale_f7": _scale(7, STRATEGIES),
+    "records_f1": _records(1),
+    "records_f7": _records(7),
     "group_size_fixed_buffer": _group_size(False),
     "group_size_and_buffer": _group_size(True),
     "skew": skew,

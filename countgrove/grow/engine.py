@@ -248,17 +248,24 @@ class Growth:
             over = [p for p in parts if sum(self.entries(n) for n in p.frontier) > buffer and not self.single(p)]
             fit = [p for p in parts if p not in over]
             if fit:
-                nodes = [n for p in fit for n in p.frontier]
-                tops = [p.top for p in fit]
-                rows = route(stored.where(F.col("node_id").isin(tops)), self.tree, tops).where(F.col("node_id").isin([n.node_id for n in nodes]))
-                found = self.fill(rows, nodes, nodes[0].depth, sum(p.rows for p in fit))
-                for p in fit:
-                    p.frontier = self.settle(p.frontier, found)
+                for some in self.packed_parts(fit, buffer):
+                    nodes = [n for p in some for n in p.frontier]
+                    tops = [p.top for p in some]
+                    rows = route(stored.where(F.col("node_id").isin(tops)), self.tree, tops).where(F.col("node_id").isin([n.node_id for n in nodes]))
+                    found = self.fill(rows, nodes, nodes[0].depth, sum(p.rows for p in some))
+                    for p in some:
+                        p.frontier = self.settle(p.frontier, found)
                 parts = [p for p in parts if p.frontier]
                 continue
             parts, stored = self.next_generation(stored, over, buffer, fill_while_writing)
         self.finish_local()
 
+    def packed_parts(self, parts: list[Part], buffer: int) -> list[list[Part]]:
+        """Parts in groups whose count groups fit the buffer together; each group is one pass over its stored families."""
+        by_top = {p.top: p for p in parts}
+        groups = sz.pack_nodes({p.top: sum(self.entries(n) for n in p.frontier) for p in parts}, buffer)
+        return [[by_top[k] for k in sorted(g)] for g in groups]
+
     @staticmethod
     def single(p: Part) -> bool:
         """Only the part's own top is to be filled: it must be, whatever its estimate."""

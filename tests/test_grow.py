@@ -51,6 +51,14 @@ def test_same_tree(train, local, strategy, options):
     assert all(n.state is NodeState.DEAD for n in r.tree.leaves)
 
 
+@pytest.mark.parametrize("strategy, share", [("rescan", 1.1), ("rewrite", 1.1), ("switchover", 1.1), ("prefill", 1.1), ("vertical", 0.6)])
+def test_buffer_is_kept_over_the_whole_tree(train, local, strategy, share):
+    """No pass holds more entries than the buffer, whatever the depth."""
+    stop = StopRule(min_rows=150)
+    r = grow_tree(train, generator_schema(7), Gini(), strategy, stop, int(share * E0))
+    assert same_tree(r.tree, local(stop)) and r.ledger.peak_entries <= share * E0
+
+
 def test_ways_to_route_agree(train):
     schema = RecordSchema(("salary", "age", "loan"), ("car", "zip"), "f7", "rid")
     tree = grow_tree(train, schema, GeneralizedGain(0.5), "rescan", StopRule(min_rows=100, max_depth=4)).tree
