@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from .baselines import attribute_list as lists
 from .baselines import others
-from .grow.engine import Growth, grow_tree
+from .grow.engine import grow_tree
 from .grow.local import StopRule, grow_local
 from .grow.search import purity_key, search
 from .operators import counts as cc
