@@ -32,10 +32,13 @@ def range_join(rows: DataFrame, bins: DataFrame, value: str, low: str = "lo", hi
 
 
 def salted_join(left: DataFrame, right: DataFrame, key: str, salts: int = 16) -> DataFrame:
-    """Equi-join for a left side with hot keys: its rows are spread over `salts`, the right side's repeated."""
+    """Equi-join for a left side with hot keys: its rows are spread over `salts`, the right side's repeated.
+
+    Both sides are sorted and merged: Spark's size estimate leaves out that the right side is repeated, so it would be sent whole to the driver.
+    """
     l = left.withColumn("__salt", F.pmod(F.monotonically_increasing_id(), F.lit(salts)).cast("int"))
     r = right.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return l.join(r, [key, "__salt"]).drop("__salt")
+    return l.join(r.hint("merge"), [key, "__salt"]).drop("__salt")
 
 
 def top_k(rows: DataFrame, by: list[str], order: list, k: int) -> DataFrame:
