@@ -4,7 +4,8 @@ rescan      scans the base for all new nodes of a level; several scans where the
 rewrite     writes each level's families and reads those instead of the base
 switchover  rescans while the estimated count groups fit the buffer, then writes families and goes on below them
 prefill     as switchover; while writing, the count groups of a well-chosen part of the new nodes are filled
-vertical    as prefill with predictors whose tables are too large counted one group at a time from a narrow copy
+vertical    as prefill with predictors whose tables are too large counted one group at a time from a narrow copy; a table that alone
+            exceeds the buffer is counted in value ranges that fit (gini over ordered predictors)
 sharded     as rescan with tables spread over value ranges, for tables that do not fit one task
 auto        prefill, vertical or sharded, by the root's table sizes
 """
@@ -30,7 +31,7 @@ from ..split.base import Candidate, SplitMethod
 from ..split.impurity import Gini
 from ..tree import Node, NodeState, Tree, route
 from .local import StopRule, decide, grow_local
-from .search import search
+from .search import search, search_ranges
 
 STRATEGIES = ("rescan", "rewrite", "switchover", "prefill", "vertical", "sharded")
 
@@ -70,6 +71,7 @@ class Growth:
         self.ledger = Ledger(strategy, 8 * (len(self.attributes) + 1))
         self.large_names = large
         self.large: list[list[int]] = []
+        self.ranged: dict[int, list[tuple[float, int]]] = {}  # value ranges (upper bound, entries) of tables that alone exceed the buffer
         self.total = 0
 
     # -- one pass ---------------------------------------------------------------------------------------------
@@ -84,7 +86,7 @@ class Growth:
         began = time.perf_counter()
         for n in nodes:
             self.tree.transition(n, NodeState.FILL if n.state is not NodeState.FILL_WRITE else NodeState.FILL_WRITE)
-        apart = {a for g in self.large for a in g}
+        apart = self.apart
         small = [a for a in self.attributes if a.position not in apart]
         found = self.counted(rows, nodes, small) if small else {}
         entries = sum(c.entries for cs in found.values() for c in cs)
@@ -104,6 +106,14 @@ class Growth:
                 for k, cs in more.items():
                     found.setdefault(k, []).extend(cs)
                 self.ledger.add("spill", level, own, 0, sum(c.entries for cs in more.values() for c in cs), time.perf_counter() - began, 8 * (len(group) + 1))
+            for a in self.attributes:
+                if a.position in self.ranged:
+                    began = time.perf_counter()
+                    more, held = search_ranges(narrow, a, [hi for hi, _ in self.ranged[a.position][:-1]], self.J)
+                    for k, c in more.items():
+                        found.setdefault(k, []).append(c)
+                    for entries in held:
+                        self.ledger.add("spill", level, own, 0, entries, (time.perf_counter() - began) / len(held), 16)
             for cs in found.values():
                 cs.sort(key=lambda c: c.attr)
         return found
@@ -152,11 +162,16 @@ class Growth:
 
     # -- strategies -------------------------------------------------------------------------------------------
 
+    @property
+    def apart(self) -> set[int]:
+        """Predictors counted apart from the others."""
+        return {a for g in self.large for a in g} | set(self.ranged)
+
     def entries(self, node: Node) -> int:
-        """Estimated entries that must be held for a node: large predictors apart count by the largest of their groups."""
-        own = self.sizes.get(node.node_id, {})
-        apart = {a for g in self.large for a in g}
-        return max(sum(v for a, v in own.items() if a not in apart), max((sum(own.get(a, 0) for a in g) for g in self.large), default=0))
+        """Estimated entries that must be held for a node: large predictors apart count by the largest of their groups or ranges."""
+        own, apart = self.sizes.get(node.node_id, {}), self.apart
+        ranges = max((min(own.get(a, 0), n) for a, parts in self.ranged.items() for _, n in parts), default=0)
+        return max(sum(v for a, v in own.items() if a not in apart), max((sum(own.get(a, 0) for a in g) for g in self.large), default=0), ranges)
 
     def start(self) -> list[Node]:
         """Fill and decide the root; large predictors are set apart by the root's exact sizes."""
@@ -168,10 +183,13 @@ class Growth:
                 apart = [a.position for a in self.attributes if a.name in self.large_names]
                 self.large = [[a] for a in apart]
             elif self.buffer is not None:
-                self.large = sz.split_vertical(root_sizes(rows, self.attributes), self.buffer)[1]
+                sizes = root_sizes(rows, self.attributes)
+                if isinstance(self.method, Gini):
+                    self.ranged = {a.position: sz.value_ranges(rows, a.column, self.buffer, MARGIN) for a in self.attributes if a.ordered and sizes.get(a.position, 0) > self.buffer}
+                self.large = sz.split_vertical({a: n for a, n in sizes.items() if a not in self.ranged}, self.buffer)[1]
         found = self.fill(rows, [root], 0, 0, charge=False)
         self.total = sum(found[0][0].totals) if found.get(0) else 0
-        held = sum(c.entries for c in found.get(0, []) if c.attr not in {a for g in self.large for a in g})
+        held = sum(c.entries for c in found.get(0, []) if c.attr not in self.apart)
         self.ledger.add("fill", 0, self.total, 0, held)
         if self.buffer is not None and self.strategy in ("rewrite", "rescan", "switchover", "prefill") and held > self.buffer:
             raise BufferTooSmall(f"the root's count group has {held} entries, the buffer {self.buffer}: use vertical or sharded")

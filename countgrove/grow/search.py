@@ -13,7 +13,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..operators.counts import class_columns
+from ..operators.counts import class_columns, class_counts
 from ..shipping import ship
 from ..schema import Attribute
 from ..split.base import Candidate, CountTable, SplitMethod, finish
@@ -122,6 +122,48 @@ def _sharded(placed: DataFrame, classes: int) -> DataFrame:
     return both.select("node_id", "attr", "ov", *[(F.col(f"s_{j}") + F.col(f"b_{j}")).alias(f"l_{j}") for j in range(classes)], *[f"t_{j}" for j in range(classes)], (F.col("s_rank") + F.col("b_rank")).alias("rank"))
 
 
+def search_ranges(rows: DataFrame, a: Attribute, cuts: list[float], classes: int) -> tuple[dict[int, Candidate], list[int]]:
+    """Gini candidates of one ordered predictor by node, its tables counted one value range (up to each cut) after the other; and the entries
+    that each pass held. What lies before a range comes from the ranges' class totals, a row for each node and range."""
+    spark, cells, v = rows.sparkSession, class_columns(classes), F.col(a.column)
+    part = F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c: c < v)) if cuts else F.lit(0)
+    hits = [F.count_if(F.col("cls") == j).alias(n) for j, n in enumerate(cells)]
+    sums: dict[int, dict[int, list[int]]] = {}
+    for r in rows.groupBy("node_id", part.alias("part")).agg(*hits).collect():
+        sums.setdefault(r["node_id"], {})[r["part"]] = [r[c] for c in cells]
+    totals = {k: [sum(x) for x in zip(*by.values())] for k, by in sums.items()}
+    before = {k: [0] * classes for k in sums}
+    best: dict[int, dict] = {}
+    held = []
+    names = [*(f"b_{j}" for j in range(classes)), *(f"t_{j}" for j in range(classes))]
+    upto = Window.partitionBy("node_id", "attr").orderBy("ov").rowsBetween(Window.unboundedPreceding, 0)
+    for p in range(len(cuts) + 1):
+        here = [k for k in sums if p in sums[k]]
+        if not here:
+            continue
+        offsets = spark.createDataFrame([(k, *before[k], *totals[k]) for k in here], "node_id bigint, " + ", ".join(f"{n} bigint" for n in names))
+        inside = rows
+        if p > 0:
+            inside = inside.where(v > float(cuts[p - 1]))
+        if p < len(cuts):
+            inside = inside.where(v <= float(cuts[p]))
+        local = class_counts(inside, a, classes).select("node_id", "attr", "ov", *[F.sum(c).over(upto).alias(f"s_{j}") for j, c in enumerate(cells)], F.count("*").over(upto).alias("rank"))
+        run = local.join(F.broadcast(offsets), "node_id")  # a row for each node
+        run = run.select("node_id", "attr", "ov", *[(F.col(f"s_{j}") + F.col(f"b_{j}")).alias(f"l_{j}") for j in range(classes)], *names[classes:], "rank")
+        held.append(0)
+        for r in _finish_window(run, classes).collect():
+            k, b = r["node_id"], r["b"].asDict()
+            done = best.setdefault(k, {"attr": a.position, "b": None, "entries": 0} | {f"t_{j}": t for j, t in enumerate(totals[k])})
+            b["rank"] += done["entries"]
+            if done["b"] is None or (b["key"], b["minus"]) > (done["b"]["key"], done["b"]["minus"]):
+                done["b"] = b
+            done["entries"] += r["entries"]
+            held[-1] += r["entries"]
+        for k in here:
+            before[k] = [x + y for x, y in zip(before[k], sums[k][p])]
+    return {k: _from_window(r, classes) for k, r in best.items()}, held
+
+
 def _finish_window(running: DataFrame, classes: int) -> DataFrame:
     key = purity_key([F.col(f"l_{j}") for j in range(classes)], [F.col(f"t_{j}") for j in range(classes)])
     best = F.max(F.struct(key.alias("key"), (-F.col("ov")).alias("minus"), "rank", *[f"l_{j}" for j in range(classes)])).alias("b")

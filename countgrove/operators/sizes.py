@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame
@@ -106,6 +107,29 @@ def split_vertical(sizes: dict[int, int], buffer: int) -> tuple[list[int], list[
     return sorted(small), [sorted(g) for g in pack_nodes(large, buffer)]
 
 
+def value_ranges(rows: DataFrame, column: str, buffer: int, margin: float = 1.08, bins: int = 256) -> list[tuple[float, int]]:
+    """Consecutive value ranges (upper bound, estimated entries) that cover a column; each holds at most `buffer` distinct values by
+    estimate. Bins of equal width are counted and joined up; one that alone exceeds the buffer is divided again."""
+    v = F.col(column)
+    finite = rows.where(F.abs(v) < float("inf")).agg(F.min(v).alias("lo"), F.max(v).alias("hi")).first()
+    lo, hi = finite["lo"], finite["hi"]
+    if lo is None:
+        lo = hi = 0.0
+    width = (hi / bins - lo / bins) or 1.0
+    at = F.when(v > hi, bins).when(v < lo, -1).otherwise(F.least(F.floor((v - lo) / width), F.lit(bins - 1)))
+    found = rows.groupBy(at.cast("int").alias("bin")).agg(F.max(v).alias("hi"), F.min(v).alias("lo"), F.approx_count_distinct(v, 0.02).alias("n")).orderBy("bin").collect()
+    out: list[tuple[float, int]] = []
+    for r in found:
+        entries = math.ceil(margin * r["n"])
+        if entries > buffer and r["lo"] < r["hi"] and len(found) > 1:
+            out.extend(value_ranges(rows.where((v >= r["lo"]) & (v <= r["hi"])), column, buffer, margin, bins))
+        elif out and out[-1][1] + entries <= buffer:
+            out[-1] = (r["hi"], out[-1][1] + entries)
+        else:
+            out.append((r["hi"], entries))
+    return out
+
+
 def choose_strategy(sizes: dict[int, int], buffer: int | None) -> str:
     """The group fits: prefill; each table alone fits: vertical; else sharded."""
     if buffer is None or sum(sizes.values()) <= buffer:

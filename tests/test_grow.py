@@ -59,6 +59,23 @@ def test_buffer_is_kept_over_the_whole_tree(train, local, strategy, share):
     assert same_tree(r.tree, local(stop)) and r.ledger.peak_entries <= share * E0
 
 
+def test_tables_larger_than_the_buffer_are_counted_in_ranges(train, local):
+    """One table alone exceeds the buffer: vertical counts it in value ranges."""
+    stop = StopRule(min_rows=300, max_depth=2)
+    for spill in ("prune",):
+        r = grow_tree(train, generator_schema(7), Gini(), "vertical", stop, E0 // 4, spill=spill)
+        assert same_tree(r.tree, local(stop)) and r.ledger.peak_entries <= E0 // 4
+
+
+def test_ranges_cover_uneven_values(spark):
+    from countgrove.operators.sizes import value_ranges
+
+    rows = spark.createDataFrame([(float(v),) for v in [*range(500), 10**9, 10**12, float("inf")]], "a0 double")
+    ends = [hi for hi, _ in value_ranges(rows, "a0", 60)]
+    held = [rows.where((F.col("a0") > lo) & (F.col("a0") <= hi)).count() for lo, hi in zip([float("-inf"), *ends], ends)]
+    assert sum(held) == 503 and max(held) <= 60 and value_ranges(rows.limit(0), "a0", 60) == []
+
+
 def test_ways_to_route_agree(train):
     schema = RecordSchema(("salary", "age", "loan"), ("car", "zip"), "f7", "rid")
     tree = grow_tree(train, schema, GeneralizedGain(0.5), "rescan", StopRule(min_rows=100, max_depth=4)).tree
