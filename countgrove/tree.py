@@ -319,10 +319,13 @@ def rules(tree: Tree, spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(rows, "node_id bigint, depth int, predicate string, class string, support bigint, errors bigint")
 
 
-def splits_frame(tree: Tree, spark: SparkSession) -> DataFrame:
-    """One row per internal node of a binary tree over ordered predictors, by heap number."""
-    rows = [(n.heap, n.depth, tree.attributes[n.criterion.attr].name, float(n.criterion.cuts[0]), n.rows, tree.nodes[n.children[0]].rows) for n in tree.internal]
-    return spark.createDataFrame(rows, "node bigint, depth int, attr string, cut double, n_rows bigint, n_left bigint")
+def splits_frame(tree: Tree, spark: SparkSession, deep: bool = False) -> DataFrame:
+    """One row per internal node of a binary tree over ordered predictors, by heap number.
+
+    deep: the number as a string of decimal digits, for trees of 63 levels or more, whose numbers exceed 64 bits.
+    """
+    rows = [(str(n.heap) if deep else n.heap, n.depth, tree.attributes[n.criterion.attr].name, float(n.criterion.cuts[0]), n.rows, tree.nodes[n.children[0]].rows) for n in tree.internal]
+    return spark.createDataFrame(rows, f"node {'string' if deep else 'bigint'}, depth int, attr string, cut double, n_rows bigint, n_left bigint")
 
 
 def nodes_frame(tree: Tree, spark: SparkSession) -> DataFrame:

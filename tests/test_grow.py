@@ -76,6 +76,18 @@ def test_ranges_cover_uneven_values(spark):
     assert sum(held) == 503 and max(held) <= 60 and value_ranges(rows.limit(0), "a0", 60) == []
 
 
+def test_trees_of_many_levels_have_numbers(spark):
+    """A chain of 80 splits: heap numbers exceed 64 bits."""
+    from countgrove.tree import splits_frame
+
+    rows = spark.createDataFrame([(float(2**i), i % 2) for i in range(81)], "v double, y int")
+    schema = RecordSchema(("v",), (), "y")
+    tree = grow_tree(rows, schema, Gini(), "prefill", StopRule(local_rows=1_000)).tree
+    found = splits_frame(tree, spark, deep=True).collect()
+    assert len(found) == 80 and max(r["depth"] for r in found) >= 63
+    assert {r["node"] for r in found} == {str(n.heap) for n in tree.internal}
+
+
 def test_ways_to_route_agree(train):
     schema = RecordSchema(("salary", "age", "loan"), ("car", "zip"), "f7", "rid")
     tree = grow_tree(train, schema, GeneralizedGain(0.5), "rescan", StopRule(min_rows=100, max_depth=4)).tree
