@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..grow.engine import Growth, GrowResult
-from ..grow.local import StopRule, decide, grow_local
+from ..grow.local import StopRule, decide, grow_families
 from ..grow.search import search
 from ..ledger import Ledger
 from ..operators.counts import class_counts, count_groups
@@ -126,13 +126,9 @@ def grow_partitioned(train: DataFrame, schema: RecordSchema, k: int = 4, method:
     ship(train.sparkSession)
     rows, classes = encode(train, schema)
     share = F.pmod(F.xxhash64(*rows.columns), F.lit(k)).cast("int")
-    attributes, index = schema.attributes, list(range(len(classes)))
     scaled = StopRule(max(2, stop.min_rows // k), stop.max_depth, stop.min_gain)
-
-    def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame({"part": [key[0]], "tree": [grow_local(pdf, attributes, index, method, scaled).to_json()]})
-
-    trees = [Tree.from_json(r["tree"]) for r in rows.withColumn("part", share).groupBy("part").applyInPandas(run, "part int, tree string").orderBy("part").collect()]
+    found = grow_families(rows.withColumn("part", share.cast("bigint")), "part", schema.attributes, len(classes), method, scaled)
+    trees = [found[p] for p in sorted(found)]
     for t in trees:
         t.classes = classes
     return trees

@@ -16,7 +16,6 @@ import math
 import time
 from dataclasses import dataclass, field
 
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.storagelevel import StorageLevel
@@ -30,9 +29,12 @@ from ..sources.tables import Scratch, write_partitions, write_spill
 from ..split.base import Candidate, SplitMethod
 from ..split.impurity import Gini
 from ..tree import Node, NodeState, Tree, route
-from .local import StopRule, decide, grow_local
+from .local import StopRule, decide, grow_families
 from .search import search, search_ranges
 
+#: Values (rows times predictors) that one task can hold, coded, beside another one: larger families are grown on level by level.
+WORKER_VALUES = 100_000_000
+
 STRATEGIES = ("rescan", "rewrite", "switchover", "prefill", "vertical", "sharded")
 
 
@@ -136,7 +138,7 @@ class Growth:
         return self.finish_small(out)
 
     def finish_small(self, nodes: list[Node]) -> list[Node]:
-        small = [n for n in nodes if n.rows <= self.stop.local_rows]
+        small = [n for n in nodes if n.rows <= min(self.stop.local_rows, WORKER_VALUES // len(self.attributes))]
         self.pending.extend(small)
         return [n for n in nodes if n not in small]
 
@@ -146,17 +148,10 @@ class Growth:
             return
         began = time.perf_counter()
         depths = {n.node_id: n.depth for n in self.pending}
-        attributes, classes, method, stop = self.attributes, self.tree.classes, self.method, self.stop
-        index = list(range(len(classes)))
-
-        def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
-            tree = grow_local(pdf, attributes, index, method, stop, depths[key[0]])
-            return pd.DataFrame({"node_id": [key[0]], "tree": [tree.to_json()]})
-
         wanted = self.spark.createDataFrame([(k,) for k in depths], "node_id bigint")
         routed = route(self.base, self.tree).join(F.broadcast(wanted), "node_id", "left_semi")  # a row for each open leaf of the driver's tree
-        for r in routed.groupBy("node_id").applyInPandas(run, "node_id bigint, tree string").collect():
-            self.tree.graft(self.tree.nodes[r["node_id"]], Tree.from_json(r["tree"]))
+        for k, tree in sorted(grow_families(routed, "node_id", self.attributes, self.J, self.method, self.stop, depths).items()):
+            self.tree.graft(self.tree.nodes[k], tree)
         self.ledger.add("fill", max(depths.values()), self.total, 0, 0, time.perf_counter() - began)
         self.pending = []
 

@@ -88,6 +88,50 @@ def test_trees_of_many_levels_have_numbers(spark):
     assert {r["node"] for r in found} == {str(n.heap) for n in tree.internal}
 
 
+def test_rows_in_memory_are_narrow(train, local):
+    """Nine DOUBLE predictors and a class take 23 bytes a row; codes no more; the tree grown on the driver is the same."""
+    import numpy as np
+
+    from countgrove.grow.local import Columns, grow_on_driver
+
+    schema, stop = generator_schema(7), StopRule(min_rows=300, max_depth=3)
+    rows, classes = encode(train, schema)
+    assert same_tree(grow_on_driver(rows, schema.attributes, classes, Gini(), stop), local(stop))
+    pdf = rows.toPandas()
+    held = Columns(schema.attributes)
+    held.add([pdf[a.column].to_numpy() for a in schema.attributes], pdf["cls"].to_numpy())
+    assert sum(x[0].nbytes for x in [*held.parts, held.cls]) <= 23 * len(pdf)
+    keys, codes, _ = held.coded()
+    assert sum(c.nbytes for c in codes) <= 23 * len(pdf)
+    assert all(np.array_equal(k[c], pdf[a.column]) for k, c, a in zip(keys, codes, schema.attributes))
+
+
+def test_families_too_large_for_a_worker_are_grown_by_levels(train, local, monkeypatch):
+    from countgrove.grow import engine
+
+    stop = StopRule(min_rows=300, max_depth=3)
+    monkeypatch.setattr(engine, "WORKER_VALUES", 9 * 700)
+    held = []
+    whole = engine.grow_families
+    monkeypatch.setattr(engine, "grow_families", lambda rows, *a: held.append(rows.groupBy("node_id").count().agg(F.max("count")).first()[0]) or whole(rows, *a))
+    r = grow_tree(train, generator_schema(7), Gini(), "prefill", StopRule(300, 3, local_rows=10_000))
+    assert same_tree(r.tree, local(stop)) and held and max(held) <= 700
+
+
+def test_shares_are_grown_batch_by_batch(spark, train):
+    """With batches far smaller than a share, each share's tree is that of its rows."""
+    schema, stop = RecordSchema(("salary", "loan"), ("car",), "f7", "rid"), StopRule(min_rows=300, max_depth=3)
+    rows, classes = encode(train, schema)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "100")
+    try:
+        trees = grow_partitioned(train, schema, 3, Gini(), stop)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    pdf = rows.withColumn("part", F.pmod(F.xxhash64(*rows.columns), F.lit(3))).toPandas()
+    for p, t in enumerate(trees):
+        assert same_tree(t, grow_local(pdf[pdf["part"] == p], schema.attributes, [0, 1], Gini(), StopRule(100, 3)))
+
+
 def test_ways_to_route_agree(train):
     schema = RecordSchema(("salary", "age", "loan"), ("car", "zip"), "f7", "rid")
     tree = grow_tree(train, schema, GeneralizedGain(0.5), "rescan", StopRule(min_rows=100, max_depth=4)).tree
