@@ -120,11 +120,11 @@ def grow_sampled(train: DataFrame, schema: RecordSchema, fraction: float = 0.1,
     return GrowResult(g.tree, g.ledger)
 
 
-def grow_partitioned(train: DataFrame, schema: RecordSchema, k: int = 4, method: SplitMethod | None = None, stop: StopRule | None = None) -> list[Tree]:
-    """k trees, each grown in memory from one share of the rows (the share must fit a worker)."""
+def grow_partitioned(train: DataFrame, schema: RecordSchema, k: int = 4, method: SplitMethod | None = None, stop: StopRule | None = None, classes: list | None = None) -> list[Tree]:
+    """k trees, each grown in memory from one share of the rows (the share must fit a worker, coded). classes: looked up if not given."""
     method, stop = method or Gini(), stop or StopRule()
     ship(train.sparkSession)
-    rows, classes = encode(train, schema)
+    rows, classes = encode(train, schema, classes)
     share = F.pmod(F.xxhash64(*rows.columns), F.lit(k)).cast("int")
     scaled = StopRule(max(2, stop.min_rows // k), stop.max_depth, stop.min_gain)
     found = grow_families(rows.withColumn("part", share.cast("bigint")), "part", schema.attributes, len(classes), method, scaled)

@@ -432,8 +432,8 @@ def tree_sampled(spark, sf_dir):
 @query("trees_partitioned")
 def trees_partitioned(spark, sf_dir):
     train, schema = generator(spark, sf_dir)
-    rows, _ = encode(train, schema)
-    trees = others.grow_partitioned(train, schema, 4, Gini(), stop_rule(train))
+    rows, classes = encode(train, schema, [0, 1])
+    trees = others.grow_partitioned(train, schema, 4, Gini(), stop_rule(train), classes)
     return others.vote(rows, trees).groupBy("cls", "prediction").agg(F.count("*").alias("n"))
 
 
