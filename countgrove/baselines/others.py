@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
+
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.storagelevel import StorageLevel
 
 from ..grow.engine import Growth, GrowResult
 from ..grow.local import StopRule, decide, grow_families
@@ -18,23 +21,34 @@ from ..split.impurity import Gini
 from ..tree import Tree, family, predict
 
 
+#: Scans of a node that run at once.
+SCANS = 6
+
+
 def grow_naive(train: DataFrame, schema: RecordSchema, method: SplitMethod | None = None, stop: StopRule | None = None) -> GrowResult:
-    """Each node reads its family from the base once for each predictor."""
+    """Each node reads its family from the base once for each predictor; the base is encoded once, and a node's scans run side by side."""
     method, stop = method or Gini(), stop or StopRule()
+    ship(train.sparkSession)
     rows, classes = encode(train, schema)
+    rows = rows.persist(StorageLevel.MEMORY_AND_DISK)
     tree, ledger = Tree(schema.attributes, classes), Ledger("naive", 8 * (len(schema.attributes) + 1))
     todo, total = [tree.root], None
-    while todo:
-        node = todo.pop(0)
-        own = family(rows, tree, node.node_id).withColumn("node_id", F.lit(node.node_id).cast("bigint"))
-        found = []
-        for a in schema.attributes:
-            found.extend(search(class_counts(own, a, len(classes)), (a,), len(classes), method).get(node.node_id, []))
-            total = total or (sum(found[0].totals) if found else 0)
-            ledger.add("fill", node.depth, total, 0, found[-1].entries if found else 0)
-        if not node.totals and found:
-            node.totals = list(found[0].totals)
-        todo.extend(decide(tree, node, found, method, stop))
+    try:
+        with ThreadPoolExecutor(SCANS) as pool:
+            while todo:
+                node = todo.pop(0)
+                own = family(rows, tree, node.node_id).withColumn("node_id", F.lit(node.node_id).cast("bigint"))
+                scan = lambda a: search(class_counts(own, a, len(classes)), (a,), len(classes), method).get(node.node_id, [])  # noqa: E731, B023
+                found = []
+                for some in pool.map(scan, schema.attributes):
+                    found.extend(some)
+                    total = total or (sum(found[0].totals) if found else 0)
+                    ledger.add("fill", node.depth, total, 0, found[-1].entries if found else 0)
+                if not node.totals and found:
+                    node.totals = list(found[0].totals)
+                todo.extend(decide(tree, node, found, method, stop))
+    finally:
+        rows.unpersist()
     ledger.close()
     return GrowResult(tree, ledger)
 

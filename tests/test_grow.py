@@ -132,6 +132,19 @@ def test_shares_are_grown_batch_by_batch(spark, train):
         assert same_tree(t, grow_local(pdf[pdf["part"] == p], schema.attributes, [0, 1], Gini(), StopRule(100, 3)))
 
 
+def test_naive_growth_encodes_the_base_once(spark, monkeypatch):
+    from countgrove.baselines import others
+
+    df, schema, stop = synth_records(spark, 2_000, 3, 1), RecordSchema(("salary", "age"), (), "y", "rid"), StopRule(min_rows=40)
+    held = []
+    plain = others.search
+    monkeypatch.setattr(others, "search", lambda counts, *a: held.append("InMemoryRelation" in counts._jdf.queryExecution().withCachedData().toString()) or plain(counts, *a))
+    r = grow_naive(df, schema, Gini(), stop)
+    rows, classes = encode(df, schema)
+    assert same_tree(r.tree, grow_local(rows.toPandas(), schema.attributes, classes, Gini(), stop))
+    assert len(held) == r.ledger.scans and len(held) > 2 and all(held)
+
+
 def test_ways_to_route_agree(train):
     schema = RecordSchema(("salary", "age", "loan"), ("car", "zip"), "f7", "rid")
     tree = grow_tree(train, schema, GeneralizedGain(0.5), "rescan", StopRule(min_rows=100, max_depth=4)).tree
