@@ -66,7 +66,7 @@ def stop_rule(train: DataFrame, depth: int | None = DEPTH) -> StopRule:
     return StopRule(min_rows=max(2, train.count() // 100), max_depth=depth)
 
 
-#: Values (rows times predictors) of a family that one worker finishes in memory, where a tree may be hundreds of levels deep.
+#: Values (rows times predictors) of a family that one worker finishes in memory, where a tree may be dozens of levels deep.
 LOCAL_VALUES = 8_000_000
 
 
