@@ -29,11 +29,12 @@ from ..sources.tables import Scratch, write_partitions, write_spill
 from ..split.base import Candidate, SplitMethod
 from ..split.impurity import Gini
 from ..tree import Node, NodeState, Tree, route
+from .blocks import block_rows, search_blocks, write_blocks
 from .local import StopRule, decide, grow_families
 from .search import search, search_ranges
 
 #: Values (rows times predictors) that one task can hold, coded, beside another one: larger families are grown on level by level.
-WORKER_VALUES = 100_000_000
+WORKER_VALUES = 20_000_000
 
 STRATEGIES = ("rescan", "rewrite", "switchover", "prefill", "vertical", "sharded")
 
@@ -59,7 +60,7 @@ class Part:
 
 
 class Growth:
-    def __init__(self, train: DataFrame, schema: RecordSchema, method: SplitMethod, stop: StopRule, buffer: int | None, scratch: str | None, strategy: str, plan: str, how: str | None, spill: str, large: tuple[str, ...] | None, write_scope: str, cache: bool):
+    def __init__(self, train: DataFrame, schema: RecordSchema, method: SplitMethod, stop: StopRule, buffer: int | None, scratch: str | None, strategy: str, plan: str, how: str | None, spill: str, large: tuple[str, ...] | None, write_scope: str, cache: bool, coded: bool = False):
         self.spark, self.method, self.stop, self.buffer = train.sparkSession, method, stop, buffer
         ship(self.spark)
         self.base, classes = encode(train, schema)
@@ -67,6 +68,7 @@ class Growth:
             self.base = self.base.persist()
         self.attributes, self.plan, self.how, self.spill, self.write_scope, self.strategy = schema.attributes, plan, how, spill, write_scope, strategy
         self.scratch = Scratch(self.spark, scratch)
+        self.blocks = write_blocks(self.base, self.attributes, self.scratch) if coded else None  # what is scanned instead of the base
         self.tree = Tree(self.attributes, classes)
         self.J = max(1, len(classes))
         self.sizes: dict[int, dict[int, int]] = {}  # exact or estimated entries by node and predictor
@@ -79,10 +81,18 @@ class Growth:
     # -- one pass ---------------------------------------------------------------------------------------------
 
     def counted(self, rows: DataFrame, nodes: list[Node], attributes) -> dict[int, list[Candidate]]:
-        counts = count_groups(rows, attributes, self.J, self.plan)
         known = [v for n in nodes for v in self.sizes.get(n.node_id, {}).values()]
+        if self.blocks is not None:
+            return search_blocks(self.blocks, self.tree, [n.node_id for n in nodes], tuple(attributes), self.J, self.method, max(known) if known else None)
+        counts = count_groups(rows, attributes, self.J, self.plan)
         return search(counts, tuple(attributes), self.J, self.method, self.how, len(nodes), max(known) if known else None)
 
+    def scanned(self, nodes: list[Node]) -> DataFrame:
+        """The base's rows of the nodes, with node_id."""
+        if self.blocks is not None:
+            return block_rows(self.blocks, self.tree, [n.node_id for n in nodes], self.attributes)
+        return route(self.base, self.tree).where(F.col("node_id").isin([n.node_id for n in nodes]))
+
     def fill(self, rows: DataFrame, nodes: list[Node], level: int, read: int, charge: bool = True) -> dict[int, list[Candidate]]:
         """Candidates of the nodes from rows that carry node_id; large predictors from a narrow copy, group by group."""
         began = time.perf_counter()
@@ -148,8 +158,11 @@ class Growth:
             return
         began = time.perf_counter()
         depths = {n.node_id: n.depth for n in self.pending}
-        wanted = self.spark.createDataFrame([(k,) for k in depths], "node_id bigint")
-        routed = route(self.base, self.tree).join(F.broadcast(wanted), "node_id", "left_semi")  # a row for each open leaf of the driver's tree
+        if self.blocks is not None:
+            routed = self.scanned(self.pending)
+        else:
+            wanted = self.spark.createDataFrame([(k,) for k in depths], "node_id bigint")
+            routed = route(self.base, self.tree).join(F.broadcast(wanted), "node_id", "left_semi")  # a row for each open leaf of the driver's tree
         for k, tree in sorted(grow_families(routed, "node_id", self.attributes, self.J, self.method, self.stop, depths).items()):
             self.tree.graft(self.tree.nodes[k], tree)
         self.ledger.add("fill", max(depths.values()), self.total, 0, 0, time.perf_counter() - began)
@@ -203,7 +216,7 @@ class Growth:
             level = frontier[0].depth
             after = []
             for nodes in self.packed(frontier):
-                rows = route(self.base, self.tree).where(F.col("node_id").isin([n.node_id for n in nodes]))
+                rows = self.scanned(nodes)
                 after.extend(self.settle_later(nodes, self.fill(rows, nodes, level, self.total)))
             frontier = [k for step in after for k in step()]
         self.finish_local()
@@ -348,13 +361,15 @@ def grow_tree(
     order: str = "level",
     cache: bool = False,
     keep_scratch: bool = False,
+    coded: bool = False,
 ) -> GrowResult:
     """Grow a classification tree.
 
     buffer_entries: count-table entries to be held at once (None: no limit). spill: 'prune' reads the large predictors'
     columns from the stored families, 'materialize' writes a narrow copy first. write_scope 'unfilled' leaves the
     families out of the write whose counts are filled along with it. large: predictors to count apart under
-    'vertical', else they are chosen. order 'depth_first' lets 'rewrite' take one family after the other. cache: keep the encoded base in executor storage.
+    'vertical', else they are chosen. coded: the base is written once as coded blocks, and every scan reads those (for strategies that write no families:
+    'rescan', and 'switchover' and 'prefill' without a buffer, which are the same then). order 'depth_first' lets 'rewrite' take one family after the other. cache: keep the encoded base in executor storage.
     """
     method, stop = method or Gini(), stop or StopRule()
     if strategy == "auto":
@@ -365,9 +380,12 @@ def grow_tree(
         raise ValueError(f"no such strategy: {strategy}")
     if strategy == "sharded" and search_by is None and isinstance(method, Gini):
         search_by = "sharded"
-    g = Growth(train, schema, method, stop, buffer_entries, scratch, strategy, plan, search_by, spill, large, write_scope, cache)
+    scans = strategy == "rescan" or strategy in ("switchover", "prefill") and buffer_entries is None
+    if coded and not (scans and plan == "stack" and search_by is None):
+        raise ValueError("coded blocks serve strategies that only scan the base")
+    g = Growth(train, schema, method, stop, buffer_entries, scratch, strategy, plan, search_by, spill, large, write_scope, cache, coded)
     try:
-        if strategy in ("rescan", "sharded"):
+        if strategy in ("rescan", "sharded") or coded:
             g.rescan()
         elif strategy == "rewrite":
             g.rewrite_depth_first() if order == "depth_first" else g.rewrite()

@@ -111,20 +111,26 @@ class Columns:
         return keys, codes, np.concatenate(self.cls)
 
 
-def _coded_table(keys: np.ndarray, codes: np.ndarray, cls: np.ndarray, rows: np.ndarray | None, classes: int, ordered: bool) -> CountTable:
+def coded_cells(keys: np.ndarray, codes: np.ndarray, cls: np.ndarray, rows: np.ndarray | None, classes: int) -> tuple[np.ndarray, np.ndarray]:
+    """The values that the rows have (None: all rows), ascending, and their class counts."""
     n = len(cls) if rows is None else len(rows)
     if n * 8 < len(keys):
         own = codes if rows is None else codes[rows]
         found, at = np.unique(own, return_inverse=True)
-        cells = np.bincount(at.ravel() * classes + (cls if rows is None else cls[rows]), minlength=len(found) * classes)
-        return CountTable(ordered, keys[found].tolist(), cells.reshape(-1, classes))
+        cells = np.bincount(at.ravel().astype(np.int64) * classes + (cls if rows is None else cls[rows]), minlength=len(found) * classes)
+        return keys[found], cells.reshape(-1, classes)
     cells = np.zeros(len(keys) * classes, np.int64)
     for lo in range(0, n, CHUNK):
         some = slice(lo, lo + CHUNK) if rows is None else rows[lo : lo + CHUNK]
         cells += np.bincount(codes[some].astype(np.int64) * classes + cls[some], minlength=len(cells))
     cells = cells.reshape(-1, classes)
     there = cells.any(axis=1)
-    return CountTable(ordered, keys[there].tolist(), cells[there])
+    return keys[there], cells[there]
+
+
+def _coded_table(keys: np.ndarray, codes: np.ndarray, cls: np.ndarray, rows: np.ndarray | None, classes: int, ordered: bool) -> CountTable:
+    values, cells = coded_cells(keys, codes, cls, rows, classes)
+    return CountTable(ordered, values.tolist(), cells)
 
 
 def grow_columns(held: Columns, classes: list, method: SplitMethod, stop: StopRule, depth: int = 0) -> Tree:
@@ -173,7 +179,7 @@ def grow_local(pdf: pd.DataFrame, attributes: tuple[Attribute, ...], classes: li
     return grow_arrays(columns, pdf["cls"].to_numpy(np.int64), attributes, classes, method, stop, depth)
 
 
-def _arrays(batch: pa.RecordBatch, attributes: tuple[Attribute, ...]) -> tuple[list[np.ndarray], np.ndarray]:
+def arrays_of(batch: pa.RecordBatch, attributes: tuple[Attribute, ...]) -> tuple[list[np.ndarray], np.ndarray]:
     return [batch.column(a.column).to_numpy(zero_copy_only=False) for a in attributes], batch.column("cls").to_numpy(zero_copy_only=False)
 
 
@@ -183,7 +189,7 @@ def grow_on_driver(rows: DataFrame, attributes: tuple[Attribute, ...], classes:
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            columns, cls = _arrays(batch, attributes)
+            columns, cls = arrays_of(batch, attributes)
             sent = pickle.dumps(([_narrow(v) if a.ordered else v for a, v in zip(attributes, columns)], cls.astype(np.int8)), 5)
             yield pa.RecordBatch.from_arrays([pa.array([sent], pa.binary())], ["sent"])
 
@@ -205,7 +211,7 @@ def grow_families(rows: DataFrame, key: str, attributes: tuple[Attribute, ...],
         now, held = None, None
         for batch in batches:
             family = batch.column(key).to_numpy()
-            columns, cls = _arrays(batch, attributes)
+            columns, cls = arrays_of(batch, attributes)
             ends = [*(np.flatnonzero(family[1:] != family[:-1]) + 1).tolist(), len(family)] if len(family) else []
             for lo, hi in zip([0, *ends], ends):
                 if family[lo] != now:

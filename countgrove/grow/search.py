@@ -56,7 +56,7 @@ def search(counts: DataFrame, attributes: tuple[Attribute, ...], classes: int, m
     out: dict[int, list[Candidate]] = {}
     for r in rows:
         if how == "arrow":
-            c = Candidate(r["attr"], r["key"], r["score"], list(r["cuts"]), [list(g) for g in r["groups"]], [list(k) for k in r["children"]], list(r["child_values"]), list(r["totals"]), r["entries"], list(r["aux"]))
+            c = from_row(r)
         else:
             c = _from_window(r, classes)
         out.setdefault(r["node_id"], []).append(c)
@@ -75,13 +75,22 @@ def _arrow(counts: DataFrame, attributes: tuple[Attribute, ...], classes: int, m
         order = pc.sort_indices(table.column(name))
         matrix = np.stack([table.column(c).to_numpy() for c in cells], axis=1)[order.to_numpy()]
         c = method.search(attr, CountTable(ordered[attr], table.column(name).take(order).to_pylist(), matrix))
-        return pa.Table.from_pylist([{"node_id": node, "attr": attr, "key": c.key, "score": float(c.score), "cuts": c.cuts, "groups": c.groups, "children": c.children, "child_values": c.child_values, "totals": c.totals, "entries": c.entries, "aux": [float(x) for x in c.aux]}], schema=_ROW)
+        return pa.Table.from_pylist([row_of(node, c)], schema=ROW)
 
-    return counts.groupBy("node_id", "attr").applyInArrow(run, "node_id bigint, attr int, key bigint, score double, cuts array<double>, groups array<array<string>>, children array<array<bigint>>, child_values array<bigint>, totals array<bigint>, entries bigint, aux array<double>")
+    return counts.groupBy("node_id", "attr").applyInArrow(run, ROW_KIND)
+
+
+def row_of(node: int, c: Candidate) -> dict:
+    return {"node_id": node, "attr": c.attr, "key": c.key, "score": float(c.score), "cuts": c.cuts, "groups": c.groups, "children": c.children, "child_values": c.child_values, "totals": c.totals, "entries": c.entries, "aux": [float(x) for x in c.aux]}
+
+
+def from_row(r) -> Candidate:
+    return Candidate(r["attr"], r["key"], r["score"], list(r["cuts"]), [list(g) for g in r["groups"]], [list(k) for k in r["children"]], list(r["child_values"]), list(r["totals"]), r["entries"], list(r["aux"]))
 
 
 _LONGS = pa.list_(pa.int64())
-_ROW = pa.schema([("node_id", pa.int64()), ("attr", pa.int32()), ("key", pa.int64()), ("score", pa.float64()), ("cuts", pa.list_(pa.float64())), ("groups", pa.list_(pa.list_(pa.string()))), ("children", pa.list_(_LONGS)), ("child_values", _LONGS), ("totals", _LONGS), ("entries", pa.int64()), ("aux", pa.list_(pa.float64()))])
+ROW_KIND = "node_id bigint, attr int, key bigint, score double, cuts array<double>, groups array<array<string>>, children array<array<bigint>>, child_values array<bigint>, totals array<bigint>, entries bigint, aux array<double>"
+ROW = pa.schema([("node_id", pa.int64()), ("attr", pa.int32()), ("key", pa.int64()), ("score", pa.float64()), ("cuts", pa.list_(pa.float64())), ("groups", pa.list_(pa.list_(pa.string()))), ("children", pa.list_(_LONGS)), ("child_values", _LONGS), ("totals", _LONGS), ("entries", pa.int64()), ("aux", pa.list_(pa.float64()))])
 
 
 def purity_key(left: list[Column], totals: list[Column]) -> Column:
