@@ -6,7 +6,8 @@ as the recursive SQL is slow, while the tree_full_ queries grow the whole tree a
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -21,7 +22,7 @@ from .operators import sizes as sz
 from .plans import oracle as o
 from .schema import RecordSchema, encode
 from .sources import views as vw
-from .sources.tables import register_views, table
+from .sources.tables import Scratch, register_views, table
 from .split import ChiSquareMerge, FStatLinear, GainRatio, GeneralizedGain, Gini, InfoGain, UnbiasedTests
 from .tree import Tree, criterion_violations, family, nodes_frame, path_predicate, predict, route, splits_frame
 
@@ -273,6 +274,16 @@ def root_entries(train: DataFrame, schema: RecordSchema) -> int:
     return sum(r.asDict().values())
 
 
+@contextmanager
+def written(train: DataFrame, schema: RecordSchema) -> Iterator[DataFrame]:
+    """The training columns, computed once and read back from a scratch table."""
+    store = Scratch(train.sparkSession)
+    try:
+        yield store.write(train.select(schema.row_id, *schema.ordered, *schema.categorical, schema.label), "train")
+    finally:
+        store.clear()
+
+
 def _tree(function: int, strategy: str, depth: int | None = DEPTH):
     def run(spark, sf_dir):
         train, schema = generator(spark, sf_dir, function)
@@ -398,8 +409,12 @@ def tree_vectors_classes_sharded(spark, sf_dir):
 
 def _method_tree(method, ordered=("salary", "commission", "age"), loose=("elevel", "car", "zip"), depth: int = 2):
     def run(spark, sf_dir):
-        train = vw.generator_view(spark, sf_dir)
-        tree = grow_tree(train, RecordSchema(ordered, loose, "f7", "rid"), method, "rescan", stop_rule(train, depth)).tree
+        train, schema = vw.generator_view(spark, sf_dir), RecordSchema(ordered, loose, "f7", "rid")
+        if depth is None:
+            with written(train, schema) as rows:
+                tree = grow_tree(rows, schema, method, "rescan", stop_rule(rows, depth), coded=True).tree
+        else:
+            tree = grow_tree(train, schema, method, "rescan", stop_rule(train, depth)).tree
         return nodes_frame(tree, spark).drop("edges")
 
     return run

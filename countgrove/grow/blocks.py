@@ -113,10 +113,19 @@ def block_tables(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tu
 
 
 def add_up(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
-    """One table from several, values ascending."""
-    values, at = np.unique(np.concatenate([v for v, _ in parts]), return_inverse=True)
-    at = at.ravel()
-    return values, np.stack([np.bincount(at, np.concatenate([c[:, j] for _, c in parts]), len(values)).astype(np.int64) for j in range(parts[0][1].shape[1])], axis=1)
+    """One table from several, values ascending. Whole numbers that lie close are added up in place, others are sorted."""
+    if len(parts) == 1:
+        return parts[0][0], parts[0][1].astype(np.int64)
+    values, counts = np.concatenate([v for v, _ in parts]), np.concatenate([c.astype(np.int64) for _, c in parts])
+    sums = lambda at, n: np.stack([np.bincount(at, counts[:, j], n).astype(np.int64) for j in range(counts.shape[1])], axis=1)
+    if values.dtype == float and np.isfinite(values).all():
+        lo, width = values.min(), values.max() - values.min()
+        if width < 4 * len(values) and (values == np.trunc(values)).all():
+            cells = sums((values - lo).astype(np.int64), int(width) + 1)
+            there = np.flatnonzero(cells.any(axis=1))
+            return there + lo, cells[there]
+    values, at = np.unique(values, return_inverse=True)
+    return values, sums(at.ravel(), len(values))
 
 
 def search_blocks(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, largest: int | None) -> dict[int, list[Candidate]]:
