@@ -8,11 +8,11 @@ Tables of a (node, predictor) are added up, as they come, in the task that searc
 from __future__ import annotations
 
 import pickle
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.counts import class_columns
@@ -36,27 +36,31 @@ def write_blocks(rows: DataFrame, attributes: tuple[Attribute, ...], store: Scra
     limit = BLOCK_ROWS
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def done() -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array([pickle.dumps(held.coded(), 5)], pa.binary()), pa.array([n], pa.int64())], ["block", "rows"])
-
-        held, n = Columns(attributes), 0
-        for batch in batches:
-            columns, cls = arrays_of(batch, attributes)
-            at = 0
-            while at < len(cls):
-                to = min(len(cls), at + limit - n)
-                held.add([v[at:to] for v in columns], cls[at:to])
-                n, at = n + to - at, to
-                if n == limit:
-                    yield done()
-                    held, n = Columns(attributes), 0
-        if n:
-            yield done()
+        for held in gathered(batches, attributes, limit):
+            n = sum(map(len, held.cls))
+            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(held.coded(), 5)], pa.binary()), pa.array([n], pa.int64())], ["block", "rows"])
 
     narrow = rows.select(*[a.column for a in attributes], "cls").coalesce(rows.sparkSession.sparkContext.defaultParallelism)
     return store.write(narrow.mapInArrow(pack, "block binary, rows bigint"), name, per_file=1)
 
 
+def gathered(batches: Iterator[pa.RecordBatch], attributes: tuple[Attribute, ...], limit: int) -> Iterator[Columns]:
+    """The rows of a task, `limit` at a time."""
+    held, n = Columns(attributes), 0
+    for batch in batches:
+        columns, cls = arrays_of(batch, attributes)
+        at = 0
+        while at < len(cls):
+            to = min(len(cls), at + limit - n)
+            held.add([v[at:to] for v in columns], cls[at:to])
+            n, at = n + to - at, to
+            if n == limit:
+                yield held
+                held, n = Columns(attributes), 0
+    if n:
+        yield held
+
+
 def families_of(tree: Tree, keys: list, codes: list, wanted: set[int]) -> Iterator[tuple[int, np.ndarray | None]]:
     """(node, its rows in the block) for the wanted nodes; None stands for all rows. Only edges that lead to one of them are followed."""
     paths = set()
@@ -89,7 +93,7 @@ def families_of(tree: Tree, keys: list, codes: list, wanted: set[int]) -> Iterat
 
 def block_tables(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], classes: int, rows: bool) -> DataFrame:
     """Counts of each block by itself: rows of entries (a count group not yet added up), or (node_id, attr, part) with a packed table each."""
-    sent, wanted, cells = blocks.sparkSession.sparkContext.broadcast(tree.to_json()), set(nodes), class_columns(classes)
+    sent, wanted = blocks.sparkSession.sparkContext.broadcast(tree.to_json()), set(nodes)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tree = Tree.from_json(sent.value)
@@ -99,17 +103,25 @@ def block_tables(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tu
                 for k, own in families_of(tree, keys, codes, wanted):
                     for a in attributes:
                         values, counts = coded_cells(keys[a.position], codes[a.position], cls, own, classes)
-                        n = len(values)
-                        if rows:
-                            ov = pa.array(values, pa.float64()) if a.ordered else pa.nulls(n, pa.float64())
-                            cv = pa.nulls(n, pa.string()) if a.ordered else pa.array(values, pa.string())
-                            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, k, np.int64)), pa.array(np.full(n, a.position, np.int32)), ov, cv, *(pa.array(x) for x in counts.T)], ["node_id", "attr", "ov", "cv", *cells])
-                        else:
-                            packed = pickle.dumps((values, counts.astype(np.min_scalar_type(int(counts.max(initial=0))))), 5)
-                            yield pa.RecordBatch.from_arrays([pa.array([k], pa.int64()), pa.array([a.position], pa.int32()), pa.array([packed], pa.binary())], ["node_id", "attr", "part"])
-
-    kind = "node_id bigint, attr int, " + ("ov double, cv string, " + ", ".join(f"{c} bigint" for c in cells) if rows else "part binary")
-    return blocks.select("block").mapInArrow(run, kind)
+                        yield sent_table(k, a, values, counts, rows)
+
+    return blocks.select("block").mapInArrow(run, sent_kind(classes, rows))
+
+
+def sent_kind(classes: int, rows: bool) -> str:
+    cells = "".join(f", {c} bigint" for c in class_columns(classes))
+    return "node_id bigint, attr int, " + (f"ov double, cv string{cells}" if rows else "part binary")
+
+
+def sent_table(node: int, a: Attribute, values: np.ndarray, counts: np.ndarray, rows: bool) -> pa.RecordBatch:
+    """A block's table of one node and predictor, as rows of entries or packed."""
+    n = len(values)
+    if rows:
+        ov = pa.array(values, pa.float64()) if a.ordered else pa.nulls(n, pa.float64())
+        cv = pa.nulls(n, pa.string()) if a.ordered else pa.array(values, pa.string())
+        return pa.RecordBatch.from_arrays([pa.array(np.full(n, node, np.int64)), pa.array(np.full(n, a.position, np.int32)), ov, cv, *(pa.array(x) for x in counts.T)], ["node_id", "attr", "ov", "cv", *class_columns(counts.shape[1])])
+    packed = pickle.dumps((values, counts.astype(np.min_scalar_type(int(counts.max(initial=0))))), 5)
+    return pa.RecordBatch.from_arrays([pa.array([node], pa.int64()), pa.array([a.position], pa.int32()), pa.array([packed], pa.binary())], ["node_id", "attr", "part"])
 
 
 def add_up(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
@@ -130,11 +142,16 @@ def add_up(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
 
 def search_blocks(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, largest: int | None) -> dict[int, list[Candidate]]:
     """Candidates by node, in predictor order. largest: entries of the largest table; tables of unknown or great size go to the cluster's search as rows."""
+    return search_parts(lambda rows: block_tables(blocks, tree, nodes, attributes, classes, rows), attributes, classes, method, len(nodes), largest, blocks.sparkSession)
+
+
+def search_parts(tables: Callable[[bool], DataFrame], attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, nodes: int, largest: int | None, spark: SparkSession) -> dict[int, list[Candidate]]:
+    """Candidates from the blocks' tables, which come as rows of entries (True) or packed (False)."""
     if largest is None or largest > LARGE_TABLE:
         cells = class_columns(classes)
-        loose = block_tables(blocks, tree, nodes, attributes, classes, True)
-        counts = loose.groupBy("node_id", "attr", "ov", "cv").agg(*[F.sum(c).alias(c) for c in cells])
-        return search(counts, attributes, classes, method, None, len(nodes), largest)
+        counts = tables(True).groupBy("node_id", "attr", "ov", "cv").agg(*[F.sum(c).alias(c) for c in cells])
+        return search(counts, attributes, classes, method, None, nodes, largest)
+    ship(spark)
     ordered = {a.position: a.ordered for a in attributes}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -157,9 +174,8 @@ def search_blocks(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: t
         if now is not None:
             yield done()
 
-    parts = block_tables(blocks, tree, nodes, attributes, classes, False)
     out: dict[int, list[Candidate]] = {}
-    for r in parts.repartition("node_id", "attr").sortWithinPartitions("node_id", "attr").mapInArrow(run, ROW_KIND).collect():
+    for r in tables(False).repartition("node_id", "attr").sortWithinPartitions("node_id", "attr").mapInArrow(run, ROW_KIND).collect():
         out.setdefault(r["node_id"], []).append(from_row(r))
     for found in out.values():
         found.sort(key=lambda c: c.attr)

@@ -60,8 +60,17 @@ class Scratch:
         writer.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def drop(self, written: DataFrame) -> None:
+        """Delete a table of this folder that is not read any more."""
+        for path in {f.rsplit("/", 1)[0] for f in written.inputFiles()}:
+            if path.rstrip("/").rsplit("/", 1)[0].endswith(self.folder.rsplit("/", 1)[1]):
+                self._delete(path)
+
     def clear(self) -> None:
-        path = self.spark._jvm.org.apache.hadoop.fs.Path(self.folder)
+        self._delete(self.folder)
+
+    def _delete(self, folder: str) -> None:
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(folder)
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
