@@ -2,57 +2,106 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from concurrent.futures import ThreadPoolExecutor
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.storagelevel import StorageLevel
 
+from ..grow.blocks import family_of, opened, search_parts, sent_kind, sent_table, write_blocks
 from ..grow.engine import Growth, GrowResult
-from ..grow.local import StopRule, decide, grow_families
+from ..grow.local import StopRule, coded_cells, decide, grow_families
 from ..grow.search import search
 from ..ledger import Ledger
 from ..operators.counts import class_counts, count_groups
 from ..shipping import ship
-from ..schema import RecordSchema, encode
-from ..split.base import SplitMethod
+from ..schema import Attribute, RecordSchema, encode
+from ..sources.tables import Scratch
+from ..split.base import Candidate, SplitMethod
 from ..split.impurity import Gini
-from ..tree import Tree, family, predict
+from ..tree import Node, Tree, family, predict
 
 
 #: Scans of a node that run at once.
 SCANS = 6
+#: Rows of a block that scans go through at hand.
+NAIVE_ROWS = 1 << 20
 
 
-def grow_naive(train: DataFrame, schema: RecordSchema, method: SplitMethod | None = None, stop: StopRule | None = None) -> GrowResult:
-    """Each node reads its family from the base once for each predictor; the base is encoded once, and a node's scans run side by side."""
+def grow_naive(train: DataFrame, schema: RecordSchema, method: SplitMethod | None = None, stop: StopRule | None = None, coded: bool = False) -> GrowResult:
+    """Each node reads its family from the base once for each predictor; the base is encoded once, and a node's scans run side by side.
+
+    coded: the base is written as coded blocks. The scans of a level run side by side: a block is held until each of them has gone through all its rows by itself.
+    """
     method, stop = method or Gini(), stop or StopRule()
     ship(train.sparkSession)
     rows, classes = encode(train, schema)
-    rows = rows.persist(StorageLevel.MEMORY_AND_DISK)
     tree, ledger = Tree(schema.attributes, classes), Ledger("naive", 8 * (len(schema.attributes) + 1))
-    todo, total = [tree.root], None
+    store = Scratch(train.sparkSession) if coded else None
+    base = write_blocks(rows, schema.attributes, store, most=NAIVE_ROWS) if coded else rows.persist(StorageLevel.MEMORY_AND_DISK)
+    sizes: dict[int, int] = {}  # entries of a node's largest table
+
+    def scans(level: list[Node]) -> Iterator[tuple[Node, Iterator[list[Candidate]]]]:
+        if coded:
+            known = [sizes.get(n.parent) for n in level]
+            by = search_parts(lambda rows: scan_tables(base, tree, level, schema.attributes, len(classes), rows), schema.attributes, len(classes), method, len(level), None if None in known else max(known), train.sparkSession)
+        for node in level:
+            if coded:
+                yield node, ([c for c in by.get(node.node_id, []) if c.attr == a.position] for a in schema.attributes)
+                continue
+            own = family(base, tree, node.node_id).withColumn("node_id", F.lit(node.node_id).cast("bigint"))
+            yield node, pool.map(lambda a: search(class_counts(own, a, len(classes)), (a,), len(classes), method).get(node.node_id, []), schema.attributes)  # noqa: B023
+
+    level, total = [tree.root], None
     try:
         with ThreadPoolExecutor(SCANS) as pool:
-            while todo:
-                node = todo.pop(0)
-                own = family(rows, tree, node.node_id).withColumn("node_id", F.lit(node.node_id).cast("bigint"))
-                scan = lambda a: search(class_counts(own, a, len(classes)), (a,), len(classes), method).get(node.node_id, [])  # noqa: E731, B023
-                found = []
-                for some in pool.map(scan, schema.attributes):
-                    found.extend(some)
-                    total = total or (sum(found[0].totals) if found else 0)
-                    ledger.add("fill", node.depth, total, 0, found[-1].entries if found else 0)
-                if not node.totals and found:
-                    node.totals = list(found[0].totals)
-                todo.extend(decide(tree, node, found, method, stop))
+            while level:
+                after = []
+                for node, by in scans(level):
+                    found = []
+                    for some in by:
+                        found.extend(some)
+                        total = total or (sum(found[0].totals) if found else 0)
+                        ledger.add("fill", node.depth, total, 0, found[-1].entries if found else 0)
+                    if not node.totals and found:
+                        node.totals = list(found[0].totals)
+                    sizes[node.node_id] = max((c.entries for c in found), default=0)
+                    after.extend(decide(tree, node, found, method, stop))
+                level = after
     finally:
-        rows.unpersist()
+        if coded:
+            store.clear()
+        else:
+            base.unpersist()
     ledger.close()
     return GrowResult(tree, ledger)
 
 
+def scan_tables(blocks: DataFrame, tree: Tree, nodes: list[Node], attributes: tuple[Attribute, ...], classes: int, rows: bool) -> DataFrame:
+    """Each block's tables of the nodes, every one by a scan of its own that looks for the family among all rows of the block."""
+    paths: dict[int, list] = {}
+    for n in nodes:
+        path, at = paths.setdefault(n.node_id, []), n
+        while at.parent is not None:
+            up = tree.nodes[at.parent]
+            path.append((up.criterion, up.children.index(at.node_id)))
+            at = up
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, keys, codes, cls in opened(batches):
+            for k, path in paths.items():
+                for a in attributes:
+                    own = family_of(path, keys, codes)
+                    if own is None or len(own):
+                        values, counts = coded_cells(keys[a.position], codes[a.position], cls, own, classes)
+                        yield sent_table(k, a, values, counts, rows)
+
+    return blocks.mapInArrow(run, sent_kind(classes, rows))
+
+
 def discretize(train: DataFrame, columns: tuple[str, ...], bins: int, how: str = "equal_width") -> DataFrame:
     """Ordered columns replaced by the index of their bin (0 to bins - 1).
 

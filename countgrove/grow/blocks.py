@@ -1,14 +1,15 @@
 """The encoded base as coded blocks: what repeated scans of it read.
 
-A block holds up to BLOCK_ROWS rows: for each predictor the sorted distinct values and every row's number among them, in the narrowest type. A scan
-sends a block's rows down the tree and counts those of the wanted nodes by their numbers; one small table for each (block, node, predictor) leaves it.
-Tables of a (node, predictor) are added up, as they come, in the task that searches them.
+A block holds up to BLOCK_ROWS rows of one node's family: for each predictor, in a column of its own, the sorted distinct values and every row's number
+among them, in the narrowest type. A scan reads the predictors that it counts or routes by, sends a block's rows down the tree and counts those of the wanted
+nodes by their numbers; one small table for each (block, node, predictor) leaves it. Tables of a (node, predictor) are added up, as they come, in the task
+that searches them. Families are written by dividing each block by itself; no row is dealt out.
 """
 
 from __future__ import annotations
 
 import pickle
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -19,7 +20,7 @@ from ..operators.counts import class_columns
 from ..schema import Attribute
 from ..shipping import ship
 from ..sources.tables import Scratch
-from ..split.base import Candidate, CountTable, SplitMethod
+from ..split.base import Candidate, CountTable, Criterion, SplitMethod
 from ..tree import Tree
 from .local import Columns, arrays_of, coded_cells
 from .search import LARGE_TABLE, ROW, ROW_KIND, from_row, row_of, search
@@ -30,18 +31,36 @@ BLOCK_ROWS = 1 << 21
 LOOSE_ENTRIES = 1 << 20
 
 
-def write_blocks(rows: DataFrame, attributes: tuple[Attribute, ...], store: Scratch, name: str = "blocks") -> DataFrame:
-    """Encoded rows as blocks (block, rows), each in a file of its own; as few tasks write as there are cores, so that blocks are full."""
+def write_blocks(rows: DataFrame, attributes: tuple[Attribute, ...], store: Scratch, name: str = "blocks", most: int | None = None) -> DataFrame:
+    """Encoded rows as blocks of the root, each in a file of its own; as few tasks write as there are cores, so that blocks are full (most: rows of one)."""
     ship(rows.sparkSession)
-    limit = BLOCK_ROWS
+    limit = min(most or BLOCK_ROWS, BLOCK_ROWS)
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for held in gathered(batches, attributes, limit):
-            n = sum(map(len, held.cls))
-            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(held.coded(), 5)], pa.binary()), pa.array([n], pa.int64())], ["block", "rows"])
+            yield packed_block(0, *held.coded(), attributes)
 
     narrow = rows.select(*[a.column for a in attributes], "cls").coalesce(rows.sparkSession.sparkContext.defaultParallelism)
-    return store.write(narrow.mapInArrow(pack, "block binary, rows bigint"), name, per_file=1)
+    return store.write(narrow.mapInArrow(pack, block_kind(attributes)), name, per_file=1)
+
+
+def block_kind(attributes: tuple[Attribute, ...]) -> str:
+    return "".join(f"{c}, " for c in ("node_id bigint", *(f"{a.column} binary" for a in attributes))) + "cls binary"
+
+
+def packed_block(node: int, keys: list, codes: list, cls: np.ndarray, attributes: tuple[Attribute, ...]) -> pa.RecordBatch:
+    binary = lambda x: pa.array([pickle.dumps(x, 5)], pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array([node], pa.int64()), *(binary((keys[i], codes[i])) for i in range(len(attributes))), binary(cls)], ["node_id", *(a.column for a in attributes), "cls"])
+
+
+def opened(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, dict[int, np.ndarray], dict[int, np.ndarray], np.ndarray | None]]:
+    """(node, keys, codes, classes) of each block; keys and codes by predictor, of those that were read."""
+    for batch in batches:
+        places = [(int(c[1:]), c) for c in batch.schema.names if c not in ("node_id", "cls")]
+        for i in range(batch.num_rows):
+            held = {k: pickle.loads(batch.column(c)[i].as_buffer()) for k, c in places}
+            cls = pickle.loads(batch.column("cls")[i].as_buffer()) if "cls" in batch.schema.names else None
+            yield batch.column("node_id")[i].as_py(), {k: v[0] for k, v in held.items()}, {k: v[1] for k, v in held.items()}, cls
 
 
 def gathered(batches: Iterator[pa.RecordBatch], attributes: tuple[Attribute, ...], limit: int) -> Iterator[Columns]:
@@ -61,51 +80,117 @@ def gathered(batches: Iterator[pa.RecordBatch], attributes: tuple[Attribute, ...
         yield held
 
 
-def families_of(tree: Tree, keys: list, codes: list, wanted: set[int]) -> Iterator[tuple[int, np.ndarray | None]]:
-    """(node, its rows in the block) for the wanted nodes; None stands for all rows. Only edges that lead to one of them are followed."""
-    paths = set()
+def steps_to(tree: Tree, wanted: set[int], tops: set[int]) -> dict[int, tuple[Criterion, list[int]]]:
+    """Criterion and children of the nodes that lie between one of the tops and a wanted node; only edges that lead to a wanted one have a child."""
+    paths: dict[int, set[int]] = {}
     for k in wanted:
-        while k is not None and k not in paths:
-            paths.add(k)
-            k = tree.nodes[k].parent
-    todo: list[tuple[int, np.ndarray | None]] = [(0, None)] if wanted else []
+        while k not in tops and (up := tree.nodes[k].parent) is not None:
+            known = up in paths
+            paths.setdefault(up, set()).add(k)
+            if known:
+                break
+            k = up
+    return {k: (tree.nodes[k].criterion, [c if c in kids else -1 for c in tree.nodes[k].children]) for k, kids in paths.items()}
+
+
+def families_of(steps: dict[int, tuple[Criterion, list[int]]], top: int, keys: dict, codes: dict, wanted: set[int]) -> Iterator[tuple[int, np.ndarray | None]]:
+    """(node, its rows in a block of the top's family) for the wanted nodes; None stands for all rows."""
+    todo: list[tuple[int, np.ndarray | None]] = [(top, None)]
     while todo:
         k, rows = todo.pop()
-        node = tree.nodes[k]
         if k in wanted:
             yield k, rows
-        if not any(c in paths for c in node.children):
+        if k not in steps:
             continue
-        c = node.criterion
+        c, children = steps[k]
         if c.ordered:
             at = np.searchsorted(np.array(c.cuts), keys[c.attr], side="left")
         else:
             place = {x: i for i, g in enumerate(c.groups) for x in g}
             at = np.array([place.get(x, c.default) for x in keys[c.attr]])
-        at = at.astype(np.min_scalar_type(max(1, len(node.children))))
+        at = at.astype(np.min_scalar_type(max(1, len(children))))
         went = at[codes[c.attr] if rows is None else codes[c.attr][rows]]
-        for i, child in enumerate(node.children):
-            if child in paths:
+        for i, child in enumerate(children):
+            if child >= 0:
                 inside = np.flatnonzero(went == i).astype(np.int32)
                 if len(inside):
                     todo.append((child, inside if rows is None else rows[inside]))
 
 
-def block_tables(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], classes: int, rows: bool) -> DataFrame:
+def family_of(path: list[tuple[Criterion, int]], keys: dict, codes: dict) -> np.ndarray | None:
+    """A block's rows that go the whole path of (criterion, child); None stands for all. Each predictor is compared once, by the numbers of the values that pass."""
+    passes: dict[int, np.ndarray] = {}
+    for c, i in path:
+        own = keys[c.attr]
+        if c.ordered:
+            at = np.searchsorted(np.array(c.cuts), own, side="left")
+        else:
+            place = {x: j for j, g in enumerate(c.groups) for x in g}
+            at = np.array([place.get(x, c.default) for x in own])
+        passes[c.attr] = (at == i) & passes.get(c.attr, True)
+    inside = None
+    for k, good in passes.items():
+        numbers = np.flatnonzero(good)
+        if not len(numbers):
+            return numbers.astype(np.int32)
+        lo, hi = int(numbers[0]), int(numbers[-1])
+        if len(numbers) <= hi - lo:  # not one range of values
+            here = good[codes[k]]
+        else:
+            here = codes[k] <= hi
+            if lo:
+                here &= codes[k] >= lo
+        inside = here if inside is None else inside & here
+    return None if inside is None else np.flatnonzero(inside).astype(np.int32)
+
+
+def columns_read(steps: dict[int, tuple[Criterion, list[int]]], attributes: Iterable[Attribute]) -> list[str]:
+    """Columns of the predictors that are counted or decide the way."""
+    return ["node_id", *(f"a{k}" for k in sorted({a.position for a in attributes} | {c.attr for c, _ in steps.values()})), "cls"]
+
+
+def block_tables(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], classes: int, rows: bool, tops: Iterable[int] = (0,)) -> DataFrame:
     """Counts of each block by itself: rows of entries (a count group not yet added up), or (node_id, attr, part) with a packed table each."""
-    sent, wanted = blocks.sparkSession.sparkContext.broadcast(tree.to_json()), set(nodes)
+    wanted = set(nodes)
+    steps = steps_to(tree, wanted, set(tops))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = Tree.from_json(sent.value)
-        for batch in batches:
-            for block in batch.column("block"):
-                keys, codes, cls = pickle.loads(block.as_buffer())
-                for k, own in families_of(tree, keys, codes, wanted):
-                    for a in attributes:
-                        values, counts = coded_cells(keys[a.position], codes[a.position], cls, own, classes)
-                        yield sent_table(k, a, values, counts, rows)
+        for top, keys, codes, cls in opened(batches):
+            for k, own in families_of(steps, top, keys, codes, wanted):
+                for a in attributes:
+                    values, counts = coded_cells(keys[a.position], codes[a.position], cls, own, classes)
+                    yield sent_table(k, a, values, counts, rows)
+
+    return blocks.select(*columns_read(steps, attributes)).mapInArrow(run, sent_kind(classes, rows))
+
+
+def divide_blocks(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], tops: Iterable[int]) -> DataFrame:
+    """The blocks of the tops' families divided into blocks of the nodes' families, whole rows."""
+    wanted = set(nodes)
+    steps = steps_to(tree, wanted, set(tops))
+    ship(blocks.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for top, keys, codes, cls in opened(batches):
+            for k, own in families_of(steps, top, keys, codes, wanted):
+                parts = [recoded(keys[a.position], codes[a.position], own) for a in attributes]
+                yield packed_block(k, [x for x, _ in parts], [x for _, x in parts], cls if own is None else cls[own], attributes)
+
+    return blocks.mapInArrow(run, block_kind(attributes))
 
-    return blocks.select("block").mapInArrow(run, sent_kind(classes, rows))
+
+def recoded(keys: np.ndarray, codes: np.ndarray, rows: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
+    """The values that the rows have, ascending, and each row's number among them."""
+    if rows is None:
+        return keys, codes
+    own = codes[rows]
+    if len(own) * 8 < len(keys):
+        found, at = np.unique(own, return_inverse=True)
+        return keys[found], at.ravel().astype(np.min_scalar_type(max(0, len(found) - 1)))
+    there = np.zeros(len(keys), bool)
+    there[own] = True
+    rank = np.cumsum(there) - 1
+    return keys[there], rank.astype(np.min_scalar_type(max(0, int(rank[-1]))))[own]
 
 
 def sent_kind(classes: int, rows: bool) -> str:
@@ -140,9 +225,11 @@ def add_up(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
     return values, sums(at.ravel(), len(values))
 
 
-def search_blocks(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, largest: int | None) -> dict[int, list[Candidate]]:
-    """Candidates by node, in predictor order. largest: entries of the largest table; tables of unknown or great size go to the cluster's search as rows."""
-    return search_parts(lambda rows: block_tables(blocks, tree, nodes, attributes, classes, rows), attributes, classes, method, len(nodes), largest, blocks.sparkSession)
+def search_blocks(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, largest: int | None, tops: Iterable[int] = (0,)) -> dict[int, list[Candidate]]:
+    """Candidates by node, in predictor order. largest: entries of the largest table; tables of unknown or great size go to the cluster's search as rows.
+    tops: whose families the blocks hold."""
+    ship(blocks.sparkSession)
+    return search_parts(lambda rows: block_tables(blocks, tree, nodes, attributes, classes, rows, tops), attributes, classes, method, len(nodes), largest, blocks.sparkSession)
 
 
 def search_parts(tables: Callable[[bool], DataFrame], attributes: tuple[Attribute, ...], classes: int, method: SplitMethod, nodes: int, largest: int | None, spark: SparkSession) -> dict[int, list[Candidate]]:
@@ -182,23 +269,21 @@ def search_parts(tables: Callable[[bool], DataFrame], attributes: tuple[Attribut
     return out
 
 
-def block_rows(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...]) -> DataFrame:
-    """The encoded rows (node_id, a0, ..., cls) of the nodes' families."""
+def block_rows(blocks: DataFrame, tree: Tree, nodes: list[int], attributes: tuple[Attribute, ...], tops: Iterable[int] = (0,)) -> DataFrame:
+    """The encoded rows (node_id, the predictors given, cls) of the nodes' families."""
     ship(blocks.sparkSession)
-    sent, wanted = blocks.sparkSession.sparkContext.broadcast(tree.to_json()), set(nodes)
+    wanted = set(nodes)
+    steps = steps_to(tree, wanted, set(tops))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = Tree.from_json(sent.value)
-        for batch in batches:
-            for block in batch.column("block"):
-                keys, codes, cls = pickle.loads(block.as_buffer())
-                for k, own in families_of(tree, keys, codes, wanted):
-                    n = len(cls) if own is None else len(own)
-                    for lo in range(0, n, 100_000):
-                        some = slice(lo, lo + 100_000) if own is None else own[lo : lo + 100_000]
-                        columns = [pa.array(keys[a.position][codes[a.position][some]], pa.float64() if a.ordered else pa.string()) for a in attributes]
-                        y = cls[some].astype(np.int32)
-                        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(y), k, np.int64)), *columns, pa.array(y)], ["node_id", *(a.column for a in attributes), "cls"])
+        for top, keys, codes, cls in opened(batches):
+            for k, own in families_of(steps, top, keys, codes, wanted):
+                n = len(cls) if own is None else len(own)
+                for lo in range(0, n, 100_000):
+                    some = slice(lo, lo + 100_000) if own is None else own[lo : lo + 100_000]
+                    columns = [pa.array(keys[a.position][codes[a.position][some]], pa.float64() if a.ordered else pa.string()) for a in attributes]
+                    y = cls[some].astype(np.int32)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(y), k, np.int64)), *columns, pa.array(y)], ["node_id", *(a.column for a in attributes), "cls"])
 
     kind = ", ".join(["node_id bigint", *(f"{a.column} {'double' if a.ordered else 'string'}" for a in attributes), "cls int"])
-    return blocks.select("block").mapInArrow(run, kind)
+    return blocks.select(*columns_read(steps, attributes)).mapInArrow(run, kind)
