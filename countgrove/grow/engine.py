@@ -29,13 +29,16 @@ from ..sources.tables import Scratch, write_partitions, write_spill
 from ..split.base import Candidate, SplitMethod
 from ..split.impurity import Gini
 from ..tree import Node, NodeState, Tree, route
-from .blocks import block_rows, search_blocks, write_blocks
+from .blocks import block_rows, divide_blocks, search_blocks, write_blocks
 from .local import StopRule, decide, grow_families
 from .search import search, search_ranges
 
 #: Values (rows times predictors) that one task can hold, coded, beside another one: larger families are grown on level by level.
 WORKER_VALUES = 20_000_000
 
+#: Rows of a block where families are kept as blocks.
+FAMILY_ROWS = 1 << 20
+
 STRATEGIES = ("rescan", "rewrite", "switchover", "prefill", "vertical", "sharded")
 
 
@@ -59,6 +62,14 @@ class Part:
     ready: list[Node] = field(default_factory=list)  # nodes whose criterion came with the write
 
 
+@dataclass
+class Stored:
+    """Coded blocks of the tops' families, from which nodes below them are counted."""
+
+    blocks: DataFrame
+    tops: list[int]
+
+
 class Growth:
     def __init__(self, train: DataFrame, schema: RecordSchema, method: SplitMethod, stop: StopRule, buffer: int | None, scratch: str | None, strategy: str, plan: str, how: str | None, spill: str, large: tuple[str, ...] | None, write_scope: str, cache: bool, coded: bool = False):
         self.spark, self.method, self.stop, self.buffer = train.sparkSession, method, stop, buffer
@@ -68,7 +79,7 @@ class Growth:
             self.base = self.base.persist()
         self.attributes, self.plan, self.how, self.spill, self.write_scope, self.strategy = schema.attributes, plan, how, spill, write_scope, strategy
         self.scratch = Scratch(self.spark, scratch)
-        self.blocks = write_blocks(self.base, self.attributes, self.scratch) if coded else None  # what is scanned instead of the base
+        self.blocks = write_blocks(self.base, self.attributes, self.scratch, most=FAMILY_ROWS if strategy == "vertical" else None) if coded else None  # what is scanned instead of the base
         self.tree = Tree(self.attributes, classes)
         self.J = max(1, len(classes))
         self.sizes: dict[int, dict[int, int]] = {}  # exact or estimated entries by node and predictor
@@ -80,20 +91,27 @@ class Growth:
 
     # -- one pass ---------------------------------------------------------------------------------------------
 
-    def counted(self, rows: DataFrame, nodes: list[Node], attributes) -> dict[int, list[Candidate]]:
+    def counted(self, rows: DataFrame | Stored, nodes: list[Node], attributes) -> dict[int, list[Candidate]]:
         known = [v for n in nodes for v in self.sizes.get(n.node_id, {}).values()]
-        if self.blocks is not None:
-            return search_blocks(self.blocks, self.tree, [n.node_id for n in nodes], tuple(attributes), self.J, self.method, max(known) if known else None)
+        if isinstance(rows, Stored):
+            return search_blocks(rows.blocks, self.tree, [n.node_id for n in nodes], tuple(attributes), self.J, self.method, max(known) if known else None, rows.tops)
         counts = count_groups(rows, attributes, self.J, self.plan)
         return search(counts, tuple(attributes), self.J, self.method, self.how, len(nodes), max(known) if known else None)
 
-    def scanned(self, nodes: list[Node]) -> DataFrame:
+    def scanned(self, nodes: list[Node]) -> DataFrame | Stored:
         """The base's rows of the nodes, with node_id."""
         if self.blocks is not None:
-            return block_rows(self.blocks, self.tree, [n.node_id for n in nodes], self.attributes)
+            return Stored(self.blocks, [0])
         return route(self.base, self.tree).where(F.col("node_id").isin([n.node_id for n in nodes]))
 
-    def fill(self, rows: DataFrame, nodes: list[Node], level: int, read: int, charge: bool = True) -> dict[int, list[Candidate]]:
+    def below(self, stored: DataFrame, tops: list[int], nodes: list[Node]) -> DataFrame | Stored:
+        """The rows of the tops' stored families, sent down to the nodes."""
+        source = stored.where(F.col("node_id").isin(tops))
+        if self.blocks is not None:
+            return Stored(source, tops)
+        return route(source, self.tree, tops).where(F.col("node_id").isin([n.node_id for n in nodes]))
+
+    def fill(self, rows: DataFrame | Stored, nodes: list[Node], level: int, read: int, charge: bool = True) -> dict[int, list[Candidate]]:
         """Candidates of the nodes from rows that carry node_id; large predictors from a narrow copy, group by group."""
         began = time.perf_counter()
         for n in nodes:
@@ -107,7 +125,7 @@ class Growth:
         if apart:
             own = sum(n.rows for n in nodes)
             names = [a.column for a in self.attributes if a.position in apart]
-            narrow = rows.select("node_id", *names, "cls")
+            narrow = rows if isinstance(rows, Stored) else rows.select("node_id", *names, "cls")
             if self.spill == "materialize":
                 began = time.perf_counter()
                 narrow = write_spill(rows, self.scratch, names)
@@ -121,7 +139,8 @@ class Growth:
             for a in self.attributes:
                 if a.position in self.ranged:
                     began = time.perf_counter()
-                    more, held = search_ranges(narrow, a, [hi for hi, _ in self.ranged[a.position][:-1]], self.J)
+                    own_rows = block_rows(rows.blocks, self.tree, [n.node_id for n in nodes], (a,), rows.tops) if isinstance(rows, Stored) else narrow
+                    more, held = search_ranges(own_rows, a, [hi for hi, _ in self.ranged[a.position][:-1]], self.J)
                     for k, c in more.items():
                         found.setdefault(k, []).append(c)
                     for entries in held:
@@ -159,7 +178,7 @@ class Growth:
         began = time.perf_counter()
         depths = {n.node_id: n.depth for n in self.pending}
         if self.blocks is not None:
-            routed = self.scanned(self.pending)
+            routed = block_rows(self.blocks, self.tree, list(depths), self.attributes)
         else:
             wanted = self.spark.createDataFrame([(k,) for k in depths], "node_id bigint")
             routed = route(self.base, self.tree).join(F.broadcast(wanted), "node_id", "left_semi")  # a row for each open leaf of the driver's tree
@@ -191,11 +210,11 @@ class Growth:
                 apart = [a.position for a in self.attributes if a.name in self.large_names]
                 self.large = [[a] for a in apart]
             elif self.buffer is not None:
-                sizes = root_sizes(rows, self.attributes)
+                sizes = self.sizes[0] = root_sizes(rows, self.attributes)
                 if isinstance(self.method, Gini):
                     self.ranged = {a.position: sz.value_ranges(rows, a.column, self.buffer, MARGIN) for a in self.attributes if a.ordered and sizes.get(a.position, 0) > self.buffer}
                 self.large = sz.split_vertical({a: n for a, n in sizes.items() if a not in self.ranged}, self.buffer)[1]
-        found = self.fill(rows, [root], 0, 0, charge=False)
+        found = self.fill(rows if self.blocks is None else Stored(self.blocks, [0]), [root], 0, 0, charge=False)
         self.total = sum(found[0][0].totals) if found.get(0) else 0
         held = sum(c.entries for c in found.get(0, []) if c.attr not in self.apart)
         self.ledger.add("fill", 0, self.total, 0, held)
@@ -260,15 +279,21 @@ class Growth:
         for n in keep:
             if n.state is NodeState.UNDECIDED:
                 self.tree.transition(n, state)
-        routed = stored if tops is None else route(stored, self.tree, tops).where(F.col("node_id").isin([n.node_id for n in keep]))
-        out = write_partitions(routed, self.scratch, f"level{level}")
+        routed = stored if tops is None else self.divided(stored, tops, keep)
+        out = write_partitions(routed, self.scratch, f"level{level}") if self.blocks is None else self.scratch.write(routed, f"level{level}", per_group=1)
         self.ledger.add("partition", level, read, sum(n.rows for n in keep), 0, time.perf_counter() - began)
         return out
 
+    def divided(self, stored: DataFrame, tops: list[int], keep: list[Node]) -> DataFrame:
+        """The nodes' families from the stored ones, to be stored in turn."""
+        if self.blocks is not None:
+            return divide_blocks(stored, self.tree, [n.node_id for n in keep], self.attributes, tops)
+        return route(stored, self.tree, tops).where(F.col("node_id").isin([n.node_id for n in keep]))
+
     def hybrid(self, fill_while_writing: bool) -> None:
         buffer = self.buffer if self.buffer is not None else 1 << 62
         first = self.start()
-        stored = self.base.withColumn("node_id", F.lit(0).cast("bigint"))
+        stored = self.base.withColumn("node_id", F.lit(0).cast("bigint")) if self.blocks is None else self.blocks
         parts = [Part(0, self.total, first)] if first else []
         while parts:
             over = [p for p in parts if sum(self.entries(n) for n in p.frontier) > buffer and not self.single(p)]
@@ -277,13 +302,15 @@ class Growth:
                 for some in self.packed_parts(fit, buffer):
                     nodes = [n for p in some for n in p.frontier]
                     tops = [p.top for p in some]
-                    rows = route(stored.where(F.col("node_id").isin(tops)), self.tree, tops).where(F.col("node_id").isin([n.node_id for n in nodes]))
-                    found = self.fill(rows, nodes, nodes[0].depth, sum(p.rows for p in some))
+                    found = self.fill(self.below(stored, tops, nodes), nodes, nodes[0].depth, sum(p.rows for p in some))
                     for p in some:
                         p.frontier = self.settle(p.frontier, found)
                 parts = [p for p in parts if p.frontier]
                 continue
-            parts, stored = self.next_generation(stored, over, buffer, fill_while_writing)
+            above = stored
+            parts, stored = self.next_generation(above, over, buffer, fill_while_writing)
+            if self.blocks is not None and above is not self.blocks:
+                self.scratch.drop(above)  # every family that is still worked on was written anew
         self.finish_local()
 
     def packed_parts(self, parts: list[Part], buffer: int) -> list[list[Part]]:
@@ -322,9 +349,11 @@ class Growth:
         if not chosen:
             return [Part(n.node_id, n.rows, [n]) for n in nodes], self.partition(source, tops, nodes, level, read)
         # one pass: the rows sent down are held on the executors, counted for the chosen nodes and written for all
-        held = route(source, self.tree, tops).where(F.col("node_id").isin([n.node_id for n in nodes])).persist(StorageLevel.MEMORY_AND_DISK)
+        held = self.divided(source, tops, nodes).persist(StorageLevel.MEMORY_AND_DISK)
         try:
-            found = self.fill(held.where(F.col("node_id").isin([n.node_id for n in chosen])), chosen, level, 0)
+            ids = [n.node_id for n in chosen]
+            own = held.where(F.col("node_id").isin(ids))
+            found = self.fill(own if self.blocks is None else Stored(own, ids), chosen, level, 0)
             out = self.partition(held, None, nodes, level, read)
         finally:
             held.unpersist()
@@ -369,7 +398,8 @@ def grow_tree(
     columns from the stored families, 'materialize' writes a narrow copy first. write_scope 'unfilled' leaves the
     families out of the write whose counts are filled along with it. large: predictors to count apart under
     'vertical', else they are chosen. coded: the base is written once as coded blocks, and every scan reads those (for strategies that write no families:
-    'rescan', and 'switchover' and 'prefill' without a buffer, which are the same then). order 'depth_first' lets 'rewrite' take one family after the other. cache: keep the encoded base in executor storage.
+    'rescan', and 'switchover' and 'prefill' without a buffer, which are the same then); 'vertical' (spill 'prune', write_scope 'all') keeps its families as
+    coded blocks too. order 'depth_first' lets 'rewrite' take one family after the other. cache: keep the encoded base in executor storage.
     """
     method, stop = method or Gini(), stop or StopRule()
     if strategy == "auto":
@@ -381,11 +411,12 @@ def grow_tree(
     if strategy == "sharded" and search_by is None and isinstance(method, Gini):
         search_by = "sharded"
     scans = strategy == "rescan" or strategy in ("switchover", "prefill") and buffer_entries is None
-    if coded and not (scans and plan == "stack" and search_by is None):
-        raise ValueError("coded blocks serve strategies that only scan the base")
+    families = strategy == "vertical" and spill == "prune" and write_scope == "all"
+    if coded and not ((scans or families) and plan == "stack" and search_by is None):
+        raise ValueError("coded blocks serve strategies that only scan the base, and vertical by column pruning")
     g = Growth(train, schema, method, stop, buffer_entries, scratch, strategy, plan, search_by, spill, large, write_scope, cache, coded)
     try:
-        if strategy in ("rescan", "sharded") or coded:
+        if strategy in ("rescan", "sharded") or coded and scans:
             g.rescan()
         elif strategy == "rewrite":
             g.rewrite_depth_first() if order == "depth_first" else g.rewrite()

@@ -46,8 +46,8 @@ class Scratch:
         self.folder = f"{base.rstrip('/')}/grow-{uuid.uuid4().hex}"
         self.made = 0
 
-    def write(self, df: DataFrame, name: str, cluster_by: str | None = None, partition_by: str | None = None, per_file: int | None = None) -> DataFrame:
-        """Write and read back. cluster_by sorts rows within tasks, so that row groups carry tight bounds of that column; per_file: rows of a file at most."""
+    def write(self, df: DataFrame, name: str, cluster_by: str | None = None, partition_by: str | None = None, per_file: int | None = None, per_group: int | None = None) -> DataFrame:
+        """Write and read back. cluster_by sorts rows within tasks, so that row groups carry tight bounds of that column; per_file: rows of a file at most; per_group: rows of a row group."""
         path = f"{self.folder}/{name}-{self.made}"
         self.made += 1
         if cluster_by:
@@ -57,6 +57,8 @@ class Scratch:
             writer = writer.partitionBy(partition_by)
         if per_file:
             writer = writer.option("maxRecordsPerFile", per_file)
+        if per_group:
+            writer = writer.option("parquet.block.row.count.limit", per_group)
         writer.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 

@@ -207,6 +207,23 @@ def test_shares_are_grown_batch_by_batch(spark, train):
         assert same_tree(t, grow_local(pdf[pdf["part"] == p], schema.attributes, [0, 1], Gini(), StopRule(100, 3)))
 
 
+@pytest.mark.parametrize("share", [0.5, 0.25])
+def test_vertical_keeps_families_as_blocks(train, local, monkeypatch, share):
+    """The passes are those over rows, also where tables are counted in value ranges; no family is routed or counted as rows of the base."""
+    from countgrove.grow import blocks, engine
+
+    stop = StopRule(min_rows=500, max_depth=3)
+    plain = grow_tree(train, generator_schema(7), Gini(), "vertical", stop, int(share * E0))
+    monkeypatch.setattr(blocks, "BLOCK_ROWS", 1_500)
+    monkeypatch.setattr(engine, "route", None)
+    monkeypatch.setattr(engine, "count_groups", None)
+    r = grow_tree(train, generator_schema(7), Gini(), "vertical", stop, int(share * E0), coded=True)
+    cost = lambda x: [(p.kind, p.level, p.rows_read, p.rows_written, p.entries) for p in x.ledger.passes]
+    assert same_tree(r.tree, local(stop)) and cost(r) == cost(plain) and r.ledger.peak_entries <= share * E0
+    with pytest.raises(ValueError):
+        grow_tree(train, generator_schema(7), Gini(), "vertical", stop, E0 // 2, spill="materialize", coded=True)
+
+
 def test_naive_growth_encodes_the_base_once(spark, monkeypatch):
     from countgrove.baselines import others
 
